@@ -9,6 +9,7 @@ import uuid
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -106,7 +107,7 @@ def slices(batches, column: str, limit: int = SLICE_BYTES):
         if not batch.num_rows:
             continue
         arr = batch.column(batch.schema.get_field_index(column))
-        size = np.asarray(pa.compute.fill_null(pa.compute.binary_length(arr), 0)).astype(np.int64)
+        size = np.asarray(pc.fill_null(pc.binary_length(arr), 0)).astype(np.int64)
         group = np.cumsum(size) // limit
         cuts = [0, *(np.flatnonzero(np.diff(group)) + 1).tolist(), len(size)]
         for a, b in zip(cuts, cuts[1:]):
@@ -115,7 +116,7 @@ def slices(batches, column: str, limit: int = SLICE_BYTES):
 
 def text_bytes(arr: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """(bytes, offsets) of a string array without copying; a null is an empty text."""
-    arr = pa.compute.fill_null(arr, "") if arr.null_count else arr
+    arr = pc.fill_null(arr, "") if arr.null_count else arr
     wide = pa.types.is_large_string(arr.type)
     _, offsets, data = arr.buffers()
     offs = np.frombuffer(offsets, np.int64 if wide else np.int32)[arr.offset : arr.offset + len(arr) + 1].astype(np.int64)
