@@ -5,7 +5,8 @@ A long text is cut before the library sees it, at positions where a match must e
 another character starts a match, whatever stands around it. So the ids of the parts, joined, are the ids of the text.
 
 Defined cases: a null text counts as empty; an empty text has no ids (digests of empty strings); repeated rows give
-repeated results; a text without a safe cut is passed whole; other columns are not read.
+repeated results; a text without a safe cut is passed whole; white space without end, on which the library's splitter
+overflows its stack, is encoded as the single match that it is; other columns are not read.
 """
 
 from __future__ import annotations
@@ -21,34 +22,48 @@ from pyspark.sql import DataFrame
 from .common import slices
 
 PART_CHARS = 1 << 15
+#: The characters of the Unicode property White_Space, which the library's \\s stands for.
+_SPACE = "\t-\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
+_LONG_RUN = re.compile(f"[{_SPACE}]{{4096,}}")
 _CUT = re.compile(r"(?<=\S)(?=[ \n])")
 
 
 @functools.lru_cache(maxsize=4)
 def encoding(rank_file: str, pattern: str):
+    """Two coders over the same ranks: one that splits by the pattern, one that takes a text as a single match."""
     import tiktoken
 
     with open(rank_file, "rb") as f:
         ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
-    return tiktoken.Encoding("local", pat_str=pattern, mergeable_ranks=ranks, special_tokens={})
+    return tuple(tiktoken.Encoding("local", pat_str=p, mergeable_ranks=ranks, special_tokens={}) for p in (pattern, r"[\s\S]+"))
 
 
 def parts(text: str, size: int = PART_CHARS):
-    """Cut a text at safe boundaries into parts of about ``size`` characters."""
-    at = 0
-    while len(text) - at > size:
-        cut = _CUT.search(text, at + size)
-        if cut is None:
-            break
-        yield text[at : cut.start()]
-        at = cut.start()
-    yield text[at:]
+    """Cut a text at safe boundaries into (part, is one match) of about ``size`` characters.
+
+    A long run of white space is a match by itself, without its last character if another character follows the run.
+    """
+    runs, at = [], 0
+    for run in _LONG_RUN.finditer(text):
+        end = run.end() - (run.end() < len(text))
+        runs += [(at, run.start(), False), (run.start(), end, True)]
+        at = end
+    for a, b, whole in [*runs, (at, len(text), False)]:
+        while not whole and b - a > size:
+            cut = _CUT.search(text, a + size, b)
+            if cut is None:
+                break
+            yield text[a : cut.start()], False
+            a = cut.start()
+        if a < b:
+            yield text[a:b], whole
 
 
 def encode(text: str, coder) -> list[int]:
+    split, whole = coder
     if len(text) <= PART_CHARS:
-        return coder.encode_ordinary(text)
-    return [i for part in parts(text) for i in coder.encode_ordinary(part)]
+        return split.encode_ordinary(text)
+    return [i for part, one in parts(text) for i in (whole if one else split).encode_ordinary(part)]
 
 
 def _rank_file(rank_file: str | None) -> str:
@@ -84,7 +99,7 @@ def decode_ids(tokens: DataFrame, rank_file: str | None = None, pattern: str | N
         for batch in batches:
             for at in range(0, batch.num_rows, 256):
                 part = batch.slice(at, 256)
-                data = [coder.decode_bytes(x or []) for x in part.column(1).to_pylist()]
+                data = [coder[0].decode_bytes(x or []) for x in part.column(1).to_pylist()]
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(data, pa.binary())], names=["doc_id", "content"])
 
     return tokens.select("doc_id", "ids").mapInArrow(run, "doc_id long, content binary")
@@ -100,7 +115,7 @@ def round_trip(docs: DataFrame, rank_file: str | None = None, pattern: str | Non
             rows = []
             for x in part.column(1).to_pylist():
                 ids = encode(x or "", coder)
-                back = coder.decode_bytes(ids)
+                back = coder[0].decode_bytes(ids)
                 said = hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest()
                 rows.append((len(ids), said, hashlib.sha256(back).hexdigest(), back == (x or "").encode()))
             cols = list(zip(*rows))
