@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, mixing, ngram_lm
+from . import bpe, mixing, ngram_lm, simhash
 from .common import table
 
 
@@ -20,5 +20,9 @@ def op8_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.round_trip(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {"op1_kneser_ney": op1_kneser_ney, "op7_mix_sources": op7_mix_sources, "op8_byte_bpe": op8_byte_bpe}
+def op5_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return simhash.near_duplicates(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {"op5_simhash": op5_simhash, "op1_kneser_ney": op1_kneser_ney, "op7_mix_sources": op7_mix_sources, "op8_byte_bpe": op8_byte_bpe}
 ORACLE: dict[str, str] = {}
