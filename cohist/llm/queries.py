@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, language_id, mixing, ngram_lm, secrets, simhash
+from . import bpe, exact_topk, inverted_multi_index, language_id, mixing, ngram_lm, secrets, simhash
 from .common import table
 
 
@@ -32,5 +32,13 @@ def op6_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.digest(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {"op6_secret_scan": op6_secret_scan, "op3_language_id": op3_language_id, "op5_simhash": op5_simhash, "op1_kneser_ney": op1_kneser_ney, "op7_mix_sources": op7_mix_sources, "op8_byte_bpe": op8_byte_bpe}
+def op2_exact_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return exact_topk.top_k(table(spark, sf_dir, "embeddings"))
+
+
+def op9_multi_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return inverted_multi_index.nearest_neighbours(table(spark, sf_dir, "embeddings"))
+
+
+QUERIES = {"op9_multi_index": op9_multi_index, "op2_exact_topk": op2_exact_topk, "op6_secret_scan": op6_secret_scan, "op3_language_id": op3_language_id, "op5_simhash": op5_simhash, "op1_kneser_ney": op1_kneser_ney, "op7_mix_sources": op7_mix_sources, "op8_byte_bpe": op8_byte_bpe}
 ORACLE: dict[str, str] = {}
