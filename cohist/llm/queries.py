@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, exact_topk, inverted_multi_index, language_id, mixing, ngram_lm, secrets, simhash
+from . import bpe, chat, exact_topk, inverted_multi_index, language_id, mixing, ngram_lm, quality, secrets, simhash
 from .common import table
 
 
@@ -40,5 +40,13 @@ def op9_multi_index(spark: SparkSession, sf_dir: str) -> DataFrame:
     return inverted_multi_index.nearest_neighbours(table(spark, sf_dir, "embeddings"))
 
 
-QUERIES = {"op9_multi_index": op9_multi_index, "op2_exact_topk": op2_exact_topk, "op6_secret_scan": op6_secret_scan, "op3_language_id": op3_language_id, "op5_simhash": op5_simhash, "op1_kneser_ney": op1_kneser_ney, "op7_mix_sources": op7_mix_sources, "op8_byte_bpe": op8_byte_bpe}
-ORACLE: dict[str, str] = {}
+def op10_perspectives(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chat.rotate(table(spark, sf_dir, "conversations"))
+
+
+def op4_co_training(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+QUERIES = {"op4_co_training": op4_co_training, "op10_perspectives": op10_perspectives, "op9_multi_index": op9_multi_index, "op2_exact_topk": op2_exact_topk, "op6_secret_scan": op6_secret_scan, "op3_language_id": op3_language_id, "op5_simhash": op5_simhash, "op1_kneser_ney": op1_kneser_ney, "op7_mix_sources": op7_mix_sources, "op8_byte_bpe": op8_byte_bpe}
+ORACLE: dict[str, str] = {"op10_perspectives": chat.ORACLE_SQL}
