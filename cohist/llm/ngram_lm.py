@@ -15,7 +15,7 @@ p_k(w | h) = (c - D(c)) / total(h) + (D1 n1(h) + D2 n2(h) + D3 n3(h)) / total(h)
 1 / (V + 1) over the V training tokens and the unknown one; an unseen context passes straight on. Where a count of counts is zero,
 which leaves a discount undefined (tiny inputs), that discount falls back to 0.5, 1, 1.5.
 
-Sizes: the arrays take 12 bytes per distinct n-gram and 24 per distinct context and are spread over files by key range; a worker
+Sizes: the arrays take 12 bytes per distinct n-gram and 28 per distinct context and are spread over files by key range; a worker
 holds in memory only the pages that it touches.
 
 Defined cases: a null or empty text is the end mark alone; without training tokens every token has probability 1 (V + 1 = 1);
@@ -38,17 +38,25 @@ ORDER = 2
 HELD_OUT = (7, 2)
 START, END = np.uint64(0x5BD1E995), np.uint64(0x1B873593)
 #: Entries that a task gathers before it adds up equal ones and passes them on.
-GATHER = 2 << 20
+GATHER = 3 << 19
+#: Entries of a packed row.
+PACK = 1 << 17
 _ROWS = "kind string, shard int, width int, payload binary, n long, c1 long, c2 long, c3 long, c4 long, total long"
 _NAMES = [x.split()[0] for x in _ROWS.split(", ")]
 
 
 def _gram_key(cols: list[np.ndarray]) -> np.ndarray:
-    """One key for the columns of an n-gram, oldest word first; that of its context comes first in the chain."""
-    key = np.full(len(cols[0]), 0x2545F491, np.uint64) if cols else None
+    """One key for the columns of an n-gram, oldest word first: 4 bits of the last word, 12 of the context, 48 of all.
+
+    The high bits say the shard: n-grams of one context meet in few shards (16 ranges of keys), yet a frequent context is spread.
+    """
+    chain = [np.full(len(cols[0]), 0x2545F491, np.uint64)]
     for c in cols:
-        key = mix(key * np.uint64(0x9E3779B97F4A7C15) + c)
-    return key
+        chain.append(mix(chain[-1] * np.uint64(0x9E3779B97F4A7C15) + c))
+    if len(cols) == 1:
+        return chain[-1]
+    last = mix(cols[-1] + np.uint64(0x632BE5AB)) & np.uint64(0xF << 60)
+    return last | (chain[-2] & np.uint64(0xFFF << 48)) | (chain[-1] & np.uint64((1 << 48) - 1))
 
 
 def _empty_key() -> np.ndarray:
@@ -85,11 +93,12 @@ def _dealt(kind: str, cols: list[np.ndarray], counts: list[np.ndarray], key: np.
     """Packed rows of (sorted) keys, one per shard; a shard is a range of keys."""
     edges = np.searchsorted(key, _bounds(shards))
     cuts = [0, *edges.tolist(), len(key)]
-    return [
-        (kind, s, len(cols) + len(counts), _pack([c[a:b] for c in cols], [c[a:b] for c in counts]), b - a, 0, 0, 0, 0, 0)
-        for s, (a, b) in enumerate(zip(cuts, cuts[1:]))
-        if a < b
-    ]
+    rows = []
+    for s, (low, high) in enumerate(zip(cuts, cuts[1:])):
+        for a in range(low, high, PACK):
+            b = min(high, a + PACK)
+            rows.append((kind, s, len(cols) + len(counts), _pack([c[a:b] for c in cols], [c[a:b] for c in counts]), b - a, 0, 0, 0, 0, 0))
+    return rows
 
 
 def _bounds(shards: int) -> np.ndarray:
@@ -178,7 +187,8 @@ def _merge_task(folder: str, order: int, shards: int):
         stat = lambda what, c: (what, shard, 0, None, len(c), *[int((c == i).sum()) for i in (1, 2, 3, 4)], int(c.sum()))
         if kind == "context":
             put(folder, f"context{order}-{shard:05d}", key)
-            put(folder, f"context{order}-{shard:05d}-n", np.stack(counts, 1).astype(np.int64))
+            put(folder, f"context{order}-{shard:05d}-n", counts[0])
+            put(folder, f"context{order}-{shard:05d}-d", np.minimum(np.stack(counts[1:], 1), 2**32 - 1).astype(np.uint32))
             return [stat("context-stat", counts[0])]
         c = counts[0]
         name = "token" if kind == "token" else f"gram{order}"
@@ -269,19 +279,23 @@ class _Arrays:
         self.have, self.count, self.folder, self.name, self.open = set(model.shards.get(name, ())), model.shard_count, model.folder, name, {}
         self.edges = _bounds(model.shard_count)
 
-    def get(self, keys: np.ndarray, width: int = 0) -> np.ndarray:
-        """Counts of sorted distinct keys, 0 where a key is missing."""
-        out = np.zeros((len(keys), width) if width else len(keys), np.int64)
+    def get(self, keys: np.ndarray, with_types: bool = False) -> np.ndarray:
+        """Counts of sorted distinct keys, 0 where a key is missing; of contexts the total and the numbers of their types."""
+        out = np.zeros((len(keys), 4) if with_types else len(keys), np.int64)
         cuts = [0, *np.searchsorted(keys, self.edges).tolist(), len(keys)]
         for s, (a, b) in enumerate(zip(cuts, cuts[1:])):
             if a == b or s not in self.have:
                 continue
             if s not in self.open:
-                self.open[s] = (mapped(self.folder, f"{self.name}-{s:05d}"), mapped(self.folder, f"{self.name}-{s:05d}-n"))
-            held, n = self.open[s]
+                self.open[s] = [mapped(self.folder, f"{self.name}-{s:05d}{x}") for x in (("", "-n", "-d") if with_types else ("", "-n"))]
+            held, n = self.open[s][:2]
             at = np.minimum(np.searchsorted(held, keys[a:b]), len(held) - 1)
             found = held[at] == keys[a:b]
-            out[a:b][found] = n[at[found]]
+            if with_types:
+                out[a:b, 0][found] = n[at[found]]
+                out[a:b, 1:][found] = self.open[s][2][at[found]]
+            else:
+                out[a:b][found] = n[at[found]]
         return out
 
 
@@ -303,9 +317,9 @@ class Scorer:
             c = self.grams[k].get(keys)[back]
             if heads:
                 keys, back = np.unique(_gram_key(heads), return_inverse=True)
-                h = self.contexts[k].get(keys, 4)[back]
+                h = self.contexts[k].get(keys, True)[back]
             else:
-                h = np.repeat(self.contexts[k].get(_empty_key(), 4), len(tokens), 0)
+                h = np.repeat(self.contexts[k].get(_empty_key(), True), len(tokens), 0)
             d = np.array([0.0, *m.discounts.get(k, (0.5, 1.0, 1.5))])
             seen = h[:, 0] > 0
             total = np.where(seen, h[:, 0], 1)
