@@ -238,14 +238,16 @@ def apply_plan(rows: DataFrame, planned: tuple[DataFrame, DataFrame], shards: in
     return rows.drop("mix_source", "sid", "repeats", "blocks", "ends", "q_sid", "q_size", "q_bucket", "drawn", "mix_turn")
 
 
-def mix(docs: DataFrame, weights=WEIGHTS, max_repeats: int = MAX_REPEATS, shards: int = SHARDS, seed: int = SEED) -> DataFrame:
-    """One row per copy taken, with the columns of ``docs`` and mix_copy, mix_shard, mix_shuffle_key."""
-    keys = written(keyed(docs, seed).select("source", "mix_size", "mix_hash", "mix_bucket"), "mix-keys")
+def mix(docs: DataFrame, weights=WEIGHTS, max_repeats: int = MAX_REPEATS, shards: int = SHARDS, seed: int = SEED, places: bool = True) -> DataFrame:
+    """One row per copy taken, with the columns of ``docs`` and (``places``) mix_copy, mix_shard, mix_shuffle_key, which win over columns so named."""
+    keys = written(keyed(docs.select("doc_id", "source", "text"), seed).select("source", "mix_size", "mix_hash", "mix_bucket"), "mix-keys")
     names = docs.columns
     held = docs.select(*[F.col(f"`{c}`").alias(f"in_{i}") for i, c in enumerate(names)], F.col("doc_id").alias("mix_id"), F.col("source").alias("mix_from"), F.col("text").alias("mix_text"))
     rows = apply_plan(keyed(held, seed, "mix_text", "mix_id", "mix_from").drop("mix_text"), plan(keys, weights, max_repeats, shards, seed), shards, seed, "mix_from")
-    rows = rows.select(*[F.col(f"in_{i}").alias(c) for i, c in enumerate(names)], F.explode("mix_places").alias("mix_place"))
-    return rows.select(*names, F.col("mix_place.copy").alias("mix_copy"), F.col("mix_place.shard").alias("mix_shard"), F.col("mix_place.shuffle_key").alias("mix_shuffle_key"))
+    rows = rows.select(*[f"in_{i}" for i in range(len(names))], F.explode("mix_places").alias("mix_place"))
+    added = {"mix_copy": "copy", "mix_shard": "shard", "mix_shuffle_key": "shuffle_key"} if places else {}
+    own = [F.col(f"in_{i}").alias(c) for i, c in enumerate(names) if c not in added]
+    return rows.select(*own, *[F.col(f"mix_place.{f}").alias(c) for c, f in added.items()])
 
 
 def write_mix(mixed: DataFrame, path: str, shards: int = SHARDS) -> None:
