@@ -138,24 +138,26 @@ def links(distinct: DataFrame, radius: int = RADIUS, tile: int = TILE, column: s
         F.explode(F.array(*[F.struct(F.lit(i).alias("part"), F.col("fp").bitwiseAND(F.lit(m)).alias("bits")) for i, m in enumerate(pairs)])).alias("k"),
     ).select("fp", "k.part", "k.bits")
     # Groups of one have no pairs; larger ones are dealt into tiles by population count and a hash.
-    sized = keyed.groupBy("part", "bits").agg(F.count(F.lit(1)).alias("n")).filter("n > 1")
-    member = keyed.join(sized, ["part", "bits"])
-    ways = F.ceil(F.col("n") / F.lit(tile // 2)).cast("int")
     pop = F.bit_count("fp")
+    sized = keyed.groupBy("part", "bits", pop.alias("pop")).agg(F.count(F.lit(1)).alias("n")).groupBy("part", "bits").agg(F.sum("n").alias("n"), F.max("n").alias("most")).filter("n > 1")
+    member = keyed.join(sized, ["part", "bits"])
+    # Enough ways that the most frequent count's tiles hold about half a tile each, with room for chance.
+    ways = F.ceil(F.col("most") / F.lit(tile // 2)).cast("int")
     small = F.col("n") <= tile
     member = member.withColumns({
         "pop": F.when(small, F.lit(-1)).otherwise(pop),
         "way": F.when(small, F.lit(0)).otherwise(F.pmod(F.xxhash64("fp"), ways).cast("int")),
         "ways": F.when(small, F.lit(1)).otherwise(ways),
+        "whole": small,
     })
-    tiles = member.groupBy("part", "bits", "pop", "way", "ways").agg(F.collect_list("fp").alias("fps"))
+    tiles = member.groupBy("part", "bits", "pop", "way", "ways", "whole").agg(F.collect_list("fp").alias("fps"))
     # A tile meets itself, the later ways of its count and all ways of the next ``radius`` counts; those further away are skipped.
     met = F.flatten(F.transform(F.sequence(F.lit(0), F.when(F.col("pop") < 0, F.lit(0)).otherwise(F.lit(radius))), lambda d: F.transform(
         F.sequence(F.when(d == 0, F.col("way")).otherwise(F.lit(0)), F.col("ways") - 1),
         lambda w: F.struct((F.col("pop") + d).alias("pop"), w.alias("way")),
     )))
-    alone = tiles.filter("ways = 1").select("fps", F.lit(None).cast("array<long>").alias("other"))
-    wide = tiles.filter("ways > 1")
+    alone = tiles.filter("whole").select("fps", F.lit(None).cast("array<long>").alias("other"))
+    wide = tiles.filter("not whole")
     left = wide.select("part", "bits", "fps", F.col("pop").alias("own_pop"), F.col("way").alias("own_way"), F.explode(met).alias("m"))
     left = left.select("part", "bits", "fps", "own_pop", "own_way", F.col("m.pop").alias("pop"), F.col("m.way").alias("way"))
     right = wide.select("part", "bits", "pop", "way", F.col("fps").alias("other"))
