@@ -234,3 +234,8 @@ def append(forest: DataFrame, new_links: DataFrame) -> DataFrame:
     """The forest table after links with later t2 arrive: live links are the seed of the next sweep, closed links stay as they are."""
     closed, live = forest.filter(F.col("tau") < LIVE), forest.filter(F.col("tau") == LIVE).drop("tau")
     return closed.unionByName(live.unionByName(new_links.select("k", "u", "v", "t1", "t2")).groupBy("k").applyInPandas(expire_frame, FOREST))
+
+
+def drop_before(forest: DataFrame, tick: int) -> DataFrame:
+    """Retention: the forest for windows that start at ``tick`` or later needs no link that starts earlier."""
+    return forest.filter(F.col("t1") >= tick)

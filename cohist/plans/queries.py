@@ -548,10 +548,27 @@ def source_index_reader(spark, d):
 
     path = shared_dir(spark, "forest")
     engine.visible(_forest5(spark, d), 27).write.parquet(path)
-    spark.dataSource.register(datasource.ForestSource)
+    datasource.register(spark)
     return spark.read.format("cohist_forest").option("path", path).option("ts", 6).option("te", 19).load()
 
 
+@_query("sql_table_function", O.components(O.inside(O.EDGES["nation5"], "SELECT CAST(1 AS BIGINT) AS qid, 6 AS ts, 19 AS te"), "SELECT v, comp FROM cc"))
+def sql_table_function(spark, d):
+    from ..sources import datasource
+
+    path = shared_dir(spark, "forest")
+    _forest5(spark, d).write.parquet(path)
+    datasource.register(spark)
+    return spark.sql(f"SELECT v, comp FROM historical_components('{path}', 6, 19)")
+
+
+@_query("retention", O.components(O.inside(O.EDGES["handoff"], f"SELECT * FROM ({O.uniform(60, 720)}) WHERE ts >= 300")))
+def retention(spark, d):
+    """After dropping all links before a tick, windows from there on are answered as before."""
+    rows = stored(forest.drop_before(forest.expire(links.build_links_cc(_edges(spark, d, "handoff"))), 300), "forest")
+    return models.components(StabTreeIndex.build(rows, 720).probe(_windows(spark, "handoff", 60).filter("ts >= 300")))
+
+
 # ---------------------------------------------------------------------------------------------- streaming
 _query("stream_incremental", _CC["handoff"])(lambda spark, d: incremental.replayed_components(spark, d, 720).query(_windows(spark, "handoff")))
 _query("stream_windows", "SELECT event_type, CAST(floor(epoch(ts) / 86400) AS BIGINT) AS day, count(*) AS events, count(DISTINCT user_id) AS users FROM events WHERE ts < TIMESTAMP '2024-01-28 00:00:00' GROUP BY ALL")(incremental.daily_counts)

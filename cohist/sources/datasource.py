@@ -1,4 +1,4 @@
-"""A Python data source over a stored forest: one window's links, with the ranges pushed into the Parquet reader."""
+"""Stored forests for SQL users: a data source with one window's links, and a table function with its components."""
 
 from __future__ import annotations
 
@@ -40,3 +40,27 @@ class _Reader(DataSourceReader):
             return
         keep = (ds.field("t1") >= self.ts) & (ds.field("t2") <= self.te) & (ds.field("tau") >= self.te)
         yield from ds.dataset(part.path).to_table(columns=["u", "v", "t1", "t2", "tau"], filter=keep).to_batches()
+
+
+class ComponentsFunction:
+    """``SELECT * FROM historical_components('folder', ts, te)``: (v, comp) of one window. A window's forest has at most n - 1 links."""
+
+    def eval(self, path: str, ts: int, te: int):
+        import numpy as np
+        import pyarrow.dataset as ds
+
+        from cohist.operators.kernels import component_labels, dense
+
+        keep = (ds.field("t1") >= ts) & (ds.field("t2") <= te) & (ds.field("tau") >= te)
+        links = ds.dataset(path.removeprefix("file:")).to_table(columns=["u", "v"], filter=keep)
+        ids, (a, b) = dense(*(np.asarray(links.column(c)) for c in ("u", "v")))
+        for v, comp in zip(ids.tolist(), ids[component_labels(len(ids), a, b)].tolist()):
+            yield v, comp
+
+
+def register(spark) -> None:
+    """Make both known to a session."""
+    from pyspark.sql.functions import udtf
+
+    spark.dataSource.register(ForestSource)
+    spark.udtf.register("historical_components", udtf(ComponentsFunction, returnType="v: bigint, comp: bigint"))
