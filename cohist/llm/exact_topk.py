@@ -110,3 +110,21 @@ def top_k(rows: DataFrame, k: int = K, scale: int = SCALE, query_step: int = QUE
 
         parts.append(whole.mapInArrow(run, RESULT.format(kind="long")))
     return ranked(parts, k, whole.select(F.col("vec_id").alias("query_id"), "vec_id", F.lit(0).cast("long").alias("score")).limit(0))
+
+
+ORACLE_SQL = """
+WITH v AS (
+  SELECT vec_id, list_transform(embedding, lambda x: floor(1024 * CAST(x AS DOUBLE))) AS z FROM embeddings
+  WHERE vec_id IS NOT NULL AND embedding IS NOT NULL AND len(embedding) > 0
+    AND len(list_filter(embedding, lambda x: x IS NOT NULL AND isfinite(x))) = len(embedding)
+), w AS (
+  SELECT * FROM v WHERE len(z) = (SELECT len(z) FROM v GROUP BY len(z) ORDER BY count(*) DESC, len(z) LIMIT 1)
+), q AS (
+  SELECT vec_id AS query_id, min(z) AS y FROM w WHERE vec_id % 100 = 0 GROUP BY vec_id
+), s AS (
+  SELECT query_id, vec_id, CAST(list_inner_product(y, z) AS BIGINT) AS score FROM q JOIN w ON vec_id <> query_id
+), r AS (
+  SELECT *, CAST(row_number() OVER (PARTITION BY query_id ORDER BY score DESC, vec_id) AS INTEGER) AS rank FROM s
+)
+SELECT query_id, rank, vec_id, score FROM r WHERE rank <= 10
+"""

@@ -49,4 +49,4 @@ def op4_co_training(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {"op4_co_training": op4_co_training, "op10_perspectives": op10_perspectives, "op9_multi_index": op9_multi_index, "op2_exact_topk": op2_exact_topk, "op6_secret_scan": op6_secret_scan, "op3_language_id": op3_language_id, "op5_simhash": op5_simhash, "op1_kneser_ney": op1_kneser_ney, "op7_mix_sources": op7_mix_sources, "op8_byte_bpe": op8_byte_bpe}
-ORACLE: dict[str, str] = {"op10_perspectives": chat.ORACLE_SQL}
+ORACLE: dict[str, str] = {"op2_exact_topk": exact_topk.ORACLE_SQL, "op10_perspectives": chat.ORACLE_SQL}
