@@ -15,6 +15,8 @@ from ..schema import FOREST, LINK, LIVE
 from ..session import stored
 from .kernels import NONE, REJECTED, component_labels, dense, max_forest, sweep
 
+#: Links that make another time block worth its rounds.
+BLOCK_LINKS = 300_000
 _BLOCKED = "k int, block int, u long, v long, t1 int, t2 int"
 
 
@@ -70,7 +72,7 @@ def expire(links: DataFrame, blocks: int | str = "auto") -> DataFrame:
     links = links.select("k", "u", "v", "t1", "t2")
     if blocks == "auto":
         m = links.count()
-        blocks = max(1, min(links.sparkSession.sparkContext.defaultParallelism, m // 500_000))
+        blocks = max(1, min(links.sparkSession.sparkContext.defaultParallelism, m // BLOCK_LINKS))
     if blocks == 1:
         return links.groupBy("k").applyInPandas(expire_frame, FOREST)
     bounds = block_bounds(links, blocks)

@@ -15,8 +15,8 @@ from ..session import shared_dir, stored
 from .kernels import PrioritySearchTree
 from .models import components
 
-#: Windows that one probe may broadcast (about 100 bytes each).
-MAX_BATCH = 1_000_000
+#: Windows that one probe may broadcast: with their nodes (tree height + 1 each) about a kilobyte a window.
+MAX_BATCH = 200_000
 NODE_BUCKETS = 64
 
 
@@ -123,16 +123,13 @@ class StabTreeIndex(_Index):
         return w.join(F.broadcast(steps), F.least("te", F.lit(self.meta["t_max"])).between(F.col("lo"), F.col("hi"))).drop("lo", "hi")
 
     def probe(self, windows: DataFrame) -> DataFrame:
-        """Forest links of the windows: a join on the node, and in each node one of two plain comparisons."""
-        by_k = "k" in windows.columns
-        p = batch(self.paths(windows)).withColumnRenamed("node", "at")
-        q = p.withColumnRenamed("k", "qk") if by_k else p
-        on = (F.col("node") == F.col("at")) & (F.col("t1") >= F.col("ts"))
-        on = on & (F.col("k") == F.col("qk")) if by_k else on
-        rows = self.rows.drop("node_bucket")
-        low = rows.join(F.broadcast(q.filter(F.col("te") <= F.col("med"))), on & (F.col("t2") <= F.col("te")))
-        high = rows.join(F.broadcast(q.filter(F.col("te") > F.col("med"))), on & (F.col("tau") >= F.col("te")))
-        return low.select("qid", "u", "v").unionByName(high.select("qid", "u", "v"))
+        """Forest links of the windows: one scan joined on the node; in each node one of two comparisons, by the side of the window's end."""
+        batch(windows)
+        q = self.paths(windows).withColumnRenamed("node", "at").withColumnRenamed("k", "qk")
+        low, high = (F.col("te") <= F.col("med")) & (F.col("t2") <= F.col("te")), (F.col("te") > F.col("med")) & (F.col("tau") >= F.col("te"))
+        on = (F.col("node") == F.col("at")) & (F.col("t1") >= F.col("ts")) & (low | high)
+        on = on & (F.col("k") == F.col("qk")) if "k" in windows.columns else on
+        return self.rows.drop("node_bucket").join(F.broadcast(q), on).select("qid", "u", "v")
 
     def one(self, ts: int, te: int, k: int | None = None) -> DataFrame:
         """Forest links (u, v) of one window: node values are literals, so files and row groups are pruned."""

@@ -116,16 +116,27 @@ def core_links_hub(times: DataFrame) -> DataFrame:
     return times.select("k", F.lit(HUB).alias("u"), "v", F.col("ts_to").alias("t1"), F.col("ct").alias("t2"))
 
 
-def core_links_connected(edges: DataFrame, times: DataFrame) -> DataFrame:
-    """Links of the connected k-core: an edge counts from max(core times of its ends, next contact); one link per value."""
+def _in_blocks(rows: DataFrame, lo: str, hi: str, block: int) -> DataFrame:
+    """Ranges cut at multiples of ``block``, each part with its block's number."""
+    cut = rows.withColumn("block", F.explode(F.sequence(F.floor(F.col(lo) / block), F.floor(F.col(hi) / block))))
+    return cut.withColumns({lo: F.greatest(F.col(lo), F.col("block") * block), hi: F.least(F.col(hi), F.col("block") * block + block - 1)})
+
+
+def core_links_connected(edges: DataFrame, times: DataFrame, block: int = 32) -> DataFrame:
+    """Links of the connected k-core: an edge counts from max(core times of its ends, next contact); one link per value.
+
+    Runs of starts with the same next contact and runs with the same core time overlap; all are cut into blocks of starts, so the joins are on (vertex, block).
+    """
     w = Window.partitionBy("u", "v").orderBy("t")
-    runs = edges.select("u", "v", "t").distinct().select("u", "v", (F.coalesce(F.lag("t").over(w), F.lit(0)) + 1).alias("lo"), F.col("t").alias("hi"))
-    a = times.select("k", F.col("v").alias("u"), F.col("ts_from").alias("a_lo"), F.col("ts_to").alias("a_hi"), F.col("ct").alias("a_ct"))
-    b = times.select(F.col("k").alias("kb"), F.col("v").alias("vb"), F.col("ts_from").alias("b_lo"), F.col("ts_to").alias("b_hi"), F.col("ct").alias("b_ct"))
-    j = runs.join(a, "u").filter("a_lo <= hi and a_hi >= lo")
-    j = j.join(b, (F.col("v") == F.col("vb")) & (F.col("k") == F.col("kb"))).filter("b_lo <= least(hi, a_hi) and b_hi >= greatest(lo, a_lo)")
-    end, ect = F.least("hi", "a_hi", "b_hi"), F.greatest("a_ct", "b_ct", "hi")
-    return j.withColumns({"end": end, "ect": ect}).groupBy("k", "u", "v", F.col("ect").alias("t2")).agg(F.max("end").alias("t1")).select("k", "u", "v", "t1", "t2")
+    runs = edges.select("u", "v", "t").distinct().select("u", "v", (F.coalesce(F.lag("t").over(w), F.lit(0)) + 1).alias("lo"), F.col("t").alias("hi"), F.col("t").alias("next"))
+    runs = _in_blocks(runs, "lo", "hi", block)
+    a = _in_blocks(times.select("k", F.col("v").alias("u"), F.col("ts_from").alias("a_lo"), F.col("ts_to").alias("a_hi"), F.col("ct").alias("a_ct")), "a_lo", "a_hi", block)
+    b = _in_blocks(times.select("k", "v", F.col("ts_from").alias("b_lo"), F.col("ts_to").alias("b_hi"), F.col("ct").alias("b_ct")), "b_lo", "b_hi", block)
+    j = runs.join(a, ["u", "block"]).filter("a_lo <= hi and a_hi >= lo")
+    j = j.withColumns({"lo": F.greatest("lo", "a_lo"), "hi": F.least("hi", "a_hi"), "ect": F.greatest("next", "a_ct")}).drop("a_lo", "a_hi", "a_ct", "next")
+    j = j.join(b, ["k", "v", "block"]).filter("b_lo <= hi and b_hi >= lo")
+    out = j.groupBy("k", "u", "v", F.greatest("ect", "b_ct").alias("t2")).agg(F.max(F.least("hi", "b_hi")).alias("t1"))
+    return out.select("k", "u", "v", F.col("t1").cast("int").alias("t1"), "t2")
 
 
 def core_links_from_members(members: DataFrame, windows: DataFrame) -> DataFrame:
