@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..operators import baselines, forest, links, relational
 from ..operators.index import FlatForestIndex, RangeTreeIndex, StabTreeIndex
-from ..operators.models import CohesionModel, ConnectedComponents, components, single_set
+from ..operators.models import CohesionModel, ConnectedComponents, components, k_max, single_set
 from ..schema import LIVE
 from ..session import stored
 
@@ -90,7 +90,12 @@ class HistoricalCore(_Verbs):
         self.forest, self.times, self.guard, self.t_max, self.index, self.connected = forest_rows, times, guard, t_max, index, connected
 
     @classmethod
-    def build(cls, edges: DataFrame, ks: list[int], t_max: int, connected: bool = True, index: str = "stab", layout: str = "dyadic", blocks: int = 8):
+    def build(cls, edges: DataFrame, ks, t_max: int, connected: bool = True, index: str = "stab", layout: str = "dyadic", blocks: int = 8):
+        """``ks``: a list of numbers, shares of the greatest k with a core such as ``"30%"``, or ``"all"``."""
+        if ks == "all" or any(isinstance(k, str) for k in ks):
+            top = k_max(edges)
+            share = lambda k: max(2, top * int(k.rstrip("%")) // 100) if isinstance(k, str) else k
+            ks = list(range(2, top + 1)) if ks == "all" else sorted({share(k) for k in ks})
         lk, times = links.build_links_core(edges, ks, t_max, connected, blocks)
         rows = stored(forest.expire(lk, 1), "forest")
         guard = stored(baselines.earliest_windows(times), "guard")

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.scalar import cosine
@@ -58,7 +58,10 @@ for _g in ("trade", "handoff", "nation5"):
     )
 
 
-@_query("graph_similar")
+_COS = "round(list_cosine_similarity(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])), 9)"
+
+
+@_query("graph_similar", f"SELECT 'similar' AS graph, u, v, CAST(v + 1 AS INTEGER) AS t FROM (SELECT b.vec_id AS u, a.vec_id AS v, row_number() OVER (PARTITION BY a.vec_id ORDER BY {_COS} DESC, b.vec_id) AS r FROM embeddings a JOIN embeddings b ON b.vec_id < a.vec_id) WHERE r <= 5")
 def graph_similar(spark, d):
     return tables.similar(spark, d)
 
@@ -342,6 +345,22 @@ for _name, _share in (("hcc_skew_short", 80), ("hcc_skew_long", 20)):
     )
 
 
+_RAW_MAX = f"(SELECT max(t) FROM ({O.EDGES['handoff_raw']}))"
+
+
+@_query("hcc_stab_handoff_raw", O.components(O.inside(O.EDGES["handoff_raw"], O.uniform(N, _RAW_MAX))))
+def hcc_stab_handoff_raw(spark, d):
+    """A timeline with one edge per tick."""
+    e = stored(_edges(spark, d, "handoff_raw"), "edges")
+    t_max = int(e.agg(F.max("t")).first()[0])
+    return engine.HistoricalComponents.build(e, t_max).query(graph.uniform_windows(spark, N, t_max))
+
+
+@_query("sliding_components", O.components(O.inside(O.EDGES["handoff"], "SELECT range AS qid, CAST(range * 12 + 1 AS INTEGER) AS ts, CAST(range * 12 + 24 AS INTEGER) AS te FROM range(0, 59)")))
+def sliding_components(spark, d):
+    return incremental.sliding_components(_edges(spark, d, "handoff"), 24, 12, 720)
+
+
 @_query("interval_cc", O.components(f"SELECT DISTINCT qid, u, v FROM ({O.uniform(10, 83)}) w JOIN ({O.INTERVALS}) ON a <= te AND b >= ts"))
 def interval_cc(spark, d):
     return engine.HistoricalComponents.build(tables.openorder(spark, d), 83, semantics="overlap").query(graph.uniform_windows(spark, 10, 83))
@@ -400,6 +419,10 @@ def hcore_grid(spark, d):
     return m.join(w.select("qid", "pct", "k"), "qid").groupBy("pct", "k").agg(F.count(F.lit(1)).alias("vertices"))
 
 
+_KIN_CO = O.inside(O.EDGES["coactive"], f"SELECT *, CAST(4 AS INTEGER) AS k FROM ({O.uniform(10, 720)})", ", k")
+_query("hcore_stab_coactive", O.core_set(_KIN_CO, "k", cap=40))(
+    lambda spark, d: engine.HistoricalCore.build(stored(_edges(spark, d, "coactive"), "edges"), [4], 720, False).query(_windows(spark, "coactive", 10).withColumn("k", F.lit(4)))
+)
 _query("core2_grid", O.core_components(O.inside(O.EDGES["nation5"], _ALL5), "2", cap=20))(
     lambda spark, d: engine.HistoricalCore.build(stored(_edges(spark, d, "nation5"), "edges"), [2], 27, True, blocks=2).query(graph.all_windows(spark, 27).withColumn("k", F.lit(2)))
 )
@@ -508,6 +531,14 @@ _query("report_pivot", f"SELECT lane, CAST(sum(len) FILTER (kind = 'short') AS B
 )
 
 
+@_query("window_classes", f"SELECT class, count(*) AS n, min(len) AS shortest, max(len) AS longest FROM (SELECT CAST(ntile(4) OVER (PARTITION BY lane ORDER BY len, qid) AS INTEGER) AS class, len FROM (SELECT qid, qid % 5 AS lane, te - ts AS len FROM ({O.uniform(200, 720)}))) GROUP BY class")
+def window_classes(spark, d):
+    """Quarters of the windows by length, within lanes."""
+    w = graph.uniform_windows(spark, 200, 720).select("qid", F.pmod("qid", F.lit(5)).alias("lane"), (F.col("te") - F.col("ts")).alias("len"))
+    c = F.ntile(4).over(Window.partitionBy("lane").orderBy("len", "qid"))
+    return w.select(c.alias("class"), "len").groupBy("class").agg(F.count(F.lit(1)).alias("n"), F.min("len").alias("shortest"), F.max("len").alias("longest"))
+
+
 @_query("scalar_json_map", """SELECT event_type, count(*) AS n, CAST(sum(CAST(json_extract_string(props, '$.k') AS BIGINT)) AS BIGINT) AS k_sum, max(CAST(json_extract_string(props, '$.k') AS BIGINT)) AS k_max FROM events GROUP BY event_type""")
 def scalar_json_map(spark, d):
     e = table(spark, d, "events").withColumn("k", F.from_json("props", "k long")["k"])

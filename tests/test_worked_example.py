@@ -107,3 +107,21 @@ def test_interval_edges(spark):
     h = engine.HistoricalComponents.build(iv, 6, semantics="overlap")
     got = as_sets(h.query(w))
     assert got[3, 3] == [{1, 2, 3}] and got[2, 2] == [{1, 2}] and got[3, 5] == [{1, 2, 3, 4}] and (4, 4) not in got
+
+
+def test_all_k_and_shares(spark, edges):
+    core = engine.HistoricalCore.build(edges, "all", 6, connected=False)
+    assert {r.k for r in core.times.select("k").distinct().collect()} == {2}  # no 3-core in this graph
+    again = engine.HistoricalCore.build(edges, ["30%", "90%"], 6, connected=False)
+    w = graph.all_windows(spark, 6).withColumn("k", F.lit(2))
+    assert links.diff(core.query(w), again.query(w)).count() == 0
+
+
+def test_late_ticks_are_counted(spark, edges):
+    from cohist.streaming.incremental import ForestState
+
+    state = ForestState(spark)
+    state.advance(edges.filter("t <= 4"), 0)
+    state.advance(edges.filter("t <= 4"), 0)  # the same batch again
+    state.advance(edges.filter("t >= 4"), 1)  # tick 4 is late
+    assert state.late == 2 and {tuple(r)[1:] for r in engine.visible(state.rows, 6).collect()} == FOREST
