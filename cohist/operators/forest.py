@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from ..schema import FOREST, LINK, LIVE
 from ..session import stored
-from .kernels import NONE, REJECTED, component_labels, dense, max_forest, sweep
+from .kernels import NONE, REJECTED, MaxForest, component_labels, dense, max_forest, sweep
 
 #: Links that make another time block worth its rounds.
 BLOCK_LINKS = 300_000
@@ -232,10 +232,54 @@ def check_forest(forest: DataFrame, links: DataFrame, windows: DataFrame) -> Dat
     return need.join(have, "qid", "full").filter(~F.col("need").eqNullSafe(F.col("have")) | (F.col("have") != F.col("pairs")))
 
 
-def append(forest: DataFrame, new_links: DataFrame) -> DataFrame:
-    """The forest table after links with later t2 arrive: live links are the seed of the next sweep, closed links stay as they are."""
-    closed, live = forest.filter(F.col("tau") < LIVE), forest.filter(F.col("tau") == LIVE).drop("tau")
-    return closed.unionByName(live.unionByName(new_links.select("k", "u", "v", "t1", "t2")).groupBy("k").applyInPandas(expire_frame, FOREST))
+def append(forest: DataFrame, new_links: DataFrame, since: int = LIVE) -> DataFrame:
+    """The forest table after more links. Links later than all others: the live links are the seed of the next sweep, closed ones stay as they are.
+
+    Late links: ``since`` is their smallest t2. What ended before it is untouched, as more links only ever bring ends forward; all else is
+    the seed. Links dropped before need not come back for the same reason.
+    """
+    closed, open_ = forest.filter(F.col("tau") < since), forest.filter(F.col("tau") >= since).drop("tau")
+    return closed.unionByName(resweep(open_, new_links))
+
+
+def resweep(open_links: DataFrame, new_links: DataFrame) -> DataFrame:
+    both = open_links.select("k", "u", "v", "t1", "t2").unionByName(new_links.select("k", "u", "v", "t1", "t2"))
+    return both.groupBy("k").applyInPandas(expire_frame, FOREST)
+
+
+def minimal_windows(forest: DataFrame, pairs: DataFrame) -> DataFrame:
+    """(k, u, v, t1, t2): the minimal windows in which the ends of each pair (u, v[, k]) share a set, from the forest table alone.
+
+    At each window end the best start is the weakest link on the pair's path in the forest; a window is minimal where that start rises. A task
+    has one k: its forest links and its pairs.
+    """
+    if "k" not in pairs.columns:
+        pairs = pairs.withColumn("k", F.lit(0))
+    asked = pairs.select(F.col("k").cast("int").alias("k"), F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()
+
+    def run(p: pd.DataFrame, q: pd.DataFrame) -> pd.DataFrame:
+        rows = []
+        if len(p) and len(q):
+            p = _arrive(p)
+            ids, (a, b) = dense(p.u.to_numpy(), p.v.to_numpy())
+            known = q[q.u.isin(ids) & q.v.isin(ids)]
+            x, y = (np.searchsorted(ids, known[c].to_numpy()).tolist() for c in ("u", "v"))
+            grown, t1, t2 = MaxForest(len(ids), _strength(p).tolist()), p.t1.to_numpy(), p.t2.to_numpy()
+            best = [None] * len(known)
+            ends = np.flatnonzero(np.append(t2[1:] != t2[:-1], True))
+            start = 0
+            for stop in (ends + 1).tolist():
+                for i in range(start, stop):
+                    grown.insert(int(a[i]), int(b[i]), i)
+                start, now = stop, int(t2[stop - 1])
+                for j in range(len(known)):
+                    weak = grown.weakest(x[j], y[j])
+                    if weak != NONE and (best[j] is None or t1[weak] > best[j]):
+                        best[j] = int(t1[weak])
+                        rows.append((int(q.k.iloc[0]), int(known.u.iloc[j]), int(known.v.iloc[j]), best[j], now))
+        return pd.DataFrame(rows, columns=["k", "u", "v", "t1", "t2"]).astype({"k": "int32", "u": "int64", "v": "int64", "t1": "int32", "t2": "int32"})
+
+    return forest.select("k", "u", "v", "t1", "t2").groupBy("k").cogroup(asked.groupBy("k")).applyInPandas(run, LINK)
 
 
 def drop_before(forest: DataFrame, tick: int) -> DataFrame:

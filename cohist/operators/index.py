@@ -12,6 +12,7 @@ from pyspark.sql import functions as F
 from ..functions.scalar import ancestors, fork_node, node_path, prefix_cover, suffix_cover
 from ..schema import LIVE, GraphError
 from ..session import shared_dir, stored
+from .forest import resweep
 from .kernels import PrioritySearchTree
 from .models import components
 
@@ -36,10 +37,16 @@ class _Index:
     def row_count(self) -> int:
         return self.rows.count()
 
+    def parts(self) -> list[str]:
+        """Folders that hold this version's rows."""
+        return [self.path]
+
     def size_bytes(self) -> int:
-        spark = self.rows.sparkSession
-        path = spark._jvm.org.apache.hadoop.fs.Path(self.path)
-        return path.getFileSystem(spark._jsc.hadoopConfiguration()).getContentSummary(path).getLength()
+        spark, total = self.rows.sparkSession, 0
+        for part in self.parts():
+            path = spark._jvm.org.apache.hadoop.fs.Path(part)
+            total += path.getFileSystem(spark._jsc.hadoopConfiguration()).getContentSummary(path).getLength()
+        return total
 
     def save(self) -> str:
         spark = self.rows.sparkSession
@@ -59,24 +66,76 @@ class StabTreeIndex(_Index):
     """Each link lies at the tree node where its [t2, tau] parts; a window end visits the nodes on its way from the root.
 
     ``dyadic``: a fixed tree over 1..2^h, pure bit arithmetic, grows without a rebuild. ``median``: split at medians of all t2 and tau,
-    level by level. Live links carry the open end, so they lie where [t2, open] parts in the dyadic tree; there they have a side table of their own
-    (``node`` 0), which an append rewrites alone.
+    level by level. Live links (``node`` 0 of the dyadic tree) have a folder of their own and closed links one folder per append: an append
+    reads and rewrites the live links alone (n - 1 at most), and adds those that it closed.
     """
 
+    ROWS = "k int, u long, v long, t1 int, t2 int, tau int, node long, node_bucket int"
+    #: Folders of closed links beyond which an append merges them into one.
+    MAX_PARTS = 16
+
     @classmethod
     def build(cls, forest: DataFrame, t_max: int, layout: str = "dyadic", path: str | None = None, levels: int = 24) -> "StabTreeIndex":
         height = max(1, int(t_max).bit_length())
         spark = forest.sparkSession
+        path = path or shared_dir(spark, "stab")
+        meta = {"layout": layout, "height": height, "t_max": t_max, "version": 0, "closed": ["closed-0"], "live": []}
         if layout == "dyadic":
-            rows = forest.withColumn("node", F.when(F.col("tau") == LIVE, F.lit(0).cast("long")).otherwise(fork_node(F.col("t2"), F.col("tau"))))
-            meta = {"layout": layout, "height": height, "t_max": t_max}
+            meta["live"] = ["live-0"]
+            cls._write_closed(forest, f"{path}/closed-0")
+            cls._write_live(forest, f"{path}/live-0")
         else:
-            rows, tree = cls._median(forest.withColumn("end", F.least("tau", F.lit(t_max))), levels)
-            meta = {"layout": layout, "height": height, "t_max": t_max, "tree": tree}
-        path = path or shared_dir(spark, "stab")
+            rows, meta["tree"] = cls._median(forest.withColumn("end", F.least("tau", F.lit(t_max))), levels)
+            cls._deal(rows, f"{path}/closed-0")
+        return cls(path, meta, cls._read(spark, path, meta))
+
+    @staticmethod
+    def _deal(rows: DataFrame, path: str) -> None:
         dealt = rows.withColumn("node_bucket", F.pmod(F.col("node"), F.lit(NODE_BUCKETS)).cast("int"))
         dealt.repartitionByRange("node_bucket", "node", "t1").sortWithinPartitions("node_bucket", "node", "t1").write.partitionBy("node_bucket").parquet(path)
-        return cls(path, meta, spark.read.parquet(path))
+
+    @classmethod
+    def _write_closed(cls, forest: DataFrame, path: str) -> None:
+        cls._deal(forest.filter(F.col("tau") < LIVE).withColumn("node", fork_node(F.col("t2"), F.col("tau"))), path)
+
+    @staticmethod
+    def _write_live(forest: DataFrame, path: str) -> None:
+        live = forest.filter(F.col("tau") == LIVE).select("k", "u", "v", "t1", "t2", "tau", F.lit(0).cast("long").alias("node"), F.lit(0).alias("node_bucket"))
+        live.repartitionByRange("t1").sortWithinPartitions("t1").write.parquet(path)
+
+    @classmethod
+    def _read(cls, spark: SparkSession, path: str, meta: dict) -> DataFrame:
+        out = None
+        for name in [*meta["closed"], *meta["live"]]:
+            part = spark.read.schema(cls.ROWS).parquet(f"{path}/{name}").select("k", "u", "v", "t1", "t2", "tau", "node", "node_bucket")
+            out = part if out is None else out.unionByName(part)
+        return out
+
+    @classmethod
+    def load(cls, spark: SparkSession, path: str) -> "StabTreeIndex":
+        meta = json.loads(spark.read.text(f"{path}-manifest").first()[0])
+        return cls(path, meta, cls._read(spark, path, meta))
+
+    def parts(self) -> list[str]:
+        return [f"{self.path}/{name}" for name in [*self.meta["closed"], *self.meta["live"]]]
+
+    def forest(self) -> DataFrame:
+        return self.rows.select("k", "u", "v", "t1", "t2", "tau")
+
+    def append(self, new_links: DataFrame, t_max: int) -> "StabTreeIndex":
+        """A new version with links later than all others. Files of closed links are shared with the versions before; node names do not depend on the height."""
+        if self.meta["layout"] != "dyadic":
+            raise GraphError("medians move with the links: build a median tree anew")
+        spark, version = self.rows.sparkSession, self.meta["version"] + 1
+        live = spark.read.schema(self.ROWS).parquet(f"{self.path}/{self.meta['live'][0]}")
+        swept = stored(resweep(live, new_links), "append")
+        closed, merged = [*self.meta["closed"], f"closed-{version}"], swept
+        if len(closed) > self.MAX_PARTS:
+            closed, merged = [f"closed-{version}"], self.forest().filter(F.col("tau") < LIVE).unionByName(swept)
+        self._write_closed(merged, f"{self.path}/closed-{version}")
+        self._write_live(swept, f"{self.path}/live-{version}")
+        meta = self.meta | {"version": version, "closed": closed, "live": [f"live-{version}"], "t_max": t_max, "height": max(1, int(t_max).bit_length())}
+        return StabTreeIndex(self.path, meta, self._read(spark, self.path, meta))
 
     @staticmethod
     def _median(points: DataFrame, levels: int) -> tuple[DataFrame, dict]:

@@ -65,6 +65,21 @@ class MaxForest:
                 return NONE
             u, v, link = v, above, displaced
 
+    def weakest(self, u: int, v: int) -> int:
+        """The weakest link between two vertices, ``NONE`` if they are apart: of the two ways up, the stronger next link is taken until they meet.
+
+        One way may pass the meeting point by links stronger than one still ahead of the other, which does not change the least."""
+        up, by, strength, least = self.up, self.by, self.strength, NONE
+        while u != v:
+            if up[u] == NONE and up[v] == NONE:
+                return NONE
+            if up[u] == NONE or (up[v] != NONE and strength[by[v]] > strength[by[u]]):
+                u, v = v, u
+            if least == NONE or strength[by[u]] < strength[least]:
+                least = by[u]
+            u = up[u]
+        return least
+
     def links(self) -> list[int]:
         return [e for e in self.by if e != NONE]
 

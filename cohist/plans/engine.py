@@ -56,6 +56,20 @@ class _Verbs:
         size = self.set_of(w, v).groupBy("qid").agg(F.count(F.lit(1)).alias("size"))
         return w.join(size, "qid", "left").select("ts", "te", F.coalesce("size", F.lit(0)).alias("size"))
 
+    def cowindows(self, pairs: DataFrame) -> DataFrame:
+        """(k, u, v, t1, t2): minimal windows in which the two of each pair (u, v[, k]) share a set."""
+        return forest.minimal_windows(self.forest, pairs)
+
+    def first_together(self, pairs: DataFrame) -> DataFrame:
+        """(k, u, v, t1, t2): of those the one that ends first."""
+        w = self.cowindows(pairs)
+        first = F.min(F.struct("t2", (-F.col("t1")).alias("back"))).alias("x")
+        return w.groupBy("k", "u", "v").agg(first).select("k", "u", "v", (-F.col("x.back")).alias("t1"), F.col("x.t2").alias("t2"))
+
+    def explain_cost(self, windows: DataFrame) -> DataFrame:
+        """Nodes visited and points examined and reported, per window."""
+        return self.index.costs(windows)
+
     def difference(self, first: DataFrame, second: DataFrame) -> DataFrame:
         return links.diff(self.query(first), self.query(second))
 
@@ -77,10 +91,22 @@ class HistoricalComponents(_Verbs):
     def query(self, windows: DataFrame) -> DataFrame:
         return components(self.index.probe(windows), self.execution)
 
-    def append(self, new_edges: DataFrame, t_max: int, index: str = "stab") -> "HistoricalComponents":
-        """A new version with edges of later ticks."""
-        rows = stored(forest.append(self.forest, links.build_links_cc(new_edges)), "forest")
-        return HistoricalComponents(rows, t_max, _build_index(index, rows, t_max, "dyadic"), self.execution)
+    def append(self, new_edges: DataFrame, t_max: int, late: bool = False) -> "HistoricalComponents":
+        """A new version with edges of later ticks; ``late``: of any ticks, which sweeps again all links that had not ended before the first of them.
+
+        The stab tree takes later ticks in place; other indexes and late edges write the index anew.
+        """
+        lk = links.build_links_cc(new_edges)
+        if not late and isinstance(self.index, StabTreeIndex) and self.index.meta["layout"] == "dyadic":
+            index = self.index.append(lk, t_max)
+            return HistoricalComponents(index.forest(), t_max, index, self.execution)
+        since = LIVE
+        if late:
+            lk = stored(lk, "late")
+            since = lk.agg(F.min("t2")).first()[0]
+        rows = stored(forest.append(self.forest, lk, LIVE if since is None else since), "forest")
+        kind = next(name for name, c in INDEXES.items() if isinstance(self.index, c))
+        return HistoricalComponents(rows, t_max, _build_index(kind, rows, t_max, self.index.meta.get("layout", "dyadic")), self.execution)
 
 
 class HistoricalCore(_Verbs):

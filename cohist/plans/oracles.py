@@ -27,7 +27,7 @@ EDGES = {
     "handoff_raw": _edges("p", "q", "CAST(r AS INTEGER)", f"(SELECT p, q, dense_rank() OVER (ORDER BY ts) AS r FROM {_HANDOFFS} WHERE p IS NOT NULL AND p <> q)"),
     "coactive": "SELECT DISTINCT a.user_id AS u, b.user_id AS v, a.t FROM (SELECT DISTINCT user_id, event_type, " + _HOUR + " AS t FROM events) a JOIN (SELECT DISTINCT user_id, event_type, " + _HOUR + " AS t FROM events) b ON a.event_type = b.event_type AND a.t = b.t AND a.user_id < b.user_id",
     "nation": _edges("c_nationkey", "100 + s_nationkey", _month("o_orderdate"), _NATIONS),
-    "nation5": _edges("c_nationkey", "100 + s_nationkey", "CAST((year(o_orderdate) - 1995) * 4 + quarter(o_orderdate) AS INTEGER)", _NATIONS, "c_nationkey < 5 AND s_nationkey < 5"),
+    "regions": _edges("a.n_regionkey", "100 + b.n_regionkey", "CAST((year(o_orderdate) - 1995) * 4 + quarter(o_orderdate) AS INTEGER)", f"{_NATIONS} JOIN nation a ON a.n_nationkey = c_nationkey JOIN nation b ON b.n_nationkey = s_nationkey", "date_diff('day', CAST(o_orderdate AS DATE), CAST(l_shipdate AS DATE)) BETWEEN 0 AND 7"),
 }
 INTERVALS = f"SELECT DISTINCT -1 - l_suppkey AS u, o_custkey AS v, least({_month('o_orderdate')}, {_month('l_shipdate')}) AS a, greatest({_month('o_orderdate')}, {_month('l_shipdate')}) AS b FROM {_TRADE}"
 

@@ -19,7 +19,7 @@ from . import oracles as O
 QUERIES: dict = {}
 ORACLE: dict[str, str] = {}
 #: Timelines whose length does not depend on the scale of the tables.
-T_MAX = {"trade": 2405, "copart": 2405, "cosupp": 2405, "handoff": 720, "coactive": 720, "nation": 80, "nation5": 27}
+T_MAX = {"trade": 2405, "copart": 2405, "cosupp": 2405, "handoff": 720, "coactive": 720, "nation": 80, "regions": 27}
 N = 20
 CORE_KS = (3, 5, 8)
 
@@ -51,7 +51,7 @@ _STATS = """WITH e AS ({e}), s AS (SELECT DISTINCT u, v FROM e), x AS (SELECT u
 SELECT '{g}' AS graph, (SELECT count(*) FROM d) AS n, (SELECT count(*) FROM e) AS m, (SELECT CAST(max(t) AS BIGINT) FROM e) AS t_max, (SELECT count(*) FROM s) AS m_static, (SELECT max(d) FROM d) AS d_max"""
 for _g in tables.GRAPHS:
     _query(f"graph_stats_{_g}", _STATS.format(e=O.EDGES[_g], g=_g) if _g in O.EDGES else None)(lambda spark, d, g=_g: graph.graph_stats(_edges(spark, d, g)))
-for _g in ("trade", "handoff", "nation5"):
+for _g in ("trade", "handoff", "regions"):
     _query(f"edges_{_g}", f"SELECT '{_g}' AS graph, u, v, t FROM ({O.EDGES[_g]})")(lambda spark, d, g=_g: _edges(spark, d, g))
     _query(f"timeline_{_g}", f"SELECT '{_g}' AS graph, t, n AS edges, CAST(sum(n) OVER (ORDER BY t) AS BIGINT) AS running FROM (SELECT t, count(*) AS n FROM ({O.EDGES[_g]}) GROUP BY t)")(
         lambda spark, d, g=_g: graph.timeline(_edges(spark, d, g))
@@ -76,10 +76,11 @@ def snapshot_overlap(spark, d):
     return graph.snapshot(tables.openorder(spark, d), 28, 30, "overlap")
 
 
-@_query("induced_subgraph", f"SELECT u, v, t FROM ({O.EDGES['handoff']}) WHERE u % 3 = 0 AND v % 3 = 0")
+@_query("induced_subgraph", f"WITH e AS ({O.EDGES['handoff']}), s AS (SELECT u AS x FROM e WHERE t <= 6 UNION SELECT v FROM e WHERE t <= 6) SELECT u, v, t FROM e WHERE u IN (FROM s) AND v IN (FROM s)")
 def induced_subgraph(spark, d):
+    """All edges among the vertices that were active in the first six hours."""
     e = _edges(spark, d, "handoff")
-    s = e.select(F.explode(F.array("u", "v")).alias("v")).filter("v % 3 = 0")
+    s = e.filter("t <= 6").select(F.explode(F.array("u", "v")).alias("v"))
     return graph.induced(e.select("u", "v", "t"), s)
 
 
@@ -128,12 +129,12 @@ def bicore_online(spark, d):
 
 @_query("kecc_online")
 def kecc_online(spark, d):
-    return baselines.online_scan(_edges(spark, d, "nation5"), models.KEdgeConnected(2), graph.all_windows(spark, 27), 8)
+    return baselines.online_scan(_edges(spark, d, "regions"), models.KEdgeConnected(2), graph.all_windows(spark, 27), 8)
 
 
 @_query("check_disjoint", _nothing("qid", "v", "sets"))
 def check_disjoint(spark, d):
-    return models.check_disjoint(baselines.online_scan(_edges(spark, d, "nation5"), models.ConnectedComponents(), graph.all_windows(spark, 27), 8))
+    return models.check_disjoint(baselines.online_scan(_edges(spark, d, "regions"), models.ConnectedComponents(), graph.all_windows(spark, 27), 8))
 
 
 _TRI = f"WITH e AS ({O.inside(O.EDGES['coactive'], O.uniform(3, 720))}), t AS (SELECT a.qid, a.u AS x, a.v AS y, b.v AS z FROM e a JOIN e b ON a.qid = b.qid AND a.v = b.u JOIN e c ON a.qid = c.qid AND c.u = a.u AND c.v = b.v), m AS (SELECT qid, x AS v FROM t UNION ALL SELECT qid, y FROM t UNION ALL SELECT qid, z FROM t) SELECT qid, v, count(*) AS sets FROM m GROUP BY ALL HAVING count(*) > 1"
@@ -160,25 +161,25 @@ _TOGETHER = "SELECT w.ts, a.v AS u, b.v AS v, min(w.te) AS te FROM m a JOIN m b
 _MINIMAL = "SELECT CAST(0 AS INTEGER) AS k, u, v, ts AS t1, te AS t2 FROM (SELECT *, lead(te) OVER (PARTITION BY u, v ORDER BY ts) AS after FROM f) WHERE after IS NULL OR te < after"
 
 
-@_query("links_generic", O.components(O.inside(O.EDGES["nation5"], _ALL5), f", w AS ({_ALL5}), m AS (SELECT * FROM cc), f AS ({_TOGETHER}) {_MINIMAL}"))
+@_query("links_generic", O.components(O.inside(O.EDGES["regions"], _ALL5), f", w AS ({_ALL5}), m AS (SELECT * FROM cc), f AS ({_TOGETHER}) {_MINIMAL}"))
 def links_generic(spark, d):
-    return links.build_links_generic(_edges(spark, d, "nation5"), models.ConnectedComponents(), 27)
+    return links.build_links_generic(_edges(spark, d, "regions"), models.ConnectedComponents(), 27)
 
 
 _CT = f", w AS ({_ALL5}), f AS (SELECT core.k, core.u AS v, w.ts, min(w.te) AS ct FROM core JOIN w ON w.qid = core.qid GROUP BY ALL), times AS (SELECT k, v, ct, min(ts) AS ts_from, max(ts) AS ts_to FROM f GROUP BY ALL) "
 _KS5 = "(SELECT unnest([2, 3]) AS k)"
-_CORE5 = O.cored(f"SELECT qid * 10 + k AS qid, u, v, k FROM ({O.inside(O.EDGES['nation5'], _ALL5)}), {_KS5}", "k").replace("qid * 10 + k AS qid", "qid * 10 + CAST(k AS BIGINT) AS qid")
+_CORE5 = O.cored(f"SELECT qid * 10 + k AS qid, u, v, k FROM ({O.inside(O.EDGES['regions'], _ALL5)}), {_KS5}", "k").replace("qid * 10 + k AS qid", "qid * 10 + CAST(k AS BIGINT) AS qid")
 _CT = _CT.replace("w.qid = core.qid", "w.qid = core.qid // 10")
 
 
 @_query("core_times", _CORE5 + _CT + "SELECT CAST(k AS INTEGER) AS k, v, ts_from, ts_to, ct FROM times")
 def core_times(spark, d):
-    return links.core_times(_edges(spark, d, "nation5"), [2, 3], 27, 4)
+    return links.core_times(_edges(spark, d, "regions"), [2, 3], 27, 4)
 
 
 @_query("links_core_hub", _CORE5 + _CT + f"SELECT CAST(k AS INTEGER) AS k, {links.HUB} AS u, v, ts_to AS t1, ct AS t2 FROM times")
 def links_core_hub(spark, d):
-    return links.build_links_core(_edges(spark, d, "nation5"), [2, 3], 27, connected=False, blocks=4)[0]
+    return links.build_links_core(_edges(spark, d, "regions"), [2, 3], 27, connected=False, blocks=4)[0]
 
 
 _EDGE_TOGETHER = f", w AS ({_ALL5}), g AS (SELECT core.k, core.u, core.v, w.ts, min(w.te) AS te FROM core JOIN w ON w.qid = core.qid // 10 WHERE core.u < core.v GROUP BY ALL) SELECT CAST(k AS INTEGER) AS k, u, v, max(ts) AS t1, te AS t2 FROM g GROUP BY k, u, v, te"
@@ -186,12 +187,12 @@ _EDGE_TOGETHER = f", w AS ({_ALL5}), g AS (SELECT core.k, core.u, core.v, w.ts,
 
 @_query("links_core", _CORE5 + _EDGE_TOGETHER)
 def links_core(spark, d):
-    return links.build_links_core(_edges(spark, d, "nation5"), [2, 3], 27, connected=True, blocks=4)[0].select("k", "u", "v", "t1", "t2")
+    return links.build_links_core(_edges(spark, d, "regions"), [2, 3], 27, connected=True, blocks=4)[0].select("k", "u", "v", "t1", "t2")
 
 
 @_query("check_link_graph", _nothing("qid", "v", "comp_a", "comp_b"))
 def check_link_graph(spark, d):
-    e = _edges(spark, d, "nation5")
+    e = _edges(spark, d, "regions")
     lk, _ = links.build_links_core(e, [2], 27)
     return links.check_link_graph(lk, e, models.KCore(2, connected=True), graph.all_windows(spark, 27))
 
@@ -199,75 +200,101 @@ def check_link_graph(spark, d):
 @_query("links_from_cores", _nothing("qid", "v", "comp_a", "comp_b"))
 def links_from_cores(spark, d):
     """Links as stars of evaluated cores give the same components in every window."""
-    e, w = _edges(spark, d, "nation5"), graph.all_windows(spark, 27)
+    e, w = _edges(spark, d, "regions"), graph.all_windows(spark, 27)
     m = stored(baselines.online_scan(e, models.KCore(2, connected=True), w, 8), "members")
     lk = links.core_links_from_members(m, w)
     return links.diff(m, baselines.online_links(lk, w))
 
 
+def _region_pairs(spark) -> DataFrame:
+    """All pairs of the ten regions' vertices, which are ten at any scale."""
+    ids = [*range(5), *range(100, 105)]
+    return spark.createDataFrame([(a, b) for a in ids for b in ids if a < b], "u long, v long")
+
+
+def _region_engine(spark, d) -> engine.HistoricalComponents:
+    return engine.HistoricalComponents.build(_edges(spark, d, "regions"), 27)
+
+
+_GENERIC5 = O.components(O.inside(O.EDGES["regions"], _ALL5), f", w AS ({_ALL5}), m AS (SELECT * FROM cc), f AS ({_TOGETHER}), g AS ({_MINIMAL}) ")
+_query("minimal_windows", _GENERIC5 + "SELECT * FROM g")(lambda spark, d: _region_engine(spark, d).cowindows(_region_pairs(spark)))
+_query("first_together", _GENERIC5 + "SELECT k, u, v, max(t1) AS t1, t2 FROM g WHERE t2 = (SELECT min(t2) FROM g h WHERE h.u = g.u AND h.v = g.v) GROUP BY k, u, v, t2")(
+    lambda spark, d: _region_engine(spark, d).first_together(_region_pairs(spark))
+)
+
+
 # ---------------------------------------------------------------------------------------------- forests
-_FOREST5 = O.expiry(O.EDGES["nation5"], 27, "SELECT CAST(0 AS INTEGER) AS k, u, v, t1, t2, tau FROM forest")
+_FOREST5 = O.expiry(O.EDGES["regions"], 27, "SELECT CAST(0 AS INTEGER) AS k, u, v, t1, t2, tau FROM forest")
 
 
 def _forest5(spark, d, blocks=1) -> DataFrame:
-    return forest.expire(links.build_links_cc(_edges(spark, d, "nation5")), blocks)
+    return forest.expire(links.build_links_cc(_edges(spark, d, "regions")), blocks)
 
 
 _query("expiry_sweep", _FOREST5)(lambda spark, d: engine.visible(_forest5(spark, d), 27))
 _query("expiry_blocks", _FOREST5)(lambda spark, d: engine.visible(_forest5(spark, d, 4), 27))
-_query("expiry_declarative", _FOREST5)(lambda spark, d: engine.visible(forest.expire_declarative(links.build_links_cc(_edges(spark, d, "nation5"))), 27))
-_query("expiry_thinned", _FOREST5)(lambda spark, d: engine.visible(forest.expire(forest.reject_local(links.build_links_cc(_edges(spark, d, "nation5")).repartition(4, "t2"))), 27))
-_query("grid_forests", O.expiry(O.EDGES["nation5"], 27, f", w AS ({_ALL5}) SELECT CAST(0 AS INTEGER) AS k, ts, te, u, v, t1, t2 FROM forest JOIN w ON t1 >= ts AND t2 <= te AND tau >= te"))(
-    lambda spark, d: forest.grid_forests(links.build_links_cc(_edges(spark, d, "nation5")), 27)
+_query("expiry_declarative", _FOREST5)(lambda spark, d: engine.visible(forest.expire_declarative(links.build_links_cc(_edges(spark, d, "regions"))), 27))
+_query("expiry_thinned", _FOREST5)(lambda spark, d: engine.visible(forest.expire(forest.reject_local(links.build_links_cc(_edges(spark, d, "regions")).repartition(4, "t2"))), 27))
+_query("grid_forests", O.expiry(O.EDGES["regions"], 27, f", w AS ({_ALL5}) SELECT CAST(0 AS INTEGER) AS k, ts, te, u, v, t1, t2 FROM forest JOIN w ON t1 >= ts AND t2 <= te AND tau >= te"))(
+    lambda spark, d: forest.grid_forests(links.build_links_cc(_edges(spark, d, "regions")), 27)
 )
-_query("forest_at", O.expiry(O.EDGES["nation5"], 27, "SELECT u, v, t1, t2 FROM forest WHERE t1 >= 5 AND t2 <= 17 AND tau >= 17"))(
+_query("forest_at", O.expiry(O.EDGES["regions"], 27, "SELECT u, v, t1, t2 FROM forest WHERE t1 >= 5 AND t2 <= 17 AND tau >= 17"))(
     lambda spark, d: forest.forest_at(stored(_forest5(spark, d), "forest"), 5, 17).select("u", "v", "t1", "t2")
 )
 _query("check_forest", _nothing("qid", "need", "have", "pairs"))(
-    lambda spark, d: forest.check_forest(stored(_forest5(spark, d), "forest"), links.build_links_cc(_edges(spark, d, "nation5")), graph.all_windows(spark, 27))
+    lambda spark, d: forest.check_forest(stored(_forest5(spark, d), "forest"), links.build_links_cc(_edges(spark, d, "regions")), graph.all_windows(spark, 27))
 )
-_query("thin_cells", "WITH RECURSIVE n AS (" + O.components(f"SELECT DISTINCT CAST(t AS BIGINT) AS qid, u, v FROM ({O.EDGES['nation5']})", "SELECT qid, count(*) - count(DISTINCT comp) AS kept FROM cc GROUP BY qid") + ") SELECT CAST(qid AS INTEGER) AS t1, kept FROM n")(
-    lambda spark, d: links.thin_cells(links.build_links_cc(_edges(spark, d, "nation5"))).groupBy("t1").agg(F.count(F.lit(1)).alias("kept"))
+_query("thin_cells", "WITH RECURSIVE n AS (" + O.components(f"SELECT DISTINCT CAST(t AS BIGINT) AS qid, u, v FROM ({O.EDGES['regions']})", "SELECT qid, count(*) - count(DISTINCT comp) AS kept FROM cc GROUP BY qid") + ") SELECT CAST(qid AS INTEGER) AS t1, kept FROM n")(
+    lambda spark, d: links.thin_cells(links.build_links_cc(_edges(spark, d, "regions"))).groupBy("t1").agg(F.count(F.lit(1)).alias("kept"))
 )
 
 
-@_query("refine_ratio", O.expiry(O.EDGES["nation5"], 27, "SELECT (SELECT count(*) FROM l) AS links, count(*) AS refined FROM forest"))
+@_query("refine_ratio", O.expiry(O.EDGES["regions"], 27, "SELECT (SELECT count(*) FROM l) AS links, count(*) AS refined FROM forest"))
 def refine_ratio(spark, d):
-    lk = stored(links.build_links_cc(_edges(spark, d, "nation5")), "links")
+    lk = stored(links.build_links_cc(_edges(spark, d, "regions")), "links")
     return lk.agg(F.count(F.lit(1)).alias("links")).join(forest.refine(forest.expire(lk)).agg(F.count(F.lit(1)).alias("refined")))
 
 
-@_query("block_merge", O.expiry(O.EDGES["nation5"], 27, "SELECT CAST(0 AS INTEGER) AS k, u, v, t1, t2 FROM forest WHERE tau = 27"))
+@_query("block_merge", O.expiry(O.EDGES["regions"], 27, "SELECT CAST(0 AS INTEGER) AS k, u, v, t1, t2 FROM forest WHERE tau = 27"))
 def block_merge(spark, d):
     """The forest of all links from the forests of three parts."""
-    lk = stored(links.build_links_cc(_edges(spark, d, "nation5")), "links")
+    lk = stored(links.build_links_cc(_edges(spark, d, "regions")), "links")
     a, b, c = (lk.filter(F.pmod(F.col("u") + F.col("v"), F.lit(3)) == i) for i in range(3))
     return forest.merge_forests(forest.merge_forests(a, b), c)
 
 
 @_query("maintain_equals_rebuild", _FOREST5)
 def maintain_equals_rebuild(spark, d):
-    e = stored(_edges(spark, d, "nation5"), "edges")
+    e = stored(_edges(spark, d, "regions"), "edges")
     rows = forest.expire(links.build_links_cc(e.filter("t <= 21")))
     for t in (22, 23, 24):
         rows = stored(forest.append(rows, links.build_links_cc(e.filter(F.col("t") == t))), "forest")
     return engine.visible(forest.append(rows, links.build_links_cc(e.filter("t > 24"))), 27)
 
 
+@_query("late_replay", _FOREST5)
+def late_replay(spark, d):
+    """Batches out of order: what is late is swept in again from the first tick that it touches."""
+    e, state = stored(_edges(spark, d, "regions"), "edges"), incremental.ForestState(spark, replay=True)
+    for i, part in enumerate(("t <= 9", "t BETWEEN 16 AND 20", "t BETWEEN 10 AND 15 OR t = 22", "t > 20 AND t <> 22")):
+        state.advance(e.filter(part), i)
+    return engine.visible(state.rows, 27)
+
+
 @_query("dual_expiry", _nothing("qid", "v", "comp_a", "comp_b"))
 def dual_expiry(spark, d):
     """Start-walk buckets built by the dual sweep and by a forest per start give the same components."""
-    lk, w = stored(links.build_links_cc(_edges(spark, d, "nation5")), "links"), graph.all_windows(spark, 27)
+    lk, w = stored(links.build_links_cc(_edges(spark, d, "regions")), "links"), graph.all_windows(spark, 27)
     a, b = (baselines.StartWalkIndex.build(lk, 27, mode) for mode in ("dual", "naive"))
     return links.diff(a.members(w), b.members(w))
 
 
 # ---------------------------------------------------------------------------------------------- indexes
-_PROBE5 = O.expiry(O.EDGES["nation5"], 27, f", w AS ({_ALL5}) SELECT qid, u, v FROM forest JOIN w ON t1 >= ts AND t2 <= te AND tau >= te")
+_PROBE5 = O.expiry(O.EDGES["regions"], 27, f", w AS ({_ALL5}) SELECT qid, u, v FROM forest JOIN w ON t1 >= ts AND t2 <= te AND tau >= te")
 _NODE = "CASE WHEN tau = 27 THEN 0 ELSE (tau >> b) << b END"
 
 
-@_query("stab_nodes", O.expiry(O.EDGES["nation5"], 27, f"SELECT CAST({_NODE} AS BIGINT) AS node, count(*) AS links FROM (SELECT *, CAST(floor(log2(xor(t2 - 1, tau) + 0.5)) AS INTEGER) AS b FROM forest) GROUP BY 1"))
+@_query("stab_nodes", O.expiry(O.EDGES["regions"], 27, f"SELECT CAST({_NODE} AS BIGINT) AS node, count(*) AS links FROM (SELECT *, CAST(floor(log2(xor(t2 - 1, tau) + 0.5)) AS INTEGER) AS b FROM forest) GROUP BY 1"))
 def stab_nodes(spark, d):
     return StabTreeIndex.build(_forest5(spark, d), 27).rows.groupBy("node").agg(F.count(F.lit(1)).alias("links"))
 
@@ -279,13 +306,13 @@ for _name, _make in {
     "flat_probe": lambda f: FlatForestIndex.build(f, 27),
 }.items():
     _query(_name, _PROBE5)(lambda spark, d, make=_make: make(_forest5(spark, d)).probe(graph.all_windows(spark, 27)))
-_query("stab_probe_one", O.expiry(O.EDGES["nation5"], 27, "SELECT u, v FROM forest WHERE t1 >= 6 AND t2 <= 19 AND tau >= 19"))(lambda spark, d: StabTreeIndex.build(_forest5(spark, d), 27).one(6, 19))
-_query("three_sided", O.expiry(O.EDGES["nation5"], 27, "SELECT u, v, t1, tau FROM forest WHERE t1 BETWEEN 4 AND 15 AND tau >= 10"))(
+_query("stab_probe_one", O.expiry(O.EDGES["regions"], 27, "SELECT u, v FROM forest WHERE t1 >= 6 AND t2 <= 19 AND tau >= 19"))(lambda spark, d: StabTreeIndex.build(_forest5(spark, d), 27).one(6, 19))
+_query("three_sided", O.expiry(O.EDGES["regions"], 27, "SELECT u, v, t1, tau FROM forest WHERE t1 BETWEEN 4 AND 15 AND tau >= 10"))(
     lambda spark, d: three_sided(engine.visible(_forest5(spark, d), 27), 4, 15, 10).select("u", "v", "t1", "tau")
 )
 
 
-@_query("range_box", O.expiry(O.EDGES["nation5"], 27, "SELECT CAST(b AS BIGINT) AS qid, u, v, t1, t2 FROM forest, (SELECT range AS b FROM range(0, 10)) WHERE t1 BETWEEN b AND b + 9 AND t2 BETWEEN 2 * b AND 3 * b + 1 AND tau BETWEEN 10 AND 20"))
+@_query("range_box", O.expiry(O.EDGES["regions"], 27, "SELECT CAST(b AS BIGINT) AS qid, u, v, t1, t2 FROM forest, (SELECT range AS b FROM range(0, 10)) WHERE t1 BETWEEN b AND b + 9 AND t2 BETWEEN 2 * b AND 3 * b + 1 AND tau BETWEEN 10 AND 20"))
 def range_box(spark, d):
     b = spark.range(10).selectExpr("id AS qid", "cast(id AS int) AS x1", "cast(id + 9 AS int) AS x2", "cast(2 * id AS int) AS y1", "cast(3 * id + 1 AS int) AS y2", "10 AS z1", "20 AS z2")
     return RangeTreeIndex.build(engine.visible(_forest5(spark, d), 27), 27).box(b).select("qid", "u", "v", "t1", "t2")
@@ -296,6 +323,16 @@ def index_reload(spark, d):
     return StabTreeIndex.load(spark, _saved(StabTreeIndex.build(_forest5(spark, d), 27))).probe(graph.all_windows(spark, 27))
 
 
+@_query("index_append", _PROBE5)
+def index_append(spark, d):
+    """The stab tree after three appends, each of which rewrites its live links alone."""
+    e = stored(_edges(spark, d, "regions"), "edges")
+    index = StabTreeIndex.build(forest.expire(links.build_links_cc(e.filter("t <= 12"))), 12)
+    for lo, hi in ((12, 18), (18, 24), (24, 27)):
+        index = index.append(links.build_links_cc(e.filter((F.col("t") > lo) & (F.col("t") <= hi))), hi)
+    return index.probe(graph.all_windows(spark, 27))
+
+
 def _saved(index) -> str:
     return index.save()
 
@@ -317,9 +354,27 @@ for _m in ("online", "online_links", "start_walk"):
         _query(f"hcc_{_m}_{_g}", _CC[_g])(lambda spark, d, m=_m, g=_g: engine.historical_query(_edges(spark, d, g), _windows(spark, g), T_MAX[g], method=m))
 
 
-@_query("hcc_len", O.components(O.inside(O.EDGES["trade"], O.fixed(5, 2405))))
-def hcc_len(spark, d):
-    return engine.HistoricalComponents.build(_edges(spark, d, "trade"), 2405).query(graph.fixed_windows(spark, 5, 2405).drop("pct"))
+for _m, _gs in {"online": ("copart", "cosupp", "coactive", "nation"), "start_walk": ("copart", "cosupp", "coactive", "nation"), "flat": ("trade", "coactive", "nation"), "range": ("coactive", "nation")}.items():
+    for _g in _gs:
+        _query(f"hcc_{_m}_{_g}", _CC[_g])(lambda spark, d, m=_m, g=_g: engine.historical_query(_edges(spark, d, g), _windows(spark, g), T_MAX[g], method=m))
+for _g in ("trade", "handoff"):
+    _query(f"hcc_appended_{_g}", _CC[_g])(lambda spark, d, g=_g: _appended(spark, d, g).query(_windows(spark, g)))
+
+
+def _appended(spark, d, g: str) -> engine.HistoricalComponents:
+    """Built at four fifths of the timeline, the rest in two appends."""
+    e, t_max = stored(_edges(spark, d, g), "edges"), T_MAX[g]
+    cuts = [t_max * 8 // 10, t_max * 9 // 10, t_max]
+    out = engine.HistoricalComponents.build(e.filter(F.col("t") <= cuts[0]), cuts[0])
+    for lo, hi in zip(cuts, cuts[1:]):
+        out = out.append(e.filter((F.col("t") > lo) & (F.col("t") <= hi)), hi)
+    return out
+
+
+for _g, _name in {"trade": "hcc_len", "handoff": "hcc_len_handoff", "coactive": "hcc_len_coactive", "nation": "hcc_len_nation"}.items():
+    _query(_name, O.components(O.inside(O.EDGES[_g], O.fixed(5, T_MAX[_g]))))(
+        lambda spark, d, g=_g: engine.HistoricalComponents.build(_edges(spark, d, g), T_MAX[g]).query(graph.fixed_windows(spark, 5, T_MAX[g]).drop("pct"))
+    )
 
 
 _LADDER = (250, 1000, 2000)
@@ -356,6 +411,24 @@ def hcc_stab_handoff_raw(spark, d):
     return engine.HistoricalComponents.build(e, t_max).query(graph.uniform_windows(spark, N, t_max))
 
 
+_RAW_STEPS = (250, 1000)
+_RAW_COARSE = " UNION ALL ".join(
+    f"SELECT {t} * 1000 + qid AS qid, u, v FROM ({O.inside(f'SELECT DISTINCT u, v, CAST(ceil(t * {t} / {_RAW_MAX}) AS INTEGER) AS t FROM ({O.EDGES["handoff_raw"]})', O.fixed(5, t, (40,)))})" for t in _RAW_STEPS
+)
+
+
+@_query("hcc_tmax_handoff_raw", O.components(_RAW_COARSE))
+def hcc_tmax_handoff_raw(spark, d):
+    """The same for the timeline with one edge per tick."""
+    e, out = stored(_edges(spark, d, "handoff_raw"), "edges"), None
+    t_max = int(e.agg(F.max("t")).first()[0])
+    for t in _RAW_STEPS:
+        m = engine.HistoricalComponents.build(graph.coarsen(e, t_max, t), t).query(graph.fixed_windows(spark, 5, t, (40,)).drop("pct"))
+        m = m.withColumn("qid", F.col("qid") + t * 1000)
+        out = m if out is None else out.unionByName(m)
+    return out
+
+
 @_query("sliding_components", O.components(O.inside(O.EDGES["handoff"], "SELECT range AS qid, CAST(range * 12 + 1 AS INTEGER) AS ts, CAST(range * 12 + 24 AS INTEGER) AS te FROM range(0, 59)")))
 def sliding_components(spark, d):
     return incremental.sliding_components(_edges(spark, d, "handoff"), 24, 12, 720)
@@ -410,36 +483,82 @@ _query("hcore_online_distributed", O.core_set(O.inside(O.EDGES["handoff"], O.uni
 )
 
 
-@_query("hcore_grid", "SELECT pct, k, count(*) AS vertices FROM (" + O.core_set(O.inside(O.EDGES["handoff"], f"SELECT qid * 100 + k AS qid, ts, te, pct, CAST(k AS INTEGER) AS k FROM ({O.fixed(2, 720)}), (SELECT unnest([7, 21, 36]) AS k)", ", k, pct"), "k", cap=40).replace("SELECT qid, v, min(v) OVER (PARTITION BY qid) AS comp FROM (SELECT DISTINCT qid, u AS v FROM core)", "SELECT DISTINCT qid, pct, k, u AS v FROM core") + ") GROUP BY ALL")
-def hcore_grid(spark, d):
-    """Core sizes over window lengths and k (10, 30 and 50 % of the greatest k)."""
-    ks = [7, 21, 36]
+def _grid_sql(g: str, ks: list[int]) -> str:
+    pairs = O.inside(O.EDGES[g], f"SELECT qid * 100 + k AS qid, ts, te, pct, CAST(k AS INTEGER) AS k FROM ({O.fixed(2, 720)}), (SELECT unnest({ks}) AS k)", ", k, pct")
+    whole = O.core_set(pairs, "k", cap=40).replace("SELECT qid, v, min(v) OVER (PARTITION BY qid) AS comp FROM (SELECT DISTINCT qid, u AS v FROM core)", "SELECT DISTINCT qid, pct, k, u AS v FROM core")
+    return f"SELECT pct, k, count(*) AS vertices FROM ({whole}) GROUP BY ALL"
+
+
+#: 10, 30 and 50 % of the greatest k.
+for _g, _ks, _name in (("handoff", [7, 21, 36], "hcore_grid"), ("coactive", [8, 25, 43], "hcore_grid_coactive")):
+    _query(_name, _grid_sql(_g, _ks))(lambda spark, d, g=_g, ks=_ks: _core_grid(spark, d, g, ks))
+
+
+def _core_grid(spark, d, g: str, ks: list[int]) -> DataFrame:
+    """Core sizes over window lengths and k."""
     w = graph.fixed_windows(spark, 2, 720).withColumn("k", F.explode(F.array(*map(F.lit, ks)))).withColumn("qid", F.col("qid") * 100 + F.col("k"))
-    m = engine.HistoricalCore.build(stored(_edges(spark, d, "handoff"), "edges"), ks, 720, False).query(w.drop("pct"))
+    m = engine.HistoricalCore.build(stored(_edges(spark, d, g), "edges"), ks, 720, False).query(w.drop("pct"))
     return m.join(w.select("qid", "pct", "k"), "qid").groupBy("pct", "k").agg(F.count(F.lit(1)).alias("vertices"))
 
 
+_MONTHS, _TK = 80, 14
+_TRADE_MONTHS = f"SELECT DISTINCT u, v, CAST(ceil(t * {_MONTHS} / 2405) AS INTEGER) AS t FROM ({O.EDGES['trade']})"
+_HTRADE = O.core_set(O.inside(_TRADE_MONTHS, f"SELECT *, CAST({_TK} AS INTEGER) AS k FROM ({O.fixed(2, _MONTHS)})", ", k"), "k", cap=80)
+
+
+def _trade_core(spark, d, method: str) -> DataFrame:
+    """k of 30 % of the greatest, on the trade graph by months."""
+    e = stored(graph.coarsen(_edges(spark, d, "trade"), 2405, _MONTHS), "edges")
+    w = graph.fixed_windows(spark, 2, _MONTHS).drop("pct").withColumn("k", F.lit(_TK))
+    if method == "online":
+        return baselines.online_scan(e, models.KCore(None), w, 16)
+    if method == "stab":
+        return engine.HistoricalCore.build(e, [_TK], _MONTHS, False).query(w)
+    times = stored(links.core_times(e, [_TK], _MONTHS), "core-times")
+    return baselines.CoreTimeIndex(times).members(w) if method == "core_time" else baselines.CoreWindowIndex.build(times, [_TK]).members(w)
+
+
+for _m in ("stab", "core_time", "core_window", "online"):
+    _query(f"hcore_{_m}_trade", _HTRADE)(lambda spark, d, m=_m: _trade_core(spark, d, m))
+
+
 _KIN_CO = O.inside(O.EDGES["coactive"], f"SELECT *, CAST(4 AS INTEGER) AS k FROM ({O.uniform(10, 720)})", ", k")
 _query("hcore_stab_coactive", O.core_set(_KIN_CO, "k", cap=40))(
     lambda spark, d: engine.HistoricalCore.build(stored(_edges(spark, d, "coactive"), "edges"), [4], 720, False).query(_windows(spark, "coactive", 10).withColumn("k", F.lit(4)))
 )
-_query("core2_grid", O.core_components(O.inside(O.EDGES["nation5"], _ALL5), "2", cap=20))(
-    lambda spark, d: engine.HistoricalCore.build(stored(_edges(spark, d, "nation5"), "edges"), [2], 27, True, blocks=2).query(graph.all_windows(spark, 27).withColumn("k", F.lit(2)))
+_query("core2_grid", O.core_components(O.inside(O.EDGES["regions"], _ALL5), "2", cap=20))(
+    lambda spark, d: engine.HistoricalCore.build(stored(_edges(spark, d, "regions"), "edges"), [2], 27, True, blocks=2).query(graph.all_windows(spark, 27).withColumn("k", F.lit(2)))
 )
-_query("hany_generic", O.core_set(O.inside(O.EDGES["nation5"], _ALL5), "2", cap=20))(
-    lambda spark, d: engine.HistoricalQuery(models.KCore(2), _edges(spark, d, "nation5"), 27).query(graph.all_windows(spark, 27))
+_query("hany_generic", O.core_set(O.inside(O.EDGES["regions"], _ALL5), "2", cap=20))(
+    lambda spark, d: engine.HistoricalQuery(models.KCore(2), _edges(spark, d, "regions"), 27).query(graph.all_windows(spark, 27))
 )
 _query("hany_kecc", _nothing("qid", "v", "comp_a", "comp_b"))(
     lambda spark, d: links.diff(
-        engine.HistoricalQuery(models.KEdgeConnected(2), _edges(spark, d, "nation5"), 27, "range").query(graph.all_windows(spark, 27)), kecc_online(spark, d)
+        engine.HistoricalQuery(models.KEdgeConnected(2), _edges(spark, d, "regions"), 27, "range").query(graph.all_windows(spark, 27)), kecc_online(spark, d)
     )
 )
 
+
+
+@_query("hany_bicore", _nothing("qid", "v", "comp_a", "comp_b"))
+def hany_bicore(spark, d):
+    """The bipartite core through generic links and the stab tree, against evaluation of every window."""
+    e = graph.canonical(_edges(spark, d, "regions").select("u", (-F.col("v")).alias("v"), "t"), "regions")
+    e, w, model = stored(e, "edges"), graph.all_windows(spark, 27), models.BipartiteCore(2, 3)
+    return links.diff(engine.HistoricalQuery(model, e, 27).query(w), baselines.online_scan(e, model, w, 8))
+
+
 # ---------------------------------------------------------------------------------------------- measures
 _query("cost_counts")(lambda spark, d: measure.cost_counts(_edges(spark, d, "handoff"), 720, _windows(spark, "handoff")))
-_query("core_costs")(lambda spark, d: baselines.CoreTimeIndex(_times(spark, d)).costs(_k_windows(spark)))
+_CORE_WHOLE = O.core_set(O.inside(O.EDGES["handoff"], f"SELECT CAST(k AS BIGINT) AS qid, 1 AS ts, 720 AS te, CAST(k AS INTEGER) AS k FROM (SELECT unnest({list(CORE_KS)}) AS k)", ", k"), "k", cap=40)
+_CORE_COSTS = f"""SELECT 'core-time' AS method, w.qid, coalesce(p.n, 0) AS vertices_probed, coalesce(r.n, 0) AS points_reported FROM ({_KQ}) w
+LEFT JOIN (SELECT qid AS k, count(*) AS n FROM ({_CORE_WHOLE}) GROUP BY qid) p ON p.k = w.k LEFT JOIN (SELECT qid, count(*) AS n FROM ({_HCORE}) GROUP BY qid) r ON r.qid = w.qid"""
+_query("core_costs", _CORE_COSTS)(lambda spark, d: baselines.CoreTimeIndex(_times(spark, d)).costs(_k_windows(spark)))
 _query("index_stats")(lambda spark, d: measure.index_stats(_edges(spark, d, "handoff"), 720))
-_query("core_index_stats")(lambda spark, d: measure.core_index_stats(_edges(spark, d, "nation5"), [2, 3, 4], 27))
+for _g in ("coactive", "nation"):
+    _query(f"index_stats_{_g}")(lambda spark, d, g=_g: measure.index_stats(_edges(spark, d, g), T_MAX[g]))
+_query("core_index_stats_handoff")(lambda spark, d: measure.core_index_stats(_edges(spark, d, "handoff"), list(CORE_KS), 720))
+_query("core_index_stats")(lambda spark, d: measure.core_index_stats(_edges(spark, d, "regions"), [2, 3, 4], 27))
 _query("core_statistics")(lambda spark, d: measure.core_statistics(_edges(spark, d, "handoff"), _times(spark, d)))
 
 
@@ -469,9 +588,9 @@ def same_set(spark, d):
 _SLIDE = "SELECT range AS qid, CAST(range AS INTEGER) AS ts, CAST(range + 2 AS INTEGER) AS te FROM range(1, 26)"
 
 
-@_query("vertex_timeline", f"WITH m AS ({O.components(O.inside(O.EDGES['nation5'], _SLIDE))}) SELECT w.ts, w.te, count(b.v) AS size FROM ({_SLIDE}) w LEFT JOIN m a ON a.qid = w.qid AND a.v = 1 LEFT JOIN m b ON b.qid = w.qid AND b.comp = a.comp GROUP BY ALL")
+@_query("vertex_timeline", f"WITH m AS ({O.components(O.inside(O.EDGES['regions'], _SLIDE))}) SELECT w.ts, w.te, count(b.v) AS size FROM ({_SLIDE}) w LEFT JOIN m a ON a.qid = w.qid AND a.v = 1 LEFT JOIN m b ON b.qid = w.qid AND b.comp = a.comp GROUP BY ALL")
 def vertex_timeline(spark, d):
-    return engine.HistoricalComponents.build(_edges(spark, d, "nation5"), 27).timeline(spark, 27, 3, 1)
+    return engine.HistoricalComponents.build(_edges(spark, d, "regions"), 27).timeline(spark, 27, 3, 1)
 
 
 @_query("core_churn", O.core_set(O.inside(O.EDGES["coactive"], "SELECT range AS qid, CAST(range * 72 + 1 AS INTEGER) AS ts, CAST(range * 72 + 144 AS INTEGER) AS te FROM range(0, 9)"), "4", cap=40).replace(" SELECT qid, v, min(v)", ", m AS (SELECT qid, v, min(v)") + ") SELECT coalesce(a.qid + 1, b.qid) AS qid, count(*) FILTER (b.v IS NULL) AS gone, count(*) FILTER (a.v IS NULL) AS came FROM m a FULL JOIN m b ON b.qid = a.qid + 1 AND b.v = a.v GROUP BY 1")
@@ -503,11 +622,11 @@ def range_join(spark, d):
     return relational.range_join(_edges(spark, d, "handoff"), _windows(spark, "handoff"), "t", "ts", "te").groupBy("qid").agg(F.count(F.lit(1)).alias("edges"))
 
 
-@_query("asof_tick", "SELECT o.o_orderkey, o.o_custkey, o.o_orderdate, (SELECT max(p.o_orderdate) FROM orders p WHERE p.o_custkey = o.o_custkey AND p.o_orderdate <= o.o_orderdate AND p.o_orderstatus = 'F') AS last_filled FROM orders o WHERE o.o_orderkey % 7 = 0")
+@_query("asof_tick", "SELECT o_orderkey, o_custkey, o_orderdate, max(CASE WHEN o_orderstatus = 'F' THEN o_orderdate END) OVER (PARTITION BY o_custkey ORDER BY o_orderdate RANGE BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS last_filled FROM orders")
 def asof_tick(spark, d):
     o = table(spark, d, "orders").select("o_orderkey", "o_custkey", "o_orderdate", "o_orderstatus")
     right = o.filter("o_orderstatus = 'F'").withColumn("last_filled", F.col("o_orderdate")).select("o_custkey", "o_orderdate", "last_filled")
-    return relational.asof_join(o.filter("o_orderkey % 7 = 0").drop("o_orderstatus"), right, ["o_custkey"], "o_orderdate", "last_filled")
+    return relational.asof_join(o.drop("o_orderstatus"), right, ["o_custkey"], "o_orderdate", "last_filled")
 
 
 @_query("rolling_edges", f"SELECT 'handoff' AS graph, t, CAST(sum(n) OVER (ORDER BY t RANGE BETWEEN 23 PRECEDING AND CURRENT ROW) AS BIGINT) AS active FROM (SELECT t, count(*) AS n FROM ({O.EDGES['handoff']}) GROUP BY t)")
@@ -559,21 +678,21 @@ def scalar_dates(spark, d):
     return o.groupBy(F.year("o_orderdate").alias("y"), F.quarter("o_orderdate").alias("q")).agg(F.count(F.lit(1)).alias("n"), F.sum(F.datediff(F.to_date("o_orderdate"), F.lit("1995-01-01"))).alias("days"))
 
 
-@_query("source_round_trip", f"SELECT 'nation5' AS graph, u, v, t FROM ({O.EDGES['nation5']})")
+@_query("source_round_trip", f"SELECT 'regions' AS graph, u, v, t FROM ({O.EDGES['regions']})")
 def source_round_trip(spark, d):
     """Through a text edge list, CSV, JSON and ORC and back."""
     from ..sources import edge_list
 
-    e, base = _edges(spark, d, "nation5"), shared_dir(spark, "round-trip")
+    e, base = _edges(spark, d, "regions"), shared_dir(spark, "round-trip")
     edge_list.write_edge_list(e, f"{base}/text")
-    e = edge_list.read_edge_list(spark, f"{base}/text", "nation5")
+    e = edge_list.read_edge_list(spark, f"{base}/text", "regions")
     for kind in ("csv", "json", "orc", "parquet"):
         edge_list.write(e, f"{base}/{kind}", kind)
         e = edge_list.read(spark, f"{base}/{kind}", kind)
     return e
 
 
-@_query("source_index_reader", O.expiry(O.EDGES["nation5"], 27, "SELECT u, v, t1, t2, tau FROM forest WHERE t1 >= 6 AND t2 <= 19 AND tau >= 19"))
+@_query("source_index_reader", O.expiry(O.EDGES["regions"], 27, "SELECT u, v, t1, t2, tau FROM forest WHERE t1 >= 6 AND t2 <= 19 AND tau >= 19"))
 def source_index_reader(spark, d):
     from ..sources import datasource
 
@@ -583,7 +702,7 @@ def source_index_reader(spark, d):
     return spark.read.format("cohist_forest").option("path", path).option("ts", 6).option("te", 19).load()
 
 
-@_query("sql_table_function", O.components(O.inside(O.EDGES["nation5"], "SELECT CAST(1 AS BIGINT) AS qid, 6 AS ts, 19 AS te"), "SELECT v, comp FROM cc"))
+@_query("sql_table_function", O.components(O.inside(O.EDGES["regions"], "SELECT CAST(1 AS BIGINT) AS qid, 6 AS ts, 19 AS te"), "SELECT v, comp FROM cc"))
 def sql_table_function(spark, d):
     from ..sources import datasource
 

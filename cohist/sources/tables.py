@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from ..functions.scalar import day_tick, hour_tick, month_tick, quarter_tick
 from ..operators.graph import canonical, discretise, lag_in_buckets
 
-GRAPHS = ("trade", "copart", "cosupp", "handoff", "handoff_raw", "coactive", "nation", "nation5", "pagelink")
+GRAPHS = ("trade", "copart", "cosupp", "handoff", "handoff_raw", "coactive", "nation", "regions", "pagelink")
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -66,10 +66,10 @@ def coactive(spark, d):
     return canonical(pair, "coactive")
 
 
-def _nations(spark, d):
+def _nations(spark, d, *cols):
     c = table(spark, d, "customer").select("c_custkey", "c_nationkey")
     s = table(spark, d, "supplier").select("s_suppkey", "s_nationkey")
-    j = _orders(spark, d).join(_lines(spark, d, "l_suppkey"), F.col("o_orderkey") == F.col("l_orderkey"))
+    j = _orders(spark, d).join(_lines(spark, d, "l_suppkey", *cols), F.col("o_orderkey") == F.col("l_orderkey"))
     return j.join(c, F.col("o_custkey") == F.col("c_custkey")).join(s, F.col("l_suppkey") == F.col("s_suppkey"))
 
 
@@ -77,9 +77,13 @@ def nation(spark, d):
     return canonical(_nations(spark, d).select(F.col("c_nationkey").alias("u"), (100 + F.col("s_nationkey")).alias("v"), month_tick("o_orderdate").alias("t")), "nation")
 
 
-def nation5(spark, d):
-    j = _nations(spark, d).filter("c_nationkey < 5 and s_nationkey < 5")
-    return canonical(j.select(F.col("c_nationkey").alias("u"), (100 + F.col("s_nationkey")).alias("v"), quarter_tick("o_orderdate").alias("t")), "nation5")
+def regions(spark, d):
+    """Prompt trade between the regions of customers and suppliers: lines shipped within a week of their order. A graph of ten vertices at any scale."""
+    home = table(spark, d, "nation").select("n_nationkey", F.col("n_regionkey").cast("long").alias("region"))
+    j = _nations(spark, d, "l_shipdate").filter(F.datediff("l_shipdate", "o_orderdate").between(0, 7))
+    j = j.join(home.select(F.col("n_nationkey").alias("c_nationkey"), F.col("region").alias("u")), "c_nationkey")
+    j = j.join(home.select(F.col("n_nationkey").alias("s_nationkey"), (100 + F.col("region")).alias("v")), "s_nationkey")
+    return canonical(j.select("u", "v", quarter_tick("o_orderdate").alias("t")), "regions")
 
 
 def pagelink(spark, d):
@@ -122,4 +126,4 @@ def similar(spark, d, nearest: int = 5, tile: int = 512) -> DataFrame:
 
 
 def graph(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return {f.__name__: f for f in (trade, copart, cosupp, handoff, handoff_raw, coactive, nation, nation5, pagelink, similar)}[name](spark, sf_dir)
+    return {f.__name__: f for f in (trade, copart, cosupp, handoff, handoff_raw, coactive, nation, regions, pagelink, similar)}[name](spark, sf_dir)

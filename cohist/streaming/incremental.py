@@ -39,17 +39,22 @@ def _drain(stream: DataFrame, handle, mode: str = "append") -> None:
 
 
 class ForestState:
-    """The forest as of the last closed tick. Batches that come twice are known by their number; late ticks are counted and left out."""
+    """The forest as of the last closed tick. Batches that come twice are known by their number; late ticks are counted and left out, or (``replay``)
+    swept in again from the first tick that they touch."""
 
-    def __init__(self, spark: SparkSession):
-        self.spark, self.rows, self.tick, self.late, self.done = spark, None, 0, 0, set()
+    def __init__(self, spark: SparkSession, replay: bool = False):
+        self.spark, self.replay, self.rows, self.tick, self.late, self.done = spark, replay, None, 0, 0, set()
 
     def advance(self, edges: DataFrame, batch: int) -> None:
         if batch in self.done:
             return
         edges = stored(edges, "ticks")
         fresh = edges.filter(F.col("t") > self.tick)
-        self.late += edges.count() - fresh.count()
+        behind = edges.filter(F.col("t") <= self.tick)
+        n, since = behind.agg(F.count(F.lit(1)), F.min("t")).first()
+        self.late += n
+        if n and self.replay and self.rows is not None:
+            self.rows = stored(forest.append(self.rows, links.build_links_cc(behind), since), "forest")
         top = fresh.agg(F.max("t")).first()[0]
         if top is not None:
             lk = links.build_links_cc(fresh)

@@ -1,7 +1,7 @@
 import numpy as np
 import pytest
 
-from cohist.operators.kernels import PrioritySearchTree, component_labels, k_edge_sets, max_forest, steps_at, sweep, sweep_by_paths
+from cohist.operators.kernels import MaxForest, PrioritySearchTree, component_labels, k_edge_sets, max_forest, steps_at, sweep, sweep_by_paths
 
 
 @pytest.mark.parametrize("seed", range(30))
@@ -24,6 +24,23 @@ def test_survivors_are_the_maximum_forest(seed):
     assert set(np.flatnonzero(sweep(n, u, v, s) == -1)) == set(max_forest(n, u, v, s))
 
 
+@pytest.mark.parametrize("seed", range(10))
+def test_weakest_link_is_the_bottleneck(seed):
+    r = np.random.default_rng(seed)
+    n, m = 8, 25
+    u = r.integers(0, n - 1, m)
+    v = u + 1 + r.integers(0, n, m) % (n - u - 1).clip(1)
+    s = r.permutation(m)
+    grown = MaxForest(n, s.tolist())
+    for i in range(m):
+        grown.insert(int(u[i]), int(v[i]), i)
+        order = np.argsort(-s[: i + 1])
+        for a in range(n):
+            for b in range(a + 1, n):
+                want = next((int(order[j]) for j in range(i + 1) if len(set(component_labels(n, u[order[: j + 1]], v[order[: j + 1]])[[a, b]])) == 1), -1)
+                assert grown.weakest(a, b) == want
+
+
 def test_components():
     assert component_labels(6, np.array([1, 4, 2]), np.array([2, 5, 0])).tolist() == [0, 0, 0, 3, 4, 4]
 
