@@ -5,9 +5,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..schema import batch
 from ..session import stored
 from .forest import expire_dual
-from .index import batch
 from .models import CohesionModel, components, single_set
 from .relational import range_join
 

@@ -11,7 +11,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..schema import FOREST, LINK, LIVE
+from ..schema import FOREST, LINK, LIVE, batch
 from ..session import stored
 from .kernels import NONE, REJECTED, MaxForest, component_labels, dense, max_forest, sweep
 
@@ -219,8 +219,9 @@ def forest_at(forest: DataFrame, ts: int, te: int) -> DataFrame:
 
 def check_forest(forest: DataFrame, links: DataFrame, windows: DataFrame) -> DataFrame:
     """Windows whose forest is not one: a pair twice, or a number of links that is not vertices less components of the contained links."""
-    inside = F.broadcast(windows).join(links, (F.col("t1") >= F.col("ts")) & (F.col("t2") <= F.col("te"))).select("qid", "u", "v").distinct()
-    own = F.broadcast(windows).join(forest, (F.col("t1") >= F.col("ts")) & (F.col("t2") <= F.col("te")) & (F.col("tau") >= F.col("te"))).select("qid", "u", "v")
+    asked = batch(windows)
+    inside = asked.join(links, (F.col("t1") >= F.col("ts")) & (F.col("t2") <= F.col("te"))).select("qid", "u", "v").distinct()
+    own = asked.join(forest, (F.col("t1") >= F.col("ts")) & (F.col("t2") <= F.col("te")) & (F.col("tau") >= F.col("te"))).select("qid", "u", "v")
 
     def count(p: pd.DataFrame) -> pd.DataFrame:
         ids, (a, b) = dense(p.u.to_numpy(), p.v.to_numpy())

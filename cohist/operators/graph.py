@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.scalar import dice
-from ..schema import require
+from ..schema import batch, require
 
 
 def canonical(edges: DataFrame, graph: str) -> DataFrame:
@@ -55,7 +55,7 @@ def map_windows(line: DataFrame, windows: DataFrame, column: str) -> DataFrame:
 
     The windows are few and bounded; each is the minimum and maximum of the ranks it covers.
     """
-    inside = F.broadcast(windows).join(line, F.col(column).between(F.col("lo"), F.col("hi")))
+    inside = batch(windows).join(line, F.col(column).between(F.col("lo"), F.col("hi")))
     return inside.groupBy("qid").agg(F.min("rank").alias("ts"), F.max("rank").alias("te"))
 
 

@@ -1,6 +1,6 @@
 """Indexes over forest links (t1, t2, tau): stab tree, range tree and flat table, as sorted tables that prune.
 
-Queries are tables of windows (qid, ts, te), bounded in number (``MAX_BATCH``), and come back as forest links (qid, u, v).
+Queries are tables of windows (qid, ts, te), bounded in number (``schema.MAX_BATCH``), and come back as forest links (qid, u, v).
 """
 
 import json
@@ -10,24 +10,15 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.scalar import ancestors, fork_node, node_path, prefix_cover, suffix_cover
-from ..schema import LIVE, GraphError
+from ..schema import LIVE, GraphError, batch
 from ..session import shared_dir, stored
 from .forest import resweep
 from .kernels import PrioritySearchTree
 from .models import components
 
-#: Windows that one probe may broadcast: with their nodes (tree height + 1 each) about a kilobyte a window.
-MAX_BATCH = 200_000
 NODE_BUCKETS = 64
 
 
-def batch(windows: DataFrame) -> DataFrame:
-    n = windows.limit(MAX_BATCH + 1).count()
-    if n > MAX_BATCH:
-        raise GraphError(f"more than {MAX_BATCH} windows in one batch; split it")
-    return F.broadcast(windows)
-
-
 class _Index:
     """A table in the shared folder, with a manifest."""
 

@@ -7,7 +7,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..schema import LINK, GraphError
+from ..schema import LINK, GraphError, batch
 from ..session import stored
 from .graph import all_windows
 from .kernels import component_labels, dense, sweep
@@ -167,8 +167,9 @@ def check_link_graph(links: DataFrame, edges: DataFrame, model: CohesionModel, w
     """Rows in which the model and the components of the contained links differ: none for a valid link graph."""
     from .models import components
 
-    held = F.broadcast(windows).join(edges, F.col("t").between(F.col("ts"), F.col("te"))).select("qid", "u", "v")
-    inside = F.broadcast(windows).join(links, (F.col("t1") >= F.col("ts")) & (F.col("t2") <= F.col("te"))).select("qid", "u", "v")
+    asked = batch(windows)
+    held = asked.join(edges, F.col("t").between(F.col("ts"), F.col("te"))).select("qid", "u", "v")
+    inside = asked.join(links, (F.col("t1") >= F.col("ts")) & (F.col("t2") <= F.col("te"))).select("qid", "u", "v")
     return diff(model.evaluate(held), components(inside.distinct()))
 
 

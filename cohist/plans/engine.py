@@ -7,8 +7,8 @@ from pyspark.sql import functions as F
 
 from ..operators import baselines, forest, links, relational
 from ..operators.index import FlatForestIndex, RangeTreeIndex, StabTreeIndex
-from ..operators.models import CohesionModel, ConnectedComponents, components, k_max, single_set
-from ..schema import LIVE
+from ..operators.models import LOCAL_EDGES, CohesionModel, ConnectedComponents, components, k_max, single_set
+from ..schema import LIVE, batch
 from ..session import stored
 
 INDEXES = {"stab": StabTreeIndex, "range": RangeTreeIndex, "flat": FlatForestIndex}
@@ -21,6 +21,18 @@ def _build_index(kind: str, rows: DataFrame, t_max: int, layout: str):
 class _Verbs:
     """What can be asked of any built index."""
 
+    execution, _decided = "auto", None
+
+    def _components(self, hit: DataFrame) -> DataFrame:
+        """Sets of the reported links. ``auto``: no window's forest has more links than the live one of its k (the rank of all links), so the size of
+        that decides, once per index, whether a window fits a task."""
+        if self.execution != "auto":
+            return components(hit, self.execution)
+        if self._decided is None:
+            most = self.forest.filter(F.col("tau") == LIVE).groupBy("k").count().agg(F.max("count")).first()[0] or 0
+            self._decided = "local" if most <= LOCAL_EDGES else "distributed"
+        return components(hit, self._decided)
+
     def query(self, windows: DataFrame) -> DataFrame:
         raise NotImplementedError
 
@@ -40,7 +52,7 @@ class _Verbs:
         """(qid, u, v, together) for pairs (u, v) in every window."""
         m = stored(self.query(windows), "members")
         a = m.select("qid", F.col("v").alias("u"), F.col("comp").alias("cu"))
-        asked = windows.select("qid").join(F.broadcast(pairs))
+        asked = windows.select("qid").join(batch(pairs))
         j = asked.join(a, ["qid", "u"], "left").join(m.select("qid", "v", F.col("comp").alias("cv")), ["qid", "v"], "left")
         return j.select("qid", "u", "v", F.coalesce(F.col("cu") == F.col("cv"), F.lit(False)).alias("together"))
 
@@ -77,11 +89,11 @@ class _Verbs:
 class HistoricalComponents(_Verbs):
     """Connected components of any window (``semantics``: of edges inside it, or of interval edges that overlap it)."""
 
-    def __init__(self, forest_rows: DataFrame, t_max: int, index, execution: str = "local"):
+    def __init__(self, forest_rows: DataFrame, t_max: int, index, execution: str = "auto"):
         self.forest, self.t_max, self.index, self.execution = forest_rows, t_max, index, execution
 
     @classmethod
-    def build(cls, edges: DataFrame, t_max: int, index: str = "stab", layout: str = "dyadic", blocks="auto", thin: bool = False, semantics: str = "contain", execution: str = "local"):
+    def build(cls, edges: DataFrame, t_max: int, index: str = "stab", layout: str = "dyadic", blocks="auto", thin: bool = False, semantics: str = "contain", execution: str = "auto"):
         lk = links.build_links_interval(edges) if semantics == "overlap" else links.build_links_cc(edges)
         if thin:
             lk = links.thin_cells(lk)
@@ -89,7 +101,7 @@ class HistoricalComponents(_Verbs):
         return cls(rows, t_max, _build_index(index, rows, t_max, layout), execution)
 
     def query(self, windows: DataFrame) -> DataFrame:
-        return components(self.index.probe(windows), self.execution)
+        return self._components(self.index.probe(windows))
 
     def append(self, new_edges: DataFrame, t_max: int, late: bool = False) -> "HistoricalComponents":
         """A new version with edges of later ticks; ``late``: of any ticks, which sweeps again all links that had not ended before the first of them.
@@ -130,7 +142,7 @@ class HistoricalCore(_Verbs):
     def query(self, windows: DataFrame) -> DataFrame:
         hit = self.index.probe(baselines.may_exist(self.guard, windows))
         if self.connected:
-            return components(hit)
+            return self._components(hit)
         return single_set(hit.select("qid", "v").distinct())
 
 
@@ -143,7 +155,7 @@ class HistoricalQuery(_Verbs):
         self.index = _build_index(index, self.forest, t_max, layout)
 
     def query(self, windows: DataFrame) -> DataFrame:
-        return components(self.index.probe(windows))
+        return self._components(self.index.probe(windows))
 
 
 def historical_query(edges: DataFrame, windows: DataFrame, t_max: int, model: CohesionModel | None = None, method: str = "stab") -> DataFrame:

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 EDGE = "graph string, u long, v long, t int"
 INTERVAL_EDGE = "graph string, u long, v long, a int, b int"
@@ -23,3 +24,14 @@ def require(df: DataFrame, *columns: str) -> DataFrame:
     if missing:
         raise GraphError(f"columns {missing} are missing; there are {df.columns}")
     return df
+
+
+#: Rows of a question (windows, pairs) that one call may broadcast: with its tree nodes (height + 1 each) about a kilobyte a window.
+MAX_BATCH = 200_000
+
+
+def batch(rows: DataFrame) -> DataFrame:
+    n = rows.limit(MAX_BATCH + 1).count()
+    if n > MAX_BATCH:
+        raise GraphError(f"more than {MAX_BATCH} windows or pairs in one batch; split it")
+    return F.broadcast(rows)

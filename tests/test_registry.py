@@ -10,7 +10,7 @@ import __spark_entry__ as entry
 
 DATA = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-FAST = ["graph_stats_trade", "edges_handoff", "snapshot_overlap", "windows_fixed", "links_interval", "expiry_blocks", "stab_probe_dyadic", "range_box", "hcc_stab_nation", "report_cube", "scalar_json_map", "same_set"]
+FAST = ["graph_stats_trade", "edges_handoff", "snapshot_overlap", "windows_fixed", "links_interval", "expiry_blocks", "stab_probe_dyadic", "range_box", "hcc_stab_nation", "report_cube", "scalar_json_map", "same_set", "index_append", "late_replay", "minimal_windows"]
 pytestmark = pytest.mark.skipif(not os.path.isdir(DATA), reason="no test tables")
 
 
