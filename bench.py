@@ -61,6 +61,10 @@ def main() -> None:
         run(f"query_stab_{g}", lambda: components(stab.probe(few)).count())
         run(f"query_start_walk_{g}", lambda: components(walk.probe(few)).count())
         run(f"query_online_{g}", lambda: baselines.online_scan(e, ConnectedComponents(), few).count())
+        if g in ("trade", "copart"):  # maintenance: the last twentieth of the timeline appended, against building all anew (forest and tree)
+            cut = t_max * 19 // 20
+            old = StabTreeIndex.build(forest.expire(lk.filter(F.col("t2") <= cut)), cut)
+            run(f"append_stab_{g}", lambda: old.append(lk.filter(F.col("t2") > cut), t_max))
         if g == "handoff":
             for name, index in {"range": RangeTreeIndex, "flat": FlatForestIndex}.items():
                 built = run(f"build_{name}_{g}", lambda: index.build(fr, t_max))
