@@ -23,7 +23,8 @@ columns are not read (``redact`` keeps them).
 
 from __future__ import annotations
 
-import hashlib
+import bisect
+import itertools
 import math
 import re
 
@@ -137,12 +138,14 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
 
 
 def random_spans(text: str, base: list[tuple[int, int, int]]) -> list[tuple[int, int, int]]:
-    taken = np.array([[s, e] for s, _, e in base]).reshape(-1, 2)
+    starts = [s for s, _, _ in base]
+    reach = list(itertools.accumulate((e for _, _, e in base), max))  # how far the base spans up to each one go
     found, p, lengths = [], [], []
     for m in _CANDIDATE.finditer(text):
         token = m.group()
         inferred = encoding_of(token)
-        if inferred is None or ((taken[:, 0] < m.end()) & (taken[:, 1] > m.start())).any():
+        before = bisect.bisect_left(starts, m.end())
+        if inferred is None or (before and reach[before - 1] > m.start()):
             continue
         tests = battery(token, inferred[1])
         found.append((m.start(), 3, m.end(), min(tests["uniform"], tests["runs"], tests["serial"])))
