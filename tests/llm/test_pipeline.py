@@ -2,6 +2,7 @@
 
 import os
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -37,6 +38,25 @@ def test_one_of_each_group_stays(spark, docs):
     assert {6, 7, 8, 9, 10, 11, -3, None} <= set(out) and len(out) == len(set(out))
 
 
+def test_edited_copies_go(spark):
+    """Planted near copies at a similarity of 0.8 and more go, those below stay; similarity is counted here on the words."""
+    r, rows, want = np.random.default_rng(3), [], set()
+    grams = lambda w: {tuple(w[i : i + 5]) for i in range(len(w) - 4)}
+    for i in range(150):
+        base = [f"w{x}" for x in r.integers(0, 5000, int(r.integers(60, 400)))]
+        copy = list(base)
+        for at in r.integers(0, len(base), 1 + int(len(base) * r.uniform(0, 0.06))):
+            copy[at] = f"new{at}"
+        a, b = grams(base), grams(copy)
+        rows += [(2 * i, " ".join(base), "en", "a", 0), (2 * i + 1, " ".join(copy).upper(), "en", "a", 0)]
+        want |= {2 * i} if len(a & b) >= 0.8 * len(a | b) else {2 * i, 2 * i + 1}
+    # A chain: each is similar to the next only, and all are one group.
+    links = [[f"c{x}" for x in range(10 * k, 10 * k + 200)] for k in range(4)]
+    rows += [(1000 + k, " ".join(w), "en", "a", 0) for k, w in enumerate(links)]
+    got = [x.doc_id for x in stage("near_duplicates")(spark, spark.createDataFrame(rows, DOCS), "").collect()]
+    assert 160 < len(want) < 290 and sorted(got) == sorted(want | {1000})
+
+
 def test_secrets_are_masked(spark, docs):
     extra = spark.createDataFrame([(99, "my password=hunter2hunter2 ok", "en", "a", 29)], DOCS)
     out = {r.doc_id: r for r in stage("secrets")(spark, docs.select(*extra.columns).unionByName(extra), "").collect()}
