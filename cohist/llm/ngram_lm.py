@@ -34,7 +34,7 @@ from pyspark.sql import functions as F
 
 from .common import mapped, mix, put, remainder, shared_dir, slices, word_hashes, words, written
 
-ORDER = 2
+ORDER = 3
 HELD_OUT = (7, 2)
 START, END = np.uint64(0x5BD1E995), np.uint64(0x1B873593)
 #: Entries that a task gathers before it adds up equal ones and passes them on.
@@ -73,20 +73,37 @@ def _added(cols: list[np.ndarray], counts: list[np.ndarray], key: np.ndarray) ->
     return [c[by][first] for c in cols], [np.add.reduceat(c[by], first) for c in counts], key[first]
 
 
-def _pack(cols: list[np.ndarray], counts: list[np.ndarray]) -> bytes:
-    """Rows in the order of their first column, which is stored as differences; bytes of equal weight lie together for the compressor."""
-    by = np.argsort(cols[0])
-    cols, counts = [c[by] for c in cols], [c[by] for c in counts]
-    cols[0] = np.diff(cols[0], prepend=np.uint64(0))
-    planes = [np.ascontiguousarray(c.astype("<u8").view(np.uint8).reshape(-1, 8).T).tobytes() for c in [*cols, *(c.astype(np.uint64) for c in counts)]]
-    return zstandard.ZstdCompressor(level=1).compress(b"".join(planes))
+def _planes(x: np.ndarray, width: int) -> bytes:
+    return np.ascontiguousarray(x.astype(f"<u{width}").view(np.uint8).reshape(-1, width).T).tobytes()
 
 
-def _unpack(payload: bytes, width: int, n: int) -> list[np.ndarray]:
-    raw = np.frombuffer(zstandard.ZstdDecompressor().decompress(payload), np.uint8).reshape(width, 8, n)
-    out = [np.ascontiguousarray(x.T).view("<u8").ravel() for x in raw]
-    out[0] = np.cumsum(out[0], dtype=np.uint64)
-    return out
+def _pack(cols: list[np.ndarray], counts: list[np.ndarray]) -> bytes:
+    """The distinct words once, as differences, and rows of their places in the order of the first column; bytes of equal weight lie together
+    for the compressor."""
+    known, place = np.unique(np.concatenate(cols), return_inverse=True)
+    places = np.split(place, len(cols))
+    by = np.argsort(places[0], kind="stable")
+    places, counts = [c[by] for c in places], [c[by] for c in counts]
+    places[0] = np.diff(places[0], prepend=0)
+    said = [len(known).to_bytes(8, "little"), _planes(np.diff(known, prepend=np.uint64(0)), 8), *(_planes(c, 4) for c in places), *(_planes(c, 8) for c in counts)]
+    return zstandard.ZstdCompressor(level=1).compress(b"".join(said))
+
+
+def _unpack(payload: bytes, width: int, counts: int, n: int) -> list[np.ndarray]:
+    """Columns of words, then ``counts`` columns of counts, ``width`` in all."""
+    raw = np.frombuffer(zstandard.ZstdDecompressor().decompress(payload), np.uint8)
+    at = 8
+
+    def take(rows: int, size: int) -> np.ndarray:
+        nonlocal at
+        part = raw[at : at + rows * size].reshape(size, rows)
+        at += rows * size
+        return np.ascontiguousarray(part.T).view(f"<u{size}").ravel()
+
+    known = np.cumsum(take(int.from_bytes(raw[:8].tobytes(), "little"), 8), dtype=np.uint64)
+    places = [take(n, 4) for _ in range(width - counts)]
+    places[0] = np.cumsum(places[0], dtype=np.int64)
+    return [*(known[c] for c in places), *(take(n, 8) for _ in range(counts))]
 
 
 def _dealt(kind: str, cols: list[np.ndarray], counts: list[np.ndarray], key: np.ndarray, shards: int) -> list[tuple]:
@@ -212,7 +229,7 @@ def _merge_task(folder: str, order: int, shards: int):
                     if now:
                         yield _batch(finish(*now, held))
                     now, held = (kind, shard), _Gathered(width - (4 if kind == "context" else 1), 4 if kind == "context" else 1)
-                got = _unpack(payload, width, n)
+                got = _unpack(payload, width, 4 if kind == "context" else 1, n)
                 cols, counts = got[: held.width], [c.astype(np.int64) for c in got[held.width :]]
                 key = cols[0] if kind == "context" and order == 1 else _gram_key(cols)
                 held.add(cols, counts, key)

@@ -13,7 +13,7 @@ import xxhash
 import zlib
 from pyspark.sql import functions as F
 
-from cohist.llm import bpe, chat, exact_topk, inverted_multi_index, language_id, mixing, ngram_lm, quality, secrets, simhash, vectors
+from cohist.llm import bpe, chat, exact_topk, inverted_multi_index, language_id, mixing, ngram_lm, quality, queries, secrets, simhash, vectors
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
 LONG = "wort und satz " * 40_000
@@ -107,6 +107,26 @@ def test_op1_sums_to_one(spark):
     assert math.isclose(total + scorer.probabilities(tokens, row)[2], 1, rel_tol=1e-9)
 
 
+def test_op1_query_sees_three_words(spark, tmp_path):
+    """What the registered query scores is the model whose contexts have two words."""
+    rows = [(i, t, "en", "a", 0) for i, t in enumerate(["a b c", "x b d", "a b c d", "x b d c", "a b d", "b c"])]
+    spark.createDataFrame(rows, DOCS).write.parquet(f"{tmp_path}/documents.parquet")
+    p = kneser_ney([r[1] for r in rows if zlib.crc32(str(r[0]).encode()) % 7 != 2], 3)
+    for r in queries.op1_kneser_ney(spark, str(tmp_path)).collect():
+        seq = ["<s>", "<s>", *words(rows[r.doc_id][1]), "</s>"]
+        assert math.isclose(r.score, sum(math.log10(p(tuple(seq[j : j + 3]))) for j in range(len(seq) - 2)), rel_tol=1e-9)
+
+
+def test_op1_packed_rows_come_back():
+    r = np.random.default_rng(5)
+    vocabulary = r.integers(0, 2**64, 300, dtype=np.uint64)
+    cols, counts = [r.choice(vocabulary, 5000) for _ in range(3)], [r.integers(1, 2**40, 5000)]
+    packed = ngram_lm._pack(cols, counts)
+    back = ngram_lm._unpack(packed, 4, 1, 5000)
+    assert sorted(zip(*(c.tolist() for c in back))) == sorted(zip(*(c.tolist() for c in [*cols, *counts])))
+    assert len(packed) < 5000 * 14  # words are said once a block
+
+
 VECTORS = "vec_id long, embedding array<float>, label int, score string"
 
 
