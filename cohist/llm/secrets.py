@@ -5,7 +5,8 @@ Matches are leftmost and do not overlap within a kind; those that are too short
 
 Added kind ``random``. Candidates are runs of ``MIN_CHARS`` or more characters of the encodings' alphabets that overlap no base span. The
 encoding is inferred from the characters used: hexadecimal in one case, base 32, letters and digits in both cases, base 64 or its
-URL form. Runs of letters in one case (with a capital at most) are words, and runs of digits are numbers: they are not tested. Three tests hold the
+URL form. A run that no encoding has whole is cut at the characters foreign to letters and digits, to base 64 and to its URL form, each apart, and all
+pieces of ``MIN_CHARS`` or more are candidates; of those reported, overlapping ones make one span. Letters in one case (with a capital at most) are words, and digits are numbers: they are not tested. Three tests hold the
 symbols against uniform randomness: chi-squared of the alphabet's use, the number of runs above and below the middle symbol, and the
 serial correlation of neighbours. A string is reported when
 
@@ -45,6 +46,7 @@ _ACCESS = re.compile("AKIA[A-Z0-9]+")
 _HEX = re.compile("[0-9a-f]{32,}")
 MIN_CHARS = 20
 _CANDIDATE = re.compile(f"[A-Za-z0-9+/_-]{{{MIN_CHARS},}}={{0,2}}")
+_PIECES = [re.compile(f"[A-Za-z0-9{extra}]{{{MIN_CHARS},}}={{0,2}}") for extra in ("", "+/", "_-")]
 _WORD = re.compile("[A-Za-z]?[a-z]*|[A-Z]+|[0-9]+|[_/+-]+")
 _HEX_LOW, _HEX_UP = "0123456789abcdef", "0123456789ABCDEF"
 _DIGITS_LETTERS = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"
@@ -73,6 +75,18 @@ def encoding_of(token: str) -> tuple[str, str] | None:
     return next(((name, alphabet) for name, alphabet in ENCODINGS if used <= set(alphabet)), None)
 
 
+def pieces(run: str) -> list[tuple[int, int, str]]:
+    """(start, end, alphabet) of the candidates in a run: itself, or what is left of it between characters that an encoding lacks."""
+    whole = encoding_of(run)
+    if whole:
+        return [(0, len(run), whole[1])]
+    if _WORD.fullmatch(run.rstrip("=")):
+        return []
+    spans = {m.span() for cut in _PIECES for m in cut.finditer(run)}
+    named = [(s, e, encoding_of(run[s:e])) for s, e in sorted(spans)]
+    return [(s, e, inferred[1]) for s, e, inferred in named if inferred]
+
+
 def _normal_tail(z: float) -> float:
     return 0.5 * math.erfc(z / math.sqrt(2))
 
@@ -142,16 +156,22 @@ def random_spans(text: str, base: list[tuple[int, int, int]]) -> list[tuple[int,
     reach = list(itertools.accumulate((e for _, _, e in base), max))  # how far the base spans up to each one go
     found, p, lengths = [], [], []
     for m in _CANDIDATE.finditer(text):
-        token = m.group()
-        inferred = encoding_of(token)
-        before = bisect.bisect_left(starts, m.end())
-        if inferred is None or (before and reach[before - 1] > m.start()):
-            continue
-        tests = battery(token, inferred[1])
-        found.append((m.start(), 3, m.end(), min(tests["uniform"], tests["runs"], tests["serial"])))
-        p.append(tests["ordinary"])
-        lengths.append(len(token))
-    return [(s, k, e) for (s, k, e, least), yes in zip(found, discoveries(p, lengths)) if yes and least >= ALPHA]
+        for low, high, alphabet in pieces(m.group()):
+            start, end = m.start() + low, m.start() + high
+            before = bisect.bisect_left(starts, end)
+            if before and reach[before - 1] > start:
+                continue
+            tests = battery(text[start:end], alphabet)
+            found.append((start, 3, end, min(tests["uniform"], tests["runs"], tests["serial"])))
+            p.append(tests["ordinary"])
+            lengths.append(end - start)
+    out = []
+    for start, kind, end in sorted((s, k, e) for (s, k, e, least), yes in zip(found, discoveries(p, lengths)) if yes and least >= ALPHA):
+        if out and start < out[-1][2]:
+            out[-1] = (out[-1][0], kind, max(end, out[-1][2]))
+        else:
+            out.append((start, kind, end))
+    return out
 
 
 def scan_text(text: str) -> tuple[list[tuple[int, int, int]], list[tuple[int, int, int]]]:

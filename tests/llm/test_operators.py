@@ -355,6 +355,22 @@ def test_op6_base_and_battery(spark, empty):
     assert secrets.digest(empty).count() == 0
 
 
+def test_op6_keys_in_paths():
+    """A random key in a run that no encoding has whole is put to the battery, and ordinary runs of that kind stay."""
+    r = np.random.default_rng(8)
+    draw = lambda alphabet: "".join(r.choice(list(alphabet), 40))
+    seen = exact = 0
+    for _ in range(100):
+        key = draw(secrets._DIGITS_LETTERS)
+        for before, after in (("see api/v1-beta/", " now"), ("/x-y/", "/some_name"), ("a+b_", "")):
+            got = [(s, e) for s, _, e in secrets.scan_text(before + key + after)[1]]
+            seen += any(s <= len(before) and e >= len(before) + len(key) for s, e in got)
+            exact += len(got) == 1
+    assert seen >= 280 and exact >= 280
+    for text in ("docs/some-long_path/with/ordinary-names_in/every/part", "https/www-example_com/2023-01-01/index_page-of/things"):
+        assert secrets.scan_text(text)[1] == []
+
+
 def test_op6_error_control():
     p, n = [0.001, 0.004, 0.5, 0.9], [20, 20, 20, 20]
     assert secrets.discoveries(p, n, 0.01) == [True, True, False, False]
