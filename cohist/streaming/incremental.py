@@ -96,8 +96,7 @@ def daily_counts(spark: SparkSession, d: str) -> DataFrame:
     """Tumbling days per event type, emitted once the watermark has passed them."""
     e = events(spark, d)
     days = e.groupBy("event_type", F.window("ts", "1 day").alias("w")).agg(F.count(F.lit(1)).alias("events"), F.collect_set("user_id").alias("users"))
-    out = _collected(days.select("event_type", F.floor(F.unix_seconds("w.start") / 86400).alias("day"), "events", F.size("users").cast("long").alias("users")), "append")
-    return out.filter(F.col("day") < 19750)  # days before 2024-01-28
+    return _collected(days.select("event_type", F.floor(F.unix_seconds("w.start") / 86400).alias("day"), "events", F.size("users").cast("long").alias("users")), "append")
 
 
 def first_seen(spark: SparkSession, d: str) -> DataFrame:
