@@ -2,14 +2,14 @@
 
 from __future__ import annotations
 
-import uuid
-
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.scalar import hour_tick
-from ..operators import forest, graph, links
+from ..operators import forest, graph, kernels, links
+from ..schema import LIVE
 from ..session import shared_dir, stored
 from ..sources import tables
 from ..sources.tables import table
@@ -123,23 +123,33 @@ def sliding_components(e: DataFrame, width: int, step: int, t_max: int) -> DataF
 
 
 def stateful_forest(spark: SparkSession, d: str) -> DataFrame:
-    """(event_type, links): live links per event type, kept as keyed state over the stream and updated batch by batch."""
-    e = events(spark, d)
+    """(event_type, u, v, t, tau): the forest of the hand-offs of each event type, kept as keyed state over the stream.
+
+    The state is the live forest and the last user, at most a link per user. Links that leave are emitted with tau as they go, the live ones at
+    the end. Events come in time order, and no tick is in two batches."""
+    e = events(spark, d).withColumn("tick", hour_tick("ts"))
 
     def update(key, frames, state):
-        links_now = {tuple(x[:2]): x[2] for x in state.get[0]} if state.exists else {}
-        last = state.get[1] if state.exists else -1
-        for p in frames:
-            for _, r in p.sort_values(["ts", "event_id"]).iterrows():
-                u, tick = int(r.user_id), int(r.ts.timestamp() // 3600)
-                if last >= 0 and u != last:
-                    links_now[min(u, last), max(u, last)] = tick
-                last = u
-        state.update(([(a, b, t) for (a, b), t in links_now.items()], last))
-        yield pd.DataFrame({"event_type": [key[0]], "links": [len(links_now)]})
-
-    kept = e.select("event_id", "ts", "user_id", "event_type").groupBy("event_type").applyInPandasWithState(
-        update, "event_type string, links long", "links array<struct<u:long,v:long,t:long>>, last long", "append", "NoTimeout"
+        held, last, number = state.get if state.exists else ([], None, 0)
+        p = pd.concat(list(frames)).sort_values(["ts", "event_id"], kind="stable")  # a batch comes in several frames, in no order
+        user = p.user_id.to_numpy().astype(np.int64)
+        before = np.concatenate([[user[0] if last is None else last], user[:-1]])
+        fresh = pd.DataFrame({"u": np.minimum(user, before), "v": np.maximum(user, before), "t": p.tick.to_numpy().astype(np.int64)})[user != before].drop_duplicates()
+        old = pd.DataFrame([tuple(x) for x in held], columns=["u", "v", "t"]).astype("int64")
+        arrived = pd.concat([forest._arrive(x.assign(t1=x.t, t2=x.t)) for x in (old, fresh)])
+        ids, (a, b) = kernels.dense(arrived.u.to_numpy(), arrived.v.to_numpy())
+        gone = kernels.sweep(len(ids), a, b, forest._strength(arrived))
+        t = arrived.t.to_numpy()
+        tau = np.where(gone == kernels.NONE, LIVE, np.where(gone == kernels.REJECTED, -1, t[np.maximum(gone, 0)] - 1))
+        out = arrived.assign(event_type=key[0], tau=tau, number=number + 1)[tau >= t]
+        live = out[out.tau == LIVE]
+        state.update((list(zip(live.u.tolist(), live.v.tolist(), live.t.tolist())), int(user[-1]), number + 1))
+        yield out[["event_type", "u", "v", "t", "tau", "number"]]
+
+    kept = e.select("event_id", "ts", "user_id", "event_type", "tick").groupBy("event_type").applyInPandasWithState(
+        update, "event_type string, u long, v long, t int, tau int, number int", "links array<struct<u:long,v:long,t:long>>, last long, number int", "append", "NoTimeout"
     )
-    out = _collected(kept.withColumn("batch", F.lit(uuid.uuid4().hex)), "append")
-    return out.groupBy("event_type").agg(F.max("links").alias("links"))
+    out = _collected(kept, "append")
+    # Live links are said with every batch: the last word of each event type holds.
+    final = out.groupBy("event_type").agg(F.max("number").alias("final"))
+    return out.join(final, "event_type").filter((F.col("tau") < LIVE) | (F.col("number") == F.col("final"))).select("event_type", "u", "v", "t", "tau")

@@ -6,6 +6,8 @@ import numpy as np
 import pandas as pd
 import pytest
 
+from cohist.operators import forest
+from cohist.schema import LIVE
 from cohist.streaming import incremental
 
 
@@ -27,3 +29,21 @@ def test_all_closed_days(spark, events):
     want = p[closed].assign(day=day[closed]).groupby(["event_type", "day"]).agg(events=("user_id", "size"), users=("user_id", "nunique")).reset_index()
     got = incremental.daily_counts(spark, path).toPandas()
     assert want.day.max() == 19752 and sorted(map(tuple, got[want.columns].values.tolist())) == sorted(map(tuple, want.values.tolist()))
+
+
+def test_state_holds_the_forest(spark, events):
+    """Links and expiries per event type as by the sweep over all links at once, and a forest at the end."""
+    path, p = events
+    rows = []
+    for k, (_, g) in enumerate(sorted(p.groupby("event_type"))):
+        g, seen = g.sort_values(["ts", "event_id"]), set()
+        for a, b, ts in zip(g.user_id, g.user_id[1:], g.ts[1:]):
+            if a != b:
+                seen.add((min(a, b), max(a, b), int((ts - pd.Timestamp("2024-01-01")).total_seconds() // 3600) + 1))
+        rows += [(k, int(u), int(v), t, t) for u, v, t in seen]
+    want = forest.expire(spark.createDataFrame(rows, "k int, u long, v long, t1 int, t2 int"), 1).toPandas()
+    got = incremental.stateful_forest(spark, path).toPandas()
+    got["k"] = got.event_type.map({"buy": 0, "view": 1})
+    said = lambda x, t: sorted(zip(x.k, x.u, x.v, x[t], x.tau))
+    assert said(got, "t") == said(want, "t1")
+    assert all((g.tau == LIVE).sum() < 24 and (g.tau < LIVE).any() for _, g in got.groupby("k"))
