@@ -182,10 +182,11 @@ def _extra_quota(classes: DataFrame) -> DataFrame:
 
 
 def _checked(df: DataFrame, cells: int) -> DataFrame:
+    """``df`` to be broadcast where it is small, else as it is; more than the one row of the splitting tree holds is an error."""
     rows = df.count()
-    if rows > MAX_SOURCES or rows * cells > MAX_CELLS:
-        raise ValueError(f"{rows} sources x {cells} shards: more than may be broadcast")
-    return F.broadcast(df)
+    if rows * cells > MAX_CELLS:
+        raise ValueError(f"{rows} sources x {cells} shards: more than the splitting tree holds")
+    return F.broadcast(df) if rows <= MAX_SOURCES else df
 
 
 def plan(keys: DataFrame, weights=WEIGHTS, max_repeats: int = MAX_REPEATS, shards: int = SHARDS, seed: int = SEED, source: str = "source") -> tuple[DataFrame, DataFrame]:
@@ -196,7 +197,7 @@ def plan(keys: DataFrame, weights=WEIGHTS, max_repeats: int = MAX_REPEATS, shard
     whole = F.least(F.floor(ratio + 1e-12), F.lit(max_repeats)).cast("int")
     goal = goal.withColumns({"repeats": whole, "share": F.greatest(F.lit(0.0), ratio - whole)})
     goal = written(goal.withColumn("sid", F.row_number().over(Window.orderBy(F.col("source").cast("binary").asc_nulls_last()))), "mix-sources")
-    named = keys.withColumnRenamed(source, "mix_source").join(_checked(goal.select("source", "sid", "share"), 1), F.col("mix_source").eqNullSafe(F.col("source")))
+    named = keys.withColumnRenamed(source, "mix_source").join(_checked(goal.select("source", "sid", "share"), shards), F.col("mix_source").eqNullSafe(F.col("source")))
     counted = written(named.groupBy("sid", "share", F.col("mix_size").alias("size"), F.col("mix_bucket").alias("bucket")).agg(F.count(F.lit(1)).alias("n_bucket")), "mix-sizes")
     classes = counted.groupBy("sid", "share", "size").agg(F.sum("n_bucket").alias("n"))
     quota = written(_extra_quota(classes), "mix-quota")
@@ -219,7 +220,8 @@ def plan(keys: DataFrame, weights=WEIGHTS, max_repeats: int = MAX_REPEATS, shard
 def apply_plan(rows: DataFrame, planned: tuple[DataFrame, DataFrame], shards: int = SHARDS, seed: int = SEED, source: str = "source") -> DataFrame:
     """``rows`` (from ``keyed``) with source_size, target, copies and, for each copy, its place ``mix_places`` (shard, shuffle_key)."""
     sources, buckets = planned
-    own = F.broadcast(sources.select(F.col("source").alias("mix_source"), "sid", "source_size", "target", "repeats", "blocks", "ends")) if sources.count() <= MAX_SOURCES else sources
+    own = sources.select(F.col("source").alias("mix_source"), "sid", "source_size", "target", "repeats", "blocks", "ends")
+    own = F.broadcast(own) if sources.count() <= MAX_SOURCES else own
     clash = [c for c in ("mix_source", "sid", "source_size", "target", "repeats", "blocks", "ends", "drawn", "copies", "mix_places") if c in rows.columns]
     rows = rows.drop(*clash).join(own, F.col(source).eqNullSafe(F.col("mix_source")))
     quota = buckets.select(F.col("sid").alias("q_sid"), F.col("size").alias("q_size"), F.col("bucket").alias("q_bucket"), "drawn")

@@ -414,6 +414,13 @@ def test_op7_targets_and_taken(spark, docs, empty):
         assert r.taken <= 3 * r.size and r.taken == r.copies * r.size
 
 
+def test_op7_more_sources_than_are_broadcast(spark, docs, monkeypatch):
+    said = lambda: sorted(map(str, mixing.taken(docs).collect()))
+    want = said()
+    monkeypatch.setattr(mixing, "MAX_SOURCES", 2)
+    assert said() == want
+
+
 def test_op7_comes_near_its_targets(spark):
     r = np.random.default_rng(0)
     rows = [(i, "w " * int(n), None, f"s{i % 7}", 0) for i, n in enumerate(r.integers(1, 200, 3000))]
