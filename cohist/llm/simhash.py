@@ -28,7 +28,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import slices, words, written
+from .common import dropped, slices, words, written
 
 SHINGLE = 3
 RADIUS = 2
@@ -185,7 +185,7 @@ def links(distinct: DataFrame, radius: int = RADIUS, tile: int = TILE, column: s
 
 
 def components(edges: DataFrame, rounds: int = 50) -> DataFrame:
-    """(node, label): the smallest node of each component, for all nodes that have a link.
+    """(node, label): the smallest node of each component, for all nodes that have a link, as a table that the caller may drop.
 
     A round: every node with its neighbours' minimum m (itself included) ties its larger neighbours to m, then its smaller ones and itself.
     A node with a great many neighbours is a sum of partial minima and a join whose large side can be split.
@@ -201,10 +201,13 @@ def components(edges: DataFrame, rounds: int = 50) -> DataFrame:
         down = large.filter("b < a")
         low = down.groupBy("a").agg(F.min("b").alias("m"))
         small = down.join(low, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).filter("a <> b")
-        e = written(small.unionByName(low.select("a", F.col("m").alias("b"))).distinct(), "links")
+        old, e = e, written(small.unionByName(low.select("a", F.col("m").alias("b"))).distinct(), "links")
+        dropped(old)
         state = e.agg(F.count(F.lit(1)), F.sum(F.xxhash64("a", "b").cast("decimal(20,0)"))).first()
         if state == seen:
-            return e.select(F.col("a").bitwiseXOR(F.lit(-flip)).alias("node"), F.col("b").bitwiseXOR(F.lit(-flip)).alias("label"))
+            out = e.select(F.col("a").bitwiseXOR(F.lit(-flip)).alias("node"), F.col("b").bitwiseXOR(F.lit(-flip)).alias("label"))
+            out.written_at = e.written_at
+            return out
         seen = state
     raise RuntimeError(f"links did not settle in {rounds} rounds")
 
@@ -215,6 +218,7 @@ def classes(prints: DataFrame, radius: int = RADIUS, id_col: str = "doc_id") ->
     label = components(links(distinct, radius))
     named = distinct.join(label, distinct.fp == label.node, "left").select("fp", "low", F.coalesce("label", "fp").alias("label"))
     named = written(named, "labels")
+    dropped(distinct, label)
     ids = named.groupBy("label").agg(F.min("low").alias("component_id"))
     return named.join(ids, "label").select("fp", "component_id")
 
