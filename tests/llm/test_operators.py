@@ -117,6 +117,44 @@ def test_op1_query_sees_three_words(spark, tmp_path):
         assert math.isclose(r.score, sum(math.log10(p(tuple(seq[j : j + 3]))) for j in range(len(seq) - 2)), rel_tol=1e-9)
 
 
+@pytest.mark.parametrize("ways, parts", [(2, 7), (4, 1)])
+def test_op1_ranges_dealt_again(spark, docs, ways, parts):
+    """The same probabilities whatever the number of deals."""
+    texts = docs.filter("length(text) < 3000")
+    size = sum(len(r.text.encode()) for r in texts.select("text").collect())
+    one = {r.doc_id: r.score for r in ngram_lm.score(docs, ngram_lm.train(texts, 3)).collect()}
+    for r in ngram_lm.score(docs, ngram_lm.train(texts, 3, ways=ways, shard_bytes=size // parts)).collect():
+        assert math.isclose(r.score, one[r.doc_id], rel_tol=1e-12)
+
+
+def test_op1_empty_table_and_no_training_text(spark, docs):
+    assert ngram_lm.train_and_score(docs.limit(0)).collect() == []
+    none = ngram_lm.score(docs, ngram_lm.train(docs.limit(0)))
+    assert all(r.score == 0 and r.n_known == 0 and r.train_tokens == 0 for r in none.collect())
+
+
+@pytest.mark.parametrize("order", [2, 3, 4])
+@pytest.mark.parametrize("bits", [1, 3, 5, 10, 15, 20, 30])
+def test_op1_contexts_are_found_where_their_grams_are(order, bits):
+    r = np.random.default_rng(bits)
+    cols = [r.integers(0, 2**48, 500, dtype=np.uint64) for _ in range(order)]
+    own = (ngram_lm._gram_key(cols, bits) >> np.uint64(64 - bits)).astype(np.int64)
+    places = np.stack(list(ngram_lm._context_shards(ngram_lm._chain(cols[:-1])[-1], order, bits)))
+    assert ((places == own).sum(0) == 1).all() and len(places) <= 128
+
+
+@pytest.mark.parametrize("n", [0, 1, 31, 5000])
+@pytest.mark.parametrize("skip, whole", [(0, False), (5, False), (5, True), (40, True)])
+def test_op1_hash_array(n, skip, whole):
+    r = np.random.default_rng(n)
+    key = np.unique(r.integers(0, 2**64, n, dtype=np.uint64) >> np.uint64(skip) | np.uint64(0))
+    rows = r.integers(0, 2**40, (len(key), 3))
+    held = ngram_lm.HashArray(ngram_lm._array(key, rows, skip, whole))
+    ask = np.concatenate([key, r.integers(0, 2**64, 300, dtype=np.uint64) >> np.uint64(skip)])
+    found, got = held.get(ask)
+    assert found[: len(key)].all() and not found[len(key) :].any() and (got == rows).all()
+
+
 def test_op1_packed_rows_come_back():
     r = np.random.default_rng(5)
     vocabulary = r.integers(0, 2**64, 300, dtype=np.uint64)
