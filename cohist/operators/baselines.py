@@ -24,6 +24,13 @@ def online_links(links: DataFrame, windows: DataFrame, execution: str = "local")
     return components(inside.distinct(), execution)
 
 
+def _contained(rows: DataFrame, windows: DataFrame, blocks: int = 16) -> DataFrame:
+    """Rows with t1 and t2 inside a window (t1 <= t2), joined on blocks of t2 with the windows (broadcast where they are few)."""
+    top = rows.agg(F.max("t2")).first()[0] or 1
+    q = windows.filter("ts <= te").withColumn("until", F.least("te", F.lit(top))).withColumn("from", F.least("ts", "until"))
+    return range_join(rows, batch(q), "t2", "from", "until", max(1, top // blocks)).drop("from", "until").filter((F.col("t1") >= F.col("ts")) & (F.col("t2") <= F.col("te")))
+
+
 class StartWalkIndex:
     """Links in buckets by the first start that they serve; a window walks the buckets 1..ts.
 
@@ -58,8 +65,7 @@ class StartWalkIndex:
         return cls(stored(per.groupBy("k", "u", "v", "t1", "t2").agg(F.min("ts").alias("born")), "start-walk"))
 
     def probe(self, windows: DataFrame) -> DataFrame:
-        on = (F.col("born") <= F.col("ts")) & (F.col("t1") >= F.col("ts")) & (F.col("t2") <= F.col("te"))
-        return self.rows.join(batch(windows), on).select("qid", "u", "v")
+        return _contained(self.rows.drop("k"), windows).filter(F.col("born") <= F.col("ts")).select("qid", "u", "v")
 
     def members(self, windows: DataFrame, execution: str = "local") -> DataFrame:
         return components(self.probe(windows), execution)
@@ -113,9 +119,8 @@ class CoreWindowIndex:
 
     def members(self, windows: DataFrame, guarded: bool = True) -> DataFrame:
         q = may_exist(self.guard, windows) if guarded else windows
-        q = batch(q.withColumnRenamed("k", "qk"))
-        on = (F.col("t1") >= F.col("ts")) & (F.col("t2") <= F.col("te")) & (F.col("qk") >= F.col("k_lo")) & (F.col("qk") <= F.col("k_hi"))
-        return single_set(self.rows.join(q, on).select("qid", "v").distinct())
+        hit = _contained(self.rows, q).filter((F.col("k") >= F.col("k_lo")) & (F.col("k") <= F.col("k_hi")))
+        return single_set(hit.select("qid", "v").distinct())
 
 
 def earliest_windows(times: DataFrame) -> DataFrame:

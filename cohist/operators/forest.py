@@ -72,13 +72,11 @@ def expire(links: DataFrame, blocks: int | str = "auto") -> DataFrame:
     links = links.select("k", "u", "v", "t1", "t2")
     if blocks == "auto":
         m = links.count()
-        blocks = max(1, min(links.sparkSession.sparkContext.defaultParallelism, m // BLOCK_LINKS))
+        blocks = max(1, m // BLOCK_LINKS)
     if blocks == 1:
         return links.groupBy("k").applyInPandas(expire_frame, FOREST)
     bounds = block_bounds(links, blocks)
-    block = F.lit(0)
-    for i, b in enumerate(bounds):
-        block = F.when(F.col("t2") > b, F.lit(i + 1)).otherwise(block)
+    block = F.size(F.filter(F.array(*map(F.lit, bounds)), lambda b: b < F.col("t2"))) if bounds else F.lit(0)
     last = len(bounds)
     dealt = stored(links.withColumn("block", block.cast("int")), "blocks").select("k", "block", "u", "v", "t1", "t2")
     prefix = stored(dealt.groupBy("k", "block").applyInPandas(_kept, _BLOCKED), "forests")

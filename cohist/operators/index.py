@@ -10,13 +10,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.scalar import ancestors, fork_node, node_path, prefix_cover, suffix_cover
-from ..schema import LIVE, GraphError, batch
+from ..schema import LIVE, MAX_BATCH, GraphError, batch
 from ..session import shared_dir, stored
 from .forest import resweep
 from .kernels import PrioritySearchTree
 from .models import components
-
-NODE_BUCKETS = 64
+from .relational import range_join
 
 
 class _Index:
@@ -57,20 +56,26 @@ class StabTreeIndex(_Index):
     """Each link lies at the tree node where its [t2, tau] parts; a window end visits the nodes on its way from the root.
 
     ``dyadic``: a fixed tree over 1..2^h, pure bit arithmetic, grows without a rebuild. ``median``: split at medians of all t2 and tau,
-    level by level. Live links (``node`` 0 of the dyadic tree) have a folder of their own and closed links one folder per append: an append
-    reads and rewrites the live links alone (n - 1 at most), and adds those that it closed.
+    level by level, ``levels`` deep; what is left below lies in leaves. Closed links are one sorted run of files by (node, t1) per append, so a node is a
+    row-group range. Live links (``node`` 0 of the dyadic tree) have a folder of their own, sorted by t1: an append reads and rewrites the live links
+    alone (n - 1 at most), and adds those that it closed.
     """
 
-    ROWS = "k int, u long, v long, t1 int, t2 int, tau int, node long, node_bucket int"
+    ROWS = "k int, u long, v long, t1 int, t2 int, tau int, node long"
     #: Folders of closed links beyond which an append merges them into one.
     MAX_PARTS = 16
+    #: log2 of the node ranges and number of the node intervals that a batch may push down to the scan.
+    COARSE, INTERVALS = 10, 16
+    #: Blocks of t1 by which a batch meets the live links.
+    LIVE_BLOCKS = 16
 
     @classmethod
-    def build(cls, forest: DataFrame, t_max: int, layout: str = "dyadic", path: str | None = None, levels: int = 24) -> "StabTreeIndex":
+    def build(cls, forest: DataFrame, t_max: int, layout: str = "dyadic", path: str | None = None, levels: int = 10, ordered: bool = True) -> "StabTreeIndex":
+        """``ordered``: no link has t1 after t2 (links of interval edges may)."""
         height = max(1, int(t_max).bit_length())
         spark = forest.sparkSession
         path = path or shared_dir(spark, "stab")
-        meta = {"layout": layout, "height": height, "t_max": t_max, "version": 0, "closed": ["closed-0"], "live": []}
+        meta = {"layout": layout, "height": height, "t_max": t_max, "version": 0, "closed": ["closed-0"], "live": [], "ordered": ordered}
         if layout == "dyadic":
             meta["live"] = ["live-0"]
             cls._write_closed(forest, f"{path}/closed-0")
@@ -78,12 +83,11 @@ class StabTreeIndex(_Index):
         else:
             rows, meta["tree"] = cls._median(forest.withColumn("end", F.least("tau", F.lit(t_max))), levels)
             cls._deal(rows, f"{path}/closed-0")
-        return cls(path, meta, cls._read(spark, path, meta))
+        return cls(path, meta, cls._read(spark, path, [*meta["closed"], *meta["live"]]))
 
     @staticmethod
     def _deal(rows: DataFrame, path: str) -> None:
-        dealt = rows.withColumn("node_bucket", F.pmod(F.col("node"), F.lit(NODE_BUCKETS)).cast("int"))
-        dealt.repartitionByRange("node_bucket", "node", "t1").sortWithinPartitions("node_bucket", "node", "t1").write.partitionBy("node_bucket").parquet(path)
+        rows.repartitionByRange("node", "t1").sortWithinPartitions("node", "t1").write.parquet(path)
 
     @classmethod
     def _write_closed(cls, forest: DataFrame, path: str) -> None:
@@ -91,21 +95,17 @@ class StabTreeIndex(_Index):
 
     @staticmethod
     def _write_live(forest: DataFrame, path: str) -> None:
-        live = forest.filter(F.col("tau") == LIVE).select("k", "u", "v", "t1", "t2", "tau", F.lit(0).cast("long").alias("node"), F.lit(0).alias("node_bucket"))
+        live = forest.filter(F.col("tau") == LIVE).select("k", "u", "v", "t1", "t2", "tau", F.lit(0).cast("long").alias("node"))
         live.repartitionByRange("t1").sortWithinPartitions("t1").write.parquet(path)
 
     @classmethod
-    def _read(cls, spark: SparkSession, path: str, meta: dict) -> DataFrame:
-        out = None
-        for name in [*meta["closed"], *meta["live"]]:
-            part = spark.read.schema(cls.ROWS).parquet(f"{path}/{name}").select("k", "u", "v", "t1", "t2", "tau", "node", "node_bucket")
-            out = part if out is None else out.unionByName(part)
-        return out
+    def _read(cls, spark: SparkSession, path: str, names: list[str]) -> DataFrame:
+        return spark.read.schema(cls.ROWS).parquet(*[f"{path}/{name}" for name in names]).select("k", "u", "v", "t1", "t2", "tau", "node")
 
     @classmethod
     def load(cls, spark: SparkSession, path: str) -> "StabTreeIndex":
         meta = json.loads(spark.read.text(f"{path}-manifest").first()[0])
-        return cls(path, meta, cls._read(spark, path, meta))
+        return cls(path, meta, cls._read(spark, path, [*meta["closed"], *meta["live"]]))
 
     def parts(self) -> list[str]:
         return [f"{self.path}/{name}" for name in [*self.meta["closed"], *self.meta["live"]]]
@@ -118,7 +118,7 @@ class StabTreeIndex(_Index):
         if self.meta["layout"] != "dyadic":
             raise GraphError("medians move with the links: build a median tree anew")
         spark, version = self.rows.sparkSession, self.meta["version"] + 1
-        live = spark.read.schema(self.ROWS).parquet(f"{self.path}/{self.meta['live'][0]}")
+        live = self._read(spark, self.path, self.meta["live"])
         swept = stored(resweep(live, new_links), "append")
         closed, merged = [*self.meta["closed"], f"closed-{version}"], swept
         if len(closed) > self.MAX_PARTS:
@@ -126,11 +126,12 @@ class StabTreeIndex(_Index):
         self._write_closed(merged, f"{self.path}/closed-{version}")
         self._write_live(swept, f"{self.path}/live-{version}")
         meta = self.meta | {"version": version, "closed": closed, "live": [f"live-{version}"], "t_max": t_max, "height": max(1, int(t_max).bit_length())}
-        return StabTreeIndex(self.path, meta, self._read(spark, self.path, meta))
+        return StabTreeIndex(self.path, meta, self._read(spark, self.path, [*meta["closed"], *meta["live"]]))
 
     @staticmethod
     def _median(points: DataFrame, levels: int) -> tuple[DataFrame, dict]:
-        """Nodes are named 1, 2n, 2n + 1; medians of a level come from one aggregation, and a link's fate is a function of its node's median."""
+        """Nodes are named 1, 2n, 2n + 1; medians of a level come from one aggregation, and a link's fate is a function of its node's median.
+        There are at most 2^levels nodes, so the tree is a small thing whatever the number of links."""
         tree: dict[str, int] = {}
         done, open_ = None, stored(points.withColumn("node", F.lit(1).cast("long")), "median")
         for _ in range(levels):
@@ -146,76 +147,111 @@ class StabTreeIndex(_Index):
             side = F.when(F.col("end") < F.col("med"), F.col("node") * 2).otherwise(F.col("node") * 2 + 1)
             rest = at.filter((F.col("end") < F.col("med")) | (F.col("t2") > F.col("med")))
             open_ = stored(rest.withColumn("node", side).drop("med"), "median")
-        return (done if done is not None else open_).drop("end"), tree
+        return (done.unionByName(open_) if done is not None else open_).drop("end"), tree
 
     def paths(self, windows: DataFrame) -> DataFrame:
-        """(qid, ts, te, node, med): the nodes that each window visits."""
+        """(qid, ts, te[, k], node): the nodes that each window visits."""
         w = windows.select("qid", "ts", "te", *(["k"] if "k" in windows.columns else []))
         if self.meta["layout"] == "dyadic":
             path = F.concat(F.array(F.lit(0).cast("long")), node_path(F.least("te", F.lit((1 << self.meta["height"]) - 1)), self.meta["height"]))
-            return w.withColumn("node", F.explode(path)).withColumn("med", F.when(F.col("node") == 0, F.lit(LIVE).cast("long")).otherwise(F.col("node")))
+            return w.withColumn("node", F.explode(path))
         tree = {int(n): m for n, m in self.meta["tree"].items()}
         cuts = sorted(set(tree.values()))
         # Ends between the same two medians share their path, so the driver walks one path per gap: as many as there are nodes.
+        spans, low = [], -(1 << 30)
+        for c in cuts:
+            spans += [(low, c - 1), (c, c)]
+            low = c + 1
         rows = []
-        for i, lo in enumerate([None, *cuts]):
-            for at, span in (((lo, (lo, lo)),) if lo is not None else ()) + ((None, ((lo + 1) if lo is not None else -(1 << 30), (cuts[i] - 1) if i < len(cuts) else 1 << 30)),):
-                te = at if at is not None else span[0]
-                if span[0] > span[1]:
-                    continue
-                n = 1
-                while n in tree:
-                    rows.append((span[0], span[1], n, tree[n]))
-                    if te == tree[n]:
-                        break
-                    n = 2 * n + (te > tree[n])
-        steps = windows.sparkSession.createDataFrame(rows, "lo int, hi int, node long, med long")
+        for lo, hi in [*spans, (low, 1 << 30)]:
+            n = 1
+            while lo <= hi:
+                rows.append((lo, hi, n))
+                if n not in tree or lo == hi == tree[n]:
+                    break
+                n = 2 * n + (lo > tree[n])
+        steps = windows.sparkSession.createDataFrame(rows, "lo int, hi int, node long")
         return w.join(F.broadcast(steps), F.least("te", F.lit(self.meta["t_max"])).between(F.col("lo"), F.col("hi"))).drop("lo", "hi")
 
+    def _met(self, windows: DataFrame, keys=("qid", "ts", "te")) -> tuple[DataFrame, DataFrame]:
+        """(closed links, live links) with the windows that meet them at their nodes or blocks; nothing but nodes and k is compared yet."""
+        spark, by_k = self.rows.sparkSession, "k" in windows.columns
+        q = self.paths(windows)
+        # One small aggregate says how many windows there are and which node ranges they visit: files and row groups of others are not read.
+        shift = max(0, self.meta["height"] - self.COARSE) if self.meta["layout"] == "dyadic" else 0
+        coarse = F.call_function("shiftright", F.col("node"), F.lit(shift))
+        seen = q.filter("node > 0").agg(F.count_distinct("qid").alias("n"), F.min("ts").alias("ts"), F.max("te").alias("te"), F.collect_set(coarse).alias("nodes")).first()
+        hint = F.broadcast if (seen["n"] or 0) <= MAX_BATCH else (lambda df: df)
+        q = q.select(*[F.col(c).alias(f"q_{c}") for c in (*keys, "node", *(["k"] if by_k else []))])
+        pushed = F.lit(False)
+        for lo, hi in intervals(seen["nodes"] or [], self.INTERVALS):
+            pushed = pushed | F.col("node").between(lo << shift, ((hi + 1) << shift) - 1)
+        first, last = F.lit(seen["ts"] or 0), F.lit(seen["te"] or 0)
+        closed = self._read(spark, self.path, self.meta["closed"]).filter(pushed & (F.col("t1") >= first) & (F.col("t2") <= last))
+        same_k = (F.col("k") == F.col("q_k")) if by_k else F.lit(True)
+        closed = closed.join(hint(q.filter("q_node > 0")), (F.col("node") == F.col("q_node")) & same_k)
+        if not self.meta["live"]:
+            return closed, closed.limit(0)
+        width = max(1, self.meta["t_max"] // self.LIVE_BLOCKS)
+        block = lambda c: F.least(F.floor(c / width), F.lit(self.LIVE_BLOCKS)).cast("int")
+        until = block(F.col("te")) if self.meta.get("ordered", True) else F.lit(self.LIVE_BLOCKS)
+        asked = windows.filter("ts <= te").withColumn("q_block", F.explode(F.sequence(F.greatest(F.lit(0), F.least(block(F.col("ts")), until)), until)))
+        asked = asked.select("q_block", *[F.col(c).alias(f"q_{c}") for c in (*keys, *(["k"] if by_k else []))])
+        live = self._read(spark, self.path, self.meta["live"]).filter((F.col("t1") >= first) & (F.col("t2") <= last)).withColumn("block", block(F.col("t1")))
+        return closed, live.join(hint(asked), (F.col("block") == F.col("q_block")) & same_k)
+
     def probe(self, windows: DataFrame) -> DataFrame:
-        """Forest links of the windows: one scan joined on the node; in each node one of two comparisons, by the side of the window's end."""
-        batch(windows)
-        q = self.paths(windows).withColumnRenamed("node", "at").withColumnRenamed("k", "qk")
-        low, high = (F.col("te") <= F.col("med")) & (F.col("t2") <= F.col("te")), (F.col("te") > F.col("med")) & (F.col("tau") >= F.col("te"))
-        on = (F.col("node") == F.col("at")) & (F.col("t1") >= F.col("ts")) & (low | high)
-        on = on & (F.col("k") == F.col("qk")) if "k" in windows.columns else on
-        return self.rows.drop("node_bucket").join(F.broadcast(q), on).select("qid", "u", "v")
+        """Forest links of the windows: closed links joined on the nodes that a window visits, live links on blocks of t1."""
+        closed, live = self._met(windows)
+        mine = (F.col("t1") >= F.col("q_ts")) & (F.col("t2") <= F.col("q_te")) & (F.col("tau") >= F.col("q_te"))
+        pick = [F.col("q_qid").alias("qid"), "u", "v"]
+        out = closed.filter(mine).select(*pick)
+        return out.unionByName(live.filter(mine).select(*pick)) if self.meta["live"] else out
 
     def one(self, ts: int, te: int, k: int | None = None) -> DataFrame:
-        """Forest links (u, v) of one window: node values are literals, so files and row groups are pruned."""
+        """Forest links (u, v) of one window: node values are literals, so files and row groups are pruned; live links are cut by t1 and t2."""
         spark = self.rows.sparkSession
         w = spark.createDataFrame([(0, ts, te)], "qid long, ts int, te int")
-        steps = [(r["node"], r["med"]) for r in self.paths(w).select("node", "med").collect()]
+        at = F.lit(False)
+        for r in self.paths(w).select("node").collect():
+            at = at | (F.col("node") == r["node"])
         rows = self.rows.filter(F.col("k") == k) if k is not None else self.rows
-        low, high = [n for n, m in steps if te <= m], [n for n, m in steps if te > m]
-        part = lambda ns: F.col("node").isin(ns) & F.col("node_bucket").isin(sorted({n % NODE_BUCKETS for n in ns}))
-        a = rows.filter(part(low) & (F.col("t1") >= ts) & (F.col("t2") <= te))
-        b = rows.filter(part(high) & (F.col("t1") >= ts) & (F.col("tau") >= te))
-        return a.select("u", "v").unionByName(b.select("u", "v"))
+        return rows.filter(at & (F.col("t1") >= ts) & (F.col("t2") <= te) & (F.col("tau") >= te)).select("u", "v")
 
     def costs(self, windows: DataFrame) -> DataFrame:
-        """(method, qid, nodes_visited, points_examined, points_reported)."""
+        """(method, qid, nodes_visited, points_examined, points_reported): the points of all nodes on the way, live ones included."""
+        by_k = "k" in windows.columns
         p = batch(self.paths(windows))
         nodes = p.groupBy("qid").agg(F.count(F.lit(1)).alias("nodes_visited"))
-        at = self.rows.join(F.broadcast(p.withColumnRenamed("node", "at")), F.col("node") == F.col("at"))
+        q = p.select("qid", F.col("node").alias("at"), *([F.col("k").alias("q_k")] if by_k else []))
+        on = F.col("node") == F.col("at")
+        at = self.rows.join(q, on & (F.col("k") == F.col("q_k")) if by_k else on)
         seen = at.groupBy("qid").agg(F.count(F.lit(1)).alias("points_examined"))
         told = self.probe(windows).groupBy("qid").agg(F.count(F.lit(1)).alias("points_reported"))
         out = nodes.join(seen, "qid", "left").join(told, "qid", "left")
         return out.select(F.lit("stab-" + self.meta["layout"]).alias("method"), "qid", "nodes_visited", F.coalesce("points_examined", F.lit(0)).alias("points_examined"), F.coalesce("points_reported", F.lit(0)).alias("points_reported"))
 
 
+def intervals(values: list[int], most: int) -> list[tuple[int, int]]:
+    """At most ``most`` closed intervals that hold all values, parted at the widest gaps."""
+    values = sorted(set(values))
+    gaps = sorted(sorted(range(1, len(values)), key=lambda i: values[i - 1] - values[i])[: most - 1])
+    cuts = [0, *gaps, len(values)]
+    return [(values[a], values[b - 1]) for a, b in zip(cuts, cuts[1:]) if a < b]
+
+
 class RangeTreeIndex(_Index):
     """A point lies in all aligned blocks around its t1, and within each in all blocks around its t2; a box is a few blocks of blocks."""
 
     @classmethod
-    def build(cls, forest: DataFrame, t_max: int, path: str | None = None) -> "RangeTreeIndex":
+    def build(cls, forest: DataFrame, t_max: int, path: str | None = None, ordered: bool = True) -> "RangeTreeIndex":
         height = max(1, int(t_max).bit_length())
         spark = forest.sparkSession
         rows = forest.withColumn("x", F.explode(ancestors(F.col("t1"), height))).withColumn("y", F.explode(ancestors(F.col("t2"), height)))
         rows = rows.select("k", "u", "v", "t1", "t2", "tau", F.col("x.level").alias("xl"), F.col("x.block").alias("xb"), F.col("y.level").alias("yl"), F.col("y.block").alias("yb"))
         path = path or shared_dir(spark, "range")
         rows.repartition("xl", "xb", "yl", "yb").sortWithinPartitions("xl", "yl", "xb", "yb", F.desc("tau")).write.parquet(path)
-        return cls(path, {"height": height, "t_max": t_max}, spark.read.parquet(path))
+        return cls(path, {"height": height, "t_max": t_max, "ordered": ordered}, spark.read.parquet(path))
 
     def box(self, boxes: DataFrame) -> DataFrame:
         """Points (qid, u, v, t1, t2, tau) of boxes (qid, x1, x2, y1, y2, z1, z2): any six bounds."""
@@ -233,19 +269,22 @@ class RangeTreeIndex(_Index):
     def _hit(self, q: DataFrame, more) -> DataFrame:
         q = batch(q)
         on = (F.col("xl") == F.col("cx.level")) & (F.col("xb") == F.col("cx.block")) & (F.col("yl") == F.col("cy.level")) & (F.col("yb") == F.col("cy.block"))
+        on = on & (F.col("k") == F.col("qk")) if "qk" in q.columns else on
         return self.rows.join(q, on & more)
 
-    def probe(self, windows: DataFrame) -> DataFrame:
+    def _covers(self, windows: DataFrame) -> DataFrame:
+        """(qid, te, cx, cy[, qk]): the pairs of blocks that a window visits."""
         h = self.meta["height"]
         te = F.least("te", F.lit((1 << h) - 1))
-        q = windows.select("qid", "te", F.explode(suffix_cover(F.col("ts"), h)).alias("cx"), te.alias("yte"))
-        q = q.withColumn("cy", F.explode(prefix_cover(F.col("yte"), h)))
-        return self._hit(q, F.col("tau") >= F.col("te")).select("qid", "u", "v")
+        by_k = [F.col("k").alias("qk")] if "k" in windows.columns else []
+        q = windows.select("qid", "te", *by_k, F.explode(suffix_cover(F.col("ts"), h)).alias("cx"), te.alias("yte"))
+        return q.withColumn("cy", F.explode(prefix_cover(F.col("yte"), h)))
+
+    def probe(self, windows: DataFrame) -> DataFrame:
+        return self._hit(self._covers(windows), F.col("tau") >= F.col("te")).select("qid", "u", "v")
 
     def costs(self, windows: DataFrame) -> DataFrame:
-        h = self.meta["height"]
-        q = windows.select("qid", "te", F.explode(suffix_cover(F.col("ts"), h)).alias("cx"), F.least("te", F.lit((1 << h) - 1)).alias("yte"))
-        q = q.withColumn("cy", F.explode(prefix_cover(F.col("yte"), h)))
+        q = self._covers(windows)
         nodes = q.groupBy("qid").agg(F.count(F.lit(1)).alias("nodes_visited"))
         seen = self._hit(q, F.lit(True)).groupBy("qid").agg(F.count(F.lit(1)).alias("points_examined"))
         told = self.probe(windows).groupBy("qid").agg(F.count(F.lit(1)).alias("points_reported"))
@@ -271,16 +310,18 @@ class FlatForestIndex(_Index):
     """No tree: links sorted by t2; the three comparisons skip row groups by their statistics."""
 
     @classmethod
-    def build(cls, forest: DataFrame, t_max: int, path: str | None = None) -> "FlatForestIndex":
+    def build(cls, forest: DataFrame, t_max: int, path: str | None = None, ordered: bool = True) -> "FlatForestIndex":
         path = path or shared_dir(forest.sparkSession, "flat")
         forest.repartitionByRange("t2").sortWithinPartitions("t2").write.parquet(path)
-        return cls(path, {"t_max": t_max}, forest.sparkSession.read.parquet(path))
+        return cls(path, {"t_max": t_max, "ordered": ordered}, forest.sparkSession.read.parquet(path))
 
     def probe(self, windows: DataFrame) -> DataFrame:
         by_k = "k" in windows.columns
-        q = batch(windows.withColumnRenamed("k", "qk") if by_k else windows)
-        on = (F.col("t1") >= F.col("ts")) & (F.col("t2") <= F.col("te")) & (F.col("tau") >= F.col("te"))
-        return self.rows.join(q, on & (F.col("k") == F.col("qk")) if by_k else on).select("qid", "u", "v")
+        q = windows.withColumnRenamed("k", "qk") if by_k else windows
+        mine = (F.col("t1") >= F.col("ts")) & (F.col("tau") >= F.col("te"))
+        lo = F.col("ts") if self.meta["ordered"] else F.lit(0)
+        hit = range_join(self.rows, batch(q.withColumn("lo", F.least(lo, "te"))), "t2", "lo", "te", max(1, self.meta["t_max"] // 16))
+        return hit.filter(mine & (F.col("k") == F.col("qk")) if by_k else mine).select("qid", "u", "v")
 
     def costs(self, windows: DataFrame) -> DataFrame:
         n = self.row_count()

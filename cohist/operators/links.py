@@ -48,65 +48,80 @@ def core_times(edges: DataFrame, ks: list[int], t_max: int, blocks: int = 8) ->
     """(k, v, ts_from, ts_to, ct): from which end on a vertex is in the k-core of windows that start in a range. Absent where it never is.
 
     Least fixpoint of: ct(v) is the k-th smallest over neighbours w of max(ct(w), first contact of v and w at or after ts). Starts go up inside
-    a block, each from the values of the one before, which bound it from below. A task has one k, one block of starts and the static edges' ticks.
+    a block, each from the values of the one before, and a block's first start goes from those of the k before: both bound it from below. A task has
+    one block of starts and all ks. Of contacts after its block only the first of each pair counts, so the task gets the block's contacts and at most
+    one more for each pair, whatever follows.
     """
     packed = edges.select("u", "v", "t").distinct()
-    jobs = [(k, b, 1 + t_max * b // blocks, t_max * (b + 1) // blocks) for k in ks for b in range(blocks) if t_max * b // blocks < t_max * (b + 1) // blocks]
-    work = edges.sparkSession.createDataFrame(jobs, "k int, block int, lo int, hi int") if jobs else edges.sparkSession.range(0).select(*[F.lit(0).alias(c) for c in ("k", "block", "lo", "hi")])
+    jobs = [(b, 1 + t_max * b // blocks, t_max * (b + 1) // blocks) for b in range(blocks) if t_max * b // blocks < t_max * (b + 1) // blocks]
+    work = edges.sparkSession.createDataFrame(jobs, "block int, lo int, hi int")
     dealt = packed.join(F.broadcast(work), F.col("t") >= F.col("lo"))
+    after = F.col("t") > F.col("hi")
+    dealt = dealt.groupBy("block", "lo", "hi", "u", "v", F.when(after, F.lit(NEVER)).otherwise(F.col("t")).alias("own")).agg(F.min("t").alias("t")).drop("own")
+    ks = sorted(ks)
 
     def run(p: pd.DataFrame) -> pd.DataFrame:
-        k, lo, hi = int(p.k.iloc[0]), int(p.lo.iloc[0]), int(p.hi.iloc[0])
+        lo, hi = int(p.lo.iloc[0]), int(p.hi.iloc[0])
         p = p.sort_values(["u", "v", "t"], kind="stable")
         ids, (a, b) = dense(p.u.to_numpy(), p.v.to_numpy())
         t = p.t.to_numpy().astype(np.int64)
         pair = np.concatenate([[True], (a[1:] != a[:-1]) | (b[1:] != b[:-1])])
-        at = np.flatnonzero(pair)  # next contact of each static edge
-        stop = np.append(at[1:], len(t))
-        src, dst = np.concatenate([a[at], b[at]]), np.concatenate([b[at], a[at]])
+        begin = np.flatnonzero(pair)  # first contact of each static edge
+        stop = np.append(begin[1:], len(t))
+        src, dst = np.concatenate([a[begin], b[begin]]), np.concatenate([b[begin], a[begin]])
         order = np.argsort(src, kind="stable")
-        src, dst, edge = src[order], dst[order], np.concatenate([np.arange(len(at))] * 2)[order]
+        src, dst, edge = src[order], dst[order], np.concatenate([np.arange(len(begin))] * 2)[order]
         first = np.searchsorted(src, np.arange(len(ids)))
         degree = np.bincount(src, minlength=len(ids))
-        enough = np.flatnonzero(degree >= k)
-        ct = np.where(degree >= k, 0, NEVER)
-        rows, since, was = [], np.full(len(ids), lo), np.full(len(ids), -1)
         table = np.full((len(ids), len(ids)), NEVER) if len(ids) ** 2 <= 4 * len(src) else None
-        at = at.copy()
-        for ts in range(lo, hi + 1):
-            moved = ts == lo
-            while True:
-                late = (at < stop) & (t[np.minimum(at, len(t) - 1)] < ts)
-                if not late.any():
+        rows, start = [], np.zeros(len(ids), np.int64)
+        for k in ks:
+            enough = np.flatnonzero(degree >= k)
+            if not len(enough):
+                break  # no larger k has a core either
+            ct = np.where(degree >= k, start, NEVER)
+            since, was = np.full(len(ids), lo), np.full(len(ids), -1)
+            at = begin.copy()
+            for ts in range(lo, hi + 1):
+                moved = ts == lo
+                while True:
+                    late = (at < stop) & (t[np.minimum(at, len(t) - 1)] < ts)
+                    if not late.any():
+                        break
+                    at[late] += 1
+                    moved = True
+                if not moved:
+                    continue
+                contact = np.where(at < stop, t[np.minimum(at, len(t) - 1)], NEVER)[edge]
+                if table is not None:
+                    table[src, dst] = contact
+                while True:
+                    new = ct.copy()
+                    if table is not None:  # nearly all pairs meet: the k-th smallest of each row
+                        kth = np.partition(np.maximum(ct[None, :], table[enough]), k - 1, axis=1)[:, k - 1]
+                    else:
+                        value = np.maximum(ct[dst], contact)
+                        kth = value[np.lexsort((value, src))][first[enough] + k - 1]
+                    new[enough] = np.maximum(ct[enough], kth)
+                    if np.array_equal(new, ct):
+                        break
+                    ct = new
+                if ts == lo:
+                    start = ct
+                diff = np.flatnonzero(ct != was)
+                for x in diff:
+                    if 0 <= was[x] < NEVER:
+                        rows.append((k, ids[x], since[x], ts - 1, was[x]))
+                since[diff], was[diff] = ts, ct[diff]
+                if (ct == NEVER).all():
                     break
-                at[late] += 1
-                moved = True
-            if not moved:
-                continue
-            contact = np.where(at < stop, t[np.minimum(at, len(t) - 1)], NEVER)[edge]
-            if table is not None:
-                table[src, dst] = contact
-            while True:
-                new = ct.copy()
-                if table is not None:  # nearly all pairs meet: the k-th smallest of each row
-                    kth = np.partition(np.maximum(ct[None, :], table[enough]), k - 1, axis=1)[:, k - 1] if len(enough) else ct[enough]
-                else:
-                    value = np.maximum(ct[dst], contact)
-                    kth = value[np.lexsort((value, src))][first[enough] + k - 1]
-                new[enough] = np.maximum(ct[enough], kth)
-                if np.array_equal(new, ct):
-                    break
-                ct = new
-            diff = np.flatnonzero(ct != was)
-            for x in diff:
-                if 0 <= was[x] < NEVER:
-                    rows.append((k, ids[x], since[x], ts - 1, was[x]))
-            since[diff], was[diff] = ts, ct[diff]
-        for x in np.flatnonzero((was >= 0) & (was < NEVER)):
-            rows.append((k, ids[x], since[x], hi, was[x]))
+            for x in np.flatnonzero((was >= 0) & (was < NEVER)):
+                rows.append((k, ids[x], since[x], hi, was[x]))
+            if (start == NEVER).all():
+                break
         return pd.DataFrame(rows, columns=["k", "v", "ts_from", "ts_to", "ct"]).astype({"k": "int32", "v": "int64", "ts_from": "int32", "ts_to": "int32", "ct": "int32"})
 
-    parts = dealt.groupBy("k", "block").applyInPandas(run, "k int, v long, ts_from int, ts_to int, ct int")
+    parts = dealt.groupBy("block").applyInPandas(run, "k int, v long, ts_from int, ts_to int, ct int")
     # Runs that go on across a block's edge become one; equal values of a vertex are always neighbours, as core times never fall.
     return parts.groupBy("k", "v", "ct").agg(F.min("ts_from").alias("ts_from"), F.max("ts_to").alias("ts_to")).select("k", "v", "ts_from", "ts_to", "ct")
 

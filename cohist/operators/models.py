@@ -95,11 +95,12 @@ def _peel_local(need_of):
 
 
 def peel(edges: DataFrame, need: DataFrame | int, rounds: int = 200) -> DataFrame:
-    """Edges of the k-core of each key by rounds of degree counts and semi-joins: for keys beyond a task."""
+    """Edges of the k-core of each key by rounds of degree counts and semi-joins: for keys beyond a task. ``need``: a number, or (qid, k) by key."""
     e = stored(edges.select("qid", "u", "v").distinct(), "peel")
     n = e.count()
     for _ in range(rounds):
-        degree = symmetric(e, "qid").groupBy("qid", "x").agg(F.count(F.lit(1)).alias("d")).filter(F.col("d") >= need)
+        degree = symmetric(e, "qid").groupBy("qid", "x").agg(F.count(F.lit(1)).alias("d"))
+        degree = degree.filter(F.col("d") >= need) if isinstance(need, int) else degree.join(need, "qid").filter("d >= k")
         ok = degree.select(F.col("qid").alias("q"), "x")
         e = stored(e.join(ok, (F.col("qid") == ok.q) & (F.col("u") == ok.x), "left_semi").join(ok, (F.col("qid") == ok.q) & (F.col("v") == ok.x), "left_semi"), "peel")
         left = e.count()
@@ -119,7 +120,7 @@ class KCore(CohesionModel):
         """``edges`` may carry its own ``k`` per key (then ``self.k`` is None)."""
         e = edges.select("qid", "u", "v", *([] if self.k else ["k"])).distinct()
         if self.execution == "distributed":
-            return peel(e, self.k)
+            return peel(e, self.k or stored(e.select("qid", "k").distinct(), "ks"))
         k = self.k
         return e.groupBy("qid").applyInPandas(_peel_local(lambda ids, p: k if k else int(p.k.iloc[0])), "qid long, u long, v long")
 

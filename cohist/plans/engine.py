@@ -8,14 +8,14 @@ from pyspark.sql import functions as F
 from ..operators import baselines, forest, links, relational
 from ..operators.index import FlatForestIndex, RangeTreeIndex, StabTreeIndex
 from ..operators.models import LOCAL_EDGES, CohesionModel, ConnectedComponents, components, k_max, single_set
-from ..schema import LIVE, batch
+from ..schema import LIVE, GraphError, batch
 from ..session import stored
 
 INDEXES = {"stab": StabTreeIndex, "range": RangeTreeIndex, "flat": FlatForestIndex}
 
 
-def _build_index(kind: str, rows: DataFrame, t_max: int, layout: str):
-    return StabTreeIndex.build(rows, t_max, layout) if kind == "stab" else INDEXES[kind].build(rows, t_max)
+def _build_index(kind: str, rows: DataFrame, t_max: int, layout: str, ordered: bool = True):
+    return StabTreeIndex.build(rows, t_max, layout, ordered=ordered) if kind == "stab" else INDEXES[kind].build(rows, t_max, ordered=ordered)
 
 
 class _Verbs:
@@ -89,16 +89,20 @@ class _Verbs:
 class HistoricalComponents(_Verbs):
     """Connected components of any window (``semantics``: of edges inside it, or of interval edges that overlap it)."""
 
-    def __init__(self, forest_rows: DataFrame, t_max: int, index, execution: str = "auto"):
-        self.forest, self.t_max, self.index, self.execution = forest_rows, t_max, index, execution
+    def __init__(self, forest_rows: DataFrame, t_max: int, index, execution: str = "auto", semantics: str = "contain"):
+        self.forest, self.t_max, self.index, self.execution, self.semantics = forest_rows, t_max, index, execution, semantics
+
+    @staticmethod
+    def _links(edges: DataFrame, semantics: str) -> DataFrame:
+        return links.build_links_interval(edges) if semantics == "overlap" else links.build_links_cc(edges)
 
     @classmethod
     def build(cls, edges: DataFrame, t_max: int, index: str = "stab", layout: str = "dyadic", blocks="auto", thin: bool = False, semantics: str = "contain", execution: str = "auto"):
-        lk = links.build_links_interval(edges) if semantics == "overlap" else links.build_links_cc(edges)
+        lk = cls._links(edges, semantics)
         if thin:
             lk = links.thin_cells(lk)
         rows = stored(forest.expire(lk, blocks), "forest")
-        return cls(rows, t_max, _build_index(index, rows, t_max, layout), execution)
+        return cls(rows, t_max, _build_index(index, rows, t_max, layout, semantics != "overlap"), execution, semantics)
 
     def query(self, windows: DataFrame) -> DataFrame:
         return self._components(self.index.probe(windows))
@@ -108,17 +112,22 @@ class HistoricalComponents(_Verbs):
 
         The stab tree takes later ticks in place; other indexes and late edges write the index anew.
         """
-        lk = links.build_links_cc(new_edges)
+        lk = stored(self._links(new_edges, self.semantics), "new-links")
+        since = lk.agg(F.min("t2")).first()[0]
+        if since is None:
+            return self
+        if not late:
+            last = self.forest.agg(F.max("t2")).first()[0]
+            if last is not None and since <= last:
+                raise GraphError(f"edges from tick {since}, but the index has links up to {last}: append them with late=True")
+            since = LIVE
         if not late and isinstance(self.index, StabTreeIndex) and self.index.meta["layout"] == "dyadic":
             index = self.index.append(lk, t_max)
-            return HistoricalComponents(index.forest(), t_max, index, self.execution)
-        since = LIVE
-        if late:
-            lk = stored(lk, "late")
-            since = lk.agg(F.min("t2")).first()[0]
-        rows = stored(forest.append(self.forest, lk, LIVE if since is None else since), "forest")
+            return HistoricalComponents(index.forest(), t_max, index, self.execution, self.semantics)
+        rows = stored(forest.append(self.forest, lk, since), "forest")
         kind = next(name for name, c in INDEXES.items() if isinstance(self.index, c))
-        return HistoricalComponents(rows, t_max, _build_index(kind, rows, t_max, self.index.meta.get("layout", "dyadic")), self.execution)
+        index = _build_index(kind, rows, t_max, self.index.meta.get("layout", "dyadic"), self.semantics != "overlap")
+        return HistoricalComponents(rows, t_max, index, self.execution, self.semantics)
 
 
 class HistoricalCore(_Verbs):
@@ -135,7 +144,7 @@ class HistoricalCore(_Verbs):
             share = lambda k: max(2, top * int(k.rstrip("%")) // 100) if isinstance(k, str) else k
             ks = list(range(2, top + 1)) if ks == "all" else sorted({share(k) for k in ks})
         lk, times = links.build_links_core(edges, ks, t_max, connected, blocks)
-        rows = stored(forest.expire(lk, 1), "forest")
+        rows = stored(forest.expire(lk), "forest")
         guard = stored(baselines.earliest_windows(times), "guard")
         return cls(rows, times, guard, t_max, _build_index(index, rows, t_max, layout), connected)
 

@@ -26,12 +26,10 @@ def require(df: DataFrame, *columns: str) -> DataFrame:
     return df
 
 
-#: Rows of a question (windows, pairs) that one call may broadcast: with its tree nodes (height + 1 each) about a kilobyte a window.
-MAX_BATCH = 200_000
+#: Rows of a question (windows, pairs) that one call may broadcast: with its tree nodes and blocks (about 30 rows) a kilobyte a window.
+MAX_BATCH = 50_000
 
 
 def batch(rows: DataFrame) -> DataFrame:
-    n = rows.limit(MAX_BATCH + 1).count()
-    if n > MAX_BATCH:
-        raise GraphError(f"more than {MAX_BATCH} windows or pairs in one batch; split it")
-    return F.broadcast(rows)
+    """The question to be broadcast where it is small; a larger one is joined as it is, by shuffle on the same keys."""
+    return F.broadcast(rows) if rows.limit(MAX_BATCH + 1).count() <= MAX_BATCH else rows

@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 from cohist.operators import baselines, forest, graph, links, models
 from cohist.operators.index import FlatForestIndex, RangeTreeIndex, StabTreeIndex
 from cohist.plans import engine
+from cohist.schema import GraphError
 from cohist.session import stored
 
 EDGES = [(1, 2, 1), (1, 3, 1), (2, 3, 1), (4, 5, 2), (5, 6, 2), (4, 6, 3), (3, 4, 4), (1, 2, 4), (2, 4, 5), (2, 3, 5), (1, 3, 6)]
@@ -83,11 +84,57 @@ def test_windows_past_the_end(spark, edges):
 
 
 def test_plan_of_the_probe_prunes(spark, edges):
+    spark.conf.set("spark.sql.maxMetadataStringLength", "5000")
     index = StabTreeIndex.build(forest.expire(links.build_links_cc(edges)), 6)
     plan = index.one(2, 4)._jdf.queryExecution().executedPlan().toString()
-    assert "PartitionFilters: [" in plan and "node_bucket" in plan and "GreaterThanOrEqual(t1,2)" in plan and "CartesianProduct" not in plan
+    assert "EqualTo(node,4)" in plan and "GreaterThanOrEqual(t1,2)" in plan and "CartesianProduct" not in plan
     batch = index.probe(graph.all_windows(spark, 6))._jdf.queryExecution().executedPlan().toString()
-    assert "BroadcastHashJoin" in batch and "NestedLoop" not in batch
+    assert "BroadcastHashJoin" in batch and "NestedLoop" not in batch and "GreaterThanOrEqual(node," in batch
+
+
+def test_batch_beyond_the_broadcast_bound(spark, edges, monkeypatch):
+    """More windows than are broadcast are joined by shuffle, with the same answers."""
+    from cohist.operators import index as index_module
+    from cohist import schema
+
+    w = graph.all_windows(spark, 6)
+    f = stored(forest.expire(links.build_links_cc(edges)), "forest")
+    want = {(r.qid, r.u, r.v) for r in StabTreeIndex.build(f, 6).probe(w).collect()}
+    monkeypatch.setattr(index_module, "MAX_BATCH", 3)
+    monkeypatch.setattr(schema, "MAX_BATCH", 3)
+    for index in (StabTreeIndex.build(f, 6), StabTreeIndex.build(f, 6, "median"), RangeTreeIndex.build(f, 6), FlatForestIndex.build(f, 6)):
+        assert {(r.qid, r.u, r.v) for r in index.probe(w).collect()} == want
+
+
+def test_intervals():
+    from cohist.operators.index import intervals
+
+    assert intervals([], 3) == [] and intervals([5], 3) == [(5, 5)]
+    assert intervals([1, 2, 9, 10, 30, 31], 3) == [(1, 2), (9, 10), (30, 31)] and intervals([1, 2, 9, 10, 30], 2) == [(1, 10), (30, 30)]
+
+
+def test_core_links_carry_k_through_every_index(spark, edges):
+    w = graph.all_windows(spark, 6)
+    w = w.withColumn("k", F.lit(2)).unionByName(w.withColumn("qid", F.col("qid") + 1000).withColumn("k", F.lit(3)))
+    want = as_sets(baselines.online_scan(edges, models.KCore(None, connected=True), w, 2))
+    for index in ("stab", "range", "flat"):
+        assert as_sets(engine.HistoricalCore.build(edges, [2, 3], 6, index=index).query(w)) == want
+    assert as_sets(baselines.online_scan(edges, models.KCore(None, connected=True, execution="distributed"), w, 2)) == want
+
+
+def test_append_of_ticks_that_are_not_later(spark, edges):
+    built = engine.HistoricalComponents.build(edges.filter("t <= 4"), 4)
+    with pytest.raises(GraphError):
+        built.append(edges.filter("t = 4"), 6)
+    w = graph.all_windows(spark, 6)
+    assert as_sets(built.append(edges.filter("t > 4"), 6).query(w)) == as_sets(engine.historical_query(edges, w, 6, method="online"))
+
+
+def test_check_monotone_finds_a_violation(spark):
+    """Exact cliques of a window need not lie in one of a wider window once a bystander is counted as a set of its own."""
+    small = spark.createDataFrame([(1, 1, 1), (1, 2, 1), (1, 3, 1), (2, 5, 5), (2, 6, 5)], "qid long, v long, comp long")
+    big = spark.createDataFrame([(1, 1, 1), (1, 2, 1), (1, 3, 3), (2, 5, 5)], "qid long, v long, comp long")
+    assert {(r.qid, r.comp, r.sets, r.lost) for r in models.check_monotone(small, big).collect()} == {(1, 1, 2, 0), (2, 5, 1, 1)}
 
 
 def test_verbs(spark, edges):
