@@ -1,7 +1,7 @@
 """Interpolated modified Kneser-Ney n-gram model, counted in Spark and scored from memory-mapped sorted hash arrays.
 
 Tokens are the words of a text in lower case and one end mark; the first words see ``order - 1`` start marks. In an n-gram a word is known by
-48 bits of its hash (``common.word_hashes``; of a billion words, about 2,000 share theirs with another); the counts of single tokens keep all 64.
+44 bits of its hash (``common.word_hashes``; of a billion words, one in 15,000 shares them with another); the counts of single tokens keep all 64.
 
 Counting. A task sorts the n-grams of its texts, adds up equal ones and deals them by key into ``WAYS`` ranges as packed arrays (a row per
 task and range, so a frequent n-gram is one entry per task). Ranges with more than ``SHARD_BYTES`` of text are dealt again, ``WAYS`` ways
@@ -11,13 +11,13 @@ n-grams seen once, twice and more often) and passes on, again packed, the n-gram
 that ends with them, which is the continuation count of the next order. Levels go from ``order`` to 1; each is a table in the shared folder that
 goes when the next one is there. The driver sees one row of sums per level (counts of counts) and which shards have rows.
 
-Keys put bits of the context first, so that a context lies in one shard; contexts of one word, among which are the most frequent, lie in 16 places by
-bits of the last word, and with more shards than those bits tell apart a context lies in up to 8 neighbours. What a shard knows of a context is a
+Keys put bits of the context first, so that a context lies in one shard; contexts of one word, among which are the most frequent, lie in 4 to 16
+places by bits of the last word, and with more shards than those bits tell apart a context lies in up to 8 neighbours. What a shard knows of a context is a
 part then, and scoring adds the parts up: contexts are never shuffled.
 
 Arrays. Keys of a shard are sorted; a directory over their leading bits (about 32 keys an entry) and the next 32 bits of each are stored. So an unseen
-n-gram is taken for a stored one about once in 10^8 lookups, at any size. Counts are numbers of the shard's distinct counts. That is about 5.5 bytes
-an n-gram and 6.5 a context. Single tokens keep whole keys, so n_known and the base score are exact.
+n-gram is taken for a stored one about once in 10^8 lookups, at any size. Counts are numbers of the shard's distinct counts, the frequent ones in a
+byte. That is about 5.2 bytes an n-gram or context. Single tokens keep whole keys, so n_known and the base score are exact.
 
 Scoring. Workers map the arrays and look up the distinct n-grams of a slice of texts with binary search; nothing is loaded whole.
 p_k(w | h) = (c - D(c)) / total(h) + (D1 n1(h) + D2 n2(h) + D3 n3(h)) / total(h) * p_{k-1}(w | shorter h), down to
@@ -44,7 +44,7 @@ ORDER = 3
 HELD_OUT = (7, 2)
 START, END = np.uint64(0x5BD1E995), np.uint64(0x1B873593)
 #: Bits of a word's hash that an n-gram does not keep.
-SHORT = np.uint64(16)
+SHORT = np.uint64(20)
 #: Entries that a task gathers before it adds up equal ones and passes them on.
 GATHER = 3 << 19
 #: Entries of a packed row.
@@ -56,10 +56,14 @@ SHARD_BYTES = 32 << 20
 DEAL_BYTES = 256 << 20
 #: Bits of a context in a key, at least, and log2 of the shards that a context may lie in beyond its places.
 CONTEXT_BITS, CONTEXT_FAN = 12, 3
-#: log2 of the places of a context, by the order of its n-grams.
-PLACES = {2: 4}
+#: log2 of the places of a one-word context: least and most, and shards (log2) for each place.
+PLACES = (2, 4, 3)
+#: Number of the distinct counts of a shard from which on they are told apart by a list beside the bytes.
+RARE = 255
 #: Arrays of one kind that a worker keeps open.
 OPEN = 1024
+#: Contexts whose sums a worker keeps.
+KEPT = 1 << 19
 _ROWS = "kind string, shard int, width int, payload binary, n long, c1 long, c2 long, c3 long, c4 long, total long"
 _NAMES = [x.split()[0] for x in _ROWS.split(", ")]
 
@@ -72,8 +76,13 @@ def _chain(cols: list[np.ndarray]) -> list[np.ndarray]:
     return chain
 
 
+def _places(order: int, shard_bits: int) -> int:
+    least, most, share = PLACES
+    return max(least, min(most, shard_bits - share)) if order == 2 else 0
+
+
 def _context_bits(order: int, shard_bits: int) -> int:
-    return max(CONTEXT_BITS, shard_bits - PLACES.get(order, 0) - CONTEXT_FAN)
+    return max(CONTEXT_BITS, shard_bits - _places(order, shard_bits) - CONTEXT_FAN)
 
 
 def _gram_key(cols: list[np.ndarray], shard_bits: int) -> np.ndarray:
@@ -81,7 +90,7 @@ def _gram_key(cols: list[np.ndarray], shard_bits: int) -> np.ndarray:
     chain = _chain(cols)
     if len(cols) == 1:
         return chain[-1]
-    places, bits = PLACES.get(len(cols), 0), _context_bits(len(cols), shard_bits)
+    places, bits = _places(len(cols), shard_bits), _context_bits(len(cols), shard_bits)
     last = mix(cols[-1] + np.uint64(0x632BE5AB)) >> np.uint64(64 - places) << np.uint64(64 - places) if places else np.uint64(0)
     context = chain[-2] >> np.uint64(64 - bits) << np.uint64(64 - bits) >> np.uint64(places)
     return last | context | (chain[-1] & np.uint64((1 << (64 - places - bits)) - 1))
@@ -89,7 +98,7 @@ def _gram_key(cols: list[np.ndarray], shard_bits: int) -> np.ndarray:
 
 def _context_shards(key: np.ndarray, order: int, shard_bits: int):
     """The shards that hold parts of each context, one array per part."""
-    places, bits = min(PLACES.get(order, 0), shard_bits), _context_bits(order, shard_bits)
+    places, bits = min(_places(order, shard_bits), shard_bits), _context_bits(order, shard_bits)
     own = min(bits, shard_bits - places)
     fan = shard_bits - places - own
     at = (key >> np.uint64(64 - own) if own else np.zeros(len(key), np.uint64)).astype(np.int64) << fan
@@ -177,10 +186,16 @@ def _array(key: np.ndarray, rows: np.ndarray, skip: int, whole: bool = False) ->
     code = np.zeros(n, np.uint64)
     for c in rows.T:
         code = mix(code * np.uint64(0x9E3779B97F4A7C15) + c.astype(np.uint64))
-    _, first, which = np.unique(code, return_index=True, return_inverse=True)
-    distinct = rows[first]
-    which = which.astype(np.min_scalar_type(max(0, len(distinct) - 1)))
-    parts = [np.array([n, skip, bits, int(whole), len(distinct), rows.shape[1], which.itemsize], np.int64), distinct.astype(np.int64).ravel(), directory, low, which]
+    _, first, which, times = np.unique(code, return_index=True, return_inverse=True, return_counts=True)
+    by = np.argsort(-times, kind="stable")
+    rank = np.empty(len(by), np.int64)
+    rank[by] = np.arange(len(by))
+    distinct, which = rows[first[by]], rank[which]
+    rare = np.flatnonzero(which >= RARE)
+    parts = [
+        np.array([n, skip, bits, int(whole), len(distinct), rows.shape[1], len(rare)], np.int64), distinct.astype(np.int64).ravel(), directory, low,
+        np.minimum(which, RARE).astype(np.uint8), rare.astype(np.uint32), which[rare].astype(np.uint32),
+    ]
     return np.concatenate([np.frombuffer(x.tobytes() + bytes(-x.nbytes % 8), np.uint8) for x in parts])
 
 
@@ -188,7 +203,7 @@ class HashArray:
     """Lookups in the bytes that ``_array`` made, wherever they lie."""
 
     def __init__(self, raw: np.ndarray):
-        self.n, self.skip, self.bits, whole, kinds, width, size = (int(x) for x in raw[:56].view(np.int64))
+        self.n, self.skip, self.bits, whole, kinds, width, rare = (int(x) for x in raw[:56].view(np.int64))
         at = 56
 
         def take(count: int, kind: str) -> np.ndarray:
@@ -199,7 +214,7 @@ class HashArray:
 
         self.rows = np.array(take(kinds * width, "i8")).reshape(kinds, width)
         self.directory, self.low = take((1 << self.bits) + 1, "u4"), take(self.n, "u8" if whole else "u4")
-        self.which = take(self.n, f"u{size}")
+        self.which, self.rare, self.rare_which = take(self.n, "u1"), take(rare, "u4"), take(rare, "u4")
 
     def get(self, key: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(found, rows of those found)."""
@@ -215,7 +230,11 @@ class HashArray:
             low, high = np.where(less, mid + 1, low), np.where(less | ~open_, high, mid)
         at = np.minimum(low, max(0, self.n - 1))
         found = (low < end) & (self.low[at] == want) if self.n else np.zeros(len(key), bool)
-        return found, self.rows[self.which[at[found]]]
+        at = at[found]
+        which = self.which[at].astype(np.int64)
+        rare = which == RARE
+        which[rare] = self.rare_which[np.searchsorted(self.rare, at[rare])]
+        return found, self.rows[which]
 
 
 def _dealt(kind: str, cols: list[np.ndarray], counts: list[np.ndarray], key: np.ndarray, bits: int) -> list[tuple]:
@@ -308,9 +327,10 @@ def _count_task(order: int, bits: int, shard_bits: int, text_at: int):
     def run(batches):
         held = {"gram": _Gathered(order), "token": _Gathered(1)}
 
-        def out():
+        def out(*kinds):
             rows = []
-            for kind, own in held.items():
+            for kind in kinds:
+                own = held[kind]
                 cols, counts, key = own.sum()
                 rows += _dealt(kind, cols, [counts], key, bits)
                 own.parts, own.n = [], 0
@@ -321,11 +341,12 @@ def _count_task(order: int, bits: int, shard_bits: int, text_at: int):
             for kind, cols in (("gram", _history(_short(tokens), row, order)), ("token", [tokens])):
                 cols, counts, key = _added(cols, [np.ones(len(tokens), np.int64)], _gram_key(cols, shard_bits))
                 held[kind].add(cols, counts[0], key)
-            if (grams := held["gram"]).n > GATHER:
-                grams.sum()
-                if grams.n > GATHER * 2 // 3:
-                    yield from out()
-        yield from out()
+            for kind, own in held.items():
+                if own.n > GATHER:
+                    own.sum()
+                    if own.n > GATHER * 2 // 3:
+                        yield from out(kind)
+        yield from out(*held)
 
     return run
 
@@ -377,7 +398,7 @@ def _merge_task(folder: str, order: int, bits: int, shard_bits: int):
             context, number = context[by], c[by]
             first = np.flatnonzero(np.concatenate([[True], context[1:] != context[:-1]]))
             numbers = np.stack([np.add.reduceat(x.astype(np.int64), first) for x in (number, number == 1, number == 2, number > 2)], 1)
-            fixed = min(_context_bits(order, shard_bits), max(0, shard_bits - PLACES.get(order, 0)))
+            fixed = min(_context_bits(order, shard_bits), max(0, shard_bits - _places(order, shard_bits)))
             put(folder, f"context{order}-{shard:08d}", _array(context[first], numbers, fixed))
             shorter, counts, key = _added(cols[1:], [np.ones(len(c), np.int64)], _gram_key(cols[1:], shard_bits))
             rows += _dealt("gram", shorter, counts, key, bits)
@@ -468,6 +489,7 @@ class _Arrays:
     def __init__(self, model: Model, name: str, width: int = 1):
         self.have, self.bits, self.folder, self.name, self.width = model.shards.get(name, frozenset()), model.shard_bits, model.folder, name, width
         self.open: dict[int, HashArray] = {}
+        self.kept, self.kept_rows = np.empty(0, np.uint64), np.empty((0, 4), np.int64)
 
     def _shard(self, s: int) -> HashArray:
         own = self.open.pop(s, None) or HashArray(mapped(self.folder, f"{self.name}-{s:08d}"))
@@ -490,6 +512,23 @@ class _Arrays:
         return out[:, 0]
 
     def contexts(self, keys: np.ndarray, order: int) -> np.ndarray:
+        """Sums over the parts of each context. Those of contexts in many parts are kept (up to ``KEPT``), as the frequent words come back in every slice."""
+        if not _places(order, self.bits):
+            return self._parts(keys, order)
+        at = np.minimum(np.searchsorted(self.kept, keys), max(0, len(self.kept) - 1))
+        have = self.kept[at] == keys if len(self.kept) else np.zeros(len(keys), bool)
+        out = np.empty((len(keys), 4), np.int64)
+        out[have] = self.kept_rows[at[have]]
+        out[~have] = new = self._parts(keys[~have], order)
+        if len(self.kept) + len(new) > KEPT:
+            self.kept, self.kept_rows = keys, out
+        else:
+            both = np.concatenate([self.kept, keys[~have]])
+            by = np.argsort(both, kind="stable")
+            self.kept, self.kept_rows = both[by], np.concatenate([self.kept_rows, new])[by]
+        return out
+
+    def _parts(self, keys: np.ndarray, order: int) -> np.ndarray:
         out = np.zeros((len(keys), 4), np.int64)
         for shard in _context_shards(keys, order, self.bits):
             self.add(keys, shard, out)
