@@ -58,6 +58,8 @@ DEAL_BYTES = 256 << 20
 CONTEXT_BITS, CONTEXT_FAN = 12, 3
 #: log2 of the places of a one-word context: least and most, and shards (log2) for each place.
 PLACES = (2, 4, 3)
+#: Keys that are written at a time.
+STEP = 1 << 18
 #: Number of the distinct counts of a shard from which on they are told apart by a list beside the bytes.
 RARE = 255
 #: Arrays of one kind that a worker keeps open.
@@ -69,10 +71,11 @@ _NAMES = [x.split()[0] for x in _ROWS.split(", ")]
 
 
 def _chain(cols: list[np.ndarray]) -> list[np.ndarray]:
-    """Keys of all beginnings of the columns."""
+    """Keys of the columns without the last and of all of them."""
     chain = [np.full(len(cols[0]), 0x2545F491, np.uint64)]
     for c in cols:
         chain.append(mix(chain[-1] * np.uint64(0x9E3779B97F4A7C15) + c))
+        del chain[:-2]
     return chain
 
 
@@ -171,32 +174,52 @@ def _unpack(payload: bytes, width: int, counts: int, n: int) -> list[np.ndarray]
     return [*cols, *(take(n) for _ in range(counts))]
 
 
+def _code(rows: np.ndarray) -> np.ndarray:
+    code = np.zeros(len(rows), np.uint64)
+    for c in rows.T:
+        code = mix(code * np.uint64(0x9E3779B97F4A7C15) + c.astype(np.uint64))
+    return code
+
+
 def _array(key: np.ndarray, rows: np.ndarray, skip: int, whole: bool = False) -> np.ndarray:
     """The bytes of a hash array: sorted ``key`` (all alike in their first ``skip`` bits) and the rows of numbers that belong to them.
 
-    A directory tells where the keys with the same next bits begin; of each key the 32 bits after those are kept (``whole``: all).
+    A directory tells where the keys with the same next bits begin; of each key the 32 bits after those are kept (``whole``: all). Works through the
+    keys a part at a time, so that it takes little beside them.
     """
     n = len(key)
     bits = min(max(0, (n // 32).bit_length()), 60 - skip)
-    rest = key << np.uint64(skip)
-    buckets = (rest >> np.uint64(64 - bits) if bits else np.zeros(n, np.uint64)).astype(np.int64)
-    directory = np.concatenate([[0], np.cumsum(np.bincount(buckets, minlength=1 << bits))]).astype(np.uint32)
-    rest = rest << np.uint64(bits)
-    low = rest if whole else (rest >> np.uint64(32)).astype(np.uint32)
-    code = np.zeros(n, np.uint64)
-    for c in rows.T:
-        code = mix(code * np.uint64(0x9E3779B97F4A7C15) + c.astype(np.uint64))
-    _, first, which, times = np.unique(code, return_index=True, return_inverse=True, return_counts=True)
+    parts = [slice(i, min(n, i + STEP)) for i in range(0, n, STEP)]
+    directory = np.full((1 << bits) + 1, n, np.uint32)
+    directory[:-1] = np.searchsorted(key, (np.arange(1 << bits, dtype=np.uint64) << np.uint64(64 - skip - bits) if bits else np.zeros(1, np.uint64)) | _lead(key, skip))
+    low = np.empty(n, np.uint64 if whole else np.uint32)
+    seen, times, distinct = np.empty(0, np.uint64), np.empty(0, np.int64), np.empty((0, rows.shape[1]), np.int64)
+    for at in parts:
+        rest = key[at] << np.uint64(skip) << np.uint64(bits)
+        low[at] = rest if whole else rest >> np.uint64(32)
+        code, first, count = np.unique(_code(rows[at]), return_index=True, return_counts=True)
+        both, place, back = np.unique(np.concatenate([seen, code]), return_index=True, return_inverse=True)
+        times = np.bincount(back, np.concatenate([times, count]), len(both)).astype(np.int64)
+        distinct, seen = np.concatenate([distinct, rows[at][first]])[place], both
     by = np.argsort(-times, kind="stable")
     rank = np.empty(len(by), np.int64)
     rank[by] = np.arange(len(by))
-    distinct, which = rows[first[by]], rank[which]
-    rare = np.flatnonzero(which >= RARE)
-    parts = [
-        np.array([n, skip, bits, int(whole), len(distinct), rows.shape[1], len(rare)], np.int64), distinct.astype(np.int64).ravel(), directory, low,
-        np.minimum(which, RARE).astype(np.uint8), rare.astype(np.uint32), which[rare].astype(np.uint32),
-    ]
-    return np.concatenate([np.frombuffer(x.tobytes() + bytes(-x.nbytes % 8), np.uint8) for x in parts])
+    which, rare, rare_which = np.empty(n, np.uint8), [], []
+    for at in parts:
+        own = rank[np.searchsorted(seen, _code(rows[at]))]
+        which[at] = np.minimum(own, RARE)
+        far = np.flatnonzero(own >= RARE)
+        rare.append((far + at.start).astype(np.uint32))
+        rare_which.append(own[far].astype(np.uint32))
+    rare, rare_which = (np.concatenate([np.empty(0, np.uint32), *x]) for x in (rare, rare_which))
+    head = np.array([n, skip, bits, int(whole), len(distinct), rows.shape[1], len(rare)], np.int64)
+    said = [head, distinct[by].ravel(), directory, low, which, rare, rare_which]
+    return np.frombuffer(b"".join(x.tobytes() + bytes(-x.nbytes % 8) for x in said), np.uint8)
+
+
+def _lead(key: np.ndarray, skip: int) -> np.uint64:
+    """The first ``skip`` bits, which all keys have."""
+    return key[0] >> np.uint64(64 - skip) << np.uint64(64 - skip) if skip and len(key) else np.uint64(0)
 
 
 class HashArray:
@@ -391,16 +414,24 @@ def _merge_task(folder: str, order: int, bits: int, shard_bits: int):
             put(folder, f"token-{shard:08d}", _array(key, c[:, None], shard_bits, whole=True))
             return [stat("token", shard, c)]
         put(folder, f"gram{order}-{shard:08d}", _array(key, c[:, None], shard_bits))
+        del key
         rows = [stat("gram", shard, c)]
         if order > 1:
             context = _chain(cols[:-1])[-1]
             by = np.argsort(context)
             context, number = context[by], c[by]
+            del by, c
             first = np.flatnonzero(np.concatenate([[True], context[1:] != context[:-1]]))
-            numbers = np.stack([np.add.reduceat(x.astype(np.int64), first) for x in (number, number == 1, number == 2, number > 2)], 1)
+            context = context[first]
+            numbers = np.empty((len(first), 4), np.int64)
+            for i, x in enumerate((number, number == 1, number == 2, number > 2)):
+                numbers[:, i] = np.add.reduceat(x, first, dtype=np.int64)
             fixed = min(_context_bits(order, shard_bits), max(0, shard_bits - _places(order, shard_bits)))
-            put(folder, f"context{order}-{shard:08d}", _array(context[first], numbers, fixed))
-            shorter, counts, key = _added(cols[1:], [np.ones(len(c), np.int64)], _gram_key(cols[1:], shard_bits))
+            put(folder, f"context{order}-{shard:08d}", _array(context, numbers, fixed))
+            del context, numbers, number, first
+            cols = cols[1:]
+            shorter, counts, key = _added(cols, [np.ones(len(cols[0]), np.int64)], _gram_key(cols, shard_bits))
+            del cols
             rows += _dealt("gram", shorter, counts, key, bits)
         return rows
 
