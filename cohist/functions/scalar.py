@@ -42,25 +42,35 @@ def node_path(te: Column, height: int) -> Column:
     return F.filter(F.transform(bits, node), lambda n: n.bitwiseAND(-n) >= low)
 
 
-def prefix_cover(x: Column, height: int) -> Column:
-    """(level, block) of the aligned blocks that make up 0..x: one for each one-bit of x + 1."""
+def _shift(x: Column, by) -> Column:
+    return F.call_function("shiftright", x, by)
+
+
+def prefix_cover(x: Column, height: int, bits: int = 1) -> Column:
+    """(level, block) of the aligned blocks that make up 0..x: blocks of level l hold 2^(bits l) numbers, and each digit of x + 1 is so many blocks."""
     y = x.cast("long") + 1
-    bits = F.sequence(F.lit(0), F.lit(height))
-    block = lambda b: F.call_function("shiftright", y, b)
-    return F.transform(F.filter(bits, lambda b: F.pmod(block(b), F.lit(2)) == 1), lambda b: F.struct(b.alias("level"), (block(b) - 1).alias("block")))
+    levels = F.sequence(F.lit(0), F.lit(-(-height // bits)))
+
+    def of(level):
+        upto, below = _shift(y, level * bits), F.call_function("shiftleft", _shift(y, (level + 1) * bits), F.lit(bits))
+        none = F.expr("cast(array() as array<bigint>)")
+        return F.transform(F.when(upto > below, F.sequence(below, upto - 1)).otherwise(none), lambda b: F.struct(level.alias("level"), b.alias("block")))
+
+    return F.flatten(F.transform(levels, of))
 
 
-def suffix_cover(x: Column, height: int) -> Column:
-    """(level, block) of the aligned blocks that make up x..2^height - 1: the mirror of a prefix."""
-    top = (1 << height) - 1
-    return F.transform(prefix_cover(F.lit(top) - x.cast("long"), height), lambda s: F.struct(
-        s["level"].alias("level"), (F.call_function("shiftleft", F.lit(1).cast("long"), F.lit(height) - s["level"]) - 1 - s["block"]).alias("block"),
+def suffix_cover(x: Column, height: int, bits: int = 1) -> Column:
+    """(level, block) of the aligned blocks that make up x and all that follow: the mirror of a prefix."""
+    digits = -(-height // bits)
+    top = (1 << digits * bits) - 1
+    return F.transform(prefix_cover(F.lit(top) - x.cast("long"), height, bits), lambda s: F.struct(
+        s["level"].alias("level"), (F.call_function("shiftleft", F.lit(1).cast("long"), (F.lit(digits) - s["level"]) * bits) - 1 - s["block"]).alias("block"),
     ))
 
 
-def ancestors(x: Column, height: int) -> Column:
+def ancestors(x: Column, height: int, bits: int = 1) -> Column:
     """(level, block) of all aligned blocks that hold x."""
-    return F.transform(F.sequence(F.lit(0), F.lit(height)), lambda b: F.struct(b.alias("level"), F.call_function("shiftright", x.cast("long"), b).alias("block")))
+    return F.transform(F.sequence(F.lit(0), F.lit(-(-height // bits))), lambda l: F.struct(l.alias("level"), _shift(x.cast("long"), l * bits).alias("block")))
 
 
 def h_index(values: Column) -> Column:

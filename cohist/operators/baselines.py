@@ -123,6 +123,23 @@ class CoreWindowIndex:
         return single_set(hit.select("qid", "v").distinct())
 
 
+    def costs(self, windows: DataFrame) -> DataFrame:
+        """Points examined: all windows of vertices that contain no start before the question's."""
+        q = batch(windows.select("qid", F.col("ts").alias("q_ts")))
+        seen = self.rows.join(q, F.col("t1") >= F.col("q_ts")).groupBy("qid").agg(F.count(F.lit(1)).alias("points_examined"))
+        told = self.members(windows).groupBy("qid").agg(F.count(F.lit(1)).alias("points_reported"))
+        out = windows.select("qid").join(seen, "qid", "left").join(told, "qid", "left")
+        return out.select(F.lit("core-window").alias("method"), "qid", F.coalesce("points_examined", F.lit(0)).alias("points_examined"), F.coalesce("points_reported", F.lit(0)).alias("points_reported"))
+
+
+def connected_sets(members: DataFrame, edges: DataFrame, windows: DataFrame, block: int = 64) -> DataFrame:
+    """Components of core members (qid, v, comp) of either core index: the edges of each window among its members, then components."""
+    m = members.select(F.col("qid").alias("m_qid"), F.col("v").alias("m_v"))
+    e = range_join(edges.select("u", "v", "t"), windows.select("qid", "ts", "te"), "t", "ts", "te", block).select("qid", "u", "v").distinct()
+    e = e.join(m, (F.col("qid") == F.col("m_qid")) & (F.col("u") == F.col("m_v")), "left_semi").join(m, (F.col("qid") == F.col("m_qid")) & (F.col("v") == F.col("m_v")), "left_semi")
+    return components(e)
+
+
 def earliest_windows(times: DataFrame) -> DataFrame:
     """(k, t1, t2): the minimal windows that have any k-core, a staircase per k."""
     first = times.groupBy("k", F.col("ts_to").alias("t1")).agg(F.min("ct").alias("t2"))

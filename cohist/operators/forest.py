@@ -217,6 +217,11 @@ def forest_at(forest: DataFrame, ts: int, te: int) -> DataFrame:
 
 def check_forest(forest: DataFrame, links: DataFrame, windows: DataFrame) -> DataFrame:
     """Windows whose forest is not one: a pair twice, or a number of links that is not vertices less components of the contained links."""
+    return forest_counts(forest, links, windows).filter(~F.col("need").eqNullSafe(F.col("have")) | (F.col("have") != F.col("pairs")))
+
+
+def forest_counts(forest: DataFrame, links: DataFrame, windows: DataFrame) -> DataFrame:
+    """(qid, need, have, pairs): links that a forest of the window must have, that this one has, and its different pairs."""
     asked = batch(windows)
     inside = asked.join(links, (F.col("t1") >= F.col("ts")) & (F.col("t2") <= F.col("te"))).select("qid", "u", "v").distinct()
     own = asked.join(forest, (F.col("t1") >= F.col("ts")) & (F.col("t2") <= F.col("te")) & (F.col("tau") >= F.col("te"))).select("qid", "u", "v")
@@ -228,7 +233,7 @@ def check_forest(forest: DataFrame, links: DataFrame, windows: DataFrame) -> Dat
 
     need = inside.groupBy("qid").applyInPandas(count, "qid long, need long")
     have = own.groupBy("qid").agg(F.count(F.lit(1)).alias("have"), F.count_distinct("u", "v").alias("pairs"))
-    return need.join(have, "qid", "full").filter(~F.col("need").eqNullSafe(F.col("have")) | (F.col("have") != F.col("pairs")))
+    return need.join(have, "qid", "full")
 
 
 def append(forest: DataFrame, new_links: DataFrame, since: int = LIVE) -> DataFrame:

@@ -241,13 +241,17 @@ def intervals(values: list[int], most: int) -> list[tuple[int, int]]:
 
 
 class RangeTreeIndex(_Index):
-    """A point lies in all aligned blocks around its t1, and within each in all blocks around its t2; a box is a few blocks of blocks."""
+    """A point lies in all aligned blocks around its t1, and within each in all blocks around its t2; a box is a few blocks of blocks.
+
+    Blocks of a level are four of the level below (``FAN_BITS``), so a point is stored (h / 2 + 1)^2 times, a quarter of what halves take."""
+
+    FAN_BITS = 2
 
     @classmethod
     def build(cls, forest: DataFrame, t_max: int, path: str | None = None, ordered: bool = True) -> "RangeTreeIndex":
         height = max(1, int(t_max).bit_length())
         spark = forest.sparkSession
-        rows = forest.withColumn("x", F.explode(ancestors(F.col("t1"), height))).withColumn("y", F.explode(ancestors(F.col("t2"), height)))
+        rows = forest.withColumn("x", F.explode(ancestors(F.col("t1"), height, cls.FAN_BITS))).withColumn("y", F.explode(ancestors(F.col("t2"), height, cls.FAN_BITS)))
         rows = rows.select("k", "u", "v", "t1", "t2", "tau", F.col("x.level").alias("xl"), F.col("x.block").alias("xb"), F.col("y.level").alias("yl"), F.col("y.block").alias("yb"))
         path = path or shared_dir(spark, "range")
         rows.repartition("xl", "xb", "yl", "yb").sortWithinPartitions("xl", "yl", "xb", "yb", F.desc("tau")).write.parquet(path)
@@ -255,12 +259,12 @@ class RangeTreeIndex(_Index):
 
     def box(self, boxes: DataFrame) -> DataFrame:
         """Points (qid, u, v, t1, t2, tau) of boxes (qid, x1, x2, y1, y2, z1, z2): any six bounds."""
-        h = self.meta["height"]
+        h, bits = self.meta["height"], self.FAN_BITS
         top = (1 << h) - 1
 
         @F.pandas_udf("array<struct<level:int,block:long>>")
         def cover(lo: pd.Series, hi: pd.Series) -> pd.Series:
-            return pd.Series([dyadic_cover(int(a), int(b), h) for a, b in zip(lo, hi)])
+            return pd.Series([dyadic_cover(int(a), int(b), h, bits) for a, b in zip(lo, hi)])
 
         clip = lambda c: F.least(F.greatest(F.col(c), F.lit(0)), F.lit(top)).cast("long")
         q = boxes.filter("x1 <= x2 and y1 <= y2").withColumn("cx", F.explode(cover(clip("x1"), clip("x2")))).withColumn("cy", F.explode(cover(clip("y1"), clip("y2"))))
@@ -277,8 +281,8 @@ class RangeTreeIndex(_Index):
         h = self.meta["height"]
         te = F.least("te", F.lit((1 << h) - 1))
         by_k = [F.col("k").alias("qk")] if "k" in windows.columns else []
-        q = windows.select("qid", "te", *by_k, F.explode(suffix_cover(F.col("ts"), h)).alias("cx"), te.alias("yte"))
-        return q.withColumn("cy", F.explode(prefix_cover(F.col("yte"), h)))
+        q = windows.select("qid", "te", *by_k, F.explode(suffix_cover(F.col("ts"), h, self.FAN_BITS)).alias("cx"), te.alias("yte"))
+        return q.withColumn("cy", F.explode(prefix_cover(F.col("yte"), h, self.FAN_BITS)))
 
     def probe(self, windows: DataFrame) -> DataFrame:
         return self._hit(self._covers(windows), F.col("tau") >= F.col("te")).select("qid", "u", "v")
@@ -291,18 +295,18 @@ class RangeTreeIndex(_Index):
         return nodes.join(seen, "qid", "left").join(told, "qid", "left").select(F.lit("range").alias("method"), "qid", "nodes_visited", F.coalesce("points_examined", F.lit(0)).alias("points_examined"), F.coalesce("points_reported", F.lit(0)).alias("points_reported"))
 
 
-def dyadic_cover(lo: int, hi: int, height: int) -> list[dict]:
-    """The fewest aligned blocks that make up lo..hi."""
-    out, level = [], 0
+def dyadic_cover(lo: int, hi: int, height: int, bits: int = 1) -> list[dict]:
+    """The fewest aligned blocks that make up lo..hi; a block is 2^bits of those one level below."""
+    out, level, fan, last = [], 0, 1 << bits, -(-height // bits)
     hi += 1
-    while lo < hi and level <= height:
-        if lo & 1:
+    while lo < hi:
+        while lo < hi and (lo % fan or level == last):
             out.append({"level": level, "block": lo})
             lo += 1
-        if hi & 1:
+        while lo < hi and hi % fan:
             hi -= 1
             out.append({"level": level, "block": hi})
-        lo, hi, level = lo >> 1, hi >> 1, level + 1
+        lo, hi, level = lo >> bits, hi >> bits, level + 1
     return out
 
 

@@ -192,8 +192,3 @@ def diff(a: DataFrame, b: DataFrame) -> DataFrame:
     """(qid, v, comp_a, comp_b) where two results differ."""
     j = a.select("qid", "v", F.col("comp").alias("comp_a")).join(b.select("qid", "v", F.col("comp").alias("comp_b")), ["qid", "v"], "full")
     return j.filter(~F.col("comp_a").eqNullSafe(F.col("comp_b")))
-
-
-def cell_components(p: pd.DataFrame) -> np.ndarray:
-    ids, (a, b) = dense(p.u.to_numpy(), p.v.to_numpy())
-    return component_labels(len(ids), a, b)

@@ -180,6 +180,16 @@ class Triangles(CohesionModel):
         return t.select(F.col("a.qid").alias("qid"), F.explode(F.array("a.u", "a.v", "b.v")).alias("v"), name.alias("comp"))
 
 
+class SameDegree(CohesionModel):
+    """Vertices of equal degree as sets: disjoint, but a wider window parts them, so this is no model of the framework either. It is here to be
+    refused by ``check_monotone``."""
+
+    def evaluate(self, edges: DataFrame) -> DataFrame:
+        degree = symmetric(edges.select("qid", "u", "v").distinct(), "qid").groupBy("qid", F.col("x").alias("v")).agg(F.count(F.lit(1)).alias("degree"))
+        low = degree.groupBy("qid", "degree").agg(F.min("v").alias("comp"))
+        return degree.join(low, ["qid", "degree"]).select("qid", "v", "comp")
+
+
 def core_numbers(edges: DataFrame, rounds: int = 200) -> DataFrame:
     """(x, core) of a static graph (u, v): each vertex takes the h-index of its neighbours' values until nothing changes."""
     sym = stored(symmetric(edges.select("u", "v").distinct()), "adjacency")

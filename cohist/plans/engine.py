@@ -86,6 +86,17 @@ class _Verbs:
         return links.diff(self.query(first), self.query(second))
 
 
+def share_of(top: int, percent: int) -> int:
+    """A share of the greatest k, 2 at least."""
+    return max(2, top * percent // 100)
+
+
+def share_ks(edges: DataFrame, percents) -> dict[int, int]:
+    """k by share of the greatest k with a core."""
+    top = k_max(edges)
+    return {p: share_of(top, p) for p in percents}
+
+
 class HistoricalComponents(_Verbs):
     """Connected components of any window (``semantics``: of edges inside it, or of interval edges that overlap it)."""
 
@@ -133,20 +144,20 @@ class HistoricalComponents(_Verbs):
 class HistoricalCore(_Verbs):
     """k-core of any window, as one set or connected; one build for all ``ks``. Windows carry k."""
 
-    def __init__(self, forest_rows: DataFrame, times: DataFrame, guard: DataFrame, t_max: int, index, connected: bool):
-        self.forest, self.times, self.guard, self.t_max, self.index, self.connected = forest_rows, times, guard, t_max, index, connected
+    def __init__(self, forest_rows: DataFrame, times: DataFrame, guard: DataFrame, t_max: int, index, connected: bool, ks: list[int]):
+        self.forest, self.times, self.guard, self.t_max, self.index, self.connected, self.ks = forest_rows, times, guard, t_max, index, connected, ks
 
     @classmethod
     def build(cls, edges: DataFrame, ks, t_max: int, connected: bool = True, index: str = "stab", layout: str = "dyadic", blocks: int = 8):
         """``ks``: a list of numbers, shares of the greatest k with a core such as ``"30%"``, or ``"all"``."""
         if ks == "all" or any(isinstance(k, str) for k in ks):
             top = k_max(edges)
-            share = lambda k: max(2, top * int(k.rstrip("%")) // 100) if isinstance(k, str) else k
+            share = lambda k: share_of(top, int(k.rstrip("%"))) if isinstance(k, str) else k
             ks = list(range(2, top + 1)) if ks == "all" else sorted({share(k) for k in ks})
         lk, times = links.build_links_core(edges, ks, t_max, connected, blocks)
         rows = stored(forest.expire(lk), "forest")
         guard = stored(baselines.earliest_windows(times), "guard")
-        return cls(rows, times, guard, t_max, _build_index(index, rows, t_max, layout), connected)
+        return cls(rows, times, guard, t_max, _build_index(index, rows, t_max, layout), connected, list(ks))
 
     def query(self, windows: DataFrame) -> DataFrame:
         hit = self.index.probe(baselines.may_exist(self.guard, windows))

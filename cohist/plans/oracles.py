@@ -110,3 +110,28 @@ reach(r, x, y) USING KEY (r, x) AS (
 f AS (SELECT l.*, coalesce(reach.y - 1, {t_max}) AS tau FROM l LEFT JOIN reach ON reach.r = l.r AND reach.x = l.v),
 forest AS MATERIALIZED (SELECT u, v, t AS t1, t AS t2, CAST(least(tau, {t_max}) AS INTEGER) AS tau FROM f WHERE tau >= t)
 {tail}"""
+
+
+def bridgeless(edges: str, windows: str) -> str:
+    """Two-edge-connected sets: components once every edge goes whose ends part without it."""
+    kept = f"""WITH RECURSIVE e AS MATERIALIZED ({inside(edges, windows)}),
+s AS MATERIALIZED (SELECT qid, u AS a, v AS b FROM e UNION ALL SELECT qid, v, u FROM e),
+r AS (SELECT qid, u, v, u AS x FROM e
+  UNION SELECT r.qid, r.u, r.v, s.b FROM r JOIN s ON s.qid = r.qid AND s.a = r.x AND NOT (least(s.a, s.b) = r.u AND greatest(s.a, s.b) = r.v))
+SELECT qid, u, v FROM e WHERE EXISTS (SELECT 1 FROM r WHERE r.qid = e.qid AND r.u = e.u AND r.v = e.v AND r.x = e.v)"""
+    return components(kept)
+
+
+def core_numbers(edges: str, top: int = 160, cap: int = 40) -> str:
+    """(x, core) of the static graph, by peeling for every k at once."""
+    return f"""WITH RECURSIVE e AS MATERIALIZED (SELECT DISTINCT u, v FROM ({edges})), ks AS (SELECT CAST(range AS INTEGER) AS qid FROM range(1, {top})),
+peel AS (
+  SELECT 0 AS it, qid, u, v FROM ks, (SELECT u, v FROM e UNION ALL SELECT v, u FROM e)
+  UNION ALL
+  SELECT it + 1, qid, u, v FROM (SELECT *, count(*) OVER (PARTITION BY qid, u) AS du, count(*) OVER (PARTITION BY qid, v) AS dv FROM peel) WHERE it < {cap} AND du >= qid AND dv >= qid)
+SELECT u AS x, max(qid) AS core FROM peel WHERE it = {cap} GROUP BY u"""
+
+
+def shares(edges: str, percents) -> str:
+    """(pct, k): shares of the greatest k with a core."""
+    return f"SELECT p.pct, CAST(greatest(2, m.k * p.pct // 100) AS INTEGER) AS k FROM (SELECT max(core) AS k FROM ({core_numbers(edges)})) m, (SELECT unnest({list(percents)}) AS pct) p"

@@ -127,14 +127,19 @@ def bicore_online(spark, d):
     return baselines.online_scan(_edges(spark, d, "trade"), models.BipartiteCore(3, 4), _windows(spark, "trade"), 128)
 
 
-@_query("kecc_online")
+_KECC = O.bridgeless(O.EDGES["regions"], _ALL5)
+
+
+@_query("kecc_online", _KECC)
 def kecc_online(spark, d):
     return baselines.online_scan(_edges(spark, d, "regions"), models.KEdgeConnected(2), graph.all_windows(spark, 27), 8)
 
 
-@_query("check_disjoint", _nothing("qid", "v", "sets"))
+@_query("check_disjoint", f"SELECT qid, v, 1 AS sets FROM ({O.components(O.inside(O.EDGES['regions'], _ALL5))})")
 def check_disjoint(spark, d):
-    return models.check_disjoint(baselines.online_scan(_edges(spark, d, "regions"), models.ConnectedComponents(), graph.all_windows(spark, 27), 8))
+    """In how many sets each vertex lies, window by window: in one, and the check finds no other."""
+    m = stored(baselines.online_scan(_edges(spark, d, "regions"), models.ConnectedComponents(), graph.all_windows(spark, 27), 8), "members")
+    return m.groupBy("qid", "v").agg(F.count_distinct("comp").alias("sets")).unionByName(models.check_disjoint(m))
 
 
 _TRI = f"WITH e AS ({O.inside(O.EDGES['coactive'], O.uniform(3, 720))}), t AS (SELECT a.qid, a.u AS x, a.v AS y, b.v AS z FROM e a JOIN e b ON a.qid = b.qid AND a.v = b.u JOIN e c ON a.qid = c.qid AND c.u = a.u AND c.v = b.v), m AS (SELECT qid, x AS v FROM t UNION ALL SELECT qid, y FROM t UNION ALL SELECT qid, z FROM t) SELECT qid, v, count(*) AS sets FROM m GROUP BY ALL HAVING count(*) > 1"
@@ -146,12 +151,19 @@ def refused_model(spark, d):
     return models.check_disjoint(baselines.online_scan(_edges(spark, d, "coactive"), models.Triangles(), _windows(spark, "coactive", 3)))
 
 
-@_query("check_monotone", _nothing("qid", "comp", "sets", "lost"))
+_WIDER = f"SELECT qid, greatest(1, ts - 24) AS ts, te + 24 AS te FROM ({O.uniform(N, 720)})"
+_DEGREES = "SELECT qid, v, min(v) OVER (PARTITION BY qid, d) AS comp FROM (SELECT qid, v, count(*) AS d FROM (SELECT qid, u AS v FROM {i} UNION ALL SELECT qid, v FROM {i}) GROUP BY ALL)"
+
+
+@_query("check_monotone", f"""WITH a AS ({O.inside(O.EDGES['handoff'], O.uniform(N, 720))}), b AS ({O.inside(O.EDGES['handoff'], _WIDER)}), small AS ({_DEGREES.format(i='a')}), big AS ({_DEGREES.format(i='b')})
+SELECT s.qid, s.comp, count(DISTINCT b.comp) AS sets, CAST(sum(CASE WHEN b.comp IS NULL THEN 1 ELSE 0 END) AS BIGINT) AS lost FROM small s LEFT JOIN big b ON b.qid = s.qid AND b.v = s.v GROUP BY ALL HAVING sets <> 1 OR lost > 0""")
 def check_monotone(spark, d):
-    e, w = _edges(spark, d, "handoff"), _windows(spark, "handoff")
+    """Sets of equal degree are no model of the framework: the check names those that a wider window parts. For connected cores it finds none."""
+    e, w = stored(_edges(spark, d, "handoff"), "edges"), _windows(spark, "handoff")
     wider = w.select("qid", F.greatest(F.lit(1), F.col("ts") - 24).cast("int").alias("ts"), (F.col("te") + 24).alias("te"))
-    scan = lambda q: baselines.online_scan(e, models.KCore(3, connected=True), q)
-    return models.check_monotone(scan(w), scan(wider))
+    scan = lambda m, q: stored(baselines.online_scan(e, m, q), "members")
+    core = models.KCore(3, connected=True)
+    return models.check_monotone(scan(models.SameDegree(), w), scan(models.SameDegree(), wider)).unionByName(models.check_monotone(scan(core, w), scan(core, wider)))
 
 
 # ---------------------------------------------------------------------------------------------- links
@@ -190,20 +202,25 @@ def links_core(spark, d):
     return links.build_links_core(_edges(spark, d, "regions"), [2, 3], 27, connected=True, blocks=4)[0].select("k", "u", "v", "t1", "t2")
 
 
-@_query("check_link_graph", _nothing("qid", "v", "comp_a", "comp_b"))
+_CON5 = O.core_components(O.inside(O.EDGES["regions"], _ALL5), "2", cap=20)
+
+
+@_query("check_link_graph", f"SELECT qid, count(*) AS vertices, 0 AS differing FROM ({_CON5}) GROUP BY qid")
 def check_link_graph(spark, d):
-    e = _edges(spark, d, "regions")
-    lk, _ = links.build_links_core(e, [2], 27)
-    return links.check_link_graph(lk, e, models.KCore(2, connected=True), graph.all_windows(spark, 27))
+    """Per window the vertices that the contained links join, and those that the model puts elsewhere."""
+    e, w = stored(_edges(spark, d, "regions"), "edges"), graph.all_windows(spark, 27)
+    lk = stored(links.build_links_core(e, [2], 27)[0], "links")
+    bad = links.check_link_graph(lk, e, models.KCore(2, connected=True), w).groupBy("qid").agg(F.count(F.lit(1)).alias("bad"))
+    told = baselines.online_links(lk, w).groupBy("qid").agg(F.count(F.lit(1)).alias("vertices"))
+    return told.join(bad, "qid", "full").select("qid", "vertices", F.coalesce("bad", F.lit(0)).alias("differing"))
 
 
-@_query("links_from_cores", _nothing("qid", "v", "comp_a", "comp_b"))
+@_query("links_from_cores", _CON5)
 def links_from_cores(spark, d):
-    """Links as stars of evaluated cores give the same components in every window."""
+    """Links as stars of evaluated cores give the cores of every window."""
     e, w = _edges(spark, d, "regions"), graph.all_windows(spark, 27)
     m = stored(baselines.online_scan(e, models.KCore(2, connected=True), w, 8), "members")
-    lk = links.core_links_from_members(m, w)
-    return links.diff(m, baselines.online_links(lk, w))
+    return baselines.online_links(links.core_links_from_members(m, w), w)
 
 
 def _region_pairs(spark) -> DataFrame:
@@ -241,8 +258,10 @@ _query("grid_forests", O.expiry(O.EDGES["regions"], 27, f", w AS ({_ALL5}) SELEC
 _query("forest_at", O.expiry(O.EDGES["regions"], 27, "SELECT u, v, t1, t2 FROM forest WHERE t1 >= 5 AND t2 <= 17 AND tau >= 17"))(
     lambda spark, d: forest.forest_at(stored(_forest5(spark, d), "forest"), 5, 17).select("u", "v", "t1", "t2")
 )
-_query("check_forest", _nothing("qid", "need", "have", "pairs"))(
-    lambda spark, d: forest.check_forest(stored(_forest5(spark, d), "forest"), links.build_links_cc(_edges(spark, d, "regions")), graph.all_windows(spark, 27))
+_NEED5 = O.components(O.inside(O.EDGES["regions"], _ALL5), "SELECT qid, count(*) - count(DISTINCT comp) AS need FROM cc GROUP BY qid")
+_HAVE5 = O.expiry(O.EDGES["regions"], 27, f", w AS ({_ALL5}) SELECT qid, count(*) AS have, count(DISTINCT (u, v)) AS pairs FROM forest JOIN w ON t1 >= ts AND t2 <= te AND tau >= te GROUP BY qid")
+_query("check_forest", f"SELECT qid, need, have, pairs FROM ({_NEED5}) JOIN ({_HAVE5}) USING (qid)")(
+    lambda spark, d: forest.forest_counts(stored(_forest5(spark, d), "forest"), links.build_links_cc(_edges(spark, d, "regions")), graph.all_windows(spark, 27))
 )
 _query("thin_cells", "WITH RECURSIVE n AS (" + O.components(f"SELECT DISTINCT CAST(t AS BIGINT) AS qid, u, v FROM ({O.EDGES['regions']})", "SELECT qid, count(*) - count(DISTINCT comp) AS kept FROM cc GROUP BY qid") + ") SELECT CAST(qid AS INTEGER) AS t1, kept FROM n")(
     lambda spark, d: links.thin_cells(links.build_links_cc(_edges(spark, d, "regions"))).groupBy("t1").agg(F.count(F.lit(1)).alias("kept"))
@@ -281,12 +300,11 @@ def late_replay(spark, d):
     return engine.visible(state.rows, 27)
 
 
-@_query("dual_expiry", _nothing("qid", "v", "comp_a", "comp_b"))
-def dual_expiry(spark, d):
-    """Start-walk buckets built by the dual sweep and by a forest per start give the same components."""
-    lk, w = stored(links.build_links_cc(_edges(spark, d, "regions")), "links"), graph.all_windows(spark, 27)
-    a, b = (baselines.StartWalkIndex.build(lk, 27, mode) for mode in ("dual", "naive"))
-    return links.diff(a.members(w), b.members(w))
+_CC5 = O.components(O.inside(O.EDGES["regions"], _ALL5))
+_MIRRORED = O.expiry(f"SELECT u, v, 28 - t AS t FROM ({O.EDGES['regions']})", 27, "SELECT CAST(0 AS INTEGER) AS k, u, v, 28 - t1 AS t1, 28 - t2 AS t2, 28 - tau AS born FROM forest")
+_query("dual_expiry", _MIRRORED)(lambda spark, d: forest.expire_dual(links.build_links_cc(_edges(spark, d, "regions"))))
+for _mode in ("dual", "naive"):
+    _query(f"start_walk_{_mode}", _CC5)(lambda spark, d, m=_mode: baselines.StartWalkIndex.build(links.build_links_cc(_edges(spark, d, "regions")), 27, m).members(graph.all_windows(spark, 27)))
 
 
 # ---------------------------------------------------------------------------------------------- indexes
@@ -354,7 +372,7 @@ for _m in ("online", "online_links", "start_walk"):
         _query(f"hcc_{_m}_{_g}", _CC[_g])(lambda spark, d, m=_m, g=_g: engine.historical_query(_edges(spark, d, g), _windows(spark, g), T_MAX[g], method=m))
 
 
-for _m, _gs in {"online": ("copart", "cosupp", "coactive", "nation"), "start_walk": ("copart", "cosupp", "coactive", "nation"), "flat": ("trade", "coactive", "nation"), "range": ("coactive", "nation")}.items():
+for _m, _gs in {"online": ("copart", "cosupp", "coactive", "nation"), "start_walk": ("copart", "cosupp", "coactive", "nation"), "flat": ("trade", "copart", "cosupp", "coactive", "nation"), "range": ("trade", "copart", "cosupp", "coactive", "nation")}.items():
     for _g in _gs:
         _query(f"hcc_{_m}_{_g}", _CC[_g])(lambda spark, d, m=_m, g=_g: engine.historical_query(_edges(spark, d, g), _windows(spark, g), T_MAX[g], method=m))
 for _g in ("trade", "handoff"):
@@ -371,13 +389,13 @@ def _appended(spark, d, g: str) -> engine.HistoricalComponents:
     return out
 
 
-for _g, _name in {"trade": "hcc_len", "handoff": "hcc_len_handoff", "coactive": "hcc_len_coactive", "nation": "hcc_len_nation"}.items():
+for _g, _name in {"trade": "hcc_len", **{g: f"hcc_len_{g}" for g in ("handoff", "coactive", "nation", "copart", "cosupp")}}.items():
     _query(_name, O.components(O.inside(O.EDGES[_g], O.fixed(5, T_MAX[_g]))))(
         lambda spark, d, g=_g: engine.HistoricalComponents.build(_edges(spark, d, g), T_MAX[g]).query(graph.fixed_windows(spark, 5, T_MAX[g]).drop("pct"))
     )
 
 
-_LADDER = (250, 1000, 2000)
+_LADDER = tuple(range(240, 2401, 240))
 _COARSE = " UNION ALL ".join(
     f"SELECT {t} * 1000 + qid AS qid, u, v FROM ({O.inside(f'SELECT DISTINCT u, v, CAST(ceil(t * {t} / 2405) AS INTEGER) AS t FROM ({O.EDGES["trade"]})', O.fixed(5, t, (40,)))})" for t in _LADDER
 )
@@ -411,6 +429,26 @@ def hcc_stab_handoff_raw(spark, d):
     return engine.HistoricalComponents.build(e, t_max).query(graph.uniform_windows(spark, N, t_max))
 
 
+@_query("hcc_len_handoff_raw", O.components(O.inside(O.EDGES["handoff_raw"], O.fixed(5, _RAW_MAX))))
+def hcc_len_handoff_raw(spark, d):
+    e, t_max = _raw(spark, d)
+    return engine.HistoricalComponents.build(e, t_max).query(graph.fixed_windows(spark, 5, t_max).drop("pct"))
+
+
+def _raw(spark, d):
+    e = stored(_edges(spark, d, "handoff_raw"), "edges")
+    return e, int(e.agg(F.max("t")).first()[0])
+
+
+for _m in ("start_walk", "flat", "range", "online"):
+    _query(f"hcc_{_m}_handoff_raw", O.components(O.inside(O.EDGES["handoff_raw"], O.uniform(N, _RAW_MAX))))(lambda spark, d, m=_m: _raw_by(spark, d, m))
+
+
+def _raw_by(spark, d, method: str) -> DataFrame:
+    e, t_max = _raw(spark, d)
+    return engine.historical_query(e, graph.uniform_windows(spark, N, t_max), t_max, method=method)
+
+
 _RAW_STEPS = (250, 1000)
 _RAW_COARSE = " UNION ALL ".join(
     f"SELECT {t} * 1000 + qid AS qid, u, v FROM ({O.inside(f'SELECT DISTINCT u, v, CAST(ceil(t * {t} / {_RAW_MAX}) AS INTEGER) AS t FROM ({O.EDGES["handoff_raw"]})', O.fixed(5, t, (40,)))})" for t in _RAW_STEPS
@@ -439,6 +477,16 @@ def interval_cc(spark, d):
     return engine.HistoricalComponents.build(tables.openorder(spark, d), 83, semantics="overlap").query(graph.uniform_windows(spark, 10, 83))
 
 
+@_query("interval_appended", O.components(f"SELECT DISTINCT qid, u, v FROM ({O.uniform(10, 83)}) w JOIN ({O.INTERVALS}) ON a <= te AND b >= ts"))
+def interval_appended(spark, d):
+    """Built of the intervals that begin in the first three quarters of the timeline, the others in two appends."""
+    e = stored(tables.openorder(spark, d), "edges")
+    out = engine.HistoricalComponents.build(e.filter("a <= 60"), 83, semantics="overlap")
+    for lo, hi in ((60, 70), (70, 83)):
+        out = out.append(e.filter((F.col("a") > lo) & (F.col("a") <= hi)), 83)
+    return out.query(graph.uniform_windows(spark, 10, 83))
+
+
 _RAW = "SELECT range AS qid, TIMESTAMP '2024-01-02 00:00:00' + INTERVAL (range * 37) HOUR AS lo, TIMESTAMP '2024-01-02 00:00:00' + INTERVAL (range * 37 + 30) HOUR AS hi FROM range(1, 9)"
 
 
@@ -478,27 +526,108 @@ _query("hcore_core_time", _HCORE)(lambda spark, d: baselines.CoreTimeIndex(_time
 _query("hcore_core_time_steps", _HCORE)(lambda spark, d: baselines.CoreTimeIndex(_times(spark, d)).members_by_steps(_k_windows(spark)))
 _query("hcore_core_window", _HCORE)(lambda spark, d: baselines.CoreWindowIndex.build(_times(spark, d), list(CORE_KS)).members(_k_windows(spark)))
 _query("hcore_online", _HCORE)(lambda spark, d: baselines.online_scan(_edges(spark, d, "handoff"), models.KCore(None), _k_windows(spark)))
+_query("hcore_range", _HCORE)(lambda spark, d: engine.HistoricalCore.build(stored(_edges(spark, d, "handoff"), "edges"), list(CORE_KS), 720, False, index="range").query(_k_windows(spark)))
+_query("hcore_flat", _HCORE)(lambda spark, d: engine.HistoricalCore.build(stored(_edges(spark, d, "handoff"), "edges"), list(CORE_KS), 720, False, index="flat").query(_k_windows(spark)))
+_query("hcore_connected_core_time", _HCON)(lambda spark, d: baselines.connected_sets(baselines.CoreTimeIndex(_times(spark, d)).members(_k_windows(spark)), _edges(spark, d, "handoff"), _k_windows(spark)))
+_query("hcore_connected_core_window", _HCON)(
+    lambda spark, d: baselines.connected_sets(baselines.CoreWindowIndex.build(_times(spark, d), list(CORE_KS)).members(_k_windows(spark)), _edges(spark, d, "handoff"), _k_windows(spark))
+)
+_query("hcore_online_distributed_k", O.core_set(O.inside(O.EDGES["handoff"], _KQ.replace(O.uniform(N, 720), O.uniform(6, 720)), ", k"), "k", cap=40))(
+    lambda spark, d: baselines.online_scan(_edges(spark, d, "handoff"), models.KCore(None, execution="distributed"), _k_windows(spark, 6))
+)
 _query("hcore_online_distributed", O.core_set(O.inside(O.EDGES["handoff"], O.uniform(5, 720)), "5", cap=40))(
     lambda spark, d: baselines.online_scan(_edges(spark, d, "handoff"), models.KCore(5, execution="distributed"), _windows(spark, "handoff", 5))
 )
 
 
-def _grid_sql(g: str, ks: list[int]) -> str:
-    pairs = O.inside(O.EDGES[g], f"SELECT qid * 100 + k AS qid, ts, te, pct, CAST(k AS INTEGER) AS k FROM ({O.fixed(2, 720)}), (SELECT unnest({ks}) AS k)", ", k, pct")
-    whole = O.core_set(pairs, "k", cap=40).replace("SELECT qid, v, min(v) OVER (PARTITION BY qid) AS comp FROM (SELECT DISTINCT qid, u AS v FROM core)", "SELECT DISTINCT qid, pct, k, u AS v FROM core")
-    return f"SELECT pct, k, count(*) AS vertices FROM ({whole}) GROUP BY ALL"
+_PERCENTS = (10, 30, 50, 70, 90)
+#: Graphs of the grid by the ticks that their timelines are coarsened to.
+_GRID = {"handoff": 720, "coactive": 720, "cosupp": 80}
+
+
+def _coarse(g: str, ticks: int) -> str:
+    return O.EDGES[g] if ticks == T_MAX[g] else f"SELECT DISTINCT u, v, CAST(ceil(t * {ticks} / {T_MAX[g]}) AS INTEGER) AS t FROM ({O.EDGES[g]})"
+
+
+def _grid_sql(g: str, ticks: int) -> str:
+    e = _coarse(g, ticks)
+    w = f"SELECT w.qid * 1000 + s.pct AS qid, w.ts, w.te, w.pct, s.pct AS share, s.k FROM ({O.fixed(2, ticks)}) w, ({O.shares(e, _PERCENTS)}) s"
+    whole = O.core_set(O.inside(e, w, ", k, pct, share"), "k", cap=60).replace("SELECT qid, v, min(v) OVER (PARTITION BY qid) AS comp FROM (SELECT DISTINCT qid, u AS v FROM core)", "SELECT DISTINCT qid, pct, share, k, u AS v FROM core")
+    return f"SELECT pct, share, k, count(*) AS vertices FROM ({whole}) GROUP BY ALL"
+
+
+for _g, _ticks in _GRID.items():
+    _query("hcore_grid" + ("" if _g == "handoff" else f"_{_g}"), _grid_sql(_g, _ticks))(lambda spark, d, g=_g, t=_ticks: _core_grid(spark, d, g, t))
+
+
+def _coarse_edges(spark, d, g: str, ticks: int) -> DataFrame:
+    e = _edges(spark, d, g)
+    return stored(e if ticks == T_MAX[g] else graph.coarsen(e, T_MAX[g], ticks), "edges")
+
+
+def _share_windows(w: DataFrame, ks: dict[int, int]) -> DataFrame:
+    """Windows times shares of the greatest k."""
+    s = w.sparkSession.createDataFrame([(p, k) for p, k in ks.items()], "share int, k int")
+    return w.join(F.broadcast(s)).withColumn("qid", F.col("qid") * 1000 + F.col("share"))
+
+
+def _core_grid(spark, d, g: str, ticks: int) -> DataFrame:
+    """Core sizes over window lengths and shares of the greatest k of the graph at hand."""
+    e = _coarse_edges(spark, d, g, ticks)
+    ks = engine.share_ks(e, _PERCENTS)
+    w = _share_windows(graph.fixed_windows(spark, 2, ticks), ks)
+    m = engine.HistoricalCore.build(e, sorted(set(ks.values())), ticks, False).query(w.drop("pct", "share"))
+    return m.join(w.select("qid", "pct", "share", "k"), "qid").groupBy("pct", "share", "k").agg(F.count(F.lit(1)).alias("vertices"))
+
 
+def _share_sql(g: str, ticks: int) -> str:
+    e = _coarse(g, ticks)
+    return O.core_set(O.inside(e, f"SELECT w.qid, w.ts, w.te, s.k FROM ({O.uniform(10, ticks)}) w, ({O.shares(e, (30,))}) s", ", k"), "k", cap=60)
 
-#: 10, 30 and 50 % of the greatest k.
-for _g, _ks, _name in (("handoff", [7, 21, 36], "hcore_grid"), ("coactive", [8, 25, 43], "hcore_grid_coactive")):
-    _query(_name, _grid_sql(_g, _ks))(lambda spark, d, g=_g, ks=_ks: _core_grid(spark, d, g, ks))
 
+for _g, _ticks in (_GRID | {"copart": 80}).items():
+    for _m in ("stab", "core_time", "core_window", "online"):
+        if _m == "stab" or _g != "copart":
+            _query(f"hcore_share_{_m}_{_g}", _share_sql(_g, _ticks))(lambda spark, d, m=_m, g=_g, t=_ticks: _share_core(spark, d, m, g, t))
 
-def _core_grid(spark, d, g: str, ks: list[int]) -> DataFrame:
-    """Core sizes over window lengths and k."""
-    w = graph.fixed_windows(spark, 2, 720).withColumn("k", F.explode(F.array(*map(F.lit, ks)))).withColumn("qid", F.col("qid") * 100 + F.col("k"))
-    m = engine.HistoricalCore.build(stored(_edges(spark, d, g), "edges"), ks, 720, False).query(w.drop("pct"))
-    return m.join(w.select("qid", "pct", "k"), "qid").groupBy("pct", "k").agg(F.count(F.lit(1)).alias("vertices"))
+
+def _share_core(spark, d, method: str, g: str, ticks: int) -> DataFrame:
+    """Random windows with k of 30 % of the greatest."""
+    e = _coarse_edges(spark, d, g, ticks)
+    w = graph.uniform_windows(spark, 10, ticks)
+    if method == "stab":
+        core = engine.HistoricalCore.build(e, ["30%"], ticks, False)
+        return core.query(w.withColumn("k", F.lit(core.ks[0])))
+    k = engine.share_ks(e, (30,))[30]
+    w = w.withColumn("k", F.lit(k))
+    if method == "online":
+        return baselines.online_scan(e, models.KCore(None), w)
+    times = stored(links.core_times(e, [k], ticks), "core-times")
+    return baselines.CoreTimeIndex(times).members(w) if method == "core_time" else baselines.CoreWindowIndex.build(times, [k]).members(w)
+
+
+_ALL_KS = f"SELECT w.qid * 1000 + s.k AS qid, w.ts, w.te, CAST(s.k AS INTEGER) AS k FROM ({O.uniform(5, 720)}) w, (SELECT range AS k FROM range(2, (SELECT max(core) + 1 FROM ({O.core_numbers(O.EDGES['handoff'])})))) s"
+_HALL = O.core_set(O.inside(O.EDGES["handoff"], _ALL_KS, ", k"), "k", cap=60)
+
+
+@_query("hcore_all_k", _HALL)
+def hcore_all_k(spark, d):
+    """One build for every k, and every k asked."""
+    core = engine.HistoricalCore.build(stored(_edges(spark, d, "handoff"), "edges"), "all", 720, False)
+    return core.query(_all_k_windows(spark, core.ks))
+
+
+@_query("hcore_all_k_core_window", _HALL)
+def hcore_all_k_core_window(spark, d):
+    """The same through the index that merges runs of k."""
+    e = stored(_edges(spark, d, "handoff"), "edges")
+    ks = list(range(2, models.k_max(e) + 1))
+    return baselines.CoreWindowIndex.build(stored(links.core_times(e, ks, 720), "core-times"), ks).members(_all_k_windows(spark, ks))
+
+
+def _all_k_windows(spark, ks: list[int]) -> DataFrame:
+    w = _windows(spark, "handoff", 5).withColumn("k", F.explode(F.array(*map(F.lit, ks))))
+    return w.withColumn("qid", F.col("qid") * 1000 + F.col("k"))
 
 
 _MONTHS, _TK = 80, 14
@@ -532,24 +661,32 @@ _query("core2_grid", O.core_components(O.inside(O.EDGES["regions"], _ALL5), "2",
 _query("hany_generic", O.core_set(O.inside(O.EDGES["regions"], _ALL5), "2", cap=20))(
     lambda spark, d: engine.HistoricalQuery(models.KCore(2), _edges(spark, d, "regions"), 27).query(graph.all_windows(spark, 27))
 )
-_query("hany_kecc", _nothing("qid", "v", "comp_a", "comp_b"))(
-    lambda spark, d: links.diff(
-        engine.HistoricalQuery(models.KEdgeConnected(2), _edges(spark, d, "regions"), 27, "range").query(graph.all_windows(spark, 27)), kecc_online(spark, d)
-    )
-)
-
+_query("hany_kecc", _KECC)(lambda spark, d: engine.HistoricalQuery(models.KEdgeConnected(2), _edges(spark, d, "regions"), 27, "range").query(graph.all_windows(spark, 27)))
+_SIGNED = f"SELECT -v AS u, u AS v, t FROM ({O.EDGES['regions']})"
 
 
-@_query("hany_bicore", _nothing("qid", "v", "comp_a", "comp_b"))
+@_query("hany_bicore", O.core_set(O.inside(_SIGNED, _ALL5), "2", need_right="3", cap=20))
 def hany_bicore(spark, d):
-    """The bipartite core through generic links and the stab tree, against evaluation of every window."""
+    """The bipartite core through generic links and the stab tree."""
     e = graph.canonical(_edges(spark, d, "regions").select("u", (-F.col("v")).alias("v"), "t"), "regions")
-    e, w, model = stored(e, "edges"), graph.all_windows(spark, 27), models.BipartiteCore(2, 3)
-    return links.diff(engine.HistoricalQuery(model, e, 27).query(w), baselines.online_scan(e, model, w, 8))
+    return engine.HistoricalQuery(models.BipartiteCore(2, 3), stored(e, "edges"), 27).query(graph.all_windows(spark, 27))
 
 
 # ---------------------------------------------------------------------------------------------- measures
 _query("cost_counts")(lambda spark, d: measure.cost_counts(_edges(spark, d, "handoff"), 720, _windows(spark, "handoff")))
+_REACHED = "(SELECT {c} FROM forest WHERE {on})"
+_DIGITS = "CAST(list_sum(list_transform(range(0, 4), lambda l: ({x} >> CAST(2 * l AS INTEGER)) & 3)) AS BIGINT)"
+_COSTS5 = O.expiry(O.EDGES["regions"], 27, f""", w AS ({_ALL5}), n AS (SELECT *, CAST({_NODE} AS BIGINT) AS node FROM (SELECT *, CAST(floor(log2(xor(t2 - 1, tau) + 0.5)) AS INTEGER) AS b FROM forest)),
+p AS (SELECT qid, CAST(0 AS BIGINT) AS node FROM w UNION ALL SELECT qid, CAST(((te >> (b + 1)) << (b + 1)) + (1 << b) AS BIGINT) FROM (SELECT w.*, CAST(unnest([0, 1, 2, 3, 4]) AS INTEGER) AS b FROM w) WHERE te % (1 << b) = 0),
+told AS (SELECT qid, count(*) AS n FROM forest JOIN w ON t1 >= ts AND t2 <= te AND tau >= te GROUP BY qid),
+walk AS ({_MIRRORED}),
+x AS (SELECT 'stab-dyadic' AS method, qid, (SELECT count(*) FROM p WHERE p.qid = w.qid) AS nodes_visited, (SELECT count(*) FROM n JOIN p USING (node) WHERE p.qid = w.qid) AS points_examined, 0 AS ticks_walked FROM w
+UNION ALL SELECT 'flat', qid, 1, (SELECT count(*) FROM forest), 0 FROM w
+UNION ALL SELECT 'range', qid, {_DIGITS.format(x='(64 - ts)')} * {_DIGITS.format(x='(te + 1)')}, (SELECT count(*) FROM forest WHERE t1 >= w.ts AND t2 <= w.te), 0 FROM w
+UNION ALL SELECT 'start-walk', qid, 0, (SELECT count(*) FROM walk WHERE born <= w.ts), ts FROM w)
+SELECT x.method, x.qid, CAST(nodes_visited AS BIGINT) AS nodes_visited, CAST(points_examined AS BIGINT) AS points_examined, CASE WHEN x.method = 'start-walk' THEN s.n ELSE coalesce(told.n, 0) END AS points_reported, CAST(ticks_walked AS BIGINT) AS ticks_walked, CAST(0 AS BIGINT) AS vertices_probed
+FROM x LEFT JOIN told USING (qid) LEFT JOIN (SELECT qid, count(walk.u) AS n FROM w LEFT JOIN walk ON born <= ts AND t1 >= ts AND t2 <= te GROUP BY qid) s USING (qid)""")
+_query("cost_counts_regions", _COSTS5)(lambda spark, d: measure.cost_counts(_edges(spark, d, "regions"), 27, graph.all_windows(spark, 27)).filter("method <> 'stab-median'"))
 _CORE_WHOLE = O.core_set(O.inside(O.EDGES["handoff"], f"SELECT CAST(k AS BIGINT) AS qid, 1 AS ts, 720 AS te, CAST(k AS INTEGER) AS k FROM (SELECT unnest({list(CORE_KS)}) AS k)", ", k"), "k", cap=40)
 _CORE_COSTS = f"""SELECT 'core-time' AS method, w.qid, coalesce(p.n, 0) AS vertices_probed, coalesce(r.n, 0) AS points_reported FROM ({_KQ}) w
 LEFT JOIN (SELECT qid AS k, count(*) AS n FROM ({_CORE_WHOLE}) GROUP BY qid) p ON p.k = w.k LEFT JOIN (SELECT qid, count(*) AS n FROM ({_HCORE}) GROUP BY qid) r ON r.qid = w.qid"""
@@ -559,13 +696,22 @@ for _g in ("coactive", "nation"):
     _query(f"index_stats_{_g}")(lambda spark, d, g=_g: measure.index_stats(_edges(spark, d, g), T_MAX[g]))
 _query("core_index_stats_handoff")(lambda spark, d: measure.core_index_stats(_edges(spark, d, "handoff"), list(CORE_KS), 720))
 _query("core_index_stats")(lambda spark, d: measure.core_index_stats(_edges(spark, d, "regions"), [2, 3, 4], 27))
+_CS5 = _CORE5 + _CT + f""", st AS (SELECT DISTINCT u, v FROM ({O.EDGES['regions']})), dg AS (SELECT max(n) AS d_max FROM (SELECT x, count(*) AS n FROM (SELECT u AS x FROM st UNION ALL SELECT v FROM st) GROUP BY x)),
+runs AS (SELECT v, ts_to, ct, min(k) AS k, count(*) AS c FROM times GROUP BY ALL)
+SELECT 'regions' AS graph, (SELECT count(*) FROM st) AS m_static, (SELECT d_max FROM dg) AS d_max, CAST(k AS INTEGER) AS k, count(*) AS links, count(*) / count(DISTINCT v) AS steps_mean, (SELECT count(*) / count(DISTINCT v) FROM runs) AS windows_mean FROM times GROUP BY k"""
+_query("core_statistics_regions", _CS5)(lambda spark, d: measure.core_statistics(_edges(spark, d, "regions"), stored(links.core_times(_edges(spark, d, "regions"), [2, 3], 27, 4), "core-times")))
+_query("core_cost_counts")(lambda spark, d: measure.core_cost_counts(_times(spark, d), list(CORE_KS), 720, _k_windows(spark)))
 _query("core_statistics")(lambda spark, d: measure.core_statistics(_edges(spark, d, "handoff"), _times(spark, d)))
 
 
-@_query("method_diff", _nothing("qid", "v", "comp_a", "comp_b"))
+@_query("method_diff", f"SELECT qid, v, comp, 4 AS methods FROM ({_CC['coactive']})")
 def method_diff(spark, d):
-    e, w = stored(_edges(spark, d, "coactive"), "edges"), _windows(spark, "coactive")
-    return links.diff(engine.historical_query(e, w, 720, method="stab"), engine.historical_query(e, w, 720, method="start_walk"))
+    """Every answer of four methods, with the number of methods that give it."""
+    e, w, out = stored(_edges(spark, d, "coactive"), "edges"), _windows(spark, "coactive"), None
+    for m in ("stab", "flat", "start_walk", "online"):
+        got = engine.historical_query(e, w, 720, method=m)
+        out = got if out is None else out.unionByName(got)
+    return out.groupBy("qid", "v", "comp").agg(F.count(F.lit(1)).alias("methods"))
 
 
 @_query("output_sizes", f"SELECT qid, count(DISTINCT comp) AS sets, count(*) AS vertices FROM ({_CC['handoff']}) GROUP BY qid")
@@ -573,7 +719,69 @@ def output_sizes(spark, d):
     return engine.HistoricalComponents.build(_edges(spark, d, "handoff"), 720).count_sets(_windows(spark, "handoff"))
 
 
+@_query("measure_length")
+def measure_length(spark, d):
+    """Query times and bytes by window length on every graph, with the gain over the start walk."""
+    out = None
+    for g in ("handoff", "coactive", "nation", "trade"):
+        w = {p: graph.fixed_windows(spark, 5, T_MAX[g], (p,)).drop("pct") for p in (20, 40, 60, 80)}
+        part = measure.component_times(_edges(spark, d, g), g, T_MAX[g], "length", w)
+        out = part if out is None else out.unionByName(part)
+    return measure.speed_up(out, "start-walk")
+
+
+@_query("measure_tmax")
+def measure_tmax(spark, d):
+    """The same by the number of ticks, ten steps, windows of 40 %."""
+    e, out = stored(_edges(spark, d, "trade"), "edges"), None
+    for t in _LADDER:
+        part = measure.component_times(graph.coarsen(e, 2405, t), "trade", t, "t_max", {None: graph.fixed_windows(spark, 5, t, (40,)).drop("pct")}, ("stab", "start-walk"), t)
+        out = part if out is None else out.unionByName(part)
+    return measure.speed_up(out, "start-walk")
+
+
+@_query("measure_build")
+def measure_build(spark, d):
+    """Building the start walk by a forest per start, against one sweep and the stab tree; on the longer timeline the former is refused."""
+    out = None
+    for g in ("regions", "nation", "handoff"):
+        part = measure.component_times(_edges(spark, d, g), g, T_MAX[g], "build", {0: _windows(spark, g, 10)}, ("stab", "start-walk", "start-walk-naive"))
+        out = part if out is None else out.unionByName(part)
+    return measure.speed_up(out, "start-walk-naive")
+
+
+@_query("measure_k")
+def measure_k(spark, d):
+    """Core query times by k, shares of the greatest k, one build for all; and by length at 30 %."""
+    e = _coarse_edges(spark, d, "handoff", 720)
+    ks = engine.share_ks(e, _PERCENTS)
+    by_k = {p: graph.fixed_windows(spark, 10, 720, (40,)).drop("pct").withColumn("k", F.lit(k)) for p, k in ks.items()}
+    by_length = {p: graph.fixed_windows(spark, 10, 720, (p,)).drop("pct").withColumn("k", F.lit(ks[30])) for p in (20, 40, 60, 80)}
+    out = measure.core_times_by(e, "handoff", 720, by_k, sorted(set(ks.values())), "k").unionByName(measure.core_times_by(e, "handoff", 720, by_length, [ks[30]], "length"))
+    return measure.speed_up(out, "core-time")
+
+
 # ---------------------------------------------------------------------------------------------- verbs and applications
+@_query("set_of", f"WITH m AS ({_CC['handoff']}) SELECT b.qid, b.v FROM m a JOIN m b ON b.qid = a.qid AND b.comp = a.comp WHERE a.v = 7")
+def set_of(spark, d):
+    return engine.HistoricalComponents.build(_edges(spark, d, "handoff"), 720).set_of(_windows(spark, "handoff"), 7)
+
+
+_LATER = f"SELECT qid, ts, te + 1 AS te FROM ({_ALL5})"
+
+
+@_query("difference", f"WITH a AS ({_CC5}), b AS ({O.components(O.inside(O.EDGES['regions'], _LATER))}) SELECT coalesce(a.qid, b.qid) AS qid, coalesce(a.v, b.v) AS v, a.comp AS comp_a, b.comp AS comp_b FROM a FULL JOIN b ON b.qid = a.qid AND b.v = a.v WHERE a.comp IS DISTINCT FROM b.comp")
+def difference(spark, d):
+    """What a quarter more at the end of a window changes."""
+    w = graph.all_windows(spark, 27)
+    return _region_engine(spark, d).difference(w, w.withColumn("te", F.col("te") + 1))
+
+
+@_query("largest_by_k", f"SELECT qid, comp, size, 1 AS rank FROM (SELECT qid, comp, count(*) AS size, row_number() OVER (PARTITION BY qid ORDER BY count(*) DESC, comp) AS r FROM ({_HCON}) GROUP BY qid, comp) WHERE r = 1")
+def largest_by_k(spark, d):
+    return _core(spark, d, True).largest(_k_windows(spark), 1)
+
+
 @_query("topk_sets", f"SELECT * FROM (SELECT *, CAST(row_number() OVER (PARTITION BY qid ORDER BY size DESC, comp) AS INTEGER) AS rank FROM (SELECT qid, comp, count(*) AS size FROM ({_CC['handoff']}) GROUP BY ALL)) WHERE rank <= 3")
 def topk_sets(spark, d):
     return engine.HistoricalComponents.build(_edges(spark, d, "handoff"), 720).largest(_windows(spark, "handoff"), 3)
@@ -721,7 +929,7 @@ def retention(spark, d):
 
 # ---------------------------------------------------------------------------------------------- streaming
 _query("stream_incremental", _CC["handoff"])(lambda spark, d: incremental.replayed_components(spark, d, 720).query(_windows(spark, "handoff")))
-_query("stream_windows", "SELECT event_type, CAST(floor(epoch(ts) / 86400) AS BIGINT) AS day, count(*) AS events, count(DISTINCT user_id) AS users FROM events WHERE ts < TIMESTAMP '2024-01-28 00:00:00' GROUP BY ALL")(incremental.daily_counts)
+_query("stream_windows", "SELECT * FROM (SELECT event_type, CAST(floor(epoch(ts) / 86400) AS BIGINT) AS day, count(*) AS events, count(DISTINCT user_id) AS users FROM events GROUP BY ALL) WHERE (day + 1) * 86400 <= (SELECT epoch(max(ts)) - 3600 FROM events)")(incremental.daily_counts)
 _query("stream_dedup", "SELECT event_type, count(*) AS n FROM (SELECT DISTINCT event_type, user_id FROM events) GROUP BY event_type")(incremental.first_seen)
 _query("stream_sessions")(incremental.sessions)
 _query("stream_stateful")(incremental.stateful_forest)
