@@ -28,7 +28,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import dropped, slices, words, written
+from .common import dropped, mix, slices, words, written
 
 SHINGLE = 3
 RADIUS = 2
@@ -87,6 +87,24 @@ def fingerprints(docs: DataFrame, shingle: int = SHINGLE, text: str = "text", na
     return docs.mapInArrow(run, schema)
 
 
+def wide_fingerprints(h: np.ndarray, at: np.ndarray, longs: int) -> np.ndarray:
+    """(texts, ``longs``) fingerprints of 64 ``longs`` bits from the shingle hashes ``h`` of each text (offsets ``at``): every hash is drawn out to as many bits."""
+    out = np.zeros((len(at) - 1, longs), np.uint64)
+    some = np.flatnonzero(at[1:] > at[:-1])
+    for j in range(longs):
+        drawn = mix(h + np.uint64((0x9E3779B97F4A7C15 * (j + 1)) % 2**64))
+        total = np.zeros((len(some), BITS), np.int64)
+        # A part of the hashes at a time: their bits take 64 bytes each.
+        for low in range(0, len(h), 1 << 16):
+            high = min(len(h), low + (1 << 16))
+            bits = np.unpackbits(drawn[low:high].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+            first, last = np.searchsorted(at[some], low, "right") - 1, np.searchsorted(at[some], high, "left")
+            own = np.maximum(at[some[first:last]], low) - low
+            total[first:last] += np.add.reduceat(bits, own, axis=0, dtype=np.int32)
+        out[some, j] = np.packbits(total * 2 > (at[some + 1] - at[some])[:, None], axis=1, bitorder="little").view("<u8").ravel()
+    return out
+
+
 def as_hex(column):
     return F.lpad(F.lower(F.hex(column)), 16, "0")
 
