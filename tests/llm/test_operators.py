@@ -473,9 +473,51 @@ def test_op7_comes_near_its_targets(spark):
     assert copies.count() == got.agg(F.sum("copies")).first()[0]
 
 
+def _mixable(spark, n=3000, kinds=7):
+    r = np.random.default_rng(0)
+    return spark.createDataFrame([(i, "w " * int(x), None, f"s{i % kinds}", 0) for i, x in enumerate(r.integers(1, 40, n))], DOCS)
+
+
+def test_op7_leaves_decide_what_is_taken(spark):
+    """Other leaf quotas take other documents, with the same words of each source; runs of shards are exact shares of every size."""
+    d = _mixable(spark)
+    by = {n: {r.doc_id: r for r in mixing.taken(d, shards=n).collect()} for n in (2, 16)}
+    assert any(by[2][i].taken != by[16][i].taken for i in by[2])
+    words = lambda rows: [sum(r.taken for i, r in rows.items() if i % 7 == s) for s in range(7)]
+    assert words(by[2]) == words(by[16])
+    other = {r.doc_id: r.taken for r in mixing.taken(d, seed=mixing.SEED + 5).collect()}
+    assert any(other[i] != by[16][i].taken for i in other)
+    keys = mixing.keyed(d)
+    source = mixing.plan(keys, shards=16)[0].orderBy("sid").first()  # the source with the greatest weight
+    cuts = [0.0, *source.ends]
+    copies = mixing.mix(d).filter(F.col("source") == source.source).groupBy("mix_shard").count().collect()
+    for r in copies:  # copies of a shard against its leaf, to within the rounding of 39 sizes and up to 4 passes
+        assert abs(r["count"] - source.copies * (cuts[r.mix_shard + 1] - cuts[r.mix_shard])) < 39 * 4
+
+
+def test_op7_shards_come_shuffled(spark, tmp_path):
+    d = _mixable(spark, 500, 3)
+    mixing.write_mix(mixing.mix(d, shards=4), f"{tmp_path}/mix")
+    whole = []
+    for shard in range(4):
+        ids = [r.doc_id for r in spark.read.parquet(f"{tmp_path}/mix/mix_shard={shard}").coalesce(1).collect()]
+        assert len(ids) > 20 and ids != sorted(ids)
+        keys = [r.mix_shuffle_key for r in spark.read.parquet(f"{tmp_path}/mix/mix_shard={shard}").coalesce(1).collect()]
+        assert keys == sorted(keys)
+        whole += ids
+    assert len(whole) == mixing.taken(d, shards=4).agg(F.sum("copies")).first()[0]
+
+
+def test_op7_more_sources_than_a_tree_holds(spark, docs, monkeypatch):
+    monkeypatch.setattr(mixing, "MAX_CELLS", 32)  # two sources a tree
+    got = mixing.taken(_mixable(spark, 600, 7)).withColumn("source", F.col("doc_id") % 7)
+    for s in got.groupBy("source").agg(F.sum("taken").alias("taken"), F.first("target").alias("target")).collect():
+        assert abs(s.taken - s.target) < 20
+
+
 @pytest.mark.parametrize("shards", [1, 3, 16])
 def test_op7_tree_keeps_every_block(spark, shards):
-    leaves = mixing.splitting_tree(spark.createDataFrame([([100, 0, 7, 1000],)], "counts array<long>"), shards).collect()
+    leaves = mixing.splitting_tree(spark.createDataFrame([(0, [100, 0, 7, 1000])], "tree long, counts array<long>"), shards).collect()
     total = np.sum([r.counts for r in leaves], axis=0)
     assert total.tolist() == [100, 0, 7, 1000] and sorted(r.shard for r in leaves) == list(range(shards))
     per = [sum(r.counts) for r in leaves]
