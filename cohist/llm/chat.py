@@ -10,8 +10,9 @@ Turns are ordered by (turn, hash, role, text). Offsets are sums over blocks of `
 very long conversation is spread. DataFrame functions only.
 
 Defined cases: exact repeats of a row count once, and other rows with one turn number are kept in the order above; a null turn comes last; a null
-conv_id belongs to no conversation and gives no rows; a null role is the participant ``unknown``; a null text is empty; opening
-marks in a text are broken by a backslash, so no text can forge a turn; a conversation of context turns alone has no perspective
+conv_id belongs to no conversation and gives no rows; a null role is the participant ``unknown``; a null text is empty; in texts and
+names a backslash is doubled and an opening mark broken by one, and line ends in names are written as ``\\n``, so neither can forge a turn and both can be
+read back (``unescaped``); a conversation of context turns alone has no perspective
 and gives no rows; an empty table gives an empty result; other columns are not read.
 """
 
@@ -26,6 +27,19 @@ OPEN, NAME, BODY, CLOSE = "<|start|>", " name=", "\n", "<|end|>\n"
 UNKNOWN = "unknown"
 
 
+def escaped(text, name: bool = False):
+    """A text, or a participant's name, that holds no mark and (names) no line end."""
+    out = F.replace(F.replace(text, F.lit("\\"), F.lit("\\\\")), F.lit("<|"), F.lit("<\\|"))
+    return F.replace(F.replace(out, F.lit("\n"), F.lit("\\n")), F.lit("\r"), F.lit("\\r")) if name else out
+
+
+def unescaped(text):
+    """What ``escaped`` was given."""
+    parts = F.regexp_extract_all(text, F.lit(r"(?s)\\.|[^\\]+"), F.lit(0))
+    said = lambda x: F.when(x == "\\n", "\n").when(x == "\\r", "\r").when(F.startswith(x, F.lit("\\")), F.substring(x, 2, 1)).otherwise(x)
+    return F.array_join(F.transform(parts, said), "")
+
+
 def _turns(rows: DataFrame) -> DataFrame:
     turns = rows.select(
         F.col("conv_id").cast("long").alias("conv_id"), F.col("turn").cast("long").alias("turn"),
@@ -44,8 +58,8 @@ def rotate(rows: DataFrame, context_roles: tuple[str, ...] = CONTEXT_ROLES) -> D
     seen = turns.join(people, turns.conv_id == people.c).drop("c")
     own = F.col("speaker") == F.col("perspective")
     role = F.when(is_context, F.lit("system")).when(own, F.lit("assistant")).otherwise(F.lit("user"))
-    head = F.concat(F.lit(OPEN), role, F.when(role == "user", F.concat(F.lit(NAME), F.col("speaker"))).otherwise(F.lit("")), F.lit(BODY))
-    body = F.concat(F.replace(F.col("text"), F.lit("<|"), F.lit("<\\|")), F.lit(CLOSE))
+    head = F.concat(F.lit(OPEN), role, F.when(role == "user", F.concat(F.lit(NAME), escaped(F.col("speaker"), name=True))).otherwise(F.lit("")), F.lit(BODY))
+    body = F.concat(escaped(F.col("text")), F.lit(CLOSE))
     seen = seen.withColumns({"role": role, "name": F.when(role == "user", F.col("speaker")), "head": head, "content": F.concat(head, body), "trained": own & ~is_context})
     seen = seen.withColumn("size", F.char_length("content").cast("long"))
     inside = Window.partitionBy("conv_id", "perspective", "late", "block").orderBy("turn", "h", "speaker", "text").rowsBetween(Window.unboundedPreceding, Window.currentRow)
@@ -80,9 +94,9 @@ WITH t AS (
          CASE WHEN t.speaker = 'system' THEN 'system' WHEN t.speaker = p.speaker THEN 'assistant' ELSE 'user' END AS role
   FROM t JOIN (SELECT DISTINCT conv_id, speaker FROM t WHERE speaker <> 'system') p USING (conv_id)
 ), s AS (
-  SELECT *, '<|start|>' || role || CASE WHEN role = 'user' THEN ' name=' || speaker ELSE '' END || chr(10) AS head FROM r
+  SELECT *, '<|start|>' || role || CASE WHEN role = 'user' THEN ' name=' || replace(replace(replace(replace(speaker, chr(92), chr(92) || chr(92)), '<|', '<' || chr(92) || '|'), chr(10), chr(92) || 'n'), chr(13), chr(92) || 'r') ELSE '' END || chr(10) AS head FROM r
 ), c AS (
-  SELECT *, head || replace(text, '<|', '<\\|') || '<|end|>' || chr(10) AS content FROM s
+  SELECT *, head || replace(replace(text, chr(92), chr(92) || chr(92)), '<|', '<' || chr(92) || '|') || '<|end|>' || chr(10) AS content FROM s
 ), w AS (
   SELECT *, row_number() OVER o - 1 AS seq, CAST(sum(length(content)) OVER o AS BIGINT) AS char_end
   FROM c WINDOW o AS (PARTITION BY conv_id, perspective ORDER BY turn, speaker, text ROWS UNBOUNDED PRECEDING)

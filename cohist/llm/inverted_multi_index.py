@@ -1,7 +1,7 @@
 """Approximate nearest neighbours by inner product over an inverted multi-index.
 
 Index. Each half of the vectors is quantised by itself (k-means, ``CENTROIDS`` per half, fitted on at most ``SAMPLE`` rows, chosen by a hash of
-the id); every row goes to the cell of its centroid pair. The index is a table (cell, id, vector), sorted by cell within its files.
+the id); every row goes to the cell of its centroid pair. The index is a table (cell, id, vector), parted by ranges of cells and sorted by cell.
 
 Search. A query orders the centroids of each half by inner product and walks over pairs by decreasing sum with a heap, cell by cell, until
 the cells seen hold its share of the rows. Rows of those cells are reranked by exact inner products, a cell at a time for all queries that reached
@@ -114,7 +114,7 @@ def build(rows: DataFrame, k: int = K, centroids: int = CENTROIDS, sample: int =
                 cell = cells_of(matrix(batch.column(1)), halves)
                 yield pa.RecordBatch.from_arrays([pa.array(cell, pa.int32()), *batch.columns], names=["cell", "vec_id", "x"])
 
-    indexed = written(sound.mapInArrow(assign, "cell int, vec_id long, x array<double>").sortWithinPartitions("cell"), "multi-index")
+    indexed = written(sound.mapInArrow(assign, "cell int, vec_id long, x array<double>").repartitionByRange("cell", "vec_id").sortWithinPartitions("cell"), "multi-index")
     sizes = np.zeros(len(halves[0]) * len(halves[1]), np.int64)
     for r in indexed.groupBy("cell").count().collect():  # at most one row per centroid pair
         sizes[r["cell"]] = r["count"]
@@ -148,16 +148,20 @@ def search(index: Index, queries: DataFrame, k: int = K, share: float | None = N
                         part, own = x[lo : min(b, lo + 2048)], cand[lo : min(b, lo + 2048)]
                         scores = q[who] @ part.T
                         scores[ids[who][:, None] == own[None, :]] = -np.inf
-                        keep = scores >= best.floor()[who][:, None]
+                        # A product of matrices differs from the sum that counts in its last bits: the comparisons leave room for that.
+                        room = 1e-12 * ((q[who] ** 2).sum(1)[:, None] + (part**2).sum(1)[None, :])
+                        keep = scores + room >= best.floor()[who][:, None]
                         keep &= scores > -np.inf
                         if len(own) > k:
-                            keep &= scores >= np.partition(scores, len(own) - k, axis=1)[:, [len(own) - k]]
+                            keep &= scores + 2 * room >= np.partition(scores, len(own) - k, axis=1)[:, [len(own) - k]]
                         i, j = np.nonzero(keep)
                         exact = np.einsum("ij,ij->i", q[who[i]], part[j])
                         best.offer(who[i], own[j], exact)
             yield best.batch(ids)
 
-        parts.append(index.rows.mapInArrow(run, RESULT.format(kind="double")))
+        # At most CENTROIDS squared cells; files are sorted by cell, so those that no query of the block reaches are not read.
+        near = index.rows.filter(F.col("cell").isin(sorted(visits))) if len(visits) < int((index.sizes > 0).sum()) else index.rows
+        parts.append(near.mapInArrow(run, RESULT.format(kind="double")))
     return ranked(parts, k, index.rows.select(F.col("vec_id").alias("query_id"), "vec_id", F.lit(0.0).alias("score")).limit(0))
 
 

@@ -52,12 +52,14 @@ def query_blocks(queries: DataFrame, size: int = BLOCK_QUERIES):
             return
 
 
-def tiles(batches, size: int = TILE):
-    """(ids, matrix) of at most ``size`` rows."""
+def tiles(batches, size: int = TILE, first: int = TILE):
+    """(ids, matrix) of at most ``size`` rows; the first tile has ``first``, and each is up to twice the one before."""
     for batch in batches:
-        for at in range(0, batch.num_rows, size):
-            part = batch.slice(at, size)
+        at = 0
+        while at < batch.num_rows:
+            part = batch.slice(at, first)
             yield part.column(0).to_numpy(), matrix(part.column(1))
+            at, first = at + first, min(size, 2 * first)
 
 
 class Best:
