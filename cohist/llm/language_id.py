@@ -3,7 +3,8 @@
 A language gives each piece a probability. The probability of a word is the sum, over all ways to cut it into pieces, of the
 product of the pieces' probabilities, by a forward algorithm; a text is its words. Pieces are those of the vocabulary that are
 made of letters, in lower case; a word starts with the vocabulary's word-start mark. A character without a piece has a small
-probability in every language, so any word can be cut. Runs of more than ``UNIT`` letters are cut there.
+probability in every language, so any word can be cut. Sums over long runs of letters are kept in range by powers that are taken out on the way, so a
+run of any length is one word (``forward_long``).
 
 Learning: expectation-maximisation on a bounded sample (``SAMPLE_DOCS`` documents per language, by a hash of the id; all of their
 text). Word counts of the sample are a table; each round sums expected piece counts over it on the workers, and the driver gets
@@ -32,11 +33,13 @@ from .common import remainder, slices, text_bytes, word_hashes, written
 
 SAMPLE_DOCS = 1500
 ROUNDS = 4
+#: Letters of a word whose sums stay in range as they are, letters after which long words are scaled, and numbers held for a batch of them.
 UNIT = 32
+RESCALE = 12
+CELLS = 1 << 21
 UNKNOWN = 1e-7
 SMOOTHING = 0.05
 HELD_OUT = (4, 2)
-MAX_LANGUAGES = 256
 CACHE = 400_000
 NO_LANGUAGE = "und"
 _RUN = regex.compile(r"\p{L}+")
@@ -74,24 +77,33 @@ def _model_file(model_file: str | None) -> str:
 
 
 def units(word: str) -> list[str]:
-    """The letter runs of a word, in lower case, with the word-start mark, cut to bounded length."""
-    out = []
-    for run in _RUN.findall(word.lower()):
-        run = "▁" + run
-        out += [run[i : i + UNIT + 1] for i in range(0, len(run), UNIT + 1)]
-    return out
+    """The letter runs of a word, in lower case, with the word-start mark."""
+    return ["▁" + run for run in _RUN.findall(word.lower())]
 
 
-def _codes(found: list[str]) -> tuple[np.ndarray, np.ndarray]:
+def _batches(found: list[str]):
+    """(places, codes, sizes) of words in batches of bounded size, short words first; the long ones among themselves."""
     size = np.array([len(u) for u in found], np.int64)
-    wide = np.array(found, dtype=f"U{UNIT + 1}")
-    return np.ascontiguousarray(wide).view(np.uint32).reshape(len(found), UNIT + 1).astype(np.int64), size
-
-
-def _matches(codes: np.ndarray, size: np.ndarray, trie):
-    """For each start: (start, length, rows, pieces) of all pieces found there; piece -1 stands for a character without a piece."""
+    by = np.argsort(size, kind="stable")
+    short = int(np.searchsorted(size[by], UNIT + 1, "right"))
+    at = 0
+    while at < len(by):
+        if at < short:
+            stop = min(short, at + _WORD_BATCH)
+        else:  # as many as fit when each is as long as the longest
+            fits = np.arange(1, len(by) - at + 1) * size[by[at:]] <= CELLS
+            stop = at + max(1, int(fits.sum()))
+        own = by[at:stop]
+        width = int(size[own].max())
+        wide = np.array([found[i] for i in own], dtype=f"U{width}")
+        yield own, np.ascontiguousarray(wide).view(np.uint32).reshape(len(own), width).astype(np.int64), size[own]
+        at = stop
+
+
+def _matches(codes: np.ndarray, size: np.ndarray, trie, low: int = 0, high: int | None = None):
+    """For each start (from ``low`` to before ``high``): (start, length, rows, pieces) of all pieces found there; piece -1 stands for a character without one."""
     keys, children, end, _, longest = trie
-    for s in range(int(size.max())):
+    for s in range(low, min(int(size.max()), high if high is not None else int(size.max()))):
         rows = np.flatnonzero(size > s)
         node = np.zeros(len(rows), np.int64)
         for n in range(1, longest + 1):
@@ -124,12 +136,74 @@ def forward(codes: np.ndarray, size: np.ndarray, trie, p: np.ndarray):
     return np.log(alpha[size, np.arange(len(size))]), alpha, found
 
 
+def forward_long(codes: np.ndarray, size: np.ndarray, trie, p: np.ndarray, keep: bool = False):
+    """(log probability per word and language, sums, logs taken out of them) for words of any length.
+
+    Every ``RESCALE`` letters the sums from there on are divided by the present one, per word and language, and its logarithm is put aside. Only as many
+    sums as the longest piece are held, unless all are asked for (``keep``).
+    """
+    n, k, longest, length = len(size), p.shape[1], trie[4], int(size.max())
+    ring = length + 1 if keep else longest + 1
+    alpha = np.zeros((ring, n, k))
+    alpha[0] = 1
+    out, logs, taken = np.zeros((n, k)), np.zeros((n, k)), []
+    todo, step = _matches(codes, size, trie), None
+    for s in range(length + 1):
+        now = s % ring
+        ended = np.flatnonzero(size == s)
+        out[ended] = np.log(alpha[now][ended]) + logs[ended]
+        if s % RESCALE == 0:
+            if s:
+                c = np.where((size >= s)[:, None], alpha[now], 1.0)
+                for at in range(s, min(s + longest, length) + 1):
+                    alpha[at % ring] /= c
+                logs += np.log(c)
+            taken.append(logs.copy() if keep else None)
+        while s < length:
+            step = step or next(todo, None)
+            if step is None or step[0] != s:
+                break
+            _, m, rows, piece = step
+            alpha[(s + m) % ring][rows] += alpha[now][rows] * p[piece]
+            step = None
+        if not keep:
+            alpha[now] = 0
+    return out, alpha, taken
+
+
+def _expected_long(codes: np.ndarray, size: np.ndarray, counts: np.ndarray, trie, p: np.ndarray, out: np.ndarray) -> None:
+    """Add the expected piece counts of long words to ``out``: backwards a stretch of ``RESCALE`` letters at a time, whose pieces are looked up again."""
+    total, alpha, taken = forward_long(codes, size, trie, p, keep=True)
+    n, k, longest, length = len(size), p.shape[1], trie[4], int(size.max())
+    beta, logs = np.zeros((longest + 1 + RESCALE, n, k)), np.zeros((n, k))
+    ring = len(beta)
+    for block in range(length // RESCALE, -1, -1):
+        low, high = block * RESCALE, min(length, (block + 1) * RESCALE)
+        # All sums in sight are scaled by the one at the end of this stretch.
+        if high < length:
+            c = np.where((size > high)[:, None], beta[high % ring], 1.0)
+            for at in range(high, min(high + longest, length) + 1):
+                beta[at % ring] /= c
+            logs += np.log(c)
+        for s in range(low, high):
+            beta[s % ring] = 0
+        for s in range(low + 1, high + 1):
+            beta[s % ring][size == s] = 1
+        room = np.exp(taken[block] + logs - total) * counts
+        for s, m, rows, piece in reversed(list(_matches(codes, size, trie, low, high))):
+            flow = beta[(s + m) % ring][rows] * p[piece]
+            np.add.at(out, piece, flow * alpha[s][rows] * room[rows])
+            beta[s % ring][rows] += flow
+
+
 def expected_counts(words: list[str], counts: np.ndarray, trie, p: np.ndarray) -> np.ndarray:
     """Expected number of each piece per language, for words seen ``counts[word, language]`` times."""
     out = np.zeros_like(p)
-    for i in range(0, len(words), _WORD_BATCH):
-        codes, size = _codes(words[i : i + _WORD_BATCH])
-        c = counts[i : i + _WORD_BATCH]
+    for own, codes, size in _batches(words):
+        c = counts[own]
+        if size.max() > UNIT + 1:
+            _expected_long(codes, size, c, trie, p, out)
+            continue
         _, alpha, found = forward(codes, size, trie, p)
         beta = np.zeros_like(alpha)
         beta[size, np.arange(len(size))] = c / alpha[size, np.arange(len(size))]
@@ -185,18 +259,15 @@ def _word_counts(sample: DataFrame, languages: list[str]) -> DataFrame:
 def fit(docs: DataFrame, sample_docs: int = SAMPLE_DOCS, rounds: int = ROUNDS, model_file: str | None = None) -> Model:
     """Learn from the rows with a language and a text. ``sample_docs``: documents per language whose words are counted (about; by hash of the id)."""
     known = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "lang", "text").filter("lang is not null and text is not null")
-    total = known.groupBy("lang").count().orderBy(F.col("lang").cast("binary")).limit(MAX_LANGUAGES + 1).collect()
-    if len(total) > MAX_LANGUAGES:
-        raise ValueError(f"more than {MAX_LANGUAGES} languages")
+    total = known.groupBy("lang").count().orderBy(F.col("lang").cast("binary")).collect()  # one row per language
     languages = [r["lang"] for r in total]
     trie = piece_trie(_model_file(model_file))
     if not languages:
         return Model([], np.zeros(0), np.zeros((trie[3] + 1, 0)))
     n = np.array([r["count"] for r in total], float)
-    keep = F.lit(False)
     dice = F.pmod(F.xxhash64(F.lit(3), F.coalesce("doc_id", F.lit(-1))), F.lit(1 << 40)) / float(1 << 40)
-    for lang, count in zip(languages, n):
-        keep = F.when(F.col("lang") == lang, dice < sample_docs / count).otherwise(keep)
+    share = F.create_map(*[F.lit(x) for lang, count in zip(languages, n) for x in (lang, sample_docs / count)])
+    keep = dice < share[F.col("lang")]
     counted = written(_word_counts(known.filter(keep), languages), "language-words")
     k = len(languages)
     p = np.full((trie[3] + 1, k), 1.0 / trie[3])
@@ -237,9 +308,9 @@ class Scorer:
         flat = [u for x in cut for u in x]
         owner = np.repeat(np.arange(len(words)), [len(x) for x in cut])
         out = np.zeros((len(words), len(self.m.languages) + 1))
-        for i in range(0, len(flat), _WORD_BATCH):
-            logs, _, _ = forward(*_codes(flat[i : i + _WORD_BATCH]), self.trie, self.m.p)
-            np.add.at(out, owner[i : i + _WORD_BATCH], np.column_stack([logs, np.ones(len(logs))]))
+        for own, codes, size in _batches(flat):
+            logs = (forward if size.max() <= UNIT + 1 else forward_long)(codes, size, self.trie, self.m.p)[0]
+            np.add.at(out, owner[own], np.column_stack([logs, np.ones(len(logs))]))
         return out
 
     def words(self, hashes: np.ndarray, word) -> np.ndarray:

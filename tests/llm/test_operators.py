@@ -262,11 +262,63 @@ def test_op3_forward_sums_all_segmentations():
                 k = piece(s)
                 value = value * (p[k] if k >= 0 else p[-1] if len(s) == 1 else 0)
             total += value
-        got = language_id.forward(*language_id._codes([word]), trie, p)[0][0]
+        _, codes, size = next(language_id._batches([word]))
+        got = language_id.forward(codes, size, trie, p)[0][0]
+        assert np.allclose(language_id.forward_long(codes, size, trie, p)[0][0], np.log(total))
         assert np.allclose(got, np.log(total))
     assert not piece_of
 
 
+def test_op3_long_runs_are_summed_whole():
+    """Words of many lengths, together: scaled sums are those of plain logarithms, one letter after the other; counts are derivatives of the score."""
+    trie = language_id.piece_trie(language_id._model_file(None))
+    r = np.random.default_rng(4)
+    p = r.random((trie[3] + 1, 2)) * 1e-3
+    words = ["▁" + "".join(r.choice(list("abcdest日é"), int(n))) for n in (34, 36, 47, 48, 49, 60, 200, 3000)]
+    logs = np.zeros((len(words), 2))
+    for own, codes, size in language_id._batches(words):
+        logs[own] = language_id.forward_long(codes, size, trie, p)[0]
+        want = np.full((len(own), int(size.max()) + 1, 2), -np.inf)
+        want[:, 0] = 0
+        for s, n, rows, piece in language_id._matches(codes, size, trie):
+            want[rows, s + n] = np.logaddexp(want[rows, s + n], want[rows, s] + np.log(p[piece]))
+        assert np.allclose(logs[own], want[np.arange(len(own)), size], rtol=1e-12)
+    counts = r.integers(1, 5, (len(words), 2)).astype(float)
+    got = language_id.expected_counts(words, counts, trie, p)
+    # Each letter lies in one piece: expected counts times lengths are letters; for the short ones the plain way gives the same.
+    held = [w for w in words if len(w) < 70]
+    plain = np.zeros_like(p)
+    for i, w in enumerate(held):
+        codes = np.array([[ord(c) for c in w]])
+        size = np.array([len(w)])
+        _, alpha, found = language_id.forward(codes, size, trie, p)
+        beta = np.zeros_like(alpha)
+        beta[size[0], 0] = counts[i] / alpha[size[0], 0]
+        for s, n, rows, piece in reversed(found):
+            flow = beta[s + n][rows] * p[piece]
+            np.add.at(plain, piece, flow * alpha[s][rows])
+            beta[s][rows] += flow
+    assert np.allclose(language_id.expected_counts(held, counts[: len(held)], trie, p), plain, rtol=1e-9)
+    up = p.copy()
+    at = int(np.argmax(got[:-1, 0]))
+    up[at, 0] *= 1 + 1e-6
+    more = np.zeros_like(logs)
+    for own, codes, size in language_id._batches(words):
+        more[own] = language_id.forward_long(codes, size, trie, up)[0]
+    assert math.isclose(((more - logs)[:, 0] * counts[:, 0]).sum() / 1e-6, got[at, 0], rel_tol=1e-4)
+
+
+def test_op3_many_languages_and_ties(spark):
+    """More languages than a byte numbers; equal scores go to the language first by code point."""
+    rows = [(i, f"word{chr(97 + i % 26)}{chr(97 + i // 26)} same text", f"l{i:03d}", None, 0) for i in range(300)]
+    d = spark.createDataFrame(rows, DOCS)
+    model = language_id.fit(d, sample_docs=5)
+    assert len(model.languages) == 300
+    same = spark.createDataFrame([(1, "same text", None, None, 0), (2, "x" * 50_000, None, None, 0)], DOCS)
+    got = {r.doc_id: r for r in language_id.predict(same, language_id.fit(spark.createDataFrame([(1, "same text", "b", None, 0), (2, "same text", "a", None, 0)], DOCS))).collect()}
+    assert got[1].lang_pred == "a" and math.isclose(got[1].score, 0.5, rel_tol=1e-6) and got[2].lang_pred == "a"
+
+
 def test_op3_expected_counts_add_up():
     trie = language_id.piece_trie(language_id._model_file(None))
     p = np.full((trie[3] + 1, 1), 1e-4)
