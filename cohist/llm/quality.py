@@ -2,15 +2,17 @@
 
 Text view: shares of characters and of pairs of character classes, and statistics of words and lines, of the whole text. Metadata view: source and
 language (hashed) and the stated length; it never reads the text. Each view is a logistic model. In a round each view labels
-the pool documents of which it is surest (both classes in the proportion of the labels) for the *other* view, and both learn
+those of all unlabelled documents of which it is surest (both classes in the proportion of the labels) for the *other* view, and both learn
 anew. Then each view is calibrated and the two are combined by a logistic model over held-back labels.
 
-Models are fitted on bounded samples, chosen by a hash of the id: at most ``LABELLED`` labelled and ``POOL`` unlabelled documents (about). Labels of
-the ids with remainder ``HELD_OUT`` are never learned from. All documents are scored, on the workers.
+Features are made once and kept as a table (1.6 KB a document). In a round the workers score every unlabelled document by both views; the surest
+``TAUGHT`` of each (an ordered limit for each class) come to the driver, no others. Labelled documents are a sample of about ``LABELLED`` by a hash of
+the id. Labels of the ids with remainder ``HELD_OUT`` are never learned from. All documents are scored, on the workers.
 
 Defined cases: a null or empty text has the features of an empty text; null metadata has features of its own; a label that is null is none, and
 of several labels for an id the smallest counts; without labels of both classes every score is the share of good labels (0.5 without labels);
-repeated rows get equal results; other columns are not read.
+of equally sure documents the smaller ids teach; documents with a null id, and all rows but one of an id that repeats, do not teach; an empty table gives
+an empty result; repeated rows get equal results; other columns are not read.
 """
 
 from __future__ import annotations
@@ -20,11 +22,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import remainder, slices, text_bytes, word_hashes, words
+from .common import remainder, slices, text_bytes, word_hashes, words, written
 
 LABELLED = 12_000
-POOL = 12_000
 ROUNDS = 4
+#: Pseudo-labels of a view in a round, at most.
+TAUGHT = 750
+#: Labelled ids that are broadcast at most.
+MAX_LABELS = 1 << 20
 HELD_OUT = (5, 2)
 KEEP = 0.5
 _CLASSES = np.full(256, 15, np.int64)
@@ -107,17 +112,69 @@ class Logistic:
         return ((x - self.mean) / self.scale) @ self.w
 
 
-def _chosen(logit: np.ndarray, free: np.ndarray, share: float, n: int) -> tuple[np.ndarray, np.ndarray]:
-    """The pool rows, not yet used, of which a view is surest: about n, in the classes' proportion; (rows, labels)."""
+def _classes(n: int, share: float) -> tuple[int, int]:
+    """Bad and good documents of n, in the proportion of the labels, one of each at least."""
     good = int(round(n * share))
-    order = np.flatnonzero(free)[np.argsort(logit[free], kind="stable")]
-    low, high = order[: max(1, n - good)], order[::-1][: max(1, good)]
-    low, high = low[logit[low] < 0], high[logit[high] > 0]
-    return np.concatenate([low, high]), np.concatenate([np.zeros(len(low)), np.ones(len(high))])
+    return max(1, n - good), max(1, good)
+
+
+class ArrayPool:
+    """Unlabelled documents in memory (ids ascending): the plain way, for comparison and small tables."""
+
+    def __init__(self, ids: np.ndarray, text: np.ndarray, meta: np.ndarray):
+        self.ids, self.text, self.meta, self.size = ids, text, meta, len(ids)
+
+    def surest(self, models, used: list[set], n: int, share: float):
+        """Per teacher (text features, metadata features, labels, ids) of the documents of which it is surest and that its pupil has not had."""
+        out = []
+        for teacher, (model, x) in enumerate(zip(models, (self.text, self.meta))):
+            free = np.array([i not in used[1 - teacher] for i in self.ids.tolist()], bool)
+            logit = np.where(free, model.logit(x), 0.0)
+            bad, good = _classes(n, share)
+            low, high = (np.lexsort((self.ids, side * logit))[:k] for side, k in ((1, bad), (-1, good)))
+            low, high = low[logit[low] < 0], high[logit[high] > 0]
+            rows = np.concatenate([low, high])
+            by = np.argsort(rows, kind="stable")
+            out.append((self.text[rows][by], self.meta[rows][by], np.concatenate([np.zeros(len(low)), np.ones(len(high))])[by], self.ids[rows][by]))
+        return out
+
+
+class TablePool:
+    """The same over a table of features: scored on the workers, the surest fetched."""
+
+    def __init__(self, rows: DataFrame):
+        self.rows, self.size = rows, rows.select("doc_id").distinct().count()
+
+    def surest(self, models, used: list[set], n: int, share: float):
+        def run(batches):
+            for batch in batches:
+                t, m = unpacked(batch)
+                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(models[0].logit(t)), pa.array(models[1].logit(m))], names=["doc_id", "by_text", "by_meta"])
+
+        spark = self.rows.sparkSession
+        logits = written(self.rows.mapInArrow(run, "doc_id long, by_text double, by_meta double").groupBy("doc_id").agg(F.min("by_text").alias("by_text"), F.min("by_meta").alias("by_meta")), "logits")
+        chosen = []
+        for teacher, column in enumerate(("by_text", "by_meta")):
+            had = spark.createDataFrame([(i,) for i in used[1 - teacher]], "doc_id long")  # at most TAUGHT a round
+            free = logits.join(F.broadcast(had), "doc_id", "left_anti")
+            bad, good = _classes(n, share)
+            low = free.filter(F.col(column) < 0).orderBy(column, "doc_id").limit(bad).select("doc_id").collect()
+            high = free.filter(F.col(column) > 0).orderBy(F.desc(column), "doc_id").limit(good).select("doc_id").collect()
+            chosen.append({r[0]: 0.0 for r in low} | {r[0]: 1.0 for r in high})
+        ids = spark.createDataFrame([(i,) for i in chosen[0].keys() | chosen[1].keys()], "doc_id long")
+        first = F.min(F.struct("source", "lang", "n_chars", "x")).alias("f")
+        got = self.rows.join(F.broadcast(ids), "doc_id").groupBy("doc_id").agg(first).select("doc_id", "f.*").orderBy("doc_id").toArrow()
+        have = got.column(0).to_numpy()
+        t, m = unpacked(got.combine_chunks().to_batches()[0]) if len(have) else (np.zeros((0, TEXT_WIDTH), np.float32), np.zeros((0, META_WIDTH), np.float32))
+        out = []
+        for c in chosen:
+            rows = np.flatnonzero([i in c for i in have.tolist()])
+            out.append((t[rows], m[rows], np.array([c[i] for i in have[rows].tolist()]), have[rows]))
+        return out
 
 
 class CoTrained:
-    def __init__(self, text: np.ndarray, meta: np.ndarray, y: np.ndarray, pool_text: np.ndarray, pool_meta: np.ndarray, rounds: int = ROUNDS):
+    def __init__(self, text: np.ndarray, meta: np.ndarray, y: np.ndarray, pool, rounds: int = ROUNDS, taught: int = TAUGHT):
         self.prior = float(y.mean()) if len(y) else 0.5
         self.ready = 0 < y.sum() < len(y) and len(y) >= 10
         if not self.ready:
@@ -125,19 +182,17 @@ class CoTrained:
         held = np.arange(len(y)) % 5 == 4
         if not 0 < y[held].sum() < held.sum() or not 0 < y[~held].sum() < (~held).sum():
             held = np.zeros(len(y), bool)
-        views, pools = (text[~held], meta[~held]), (pool_text, pool_meta)
-        labels, share = y[~held], float(y[~held].mean())
-        extra = [(np.empty(0, int), np.empty(0)), (np.empty(0, int), np.empty(0))]
-        free = [np.ones(len(pool_text), bool), np.ones(len(pool_text), bool)]
+        views, labels = (text[~held], meta[~held]), y[~held]
+        share = float(labels.mean())
+        extra, used = [[], []], [set(), set()]
+        n = min(taught, max(10, pool.size // (4 * rounds)))
         for step in range(rounds + 1):
-            self.models = [Logistic(np.vstack([v, p[e[0]]]), np.concatenate([labels, e[1]])) for v, p, e in zip(views, pools, extra)]
-            if step == rounds or not len(pool_text):
+            self.models = [Logistic(np.vstack([v, *(e[view] for e in more)]), np.concatenate([labels, *(e[2] for e in more)])) for view, (v, more) in enumerate(zip(views, extra))]
+            if step == rounds or not pool.size:
                 break
-            for teacher in (0, 1):
-                pupil = 1 - teacher
-                rows, given = _chosen(self.models[teacher].logit(pools[teacher]), free[pupil], share, max(10, len(pool_text) // (4 * rounds)))
-                free[pupil][rows] = False
-                extra[pupil] = (np.concatenate([extra[pupil][0], rows]), np.concatenate([extra[pupil][1], given]))
+            for teacher, given in enumerate(pool.surest(self.models, used, n, share)):
+                extra[1 - teacher].append(given)
+                used[1 - teacher] |= set(given[3].tolist())
         check = held if held.any() else ~held
         logits = [m.logit(v[check]) for m, v in zip(self.models, (text, meta))]
         one = np.ones(check.sum())
@@ -160,50 +215,60 @@ def _inputs(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), bucket("source", SOURCES).alias("source"), bucket("lang", LANGS).alias("lang"), chars, "text")
 
 
-def _views(part: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
-    return text_features(part.column(4)), meta_features(*(part.column(i).to_numpy() for i in (1, 2, 3)))
+FEATURES = "doc_id long, source int, lang int, n_chars long, x binary"
 
 
-def _sampled(rows: DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Features and labels of a bounded sample, in the order of the ids."""
+def features(docs: DataFrame) -> DataFrame:
+    """(doc_id, source, lang, n_chars, x) of every document: the metadata as numbers and the packed features of the text."""
 
     def run(batches):
         for part in slices(batches, "text"):
-            t, m = _views(part)
-            joined = [x.tobytes() for x in np.hstack([t, m])]
-            yield pa.RecordBatch.from_arrays([part.column(0), part.column(5), pa.array(joined, pa.binary())], names=["doc_id", "y", "x"])
+            x = pa.array([r.tobytes() for r in text_features(part.column(4))], pa.binary())
+            yield pa.RecordBatch.from_arrays([*part.columns[:4], x], names=["doc_id", "source", "lang", "n_chars", "x"])
 
-    got = rows.mapInArrow(run, "doc_id long, y int, x binary").orderBy("doc_id", "x").toArrow()
-    x = np.frombuffer(b"".join(got.column(2).to_pylist()), np.float32).reshape(got.num_rows, TEXT_WIDTH + META_WIDTH)
-    return x[:, :TEXT_WIDTH], x[:, TEXT_WIDTH:], got.column(1).to_numpy().astype(np.float64)
+    return _inputs(docs).mapInArrow(run, FEATURES)
 
 
-def fit(docs: DataFrame, labels: DataFrame, label: str = "quality", labelled: int = LABELLED, pool: int = POOL) -> CoTrained:
-    dice = F.pmod(F.xxhash64(F.lit(29), "doc_id"), F.lit(1 << 40)) / float(1 << 40)
+def unpacked(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
+    """Features of both views from rows of ``features``."""
+    x = np.frombuffer(b"".join(batch.column(4).to_pylist()), np.float32).reshape(batch.num_rows, TEXT_WIDTH)
+    return x, meta_features(*(batch.column(i).to_numpy() for i in (1, 2, 3)))
+
+
+def _known(labels: DataFrame, label: str) -> DataFrame:
+    """(doc_id, y): the labels that may be learned from."""
     own = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(label).cast("int").alias("y")).filter("doc_id is not null and y is not null")
-    own = own.filter(remainder("doc_id", HELD_OUT[0]) != HELD_OUT[1]).groupBy("doc_id").agg(F.min("y").alias("y"))
-    known, all_docs = own.count(), docs.count()
-    rows = _inputs(docs)
-    picked = own.filter(dice < labelled / max(known, 1))
-    # The sample is bounded by ``labelled`` (and its chance spread), whatever the size of the table.
-    text, meta, y = _sampled(rows.join(F.broadcast(picked), "doc_id").select(*rows.columns, "y"))
-    with_label = labels.select(F.col("doc_id").cast("long").alias("doc_id")).filter(dice < pool / max(all_docs, 1))
-    free = rows.filter(dice < pool / max(all_docs, 1)).join(with_label, "doc_id", "left_anti").select(*rows.columns, F.lit(0).alias("y"))
-    pool_text, pool_meta, _ = _sampled(free)
-    return CoTrained(text, meta, y, pool_text, pool_meta)
+    return own.filter(remainder("doc_id", HELD_OUT[0]) != HELD_OUT[1]).groupBy("doc_id").agg(F.min("y").alias("y"))
 
 
-def score(docs: DataFrame, model: CoTrained, keep: float = KEEP) -> DataFrame:
-    """(doc_id, held_out, score, text_score, meta_score, keep) of every document."""
+def fit(rows: DataFrame, labels: DataFrame, label: str = "quality", labelled: int = LABELLED, rounds: int = ROUNDS, taught: int = TAUGHT) -> CoTrained:
+    """Learn from ``rows`` (of ``features``, stored) and their labels; all rows without a label are the pool."""
+    dice = F.pmod(F.xxhash64(F.lit(29), "doc_id"), F.lit(1 << 40)) / float(1 << 40)
+    own = _known(labels, label)
+    # The sample is bounded by ``labelled`` (and its chance spread), whatever the size of the table.
+    picked = own.filter(dice < labelled / max(own.count(), 1))
+    got = rows.join(F.broadcast(picked), "doc_id").select(*rows.columns, "y").orderBy("doc_id", "x").toArrow().combine_chunks().to_batches()
+    text, meta = unpacked(got[0]) if got else (np.zeros((0, TEXT_WIDTH), np.float32), np.zeros((0, META_WIDTH), np.float32))
+    y = got[0].column(5).to_numpy().astype(np.float64) if got else np.zeros(0)
+    any_label = labels.select(F.col("doc_id").cast("long").alias("doc_id")).filter("doc_id is not null").distinct()
+    any_label = F.broadcast(any_label) if any_label.count() <= MAX_LABELS else any_label
+    pool = rows.filter("doc_id is not null").join(any_label, "doc_id", "left_anti")
+    return CoTrained(text, meta, y, TablePool(pool), rounds, taught)
+
+
+def score(rows: DataFrame, model: CoTrained, keep: float = KEEP) -> DataFrame:
+    """(doc_id, held_out, score, text_score, meta_score, keep) of every row of ``features``."""
     names = ["doc_id", "score", "text_score", "meta_score"]
 
     def run(batches):
-        for part in slices(batches, "text"):
-            yield pa.RecordBatch.from_arrays([part.column(0), *(pa.array(np.asarray(s, np.float64)) for s in model.scores(*_views(part)))], names=names)
+        for batch in batches:
+            if batch.num_rows:
+                yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(np.asarray(s, np.float64)) for s in model.scores(*unpacked(batch)))], names=names)
 
-    out = _inputs(docs).mapInArrow(run, "doc_id long, score double, text_score double, meta_score double")
+    out = rows.mapInArrow(run, "doc_id long, score double, text_score double, meta_score double")
     return out.select("doc_id", (remainder("doc_id", HELD_OUT[0]) == HELD_OUT[1]).alias("held_out"), *names[1:], (F.col("score") >= keep).alias("keep"))
 
 
 def classify(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    return score(docs, fit(docs, labels))
+    rows = written(features(docs), "quality-features")
+    return score(rows, fit(rows, labels))

@@ -364,11 +364,33 @@ def test_op4_views_teach_each_other():
     y = r.random(3000) < 0.5
     text, meta = np.c_[y + r.normal(0, 1, 3000), np.ones(3000)].astype(np.float32), np.c_[y + r.normal(0, 1, 3000), np.ones(3000)].astype(np.float32)
     few = slice(0, 60)
-    m = quality.CoTrained(text[few], meta[few], y[few].astype(float), text[1000:2000], meta[1000:2000])
+    m = quality.CoTrained(text[few], meta[few], y[few].astype(float), quality.ArrayPool(np.arange(1000), text[1000:2000], meta[1000:2000]))
     both, a, b = (((s > 0.5) == y)[2000:].mean() for s in m.scores(text, meta))
     assert both > max(a, b)
 
 
+def test_op4_equals_training_in_memory(spark):
+    """The distributed rounds against all features in one place: same pseudo-labels, same scores; with repeated rows and ids, null ids and ties."""
+    from cohist.llm.common import table
+
+    d = table(spark, "/root/testdata/sf0.001", "documents").select("doc_id", "text", "lang", "source", "n_chars")
+    d = d.unionByName(d.filter("doc_id % 9 = 0")).unionByName(spark.createDataFrame([(None, "no id", "en", "web", 5), (10**9, "same", None, None, None), (10**9 + 1, "same", None, None, None)], d.schema))
+    labels = table(spark, "/root/testdata/sf0.01", "labels").filter("doc_id < 200 and doc_id % 3 > 0")
+    got = {(r.doc_id, r.score, r.text_score, r.meta_score) for r in quality.classify(d.repartition(5), labels).collect()}
+    rows = quality.features(d).orderBy("doc_id", "x").toArrow().combine_chunks().to_batches()[0]
+    ids = np.array([-1 if i is None else i for i in rows.column(0).to_pylist()])
+    text, meta = quality.unpacked(rows)
+    known = {r.doc_id: r.y for r in quality._known(labels, "quality").collect()}
+    own = np.array([i in known for i in ids.tolist()])
+    every = {r.doc_id for r in labels.select("doc_id").collect()}
+    free = np.array([i >= 0 and i not in every for i in ids.tolist()]) & np.concatenate([[True], ids[1:] != ids[:-1]])
+    m = quality.CoTrained(text[own], meta[own], np.array([known[i] for i in ids[own].tolist()], float), quality.ArrayPool(ids[free], text[free], meta[free]))
+    want = {i: s for i, *s in zip(ids.tolist(), *m.scores(text, meta))}
+    assert m.ready and len({i for i, *_ in got}) == len(want)
+    for i, *s in got:
+        assert np.allclose(s, want[-1 if i is None else i], rtol=1e-9)
+
+
 def fingerprint(text):
     w = words(text)
     parts = [" ".join(w[i : i + 3]) for i in range(len(w) - 2)] if len(w) > 3 else [" ".join(w)] if w else []
