@@ -677,7 +677,7 @@ _query("cost_counts")(lambda spark, d: measure.cost_counts(_edges(spark, d, "han
 _REACHED = "(SELECT {c} FROM forest WHERE {on})"
 _DIGITS = "CAST(list_sum(list_transform(range(0, 4), lambda l: ({x} >> CAST(2 * l AS INTEGER)) & 3)) AS BIGINT)"
 _COSTS5 = O.expiry(O.EDGES["regions"], 27, f""", w AS ({_ALL5}), n AS (SELECT *, CAST({_NODE} AS BIGINT) AS node FROM (SELECT *, CAST(floor(log2(xor(t2 - 1, tau) + 0.5)) AS INTEGER) AS b FROM forest)),
-p AS (SELECT qid, CAST(0 AS BIGINT) AS node FROM w UNION ALL SELECT qid, CAST(((te >> (b + 1)) << (b + 1)) + (1 << b) AS BIGINT) FROM (SELECT w.*, CAST(unnest([0, 1, 2, 3, 4]) AS INTEGER) AS b FROM w) WHERE te % (1 << b) = 0),
+p AS (SELECT qid, CAST(0 AS BIGINT) AS node FROM w UNION ALL SELECT qid, CAST(((te >> (b + 1)) << (b + 1)) + (1 << b) AS BIGINT) FROM (SELECT w.*, CAST(unnest([0, 1, 2, 3, 4]) AS INTEGER) AS b FROM w) WHERE (1 << b) >= (te & (-te))),
 told AS (SELECT qid, count(*) AS n FROM forest JOIN w ON t1 >= ts AND t2 <= te AND tau >= te GROUP BY qid),
 walk AS ({_MIRRORED}),
 x AS (SELECT 'stab-dyadic' AS method, qid, (SELECT count(*) FROM p WHERE p.qid = w.qid) AS nodes_visited, (SELECT count(*) FROM n JOIN p USING (node) WHERE p.qid = w.qid) AS points_examined, 0 AS ticks_walked FROM w
@@ -770,11 +770,11 @@ def set_of(spark, d):
 _LATER = f"SELECT qid, ts, te + 1 AS te FROM ({_ALL5})"
 
 
-@_query("difference", f"WITH a AS ({_CC5}), b AS ({O.components(O.inside(O.EDGES['regions'], _LATER))}) SELECT coalesce(a.qid, b.qid) AS qid, coalesce(a.v, b.v) AS v, a.comp AS comp_a, b.comp AS comp_b FROM a FULL JOIN b ON b.qid = a.qid AND b.v = a.v WHERE a.comp IS DISTINCT FROM b.comp")
+@_query("difference", f"WITH a AS ({_CC5}), b AS ({O.components(O.inside(O.EDGES['regions'], _LATER))}) SELECT coalesce(a.qid, b.qid) AS qid, coalesce(a.v, b.v) AS v, coalesce(a.comp, -1) AS comp_a, coalesce(b.comp, -1) AS comp_b FROM a FULL JOIN b ON b.qid = a.qid AND b.v = a.v WHERE a.comp IS DISTINCT FROM b.comp")
 def difference(spark, d):
-    """What a quarter more at the end of a window changes."""
+    """What a quarter more at the end of a window changes (-1: in no set)."""
     w = graph.all_windows(spark, 27)
-    return _region_engine(spark, d).difference(w, w.withColumn("te", F.col("te") + 1))
+    return _region_engine(spark, d).difference(w, w.withColumn("te", F.col("te") + 1)).fillna(-1)
 
 
 @_query("largest_by_k", f"SELECT qid, comp, size, 1 AS rank FROM (SELECT qid, comp, count(*) AS size, row_number() OVER (PARTITION BY qid ORDER BY count(*) DESC, comp) AS r FROM ({_HCON}) GROUP BY qid, comp) WHERE r = 1")
@@ -931,7 +931,12 @@ def retention(spark, d):
 _query("stream_incremental", _CC["handoff"])(lambda spark, d: incremental.replayed_components(spark, d, 720).query(_windows(spark, "handoff")))
 _query("stream_windows", "SELECT * FROM (SELECT event_type, CAST(floor(epoch(ts) / 86400) AS BIGINT) AS day, count(*) AS events, count(DISTINCT user_id) AS users FROM events GROUP BY ALL) WHERE (day + 1) * 86400 <= (SELECT epoch(max(ts)) - 3600 FROM events)")(incremental.daily_counts)
 _query("stream_dedup", "SELECT event_type, count(*) AS n FROM (SELECT DISTINCT event_type, user_id FROM events) GROUP BY event_type")(incremental.first_seen)
-_query("stream_sessions")(incremental.sessions)
+_GAPS = "SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id, event_type ORDER BY ts, event_id) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events"
+_SESSIONS = f"SELECT user_id, event_type, min(ts) AS lo, max(ts) + INTERVAL 30 MINUTE AS hi, count(*) AS events FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id, event_type ORDER BY ts, event_id) AS n FROM ({_GAPS})) GROUP BY user_id, event_type, n"
+_query("stream_sessions", f"SELECT user_id, event_type, {O._HOUR.replace('(ts)', '(lo)')} AS a, {O._HOUR.replace('(ts)', '(hi)')} AS b, events FROM ({_SESSIONS}) WHERE hi <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events)")(incremental.sessions)
+for _mode in ("complete", "update"):
+    _query(f"stream_{_mode}", "SELECT event_type, count(*) AS events, max(event_id) AS last_id FROM events GROUP BY event_type")(lambda spark, d, m=_mode: incremental.running_counts(spark, d, m))
+_query("stream_static_join", "SELECT c_nationkey AS nation, count(*) AS events FROM events JOIN customer ON c_custkey = user_id GROUP BY 1")(incremental.joined_counts)
 _query("stream_stateful")(incremental.stateful_forest)
 
 

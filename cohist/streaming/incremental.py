@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import json
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
@@ -9,7 +11,7 @@ from pyspark.sql import functions as F
 
 from ..functions.scalar import hour_tick
 from ..operators import forest, graph, kernels, links
-from ..schema import LIVE
+from ..schema import FOREST, LIVE
 from ..session import shared_dir, stored
 from ..sources import tables
 from ..sources.tables import table
@@ -18,13 +20,14 @@ EVENT = "event_id long, ts timestamp, user_id long, event_type string, value dou
 
 
 def _split(spark: SparkSession, d: str, parts: int = 4) -> str:
-    """The events as files in time order, one file per batch; the file source takes them in the order in which they were written."""
+    """Replays the events table as files in time order, one a batch, by equal shares of its days; the file source takes them in the order in which they were written."""
     path = shared_dir(spark, "events")
     e = table(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
-    day = F.dayofmonth("ts")
+    day = F.floor(F.unix_seconds("ts") / 86400)
+    first, last = e.agg(F.min(day), F.max(day)).first()
+    part = F.floor((day - (first or 0)) * parts / ((last or 0) - (first or 0) + 1))
     for i in range(parts):
-        part = e.filter((day > 31 * i // parts) & (day <= 31 * (i + 1) // parts))
-        part.repartition(1).sortWithinPartitions("ts", "event_id").write.mode("append").parquet(path)
+        e.filter(part == i).coalesce(1).write.mode("append").parquet(path)
     return path
 
 
@@ -39,50 +42,80 @@ def _drain(stream: DataFrame, handle, mode: str = "append") -> None:
 
 
 class ForestState:
-    """The forest as of the last closed tick. Batches that come twice are known by their number; late ticks are counted and left out, or (``replay``)
-    swept in again from the first tick that they touch."""
+    """The forest as of the last closed tick, fed batch by batch: durable, so that a stream that starts again goes on from its last batch.
+
+    A tick closes when an edge ``delay`` ticks later has come; edges of open ticks wait in a table. Each batch writes a version: the forest, what waits, and
+    a manifest with the number of the batch, which is written last; a batch that comes twice is known by its number. Edges of closed ticks are late:
+    they are counted and left out, or (``replay``) swept in again from the first tick that they touch. ``close`` takes in what still waits.
+    """
+
+    EDGE = "u long, v long, t int"
+
+    def __init__(self, spark: SparkSession, path: str | None = None, delay: int = 0, replay: bool = False):
+        self.spark, self.path, self.delay, self.replay = spark, path or shared_dir(spark, "forest-state"), delay, replay
+        self.version, self.batch, self.tick, self.seen, self.late, self.has, self.waits = 0, -1, 0, 0, 0, False, False
+        if self._exists(f"{self.path}/manifest"):
+            held = [json.loads(r[0]) for r in spark.read.text(f"{self.path}/manifest").collect()]  # a line a batch
+            for name, value in max(held, key=lambda m: m["version"]).items():
+                setattr(self, name, value)
+
+    def _exists(self, path: str) -> bool:
+        at = self.spark._jvm.org.apache.hadoop.fs.Path(path)
+        return at.getFileSystem(self.spark._jsc.hadoopConfiguration()).exists(at)
+
+    @property
+    def rows(self) -> DataFrame | None:
+        return self.spark.read.schema(FOREST).parquet(f"{self.path}/forest-{self.version}") if self.has else None
 
-    def __init__(self, spark: SparkSession, replay: bool = False):
-        self.spark, self.replay, self.rows, self.tick, self.late, self.done = spark, replay, None, 0, 0, set()
+    @property
+    def waiting(self) -> DataFrame:
+        got = self.spark.read.schema(self.EDGE)
+        return got.parquet(f"{self.path}/open-{self.version}") if self.waits else self.spark.createDataFrame([], self.EDGE)
 
     def advance(self, edges: DataFrame, batch: int) -> None:
-        if batch in self.done:
+        if batch <= self.batch:
             return
-        edges = stored(edges, "ticks")
-        fresh = edges.filter(F.col("t") > self.tick)
-        behind = edges.filter(F.col("t") <= self.tick)
-        n, since = behind.agg(F.count(F.lit(1)), F.min("t")).first()
-        self.late += n
-        if n and self.replay and self.rows is not None:
-            self.rows = stored(forest.append(self.rows, links.build_links_cc(behind), since), "forest")
-        top = fresh.agg(F.max("t")).first()[0]
-        if top is not None:
+        arrived = stored(edges.select("u", "v", "t").distinct(), "ticks")
+        n, since = arrived.filter(F.col("t") <= self.tick).agg(F.count(F.lit(1)), F.min("t")).first()
+        top = arrived.agg(F.max("t")).first()[0]
+        self._step(arrived, batch, n, since, max(self.seen, top or 0) - self.delay, max(self.seen, top or 0))
+
+    def close(self) -> None:
+        """The stream has ended: all ticks are closed."""
+        if self.waits:
+            self._step(self.spark.createDataFrame([], self.EDGE), self.batch + 1, 0, None, self.seen, self.seen)
+
+    def _step(self, arrived: DataFrame, batch: int, late: int, since: int | None, until: int, seen: int) -> None:
+        old, closed = self.rows, max(self.tick, until)
+        due = self.waiting.unionByName(arrived.filter(F.col("t") > self.tick))
+        rows, swept = old, False
+        if late and self.replay and rows is not None:
+            rows, swept = forest.append(rows, links.build_links_cc(arrived.filter(F.col("t") <= self.tick)), since), True
+        fresh = stored(due.filter(F.col("t") <= closed).distinct(), "closed")
+        if not fresh.isEmpty():
             lk = links.build_links_cc(fresh)
-            self.rows = stored(forest.expire(lk, 1) if self.rows is None else forest.append(self.rows, lk), "forest")
-            self.tick = top
-        self.done.add(batch)
+            rows, swept = forest.expire(lk) if rows is None else forest.append(stored(rows, "forest") if swept else rows, lk), True
+        version = self.version + 1
+        if rows is not None:
+            rows.write.mode("overwrite").parquet(f"{self.path}/forest-{version}")
+        due.filter(F.col("t") > closed).distinct().write.mode("overwrite").parquet(f"{self.path}/open-{version}")
+        now = {"version": version, "batch": batch, "tick": closed, "seen": seen, "late": self.late + late, "has": rows is not None, "waits": True}
+        self.spark.createDataFrame([(json.dumps(now),)], "manifest string").coalesce(1).write.mode("append").text(f"{self.path}/manifest")
+        for name, value in now.items():
+            setattr(self, name, value)
 
 
 def replayed_components(spark: SparkSession, d: str, t_max: int):
-    """Historical components over the hand-off graph, fed tick by tick by a stream of its edges."""
+    """Historical components over the hand-off graph, swept batch by batch as its edges arrive; files come in no order, a day's delay and replay make up for it."""
     from ..plans.engine import HistoricalComponents, _build_index
 
     path = shared_dir(spark, "edge-stream")
     e = graph.canonical(tables._handoffs(spark, d).withColumn("t", hour_tick("ts")), "handoff")
     e.repartitionByRange(5, "t").write.parquet(path)
-    state = ForestState(spark)
+    state = ForestState(spark, delay=24, replay=True)
     stream = spark.readStream.schema("graph string, u long, v long, t int").option("maxFilesPerTrigger", 1).parquet(path)
-    # Files are of rising ticks and no tick is in two, so a batch holds closed ticks only.
-    waiting: dict[int, str] = {}
-
-    def keep(batch: DataFrame, number: int) -> None:
-        waiting[number] = shared_dir(spark, "batch")
-        batch.write.parquet(waiting[number])
-
-    _drain(stream, keep)
-    order = sorted((spark.read.schema("graph string, u long, v long, t int").parquet(p).agg(F.min("t")).first()[0] or 0, n, p) for n, p in waiting.items())
-    for _, number, p in order:
-        state.advance(spark.read.schema("graph string, u long, v long, t int").parquet(p), number)
+    _drain(stream, state.advance)
+    state.close()
     return HistoricalComponents(state.rows, t_max, _build_index("stab", state.rows, t_max, "dyadic"))
 
 
@@ -105,6 +138,24 @@ def first_seen(spark: SparkSession, d: str) -> DataFrame:
     return _collected(e.select("event_type", "user_id"), "append").groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
 
 
+def running_counts(spark: SparkSession, d: str, mode: str) -> DataFrame:
+    """Events per type and the last event id, as of the end of the stream. ``complete``: each batch has the whole result; ``update``: what changed, of which the
+    last word of each type holds."""
+    path = shared_dir(spark, "sink")
+    counts = events(spark, d).groupBy("event_type").agg(F.count(F.lit(1)).alias("events"), F.max("event_id").alias("last_id"))
+    _drain(counts, lambda batch, n: batch.withColumn("batch", F.lit(n)).write.mode("overwrite" if mode == "complete" else "append").parquet(path), mode)
+    told = spark.read.schema("event_type string, events long, last_id long, batch long").parquet(path)
+    last = told.groupBy("event_type").agg(F.max("batch").alias("batch"))
+    return told.join(last, ["event_type", "batch"]).select("event_type", "events", "last_id")
+
+
+def joined_counts(spark: SparkSession, d: str) -> DataFrame:
+    """Stream against static table: events per nation of the customer that has the user's number."""
+    c = table(spark, d, "customer").select(F.col("c_custkey").alias("user_id"), F.col("c_nationkey").alias("nation"))
+    j = events(spark, d).join(c, "user_id").select("nation", "event_id")
+    return _collected(j, "append").groupBy("nation").agg(F.count(F.lit(1)).alias("events"))
+
+
 def sessions(spark: SparkSession, d: str) -> DataFrame:
     """Sessions of users (gap of 30 minutes): interval edges between a user and what it did."""
     e = events(spark, d)

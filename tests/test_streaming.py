@@ -47,3 +47,26 @@ def test_state_holds_the_forest(spark, events):
     said = lambda x, t: sorted(zip(x.k, x.u, x.v, x[t], x.tau))
     assert said(got, "t") == said(want, "t1")
     assert all((g.tau == LIVE).sum() < 24 and (g.tau < LIVE).any() for _, g in got.groupby("k"))
+
+
+def test_state_goes_on_after_a_restart(spark, tmp_path):
+    """Batches out of order, one of them twice, each by a new state object on the same folder: the forest of all edges."""
+    r = np.random.default_rng(9)
+    edges = sorted({(int(min(a, b)), int(max(a, b)), int(t)) for a, b, t in zip(r.integers(0, 12, 300), r.integers(12, 24, 300), r.integers(1, 41, 300))})
+    batches = [[e for e in edges if lo < e[2] <= hi] for lo, hi in ((0, 10), (20, 30), (10, 20), (30, 40))]
+    path = str(tmp_path / "state")
+    for n, rows in enumerate(batches):
+        for _ in range(2):  # the second time is known by its number
+            incremental.ForestState(spark, path, delay=3, replay=True).advance(spark.createDataFrame(rows, "u long, v long, t int"), n)
+    state = incremental.ForestState(spark, path, delay=3, replay=True)
+    assert state.late > 0 and state.tick == 37 and {x.t for x in state.waiting.collect()} == {38, 39, 40}
+    state.close()
+    links = spark.createDataFrame([(0, u, v, t, t) for u, v, t in edges], "k int, u long, v long, t1 int, t2 int")
+    assert sorted(map(tuple, incremental.ForestState(spark, path).rows.collect())) == sorted(map(tuple, forest.expire(links, 1).collect()))
+
+
+def test_late_edges_are_left_out_without_replay(spark):
+    state = incremental.ForestState(spark)
+    state.advance(spark.createDataFrame([(1, 2, 5)], "u long, v long, t int"), 0)
+    state.advance(spark.createDataFrame([(1, 3, 4), (2, 3, 6)], "u long, v long, t int"), 1)
+    assert state.late == 1 and {(x.u, x.v) for x in state.rows.collect()} == {(1, 2), (2, 3)}
