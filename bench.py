@@ -32,6 +32,7 @@ def main() -> None:
     from cohist.operators import baselines, forest, graph, links
     from cohist.operators.index import FlatForestIndex, RangeTreeIndex, StabTreeIndex
     from cohist.operators.models import ConnectedComponents, KCore, components
+    from cohist.plans.engine import share_ks
     from cohist.plans.queries import T_MAX
     from cohist.session import ship, stored
     from cohist.sources import tables
@@ -75,16 +76,20 @@ def main() -> None:
                 run(f"probe_start_walk_{g}_len{pct}", lambda: walk.probe(q).agg(F.count(F.lit(1))).first())
             costs = stab.costs(few).unionByName(walk.costs(few).withColumnRenamed("ticks_walked", "nodes_visited"))
             sizes["costs_handoff"] = {r["method"]: [r["n"], r["x"]] for r in costs.groupBy("method").agg(F.avg("nodes_visited").alias("n"), F.avg("points_examined").alias("x")).collect()}
-    small = stored(tables.graph(spark, d.replace("sf0.1", "sf0.01"), "handoff"), "edges")
-    times = run("build_core_times", lambda: stored(links.core_times(small, [7, 21], 720), "times"))
-    hub = run("build_core_forest", lambda: stored(forest.expire(links.core_links_hub(times), 1), "forest"))
+    core = stored(tables.graph(spark, d, "handoff"), "edges")
+    ks = share_ks(core, (10, 30))
+    both, k = sorted(set(ks.values())), ks[30]
+    times = run("build_core_times", lambda: stored(links.core_times(core, both, 720, 2 * cpus), "times"))
+    hub = run("build_core_forest", lambda: stored(forest.expire(links.core_links_hub(times)), "forest"))
     stab = run("build_core_stab", lambda: StabTreeIndex.build(hub, 720))
-    windows_ = run("build_core_window", lambda: baselines.CoreWindowIndex.build(times, [7, 21]))
-    kq = stored(graph.uniform_windows(spark, 200, 720).withColumn("k", F.lit(21)), "windows")
+    windows_ = run("build_core_window", lambda: baselines.CoreWindowIndex.build(times, both))
+    kq = stored(graph.uniform_windows(spark, 200, 720).withColumn("k", F.lit(k)), "windows")
     run("query_core_stab", lambda: stab.probe(kq).select("qid", "v").distinct().count())
     run("query_core_time", lambda: baselines.CoreTimeIndex(times).members(kq).count())
     run("query_core_window", lambda: windows_.members(kq).count())
-    run("query_core_online", lambda: baselines.online_scan(small, KCore(None), kq).count())
+    few = kq.limit(20)
+    run("query_core_online_20", lambda: baselines.online_scan(core, KCore(None), few).count())
+    sizes["core_handoff"] = {"ks": both, "times": times.count(), "links": hub.count(), "windows": windows_.rows.count()}
     print(json.dumps({"metric": "historical_cohesion_total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": os.path.basename(d), "sizes": sizes}))
 
 
