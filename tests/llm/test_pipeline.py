@@ -57,6 +57,45 @@ def test_edited_copies_go(spark):
     assert 160 < len(want) < 290 and sorted(got) == sorted(want | {1000})
 
 
+@pytest.mark.parametrize("tile", [1024, 24, 8])
+def test_groups_of_any_size_against_all_pairs(spark, tile):
+    """Components by tiles and mapped sets are those of all pairs, in groups below and above what a tile holds."""
+    from cohist.llm import near_copies
+
+    r, rows = np.random.default_rng(12), []
+    for g, n in enumerate((70, 30, 3, 2, 2)):
+        base = [f"g{g}w{x}" for x in r.integers(0, 400, 120)]
+        for i in range(n):
+            copy = list(base)
+            for at in r.integers(0, 120, int(r.integers(0, 5))):
+                copy[at] = f"x{g}-{i}-{at}"
+            rows.append((len(rows), " ".join(copy)))
+    rows += [(len(rows) + i, t) for i, t in enumerate(["", "  ", "one", "one", "two words"])]
+    d = spark.createDataFrame(rows, "row_hash long, text string")
+    prints = near_copies.prints(d)
+    got = {x.row_hash: x.label for x in prints.select("row_hash", "fp").join(near_copies.classes(prints, d, tile=tile), "fp").collect()}
+    sets = [{tuple(t.split()[i : i + 5]) for i in range(max(1, len(t.split()) - 4))} if t.split() else set() for _, t in rows]
+    label = list(range(len(rows)))
+    for i in range(len(rows)):
+        for j in range(i):
+            if sets[i] == sets[j] or sets[i] and sets[j] and len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j]):
+                old, new = label[i], label[j]
+                label = [new if x == old else x for x in label]
+    want, said = {}, {}
+    for i, x in enumerate(label):
+        want.setdefault(x, set()).add(i)
+        said.setdefault(got[i], set()).add(i)
+    assert sorted(map(sorted, want.values())) == sorted(map(sorted, said.values()))
+
+
+def test_rows_alike_in_some_columns(spark):
+    """Rows with one id and text, equal or different elsewhere, are one group: one row stays."""
+    text = "some words that are said more than once in this table of rows"
+    rows = [(1, text, "en", "a", 5), (1, text, "en", "a", 5), (1, text, "en", "a", 6), (2, text, "en", "a", 5), (3, "quite another text with other words in it", "en", "a", 5), (3, "quite another text with other words in it", "en", "a", 5)]
+    got = stage("near_duplicates")(spark, spark.createDataFrame(rows, DOCS), "").collect()
+    assert sorted(r.doc_id for r in got) == [1, 3]
+
+
 def test_secrets_are_masked(spark, docs):
     extra = spark.createDataFrame([(99, "my password=hunter2hunter2 ok", "en", "a", 29)], DOCS)
     out = {r.doc_id: r for r in stage("secrets")(spark, docs.select(*extra.columns).unionByName(extra), "").collect()}
