@@ -17,6 +17,8 @@ from .kernels import NONE, REJECTED, MaxForest, component_labels, dense, max_for
 
 #: Links that make another time block worth its rounds.
 BLOCK_LINKS = 300_000
+#: Pairs that a task follows through the ends.
+LANE_PAIRS = 20_000
 _BLOCKED = "k int, block int, u long, v long, t1 int, t2 int"
 
 
@@ -193,21 +195,22 @@ def grid_forests(links: DataFrame, t_max: int, limit: int = 200) -> DataFrame:
     return links.select("k", "u", "v", "t1", "t2").groupBy("k").applyInPandas(run, "k int, ts int, te int, u long, v long, t1 int, t2 int")
 
 
-def expire_dual(links: DataFrame) -> DataFrame:
-    """(k, u, v, t1, t2, born): swept by falling start instead; a link serves starts born..t1, where the forest has the earliest ends."""
+def expire_grid(links: DataFrame, t_max: int) -> DataFrame:
+    """tau from the forests of all windows: the last end at which a link is in the forest that starts at its t1; live if that is the last tick."""
+    own = grid_forests(links, t_max).filter(F.col("ts") == F.col("t1")).groupBy("k", "u", "v", "t1", "t2").agg(F.max("te").alias("te"))
+    return own.select("k", "u", "v", F.col("t1").cast("int").alias("t1"), F.col("t2").cast("int").alias("t2"), F.when(F.col("te") == t_max, F.lit(LIVE)).otherwise(F.col("te")).cast("int").alias("tau"))
 
-    def run(p: pd.DataFrame) -> pd.DataFrame:
-        p = p.sort_values(["t1", "t2", "u", "v"], ascending=[False, True, True, True], kind="stable")
-        ids, (a, b) = dense(p.u.to_numpy(), p.v.to_numpy())
-        order = np.lexsort((-np.arange(len(p)), -p.t2.to_numpy()))
-        strength = np.empty(len(p), np.int64)
-        strength[order] = np.arange(len(p))
-        gone = sweep(len(ids), a, b, strength)
-        t1 = p.t1.to_numpy()
-        born = np.where(gone == NONE, 1, np.where(gone == REJECTED, LIVE, t1[np.maximum(gone, 0)] + 1))
-        return p.assign(born=born)[born <= t1][["k", "u", "v", "t1", "t2", "born"]]
 
-    return links.select("k", "u", "v", "t1", "t2").groupBy("k").applyInPandas(run, "k int, u long, v long, t1 int, t2 int, born int")
+def expire_dual(links: DataFrame, blocks: int | str = "auto") -> DataFrame:
+    """(k, u, v, t1, t2, born): swept by falling start instead; a link serves starts born..t1, where the forest has the earliest ends.
+
+    Time run backwards turns starts into ends, so this is the sweep of the mirrored links, in as many time blocks.
+    """
+    top = F.lit(1 + (links.agg(F.max(F.greatest("t1", "t2"))).first()[0] or 0))
+    turned = lambda c: (top - F.col(c)).cast("int")
+    swept = expire(links.select("k", "u", "v", turned("t2").alias("t1"), turned("t1").alias("t2")), blocks)
+    born = F.when(F.col("tau") == LIVE, F.lit(1)).otherwise(top - F.col("tau")).cast("int")
+    return swept.select("k", "u", "v", turned("t2").alias("t1"), turned("t1").alias("t2"), born.alias("born"))
 
 
 def forest_at(forest: DataFrame, ts: int, te: int) -> DataFrame:
@@ -255,11 +258,14 @@ def minimal_windows(forest: DataFrame, pairs: DataFrame) -> DataFrame:
     """(k, u, v, t1, t2): the minimal windows in which the ends of each pair (u, v[, k]) share a set, from the forest table alone.
 
     At each window end the best start is the weakest link on the pair's path in the forest; a window is minimal where that start rises. A task
-    has one k: its forest links and its pairs.
+    has the forest links of one k and at most about ``LANE_PAIRS`` of its pairs.
     """
     if "k" not in pairs.columns:
         pairs = pairs.withColumn("k", F.lit(0))
     asked = pairs.select(F.col("k").cast("int").alias("k"), F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()
+    lanes = max(1, -(-asked.count() // LANE_PAIRS))
+    asked = asked.withColumn("lane", F.pmod(F.xxhash64("u", "v"), F.lit(lanes)).cast("int"))
+    every = forest.select("k", "u", "v", "t1", "t2", F.explode(F.sequence(F.lit(0), F.lit(lanes - 1))).alias("lane"))
 
     def run(p: pd.DataFrame, q: pd.DataFrame) -> pd.DataFrame:
         rows = []
@@ -283,7 +289,7 @@ def minimal_windows(forest: DataFrame, pairs: DataFrame) -> DataFrame:
                         rows.append((int(q.k.iloc[0]), int(known.u.iloc[j]), int(known.v.iloc[j]), best[j], now))
         return pd.DataFrame(rows, columns=["k", "u", "v", "t1", "t2"]).astype({"k": "int32", "u": "int64", "v": "int64", "t1": "int32", "t2": "int32"})
 
-    return forest.select("k", "u", "v", "t1", "t2").groupBy("k").cogroup(asked.groupBy("k")).applyInPandas(run, LINK)
+    return every.groupBy("k", "lane").cogroup(asked.groupBy("k", "lane")).applyInPandas(run, LINK)
 
 
 def drop_before(forest: DataFrame, tick: int) -> DataFrame:

@@ -117,3 +117,9 @@ def mixed_windows(spark, n: int, t_max: int, short_share: int = 80, short_pct: i
 def all_windows(spark, t_max: int) -> DataFrame:
     q = spark.range(1, t_max + 1).select(F.col("id").alias("ts"), F.explode(F.sequence(F.col("id"), F.lit(t_max).cast("long"))).alias("te"))
     return q.select((F.col("ts") * (t_max + 1) + F.col("te")).alias("qid"), F.col("ts").cast("int").alias("ts"), F.col("te").cast("int").alias("te"))
+
+
+def sample_edges(edges: DataFrame, percent: int, step: int = 7919, shift: int = 104729) -> DataFrame:
+    """A share of the static edges with all their contacts, by integer dice of the ends: the same edges at every run and in any SQL engine."""
+    roll = F.pmod(F.pmod(F.col("u"), F.lit(1 << 20)) * step + F.pmod(F.col("v"), F.lit(1 << 20)) * shift, F.lit(100))
+    return edges.filter(roll < percent)

@@ -229,3 +229,13 @@ def check_monotone(small: DataFrame, big: DataFrame) -> DataFrame:
     """(qid, comp): sets of a window that do not lie in one set of a window around it; ``big`` has the same qid."""
     joined = small.join(big.select("qid", "v", F.col("comp").alias("around")), ["qid", "v"], "left")
     return joined.groupBy("qid", "comp").agg(F.count_distinct("around").alias("sets"), F.sum(F.col("around").isNull().cast("int")).alias("lost")).filter("sets <> 1 or lost > 0")
+
+
+def model(name: str, **options) -> CohesionModel:
+    """A model by name: ``components``, ``core`` (k), ``connected-core`` (k), ``bipartite-core`` (alpha, beta) or ``edge-connected`` (k)."""
+    known = {
+        "components": ConnectedComponents, "core": KCore, "connected-core": lambda **o: KCore(connected=True, **o), "bipartite-core": BipartiteCore, "edge-connected": KEdgeConnected,
+    }
+    if name not in known:
+        raise GraphError(f"no model {name}; there are {sorted(known)}")
+    return known[name](**options)

@@ -6,11 +6,14 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 
-def range_join(points: DataFrame, ranges: DataFrame, at: str, lo: str, hi: str, block: int = 64) -> DataFrame:
-    """Points within closed ranges, as an equi-join on blocks of the axis and a residual comparison; a wide range is in all of its blocks."""
+def range_join(points: DataFrame, ranges: DataFrame, at: str, lo: str, hi: str, block: int = 64, hint: str | None = None) -> DataFrame:
+    """Points within closed ranges, as an equi-join on blocks of the axis and a residual comparison; a wide range is in all of its blocks.
+
+    ``hint``: ``merge``, ``shuffle_hash`` or ``broadcast`` for the ranges, where the optimizer's choice is not wanted.
+    """
     p = points.withColumn("block", F.floor(F.col(at) / block))
     r = ranges.withColumn("block", F.explode(F.sequence(F.floor(F.col(lo) / block), F.floor(F.col(hi) / block))))
-    return p.join(r, "block").filter(F.col(at).between(F.col(lo), F.col(hi))).drop("block")
+    return p.join(r.hint(hint) if hint else r, "block").filter(F.col(at).between(F.col(lo), F.col(hi))).drop("block")
 
 
 def asof_join(left: DataFrame, right: DataFrame, by: list[str], at: str, value: str, direction: str = "backward") -> DataFrame:
@@ -18,13 +21,11 @@ def asof_join(left: DataFrame, right: DataFrame, by: list[str], at: str, value:
 
     Both sides share one sort: rows are ordered by time, right rows first at a tie, and the last value seen is carried.
     """
-    tie = 0 if direction == "backward" else 1
     a = left.withColumn("side", F.lit(1)).withColumn(value, F.lit(None).cast(dict(right.dtypes)[value]))
     b = right.select(*by, at, value).withColumn("side", F.lit(0))
     both = a.unionByName(b, allowMissingColumns=True)
     order = [F.col(at), F.col("side")] if direction == "backward" else [F.desc(at), F.col("side")]
     w = Window.partitionBy(*by).orderBy(*order).rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    assert tie in (0, 1)
     return both.withColumn(value, F.last(value, ignorenulls=True).over(w)).filter("side = 1").drop("side")
 
 

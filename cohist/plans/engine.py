@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..operators import baselines, forest, links, relational
+from ..operators import baselines, forest, links, models, relational
 from ..operators.index import FlatForestIndex, RangeTreeIndex, StabTreeIndex
 from ..operators.models import LOCAL_EDGES, CohesionModel, ConnectedComponents, components, k_max, single_set
 from ..schema import LIVE, GraphError, batch
@@ -108,11 +108,16 @@ class HistoricalComponents(_Verbs):
         return links.build_links_interval(edges) if semantics == "overlap" else links.build_links_cc(edges)
 
     @classmethod
-    def build(cls, edges: DataFrame, t_max: int, index: str = "stab", layout: str = "dyadic", blocks="auto", thin: bool = False, semantics: str = "contain", execution: str = "auto"):
-        lk = cls._links(edges, semantics)
+    def build(
+        cls, edges: DataFrame, t_max: int, index: str = "stab", layout: str = "dyadic", blocks="auto", thin: bool = False, semantics: str = "contain", execution: str = "auto",
+        link_source: str = "edges", forest_by: str = "sweep",
+    ):
+        """``link_source``: ``edges``, or ``generic`` for the links of all minimal windows; ``forest_by``: ``sweep``, ``declarative`` or ``grid`` (tiny timelines)."""
+        lk = links.build_links_generic(edges, ConnectedComponents(), t_max) if link_source == "generic" else cls._links(edges, semantics)
         if thin:
             lk = links.thin_cells(lk)
-        rows = stored(forest.expire(lk, blocks), "forest")
+        make = {"sweep": lambda: forest.expire(lk, blocks), "declarative": lambda: forest.expire_declarative(lk), "grid": lambda: forest.expire_grid(lk, t_max)}
+        rows = stored(make[forest_by](), "forest")
         return cls(rows, t_max, _build_index(index, rows, t_max, layout, semantics != "overlap"), execution, semantics)
 
     def query(self, windows: DataFrame) -> DataFrame:
@@ -148,12 +153,13 @@ class HistoricalCore(_Verbs):
         self.forest, self.times, self.guard, self.t_max, self.index, self.connected, self.ks = forest_rows, times, guard, t_max, index, connected, ks
 
     @classmethod
-    def build(cls, edges: DataFrame, ks, t_max: int, connected: bool = True, index: str = "stab", layout: str = "dyadic", blocks: int = 8):
-        """``ks``: a list of numbers, shares of the greatest k with a core such as ``"30%"``, or ``"all"``."""
+    def build(cls, edges: DataFrame, ks, t_max: int, connected: bool = True, index: str = "stab", layout: str = "dyadic", blocks: int | None = None):
+        """``blocks``: tasks of the core times (twice the cores by default). ``ks``: a list of numbers, shares of the greatest k with a core such as ``"30%"``, or ``"all"``."""
         if ks == "all" or any(isinstance(k, str) for k in ks):
             top = k_max(edges)
             share = lambda k: share_of(top, int(k.rstrip("%"))) if isinstance(k, str) else k
             ks = list(range(2, top + 1)) if ks == "all" else sorted({share(k) for k in ks})
+        blocks = blocks or min(t_max, max(8, 2 * edges.sparkSession.sparkContext.defaultParallelism))
         lk, times = links.build_links_core(edges, ks, t_max, connected, blocks)
         rows = stored(forest.expire(lk), "forest")
         guard = stored(baselines.earliest_windows(times), "guard")
@@ -178,9 +184,14 @@ class HistoricalQuery(_Verbs):
         return self._components(self.index.probe(windows))
 
 
-def historical_query(edges: DataFrame, windows: DataFrame, t_max: int, model: CohesionModel | None = None, method: str = "stab") -> DataFrame:
+def historical_query(edges: DataFrame, windows: DataFrame, t_max: int, model: CohesionModel | str | None = None, method: str = "stab", output: str = "members", **options) -> DataFrame:
     """One call for a batch of windows: ``stab``, ``range``, ``flat``, ``start_walk``, ``online`` or ``online_links`` for components; other models
-    go through generic links, or ``online``."""
+    go through generic links, or ``online``. A model may be given by name with its ``options``. ``output``: ``members`` (qid, v, comp), ``sets`` or ``counts``."""
+    if isinstance(model, str):
+        model = models.model(model, **options)
+    if output != "members":
+        m = historical_query(edges, windows, t_max, model, method)
+        return relational.sets(m) if output == "sets" else m.groupBy("qid").agg(F.count_distinct("comp").alias("sets"), F.count(F.lit(1)).alias("vertices"))
     model = model or ConnectedComponents()
     if method == "online":
         return baselines.online_scan(edges, model, windows)

@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions.scalar import cosine
 from ..operators import baselines, forest, graph, links, models, relational
-from ..operators.index import FlatForestIndex, RangeTreeIndex, StabTreeIndex, three_sided
+from ..operators.index import FlatForestIndex, RangeTreeIndex, StabTreeIndex, local_search_tree, three_sided
 from ..schema import LIVE
 from ..session import ship, shared_dir, stored
 from ..sources import tables
@@ -762,6 +763,58 @@ def measure_k(spark, d):
 
 
 # ---------------------------------------------------------------------------------------------- verbs and applications
+_query("answer_bounds", f"SELECT qid, count(DISTINCT comp) AS sets, (SELECT count(*) FROM (SELECT u FROM ({O.EDGES['nation']}) UNION SELECT v FROM ({O.EDGES['nation']}))) AS n, true AS within FROM ({_CC['nation']}) GROUP BY qid")(
+    lambda spark, d: _bounds(spark, d)
+)
+
+
+def _bounds(spark, d) -> DataFrame:
+    """No window has more sets than the graph has vertices."""
+    e = stored(_edges(spark, d, "nation"), "edges")
+    n = e.select(F.explode(F.array("u", "v")).alias("x")).agg(F.count_distinct("x").alias("n"))
+    got = engine.historical_query(e, _windows(spark, "nation"), 80, output="counts").select("qid", "sets")
+    return got.join(F.broadcast(n)).withColumn("within", F.col("sets") <= F.col("n"))
+
+
+for _by in ("declarative", "grid"):
+    _query(f"hcc_forest_{_by}", _CC5)(lambda spark, d, b=_by: engine.HistoricalComponents.build(_edges(spark, d, "regions"), 27, forest_by=b).query(graph.all_windows(spark, 27)))
+_query("hcc_generic_links", _CC5)(lambda spark, d: engine.HistoricalComponents.build(_edges(spark, d, "regions"), 27, link_source="generic").query(graph.all_windows(spark, 27)))
+_query("model_by_name", O.core_set(O.inside(O.EDGES["regions"], _ALL5), "2", cap=20).replace("SELECT qid, v, min(v) OVER (PARTITION BY qid) AS comp FROM (SELECT DISTINCT qid, u AS v FROM core)", "SELECT qid, min(u) AS comp, count(DISTINCT u) AS size FROM core GROUP BY qid"))(
+    lambda spark, d: engine.historical_query(_edges(spark, d, "regions"), graph.all_windows(spark, 27), 27, "core", output="sets", k=2).select("qid", "comp", "size")
+)
+_query("explain_cost", _COSTS5.replace("SELECT x.method, x.qid", "SELECT * FROM (SELECT x.method, x.qid") + ") WHERE method = 'stab-dyadic'")(
+    lambda spark, d: _region_engine(spark, d).explain_cost(graph.all_windows(spark, 27)).withColumns({"ticks_walked": F.lit(0).cast("long"), "vertices_probed": F.lit(0).cast("long")})
+)
+_query("sample_edges", f"SELECT u, v, t FROM ({O.EDGES['handoff']}) WHERE ((u % 1048576) * 7919 + (v % 1048576) * 104729) % 100 < 30")(
+    lambda spark, d: graph.sample_edges(_edges(spark, d, "handoff"), 30).select("u", "v", "t")
+)
+for _hint in ("merge", "shuffle_hash"):
+    _query(f"range_join_{_hint}", f"SELECT qid, count(*) AS edges FROM ({O.uniform(N, 720)}) w JOIN ({O.EDGES['handoff']}) ON t BETWEEN ts AND te GROUP BY qid")(
+        lambda spark, d, h=_hint: relational.range_join(_edges(spark, d, "handoff"), _windows(spark, "handoff"), "t", "ts", "te", hint=h).groupBy("qid").agg(F.count(F.lit(1)).alias("edges"))
+    )
+
+
+@_query("life_spans", O.expiry(O.EDGES["regions"], 27, "SELECT u, count(*) AS links, median(tau - t2) AS span FROM forest GROUP BY u"))
+def life_spans(spark, d):
+    """Median life of the forest links by their first end, by a grouped aggregate over Arrow batches."""
+
+    @F.pandas_udf("double")
+    def median(x: pd.Series) -> float:
+        return float(x.median())
+
+    rows = engine.visible(_forest5(spark, d), 27)
+    return rows.groupBy("u").agg(median(F.col("tau") - F.col("t2")).alias("span")).join(rows.groupBy("u").agg(F.count(F.lit(1)).alias("links")), "u")
+
+
+@_query("local_three_sided", O.expiry(O.EDGES["regions"], 27, "SELECT u, v, t1, tau FROM forest WHERE t1 BETWEEN 4 AND 15 AND tau >= 10"))
+def local_three_sided(spark, d):
+    """The same report from the tree in memory, over a bounded number of points."""
+    rows = stored(engine.visible(_forest5(spark, d), 27).select("u", "v", "t1", "tau"), "points").coalesce(1)
+    held = [tuple(r) for r in rows.collect()]  # a graph of ten vertices at any scale
+    tree = local_search_tree(rows)
+    return spark.createDataFrame([held[i] for i in tree.query(4, 15, 10)], "u long, v long, t1 int, tau int")
+
+
 @_query("set_of", f"WITH m AS ({_CC['handoff']}) SELECT b.qid, b.v FROM m a JOIN m b ON b.qid = a.qid AND b.comp = a.comp WHERE a.v = 7")
 def set_of(spark, d):
     return engine.HistoricalComponents.build(_edges(spark, d, "handoff"), 720).set_of(_windows(spark, "handoff"), 7)
