@@ -4,7 +4,7 @@ Each match of the splitting pattern is encoded by itself, special tokens are ord
 A long text is cut before the library sees it, at positions where a match must end: a white-space character that follows
 another character starts a match, whatever stands around it. So the ids of the parts, joined, are the ids of the text.
 
-Defined cases: a null text counts as empty; an empty text has no ids (digests of empty strings); repeated rows give
+Defined cases: a null text counts as empty; an empty text has no ids (digests of empty strings); an empty table gives an empty result; repeated rows give
 repeated results; a text without a safe cut is passed whole; white space without end, on which the library's splitter
 overflows its stack, is encoded as the single match that it is; other columns are not read.
 """

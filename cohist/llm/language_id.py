@@ -13,7 +13,7 @@ languages x pieces numbers. Shares of languages are counted over all training do
 Scoring: words are found and hashed a slice of texts at a time, distinct words are scored once and kept in a bounded
 cache, and texts add up the scores of all their words. ``score`` is the posterior probability of the language predicted.
 
-Defined cases: a text that is null or has no letter is ``und`` with score 0, as is any text if no language was learned; a text of any
+Defined cases: an empty table gives an empty result; a text that is null or has no letter is ``und`` with score 0, as is any text if no language was learned; a text of any
 length is read whole; ties go to the language first by code point; repeated rows get equal results; documents with null lang or null text
 are not learned from; other columns are not inputs (and are kept by ``predict``, unless they clash with the names it adds, which win).
 """

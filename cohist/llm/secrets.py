@@ -18,8 +18,8 @@ serial correlation of neighbours. A string is reported when
 
 Offsets are code points, ends exclusive; spans are ordered by start, then by kind in the order of ``KINDS``.
 
-Defined cases: a null text counts as empty and has no spans; a text of any length is scanned whole; repeated rows get equal results; other
-columns are not read (``redact`` keeps them).
+Defined cases: a null text counts as empty and has no spans; a text of any length is scanned whole; an empty table gives an empty result; repeated rows
+get equal results; equal p-values are reported or not together; other columns are not read (``redact`` keeps them).
 """
 
 from __future__ import annotations

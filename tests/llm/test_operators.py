@@ -483,6 +483,111 @@ def test_op6_keys_in_paths():
         assert secrets.scan_text(text)[1] == []
 
 
+def plain_random_spans(text):
+    """The added spans from the definitions, a character and a subset at a time."""
+    letters = secrets._DIGITS_LETTERS
+    taken = [(a, b) for a, _, b in secrets.base_spans(text)]
+    found = []
+    for m in re.finditer(r"[A-Za-z0-9+/_-]{20,}={0,2}", text):
+        run = m.group()
+        parts = [(0, len(run))]
+        if secrets.encoding_of(run) is None:
+            if re.fullmatch(r"[A-Za-z]?[a-z]*|[A-Z]+|[0-9]+|[_/+-]+", run.rstrip("=")):
+                continue
+            parts = sorted({x.span() for more in ("", "+/", "_-") for x in re.finditer(f"[A-Za-z0-9{more}]{{20,}}={{0,2}}", run)})
+        for a, b in parts:
+            known = secrets.encoding_of(run[a:b])
+            if known is None or any(x < m.start() + b and y > m.start() + a for x, y in taken):
+                continue
+            body, alphabet = run[a:b].rstrip("="), known[1]
+            n, k = len(body), len(alphabet)
+            chi = sum((body.count(c) - n / k) ** 2 / (n / k) for c in alphabet)
+            x = [alphabet.index(c) for c in body]
+            up = [v >= k / 2 for v in x]
+            runs, u = 1 + sum(p != q for p, q in zip(up, up[1:])), sum(up)
+            if 0 < u < n:
+                mean = 1 + 2 * u * (n - u) / n
+                var = (mean - 1) * (mean - 2) / (n - 1)
+                z = abs(runs - mean) / var**0.5 if var > 0 else 0
+            else:
+                z = n**0.5
+            middle = sum(x) / n
+            spread = sum((v - middle) ** 2 for v in x)
+            r = sum((v - middle) * (w - middle) for v, w in zip(x, x[1:])) / spread if spread else None
+            serial = abs(r + 1 / n) * n**0.5 if spread else n**0.5
+            tail = lambda t: 0.5 * math.erfc(t / math.sqrt(2))
+            uneven = max(0, (0.075 if k > 20 else 0.135) * k - 1)
+            least = min(tail(secrets._cube_root_z(chi, k - 1)), 2 * tail(z), 2 * tail(serial))
+            found.append((m.start() + a, m.start() + b, least, 1 - tail(secrets._cube_root_z(chi, k - 1, n * uneven))))
+    whole = sum(b - a for a, b, *_ in found) / max(1, len(found))
+    q = [min(1, p * whole / (b - a)) for a, b, _, p in found]
+    # Step-up by its definition: the most that can be taken so that each is within rate x taken / all.
+    most = max([m for m in range(1, len(q) + 1) if sum(v <= 0.01 * m / len(q) for v in q) >= m], default=0)
+    bound = 0.01 * most / max(1, len(q))
+    spans = sorted((a, b) for (a, b, least, _), v in zip(found, q) if most and v <= bound and least >= 0.001)
+    out = []
+    for a, b in spans:
+        if out and a < out[-1][1]:
+            out[-1] = (out[-1][0], max(b, out[-1][1]))
+        else:
+            out.append((a, b))
+    return out
+
+
+def test_op6_added_spans_against_the_definitions(spark):
+    r = np.random.default_rng(21)
+    draw = lambda alphabet, n: "".join(r.choice(list(alphabet), int(n)))
+    kinds = [x for _, x in secrets.ENCODINGS]
+    rows = []
+    for i in range(120):
+        parts = []
+        for _ in range(int(r.integers(1, 6))):
+            parts.append(draw(kinds[int(r.integers(0, 8))], r.integers(15, 70)))
+            parts.append(["some words here", "token: ", draw("aeinrst", 30), "api/v1-beta/" + draw(secrets._DIGITS_LETTERS, 40), "x" * 25, draw("0123456789abcdef", 40)][int(r.integers(0, 6))])
+        rows.append((i, [" ", "", "\n", " é "][i % 4].join(parts), None, None, 0))
+    d = spark.createDataFrame(rows, DOCS).withColumn("spans", F.lit("clash")).withColumn("kind", F.lit(1))
+    got = {x.doc_id: x.spans for x in secrets.digest(d).collect()}
+    some = 0
+    for i, text, *_ in rows:
+        want = plain_random_spans(text)
+        some += len(want)
+        assert [tuple(map(int, x.split(":")[1:])) for x in got[i].split(",") if x.startswith("random")] == want
+    assert some > 50
+    assert secrets.redact(d).columns == d.columns
+
+
+def test_columns_that_clash(spark):
+    """Extra columns named like results change nothing."""
+    rows, _ = vector_rows()
+    d = spark.createDataFrame(rows, VECTORS)
+    clash = d.withColumns({c: F.lit(7) for c in ("query_id", "rank", "score", "x", "cell", "n")})
+    for search in (exact_topk.top_k, inverted_multi_index.nearest_neighbours):
+        assert sorted(map(tuple, search(d).collect())) == sorted(map(tuple, search(clash).collect()))
+    docs = spark.createDataFrame([(1, "some text", "en", "a", 0), (2, "some text", "en", "a", 0)], DOCS)
+    more = docs.withColumns({c: F.lit("z") for c in ("fp", "lang_pred", "score", "mix_size", "target", "kind", "n_tokens", "held_out", "component_id")})
+    assert sorted(map(tuple, simhash.near_duplicates(docs).collect())) == sorted(map(tuple, simhash.near_duplicates(more).collect()))
+    assert sorted(map(tuple, mixing.taken(docs).collect())) == sorted(map(tuple, mixing.taken(more).collect()))
+    assert sorted(map(tuple, bpe.round_trip(docs).collect())) == sorted(map(tuple, bpe.round_trip(more).collect()))
+    assert sorted(map(tuple, language_id.identify(docs).collect())) == sorted(map(tuple, language_id.identify(more).collect()))
+
+
+def test_op8_long_texts_without_blanks(spark):
+    import tiktoken  # noqa: F401
+
+    texts = ["x" * 70_000, "ab1é" * 20_000, "日本語" * 30_000, "-=" * 40_000]
+    d = spark.createDataFrame([(i, t, None, None, 0) for i, t in enumerate(texts)], DOCS)
+    for r in bpe.round_trip(d).collect():
+        assert r.decoded_sha256 == hashlib.sha256(texts[r.doc_id].encode()).hexdigest() and r.n_tokens > 0
+
+
+def test_op10_very_long_conversation(spark):
+    d = spark.range(20_000).selectExpr("7L AS conv_id", "id AS turn", "concat('p', id % 3) AS role", "repeat('w ', cast(id % 5 AS int)) AS text")
+    got = chat.rotate(d)
+    own = got.filter("perspective = 'p1'").orderBy("seq").collect()
+    assert got.count() == 60_000 and [r.seq for r in own] == list(range(20_000))
+    assert own[0].char_start == 0 and all(a.char_end == b.char_start for a, b in zip(own, own[1:]))
+
+
 def test_op6_error_control():
     p, n = [0.001, 0.004, 0.5, 0.9], [20, 20, 20, 20]
     assert secrets.discoveries(p, n, 0.01) == [True, True, False, False]
