@@ -581,9 +581,13 @@ def _core_grid(spark, d, g: str, ticks: int) -> DataFrame:
     return m.join(w.select("qid", "pct", "share", "k"), "qid").groupBy("pct", "share", "k").agg(F.count(F.lit(1)).alias("vertices"))
 
 
+#: Fewer windows on the graph whose snapshots are large.
+_SHARE_WINDOWS = {"copart": 3}
+
+
 def _share_sql(g: str, ticks: int) -> str:
     e = _coarse(g, ticks)
-    return O.core_set(O.inside(e, f"SELECT w.qid, w.ts, w.te, s.k FROM ({O.uniform(10, ticks)}) w, ({O.shares(e, (30,))}) s", ", k"), "k", cap=60)
+    return O.core_set(O.inside(e, f"SELECT w.qid, w.ts, w.te, s.k FROM ({O.uniform(_SHARE_WINDOWS.get(g, 10), ticks)}) w, ({O.shares(e, (30,))}) s", ", k"), "k", cap=60)
 
 
 for _g, _ticks in (_GRID | {"copart": 80}).items():
@@ -595,7 +599,7 @@ for _g, _ticks in (_GRID | {"copart": 80}).items():
 def _share_core(spark, d, method: str, g: str, ticks: int) -> DataFrame:
     """Random windows with k of 30 % of the greatest."""
     e = _coarse_edges(spark, d, g, ticks)
-    w = graph.uniform_windows(spark, 10, ticks)
+    w = graph.uniform_windows(spark, _SHARE_WINDOWS.get(g, 10), ticks)
     if method == "stab":
         core = engine.HistoricalCore.build(e, ["30%"], ticks, False)
         return core.query(w.withColumn("k", F.lit(core.ks[0])))
