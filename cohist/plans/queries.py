@@ -581,25 +581,28 @@ def _core_grid(spark, d, g: str, ticks: int) -> DataFrame:
     return m.join(w.select("qid", "pct", "share", "k"), "qid").groupBy("pct", "share", "k").agg(F.count(F.lit(1)).alias("vertices"))
 
 
-#: Fewer windows on the graph whose snapshots are large.
-_SHARE_WINDOWS = {"copart": 3}
-
-
 def _share_sql(g: str, ticks: int) -> str:
     e = _coarse(g, ticks)
-    return O.core_set(O.inside(e, f"SELECT w.qid, w.ts, w.te, s.k FROM ({O.uniform(_SHARE_WINDOWS.get(g, 10), ticks)}) w, ({O.shares(e, (30,))}) s", ", k"), "k", cap=60)
+    return O.core_set(O.inside(e, f"SELECT w.qid, w.ts, w.te, s.k FROM ({O.uniform(10, ticks)}) w, ({O.shares(e, (30,))}) s", ", k"), "k", cap=60)
 
 
-for _g, _ticks in (_GRID | {"copart": 80}).items():
+for _g, _ticks in _GRID.items():
     for _m in ("stab", "core_time", "core_window", "online"):
-        if _m == "stab" or _g != "copart":
-            _query(f"hcore_share_{_m}_{_g}", _share_sql(_g, _ticks))(lambda spark, d, m=_m, g=_g, t=_ticks: _share_core(spark, d, m, g, t))
+        _query(f"hcore_share_{_m}_{_g}", _share_sql(_g, _ticks))(lambda spark, d, m=_m, g=_g, t=_ticks: _share_core(spark, d, m, g, t))
+# On the largest graph by months, with a k of its own: finding the greatest k of it is beyond the SQL side.
+for _m in ("stab", "online"):
+    _query(f"hcore_{_m}_copart", O.core_set(O.inside(_coarse("copart", 80), f"SELECT *, CAST(12 AS INTEGER) AS k FROM ({O.uniform(4, 80)})", ", k"), "k", cap=40))(lambda spark, d, m=_m: _copart_core(spark, d, m))
+
+
+def _copart_core(spark, d, method: str) -> DataFrame:
+    e, w = _coarse_edges(spark, d, "copart", 80), graph.uniform_windows(spark, 4, 80).withColumn("k", F.lit(12))
+    return baselines.online_scan(e, models.KCore(None), w, 16) if method == "online" else engine.HistoricalCore.build(e, [12], 80, False).query(w)
 
 
 def _share_core(spark, d, method: str, g: str, ticks: int) -> DataFrame:
     """Random windows with k of 30 % of the greatest."""
     e = _coarse_edges(spark, d, g, ticks)
-    w = graph.uniform_windows(spark, _SHARE_WINDOWS.get(g, 10), ticks)
+    w = graph.uniform_windows(spark, 10, ticks)
     if method == "stab":
         core = engine.HistoricalCore.build(e, ["30%"], ticks, False)
         return core.query(w.withColumn("k", F.lit(core.ks[0])))
