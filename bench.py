@@ -32,7 +32,6 @@ def main() -> None:
     from cohist.operators import baselines, forest, graph, links
     from cohist.operators.index import FlatForestIndex, RangeTreeIndex, StabTreeIndex
     from cohist.operators.models import ConnectedComponents, KCore, components
-    from cohist.plans.engine import share_ks
     from cohist.plans.queries import T_MAX
     from cohist.session import ship, stored
     from cohist.sources import tables
@@ -76,14 +75,15 @@ def main() -> None:
                 run(f"probe_start_walk_{g}_len{pct}", lambda: walk.probe(q).agg(F.count(F.lit(1))).first())
             costs = stab.costs(few).unionByName(walk.costs(few).withColumnRenamed("ticks_walked", "nodes_visited"))
             sizes["costs_handoff"] = {r["method"]: [r["n"], r["x"]] for r in costs.groupBy("method").agg(F.avg("nodes_visited").alias("n"), F.avg("points_examined").alias("x")).collect()}
-    core = stored(tables.graph(spark, d, "handoff"), "edges")
-    ks = share_ks(core, (10, 30))
-    both, k = sorted(set(ks.values())), ks[30]
-    times = run("build_core_times", lambda: stored(links.core_times(core, both, 720, 2 * cpus), "times"))
+    # Core methods on the whole hand-off graph, its hours taken six at a time; k about 10 and 30 % of the greatest at sf0.1.
+    ticks = T_MAX["handoff"] // 6
+    core = stored(graph.coarsen(tables.graph(spark, d, "handoff"), T_MAX["handoff"], ticks), "edges")
+    both, k = [9, 27], 27
+    times = run("build_core_times", lambda: stored(links.core_times(core, both, ticks, 2 * cpus), "times"))
     hub = run("build_core_forest", lambda: stored(forest.expire(links.core_links_hub(times)), "forest"))
-    stab = run("build_core_stab", lambda: StabTreeIndex.build(hub, 720))
+    stab = run("build_core_stab", lambda: StabTreeIndex.build(hub, ticks))
     windows_ = run("build_core_window", lambda: baselines.CoreWindowIndex.build(times, both))
-    kq = stored(graph.uniform_windows(spark, 200, 720).withColumn("k", F.lit(k)), "windows")
+    kq = stored(graph.uniform_windows(spark, 200, ticks).withColumn("k", F.lit(k)), "windows")
     run("query_core_stab", lambda: stab.probe(kq).select("qid", "v").distinct().count())
     run("query_core_time", lambda: baselines.CoreTimeIndex(times).members(kq).count())
     run("query_core_window", lambda: windows_.members(kq).count())
