@@ -44,6 +44,7 @@ def main() -> None:
         start = time.perf_counter()
         out = f()
         seconds[name] = round(time.perf_counter() - start, 3)
+        print(name, seconds[name], file=sys.stderr, flush=True)
         return out
 
     for g in ("trade", "copart", "handoff", "coactive", "nation"):
