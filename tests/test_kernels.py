@@ -66,3 +66,50 @@ def test_k_edge_sets():
 
 def test_steps():
     assert [steps_at([3, 7], [10, 20], t, None) for t in (2, 3, 6, 7, 9)] == [None, 10, 10, 20, 20]
+
+
+def test_core_times_against_all_windows():
+    """Core times of every start, of blocks anywhere on the timeline, are those of peeling every window."""
+    from cohist.operators.links import _steps
+
+    r = np.random.default_rng(5)
+    for _ in range(25):
+        n, m, top = int(r.integers(4, 13)), int(r.integers(5, 120)), int(r.integers(3, 12))
+        lo = int(r.integers(1, top))
+        hi = int(r.integers(lo, top + 1))
+        edges = sorted({(min(a, b), max(a, b), t) for a, b, t in zip(r.integers(0, n, m).tolist(), r.integers(0, n, m).tolist(), r.integers(lo, top + 1, m).tolist()) if a != b})
+        want = set()
+        for k in (1, 2, 3, 4):
+            for ts in range(lo, hi + 1):
+                known = set()
+                for te in range(ts, top + 1):
+                    near = {}
+                    for a, b, t in edges:
+                        if ts <= t <= te:
+                            near.setdefault(a, set()).add(b)
+                            near.setdefault(b, set()).add(a)
+                    while low := [x for x in near if len(near[x]) < k]:
+                        for x in low:
+                            for y in near.pop(x):
+                                near.get(y, set()).discard(x)
+                    want |= {(k, x, ts, te) for x in near if x not in known}
+                    known |= set(near)
+        got = _steps(*(np.array(c) for c in zip(*edges)), lo, hi, [1, 2, 3, 4]) if edges else None
+        assert not edges or {(k, v, ts, ct) for k, v, a, b, ct in got.itertuples(index=False) for ts in range(a, b + 1)} == want
+
+
+def test_core_times_look_at_what_moved_only():
+    """A contact that goes is no reason to look at the whole graph again."""
+    from cohist.operators.kernels import CoreTimes
+
+    n = 3000
+    ring = np.arange(n)
+    a, b = np.concatenate([ring, ring]), np.concatenate([(ring + 1) % n, (ring + 2) % n])
+    never = 2**31 - 1
+    g, contact, looked = CoreTimes(n, a, b, never), np.full(2 * n, 5), []
+    ct = g.by_falling_ends(contact, 2, np.ones(n, bool))
+    assert (ct == 5).all()
+    g.by_falling_ends = lambda *_: looked.append(1)
+    contact[7] = 9
+    ct = g.moved_on(ct, contact, np.array([7]), np.array([5]), 2)
+    assert (ct == 5).all() and not looked
