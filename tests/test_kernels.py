@@ -113,3 +113,21 @@ def test_core_times_look_at_what_moved_only():
     contact[7] = 9
     ct = g.moved_on(ct, contact, np.array([7]), np.array([5]), 2)
     assert (ct == 5).all() and not looked
+
+
+@pytest.mark.parametrize("k", [1, 2, 4])
+def test_thin_cliques_have_the_same_cores(spark, tmp_path, k):
+    """Cores of k and below, and components, of every window are those of all links; large cliques have k links a member at most."""
+    from cohist.operators import baselines, graph, models
+    from cohist.sources import tables
+
+    r = np.random.default_rng(8)
+    rows = [(i, f"2024-01-01 {h:02d}:00:00", int(u), str(e)) for i, (h, u, e) in enumerate(zip(r.integers(0, 6, 120), r.integers(0, 25, 120), r.integers(0, 5, 120)))]
+    d = spark.createDataFrame(rows, "event_id long, ts string, user_id long, event_type string").selectExpr("event_id", "cast(ts AS timestamp_ntz) AS ts", "user_id", "event_type")
+    d.write.parquet(f"{tmp_path}/events.parquet")
+    whole, thin = tables.coactive(spark, str(tmp_path)), tables.coactive_thin(spark, str(tmp_path), k)
+    assert thin.count() < whole.count() or k == 4
+    w = graph.all_windows(spark, 6)
+    for model in (models.ConnectedComponents(), models.KCore(k), models.KCore(k, connected=True)):
+        a, b = (sorted(map(tuple, baselines.online_scan(e, model, w).collect())) for e in (whole, thin))
+        assert a == b and (a or k > 2)
