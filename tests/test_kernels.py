@@ -131,3 +131,31 @@ def test_thin_cliques_have_the_same_cores(spark, tmp_path, k):
     for model in (models.ConnectedComponents(), models.KCore(k), models.KCore(k, connected=True)):
         a, b = (sorted(map(tuple, baselines.online_scan(e, model, w).collect())) for e in (whole, thin))
         assert a == b and (a or k > 2)
+
+
+def test_contacts_are_dealt_once(spark):
+    """Each block gets its own contacts and the first later one of each pair, and no other."""
+    from cohist.operators.links import _dealt
+
+    r = np.random.default_rng(2)
+    rows = [(int(a), 10 + int(b), int(t)) for a, b, t in zip(r.integers(0, 3, 60), r.integers(0, 3, 60), r.integers(0, 24, 60))]
+    bounds, want = [(1, 5), (6, 10), (11, 20)], set()
+    for n, (lo, hi) in enumerate(bounds):
+        for u, v in {x[:2] for x in rows}:
+            own = sorted({t for a, b, t in rows if (a, b) == (u, v) and t >= lo})
+            want |= {(n, u, v, t) for t in [t for t in own if t <= hi] + [t for t in own if t > hi][:1]}
+    got = [tuple(x) for x in _dealt(spark.createDataFrame(rows, "u long, v long, t int"), bounds).collect()]
+    assert len(got) == len(want) and set(got) == want
+
+
+def test_a_scan_passes_on_a_link_a_vertex(spark, monkeypatch):
+    """Windows that share nearly all links do not take them all along; components are those of the links."""
+    from cohist.operators import baselines, graph, models
+
+    r = np.random.default_rng(6)
+    rows = [(0, int(a), 100 + int(b), int(t), int(t)) for a, b, t in zip(r.integers(0, 20, 3000), r.integers(0, 20, 3000), r.integers(1, 7, 3000))]
+    lk, w = spark.createDataFrame(rows, "k int, u long, v long, t1 int, t2 int").distinct(), graph.all_windows(spark, 6)
+    monkeypatch.setattr(baselines, "SCAN_LINKS", 700)
+    assert baselines.contained_stars(lk, w).groupBy("qid").count().agg({"count": "max"}).first()[0] <= 4 * 39
+    want = models.components(lk.join(w, (lk.t1 >= w.ts) & (lk.t2 <= w.te)).select("qid", "u", "v").distinct())
+    assert sorted(map(tuple, baselines.online_links(lk, w).collect())) == sorted(map(tuple, want.collect()))
