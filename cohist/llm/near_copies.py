@@ -3,18 +3,20 @@
 Sets. Words in lower case (A-Z), shingles of ``shingle`` words, each once, as 64-bit hashes; fewer words make one shingle, no words the
 empty set. Equal sets are one from then on.
 
-Fingerprints. Wide SimHash fingerprints (``simhash.wide_fingerprints``, 256 bits): at a similarity of 0.8 they differ in 39 bits with a deviation of 6; pairs
-further apart than ``RADIUS`` (4 deviations; about one link in 30,000 at exactly 0.8, fewer above) are not looked at.
+Fingerprints. Wide SimHash fingerprints (``simhash.wide_fingerprints``, 1,152 bits): at a similarity of 0.8 they differ in 15 % of the bits, texts of eight
+and nine words in 19 %; pairs further apart than ``RADIUS`` bits (25 %, over five deviations above both) are not looked at.
 
-Candidates. 64-bit fingerprints within two bits can be dealt by equal slices; at the distances of a similarity of 0.8 no slices are left that agree, so
-sets are dealt by ``BANDS`` keys of ``ROWS`` min-wise hashes each: two sets of similarity s share a key with probability 1 - (1 - s^ROWS)^BANDS,
-0.9999 at 0.8. What shares a key is cut into tiles of about ``TILE`` fingerprints, and tiles are compared whole, by exclusive-or and bit counts; a
-pair counts under the first key that it shares only. Rows are tiles, never pairs.
+Candidates. As in ``simhash`` the fingerprints are dealt by equal slices of their bits, here ``SLICES`` of 12: pairs that differ in fewer bits than there are
+slices share one for certain; at a similarity of 0.8 two fingerprints share one with probability 1 - (1 - 0.85^12)^96, short of 1 by 10^-6. Sets of up to ``SHORT`` shingles (ten words), whose
+fingerprints differ most, are dealt by 8 of each slice's bits: 10^-8.
+The members of a slice's value are ordered by size, and each is compared, by exclusive-or and bit counts, with those whose size allows the similarity. Fingerprints,
+sizes and slices lie as arrays in the shared folder and tasks map them: no fingerprint is shuffled once a slice. What has a near one under the first slice that the pair
+shares is dealt on, in tiles of about ``TILE``. Rows are members and tiles, never pairs.
 
 Links are candidates with a similarity of ``similar`` or more, counted on the whole sets. In a tile pair one set after the other is held against those
 that are not in its component yet, so a large group of near copies costs about one count a member, and a tile pair returns a spanning forest of its links.
 
-The sets of candidates lie with their sizes, fingerprints and keys as arrays in the shared folder, sorted by set; workers map them. No set moves for
+The sets of candidates lie with their sizes and fingerprints as arrays in the shared folder, sorted by set; workers map them. No set moves for
 a comparison.
 """
 
@@ -24,18 +26,20 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.types import ArrayType, LongType
 
-from .common import dropped, mapped, mix, put, removed, shared_dir, slices, word_hashes, words, written
+from .common import dropped, mapped, mix, put, released, removed, shared_dir, slices, word_hashes, words, written
 from .simhash import components, wide_fingerprints
 
 SHINGLE = 5
 SIMILAR = 0.8
-#: Longs of a wide fingerprint, and the bits in which candidates may differ.
-LONGS = 4
-RADIUS = 62
-BANDS = 24
-ROWS = 5
+#: Longs of a wide fingerprint, its slices, the bits in which candidates may differ, and those of the first ``FIRST`` longs.
+LONGS = 18
+SLICES = LONGS * 64 // 12
+RADIUS = 289
+FIRST, FIRST_RADIUS = 4, 84
+#: Pairs with a smaller set of up to ``SHORT`` shingles and a larger one of up to ``SHORT_TOO`` (none is larger at ``SIMILAR``) are dealt by the low 8 bits of slices.
+SHORT, SHORT_TOO = 6, 7
+COARSE = 4096
 #: Fingerprints of a tile (about), and members up to which all pairs of a group are listed in a task at once.
 TILE = 1024
 SMALL = 16
@@ -43,9 +47,11 @@ SMALL = 16
 MAX_WANTED = 1 << 20
 #: Bytes of the sets in one file.
 SHARD_BYTES = 32 << 20
+#: Fingerprints in one file, those that a task of the comparison holds the slice of (about), and pairs compared at once.
+SHARD_PRINTS = 1 << 17
+HELD = 1 << 20
+PAIRS = 1 << 15
 _STEP = np.uint64(0x9E3779B97F4A7C15)
-_DRAW = np.random.Generator(np.random.PCG64(11)).integers(0, 2**63, (2, BANDS * ROWS), dtype=np.uint64)
-_FLIP, _TIMES = _DRAW[0], _DRAW[1] * np.uint64(2) + np.uint64(1)
 
 
 def shingle_sets(arr: pa.Array, shingle: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
@@ -71,35 +77,35 @@ def shingle_sets(arr: pa.Array, shingle: int = SHINGLE) -> tuple[np.ndarray, np.
     return h, np.concatenate([[0], np.cumsum(np.bincount(own, minlength=len(arr)))]).astype(np.int64)
 
 
-def band_keys(h: np.ndarray) -> np.ndarray:
-    """The keys of one set (not empty)."""
-    low = np.full(BANDS * ROWS, np.iinfo(np.uint64).max, np.uint64)
-    for i in range(0, len(h), 1024):
-        low = np.minimum(low, ((h[i : i + 1024, None] ^ _FLIP) * _TIMES).min(0))
-    low = low.reshape(BANDS, ROWS)
-    key = mix(np.arange(1, BANDS + 1, dtype=np.uint64) * _STEP)
-    for r in range(ROWS):
-        key = mix(key * _STEP + low[:, r])
-    return key
+def bit_slices(sim: np.ndarray) -> np.ndarray:
+    """(fingerprints, ``SLICES``): 12 bits each."""
+    x = np.ascontiguousarray(sim).astype("<u8", copy=False).view(np.uint8).reshape(len(sim), -1, 3).astype(np.uint16)
+    return np.stack([x[:, :, 0] | (x[:, :, 1] & 15) << 8, x[:, :, 1] >> 4 | x[:, :, 2] << 4], 2).reshape(len(sim), -1)
 
 
-def _listed(ends: np.ndarray, x: np.ndarray) -> pa.Array:
-    return pa.ListArray.from_arrays(pa.array(ends.astype(np.int32)), pa.array(x.view(np.int64)))
+def first_shared(both: np.ndarray, coarse) -> np.ndarray:
+    """The first slice that two fingerprints share (``both``: their exclusive-or), ``SLICES`` if none; ``coarse``: by its low 8 bits."""
+    same = bit_slices(both) & np.where(coarse, 255, 4095).astype(np.uint16)[..., None] == 0
+    return np.where(same.any(1), same.argmax(1), SLICES)
+
+
+def apart(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Bits in which two lists of fingerprints differ."""
+    return np.bitwise_count(x ^ y).sum(1, dtype=np.int64)
 
 
 def prints(docs: DataFrame, shingle: int = SHINGLE, text: str = "text") -> DataFrame:
-    """``docs`` without its text and with ``fp`` (equal for equal sets), ``n`` (size) and ``bands`` (keys)."""
+    """``docs`` without its text and with ``fp`` (equal for equal sets), ``n`` (size) and ``sim`` (the bytes of the fingerprint)."""
     rest = [c for c in docs.columns if c != text]
 
     def run(batches):
         for part in slices(batches, text):
             h, at = shingle_sets(part.column(part.schema.get_field_index(text)), shingle)
             kept = [part.column(part.schema.get_field_index(c)) for c in rest]
-            keys, ends = all_keys(h, at)
-            made = [pa.array(names_of(h, at).view(np.int64)), pa.array(np.diff(at)), _listed(ends, keys)]
-            yield pa.RecordBatch.from_arrays([*kept, *made], names=[*rest, "fp", "n", "bands"])
+            sim = pa.array([x.tobytes() for x in wide_fingerprints(h, at, LONGS)], pa.binary())
+            yield pa.RecordBatch.from_arrays([*kept, pa.array(names_of(h, at).view(np.int64)), pa.array(np.diff(at)), sim], names=[*rest, "fp", "n", "sim"])
 
-    return docs.mapInArrow(run, docs.select(*rest).schema.add("fp", "long").add("n", "long").add("bands", ArrayType(LongType())))
+    return docs.mapInArrow(run, docs.select(*rest).schema.add("fp", "long").add("n", "long").add("sim", "binary"))
 
 
 def names_of(h: np.ndarray, at: np.ndarray) -> np.ndarray:
@@ -109,10 +115,103 @@ def names_of(h: np.ndarray, at: np.ndarray) -> np.ndarray:
     return np.where(n > 0, mix(total[at[1:]] - total[at[:-1]] + n.astype(np.uint64)), np.uint64(0))
 
 
-def all_keys(h: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(keys, offsets): none for an empty set."""
-    keys = [band_keys(h[a:b]) for a, b in zip(at[:-1].tolist(), at[1:].tolist()) if b > a]
-    return np.concatenate([np.empty(0, np.uint64), *keys]), np.concatenate([[0], np.cumsum(np.where(np.diff(at) > 0, BANDS, 0))])
+def store_prints(distinct: DataFrame, folder: str, shards: int) -> list[int]:
+    """Write ``distinct`` (fp, n, sim) into ``folder``: by shard the numbers, sizes, fingerprints and slices (an array of each slice). Returns the shards with rows."""
+
+    def keep(batches):
+        shard, fp, n, sim = None, [], [], []
+        for batch in batches:
+            if batch.num_rows:
+                shard = batch.column(0)[0].as_py()
+                fp.append(batch.column(1).to_numpy().view(np.uint64))
+                n.append(batch.column(2).to_numpy())
+                sim.append(np.frombuffer(b"".join(batch.column(3).to_pylist()), np.uint64).reshape(-1, LONGS))
+        if shard is not None:
+            fp, n, sim = (np.concatenate(x) for x in (fp, n, sim))
+            by = np.argsort(fp)
+            for name, x in (("all-fp", fp), ("all-n", n), ("all-sim", sim)):
+                put(folder, f"{name}-{shard:08d}", x[by])
+            put(folder, f"all-slices-{shard:08d}", np.ascontiguousarray(bit_slices(sim[by]).T))
+            yield pa.RecordBatch.from_arrays([pa.array([shard], pa.int32()), pa.array([len(fp)], pa.int64())], names=["shard", "n"])
+        released()
+
+    dealt = distinct.filter("n > 0").select(F.pmod(F.xxhash64("fp"), F.lit(shards)).cast("int").alias("shard"), "fp", "n", "sim").repartitionById(shards, F.col("shard"))
+    done = written(dealt.mapInArrow(keep, "shard int, n long"), "stored")
+    found = sorted(r["shard"] for r in done.collect())
+    dropped(done)
+    return found
+
+
+def _pairs(upto: np.ndarray):
+    """(i, j) with i < j < upto[i], about ``PAIRS`` at a time."""
+    count = np.maximum(upto - np.arange(len(upto)) - 1, 0)
+    ends, a = np.cumsum(count), 0
+    while a < len(count):
+        b = max(a + 1, int(np.searchsorted(ends, ends[a] - count[a] + PAIRS, "right")))
+        if b == a + 1:
+            for c in range(a + 1, int(upto[a]), PAIRS):
+                j = np.arange(c, min(c + PAIRS, int(upto[a])))
+                yield np.full(len(j), a), j
+        elif ends[b - 1] > ends[a] - count[a]:
+            own = count[a:b]
+            i = np.repeat(np.arange(a, b), own)
+            yield i, np.arange(len(i)) - np.repeat(np.cumsum(own) - own, own) + i + 1
+        a = b
+
+
+def _near_in_slice(key: np.ndarray, n: np.ndarray, look, s: int, similar: float) -> np.ndarray:
+    """Which members of slice ``s``, ordered by value and size, are near another one of their value and share no slice with it before. ``look(low, high)``: fingerprints."""
+    hit, order = np.zeros(len(n), bool), key.astype(np.int64) << 40 | n
+    upto = np.searchsorted(order, key.astype(np.int64) << 40 | np.floor(n / similar + 1e-9).astype(np.int64), "right")
+    for i, j in _pairs(upto):
+        x, y = look(int(i[0]), int(i[-1]) + 1), look(int(j.min()), int(j.max()) + 1)
+        left, right = i - i[0], j - j.min()
+        keep = np.flatnonzero(apart(x[left, :FIRST], y[right, :FIRST]) <= FIRST_RADIUS)
+        both = x[left[keep]] ^ y[right[keep]]
+        keep, both = (z[np.bitwise_count(both).sum(1, dtype=np.int64) <= RADIUS] for z in (keep, both))
+        if len(keep):
+            keep = keep[first_shared(both, key[i[keep]] >= COARSE) == s]
+            hit[i[keep]] = hit[j[keep]] = True
+    return hit
+
+
+def members(spark, folder: str, shards: list[int], total: int, similar: float = SIMILAR) -> DataFrame:
+    """(key, fp): by slice and value (``key``) the fingerprints that are near another one of the same key, each pair under the first slice it shares."""
+    ranges = 1 << min(8, max(0, -(-total // HELD) - 1).bit_length())
+
+    def run(batches):
+        for batch in batches:
+            for task in batch.column(0).to_pylist():
+                s, part = divmod(task, ranges)
+                key, place, own, size = [], [], [], []
+                for g, shard in enumerate(shards):
+                    k, n = np.asarray(mapped(folder, f"all-slices-{shard:08d}")[s]), np.asarray(mapped(folder, f"all-n-{shard:08d}"))
+                    fine = np.flatnonzero((n > SHORT) & (k // (4096 // ranges) == part))
+                    coarse = np.flatnonzero((n <= SHORT_TOO) & ((k & 255) // (256 // ranges) == part))
+                    at = np.concatenate([fine, coarse]).astype(np.int32)
+                    key.append(np.concatenate([k[fine], COARSE | k[coarse] & 255]))
+                    place.append(at)
+                    own.append(np.full(len(at), g, np.int32))
+                    size.append(n[at])
+                key, place, own, size = (np.concatenate(x) for x in (key, place, own, size))
+                by = np.lexsort((size, key))
+                key, place, own, size = key[by], place[by], own[by], size[by]
+                sims, fps = ([mapped(folder, f"{name}-{shard:08d}") for shard in shards] for name in ("all-sim", "all-fp"))
+
+                def looked(arrays, at, width=()):
+                    out = np.empty((len(at), *width), np.uint64)
+                    for g in np.unique(own[at]).tolist():
+                        mine = own[at] == g
+                        out[mine] = arrays[g][place[at[mine]]]
+                    return out
+
+                hit = np.flatnonzero(_near_in_slice(key, size, lambda low, high: looked(sims, np.arange(low, high), (LONGS,)), s, similar))
+                if len(hit):
+                    yield pa.RecordBatch.from_arrays([pa.array(s << 13 | key[hit].astype(np.int64)), pa.array(looked(fps, hit).view(np.int64))], names=["key", "fp"])
+        released()
+
+    tasks = SLICES * ranges if shards else 0
+    return spark.range(0, tasks, 1, max(1, min(tasks, 8 * spark.sparkContext.defaultParallelism))).mapInArrow(run, "key long, fp long")
 
 
 def store_sets(docs: DataFrame, folder: str, bits: int, shingle: int = SHINGLE) -> None:
@@ -138,9 +237,11 @@ def store_sets(docs: DataFrame, folder: str, bits: int, shingle: int = SHINGLE)
             held = [found[int(i)] for i in fp]
             at = np.concatenate([[0], np.cumsum([len(h) for h in held])]).astype(np.int64)
             h = np.concatenate(held)
-            for name, x in (("fp", fp), ("at", at), ("sim", wide_fingerprints(h, at, LONGS)), ("bands", all_keys(h, at)[0].reshape(-1, BANDS)), ("h", h)):
+            for name, x in (("fp", fp), ("at", at), ("sim", wide_fingerprints(h, at, LONGS)), ("h", h)):
                 put(folder, f"{name}-{shard:08d}", x)
         yield pa.RecordBatch.from_arrays([pa.array([len(found)], pa.int64())], names=["n"])
+        found.clear()
+        released()
 
     dealt = docs.select("text").mapInArrow(sets, "shard int, x binary").repartitionById(1 << bits, F.col("shard"))
     dropped(written(dealt.mapInArrow(keep, "n long"), "stored"))
@@ -154,22 +255,22 @@ class Sets:
 
     def _shard(self, s: int) -> dict[str, np.ndarray]:
         if s not in self.open:
-            self.open[s] = {name: mapped(self.folder, f"{name}-{s:08d}") for name in ("fp", "at", "sim", "bands", "h")}
+            self.open[s] = {name: mapped(self.folder, f"{name}-{s:08d}") for name in ("fp", "at", "sim", "h")}
         return self.open[s]
 
     def looks(self, fp: np.ndarray):
-        """(shard, place, size, fingerprint, keys) of each set."""
+        """(shard, place, size, fingerprint) of each set."""
         shard = (fp >> np.uint64(64 - self.bits)).astype(np.int64) if self.bits else np.zeros(len(fp), np.int64)
         place, size = np.empty(len(fp), np.int64), np.empty(len(fp), np.int64)
-        sim, bands = np.empty((len(fp), LONGS), np.uint64), np.empty((len(fp), BANDS), np.uint64)
+        sim = np.empty((len(fp), LONGS), np.uint64)
         by = np.argsort(shard, kind="stable")
         for own in np.split(by, np.flatnonzero(np.diff(shard[by])) + 1):
             if len(own):
                 held = self._shard(int(shard[own[0]]))
                 place[own] = at = np.searchsorted(held["fp"], fp[own])
                 size[own] = held["at"][at + 1] - held["at"][at]
-                sim[own], bands[own] = held["sim"][at], held["bands"][at]
-        return shard, place, size, sim, bands
+                sim[own] = held["sim"][at]
+        return shard, place, size, sim
 
     def grams(self, shard: int, place: int) -> np.ndarray:
         held = self._shard(shard)
@@ -181,14 +282,16 @@ class _Compared:
 
     def __init__(self, sets: Sets, fp: np.ndarray, similar: float):
         self.sets, self.fp, self.similar = sets, fp, similar
-        self.shard, self.place, self.size, self.sim, self.bands = sets.looks(fp)
+        self.shard, self.place, self.size, self.sim = sets.looks(fp)
 
     def near(self, i: np.ndarray, j: np.ndarray, key: np.ndarray) -> np.ndarray:
-        """Which pairs may be similar, by size and fingerprint, and share no key before ``key``."""
+        """Which pairs may be similar, by size and fingerprint, and share no slice before that of ``key``."""
         low, high = np.minimum(self.size[i], self.size[j]), np.maximum(self.size[i], self.size[j])
-        keep = np.flatnonzero((low >= self.similar * high) & (np.bitwise_count(self.sim[i] ^ self.sim[j]).sum(1, dtype=np.int64) <= RADIUS))
-        first = (self.bands[i[keep]] == self.bands[j[keep]]).argmax(1)
-        return keep[self.bands[i[keep], first] == key[keep]]
+        keep = np.flatnonzero(low >= self.similar * high)
+        keep = keep[apart(self.sim[i[keep], :FIRST], self.sim[j[keep], :FIRST]) <= FIRST_RADIUS]
+        keep = keep[apart(self.sim[i[keep]], self.sim[j[keep]]) <= RADIUS]
+        first = first_shared(self.sim[i[keep]] ^ self.sim[j[keep]], key[keep] & np.uint64(COARSE) > 0)
+        return keep[first == (key[keep] >> np.uint64(13)).astype(np.int64)]
 
     def alike(self, i: int, j: int) -> bool:
         x, y = (self.sets.grams(int(self.shard[a]), int(self.place[a])) for a in (i, j))
@@ -283,16 +386,18 @@ def links(member: DataFrame, folder: str, bits: int, similar: float = SIMILAR, t
 
 
 def classes(rows: DataFrame, texts: DataFrame, similar: float = SIMILAR, tile: int = TILE) -> DataFrame:
-    """(fp, label) for each distinct set of ``rows`` (row_hash, fp, n, bands) of ``texts`` (row_hash, text): equal labels for linked sets."""
+    """(fp, label) for each distinct set of ``rows`` (row_hash, fp, n, sim) of ``texts`` (row_hash, text): equal labels for linked sets."""
     spark = rows.sparkSession
-    distinct = written(rows.groupBy("fp").agg(F.min("row_hash").alias("row_hash"), F.first("n").alias("n"), F.first("bands").alias("bands")), "sets")
-    keyed = distinct.select("fp", F.explode("bands").alias("key"))
-    shared = keyed.groupBy("key").agg(F.count(F.lit(1)).alias("m")).filter("m > 1")
-    member = written(keyed.join(shared, "key"), "members")
-    wanted = written(distinct.select("fp", "row_hash", "n").join(member.select("fp").distinct(), "fp", "left_semi"), "wanted")
+    told = written(rows.groupBy("fp").agg(F.min_by(F.struct("row_hash", "n", "sim"), "row_hash").alias("x")).select("fp", "x.*"), "sets")
+    distinct, total = told.select("fp", "row_hash", "n"), told.count()
+    folder = shared_dir(spark, "near-sets")
+    shards = store_prints(told, folder, -(-total // SHARD_PRINTS) or 1)
+    held = written(members(spark, folder, shards, total, similar), "near")
+    member = written(held.join(held.groupBy("key").agg(F.count(F.lit(1)).alias("m")), "key"), "members")
+    dropped(held)
+    wanted = written(distinct.join(member.select("fp").distinct(), "fp", "left_semi"), "wanted")
     size = 8 * (wanted.agg(F.sum("n")).first()[0] or 0)
     bits = max(0, int(-(-size // SHARD_BYTES) - 1).bit_length())
-    folder = shared_dir(spark, "near-sets")
     # A list of hashes: up to a bounded length it is broadcast, and no text is shuffled.
     few = wanted.select("row_hash")
     few = F.broadcast(few) if few.count() <= MAX_WANTED else few

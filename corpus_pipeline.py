@@ -6,6 +6,8 @@ it to the next. The first four return the columns of ``docs`` (whatever they are
 
 from __future__ import annotations
 
+import functools
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -14,6 +16,8 @@ from cohist.llm.common import dropped, table, written
 
 #: Row hashes (8 bytes each) that are broadcast at most.
 MAX_TOLD = 1 << 20
+#: Rows that pass between Spark and its workers at once: with the default of 10,000 a task's whole texts lie in both at one time.
+BATCH_ROWS = 1000
 
 
 def _plain(docs: DataFrame, prefix: str) -> tuple[DataFrame, list[str]]:
@@ -72,12 +76,21 @@ def encode_bytes(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
     return bpe.round_trip(docs)
 
 
+def _in_small_batches(stage):
+    @functools.wraps(stage)
+    def run(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", BATCH_ROWS)
+        return stage(spark, docs, sf_dir)
+
+    return run
+
+
 STAGES = [
-    ("language_id", detect_language),
-    ("near_duplicates", drop_near_duplicates),
-    ("secrets", redact_secrets),
-    ("mixing", mix_sources),
-    ("bpe", encode_bytes),
+    ("language_id", _in_small_batches(detect_language)),
+    ("near_duplicates", _in_small_batches(drop_near_duplicates)),
+    ("secrets", _in_small_batches(redact_secrets)),
+    ("mixing", _in_small_batches(mix_sources)),
+    ("bpe", _in_small_batches(encode_bytes)),
 ]
 
 #: The forward algorithm, the splitting tree and the byte-pair merges cannot be expressed in SQL.

@@ -27,6 +27,15 @@ def test_columns_and_empty(spark, docs, name):
     assert stage(name)(spark, docs.limit(0), "").count() == 0
 
 
+@pytest.mark.parametrize("name", [n for n, _ in corpus_pipeline.STAGES])
+def test_texts_pass_in_small_batches(spark, docs, name):
+    """No stage hands all texts of a task to its worker at once."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    spark.conf.unset(key)
+    stage(name)(spark, docs.limit(0), "")
+    assert int(spark.conf.get(key)) <= 1000
+
+
 def test_language_rejects_only_texts_without_letters(spark, docs):
     kept = [r.doc_id for r in stage("language_id")(spark, docs, "").collect()]
     assert sorted(kept, key=str) == sorted([r[0] for r in ROWS if r[0] not in (3, 4, 5, 8)], key=str)
@@ -88,6 +97,44 @@ def test_groups_of_any_size_against_all_pairs(spark, tile):
     assert sorted(map(sorted, want.values())) == sorted(map(sorted, said.values()))
 
 
+def test_short_near_copies_go(spark):
+    """Texts of eight and nine words, four and five shingles, at a similarity of 0.8 exactly: their fingerprints differ most."""
+    r, rows = np.random.default_rng(9), []
+    for i in range(700):
+        w = [f"s{x}" for x in r.integers(0, 10**6, 9)]
+        rows += [(2 * i, " ".join(w[:8]), "en", "a", 0), (2 * i + 1, " ".join(w), "en", "a", 0)]
+    got = {x.doc_id for x in stage("near_duplicates")(spark, spark.createDataFrame(rows, DOCS), "").collect()}
+    assert got == {2 * i for i in range(700)}
+
+
+@pytest.mark.parametrize("pairs", [1 << 15, 50, 3])
+def test_candidates_come_of_slices_of_the_fingerprints(monkeypatch, pairs):
+    """What is near and shares a slice is found under the first one, and nothing else: against all pairs, for groups of any size."""
+    from cohist.llm import near_copies as nc
+
+    monkeypatch.setattr(nc, "PAIRS", pairs)
+    r = np.random.default_rng(4)
+    sim = r.integers(0, 2**64, (60, nc.LONGS), dtype=np.uint64)
+    for i in range(30, 60):  # copies with some bits turned
+        turned = np.zeros(nc.LONGS * 64, np.uint8)
+        turned[r.choice(len(turned), int(r.integers(0, 330)), replace=False)] = 1
+        sim[i] = sim[int(r.integers(0, 6))] ^ np.packbits(turned).view(np.uint64)
+    n, cut = r.integers(80, 110, 60), nc.bit_slices(sim)
+    assert cut.shape == (60, nc.SLICES) and cut.max() < 4096
+    want, got = set(), set()
+    for i in range(60):
+        for j in range(i):
+            d, same = int(nc.apart(sim[[i]], sim[[j]])[0]), np.flatnonzero(cut[i] == cut[j])
+            assert d >= nc.SLICES or len(same)  # fewer bits than slices: one is shared for certain
+            if len(same) and d <= nc.RADIUS and nc.apart(sim[[i], : nc.FIRST], sim[[j], : nc.FIRST])[0] <= nc.FIRST_RADIUS and min(n[i], n[j]) >= 0.8 * max(n[i], n[j]):
+                want |= {(int(same[0]), i), (int(same[0]), j)}
+    for s in range(nc.SLICES):
+        by = np.lexsort((n, cut[:, s]))
+        hit = nc._near_in_slice(cut[by, s], n[by], lambda low, high: sim[by[low:high]], s, 0.8)
+        got |= {(s, int(i)) for i in by[hit]}
+    assert len(want) > 20 and got == want
+
+
 def test_rows_alike_in_some_columns(spark):
     """Rows with one id and text, equal or different elsewhere, are one group: one row stays."""
     text = "some words that are said more than once in this table of rows"
