@@ -1,4 +1,7 @@
+import os
+
 import numpy as np
+import pandas as pd
 import pytest
 
 from cohist.operators.kernels import MaxForest, PrioritySearchTree, component_labels, k_edge_sets, max_forest, steps_at, sweep, sweep_by_paths
@@ -159,3 +162,72 @@ def test_a_scan_passes_on_a_link_a_vertex(spark, monkeypatch):
     assert baselines.contained_stars(lk, w).groupBy("qid").count().agg({"count": "max"}).first()[0] <= 4 * 39
     want = models.components(lk.join(w, (lk.t1 >= w.ts) & (lk.t2 <= w.te)).select("qid", "u", "v").distinct())
     assert sorted(map(tuple, baselines.online_links(lk, w).collect())) == sorted(map(tuple, want.collect()))
+
+
+@pytest.mark.parametrize("chunk", [128, 2])
+def test_core_times_by_the_matrix(monkeypatch, chunk):
+    """Dense core times are those of the lists of contacts, for contacts and for cliques whose pairs are never listed."""
+    from cohist.operators import kernels, links
+
+    monkeypatch.setattr(kernels.DenseCoreTimes, "ROWS", chunk)
+    r = np.random.default_rng(21)
+    for _ in range(25):
+        n, t_max = int(r.integers(4, 14)), int(r.integers(2, 40))
+        cliques = [(t, kind, int(v)) for t in range(1, t_max + 1) for kind in "ab" for v in r.choice(n, int(r.integers(1, 5)), replace=False)]
+        at = {}
+        for t, kind, v in cliques:
+            at.setdefault((t, kind), []).append(v)
+        edges = {(u, v, t) for (t, _), m in at.items() for u in m for v in m if u < v}
+        if not edges:
+            continue
+        lo = int(r.integers(1, t_max + 1))
+        hi = int(r.integers(lo, t_max + 1))
+        arrays = [np.array(c) for c in zip(*sorted((u, v, t) for u, v, t in edges if t >= lo))]
+        if not arrays:
+            continue
+        monkeypatch.setattr(links, "DENSE_VERTICES", 0)
+        want = links._steps(*arrays, lo, hi, [1, 2, 3, 4])
+        monkeypatch.setattr(links, "DENSE_VERTICES", 100)
+        key = lambda p: sorted(p.itertuples(index=False, name=None))
+        assert key(links._steps(*arrays, lo, hi, [1, 2, 3, 4])) == key(want)
+        ids, ticks, found = links._cliques(pd.DataFrame([c for c in cliques if c[0] >= lo], columns=["t", "clique", "v"]))
+        held = {}
+        for t, m in zip(ticks, found):
+            held.setdefault(t, []).append(m)
+        assert key(links._dense_steps(ids, held, lo, hi, [1, 2, 3, 4])) == key(want)
+
+
+def test_greatest_k_of_cliques():
+    from cohist.operators.kernels import clique_k_max
+
+    r = np.random.default_rng(8)
+    for _ in range(30):
+        n = int(r.integers(3, 15))
+        cliques = [r.choice(n, int(r.integers(1, 4)), replace=False) for _ in range(int(r.integers(1, 12)))]
+        edges = {(u, v) for m in cliques for u in m for v in m if u != v}
+        top = 0
+        for k in range(1, n):
+            left = set(range(n))
+            while low := {v for v in left if sum((v, w) in edges for w in left) < k}:
+                left -= low
+            top = k if left else top
+        assert clique_k_max(n, cliques) == top
+
+
+def test_core_queries_on_cliques_list_no_pairs(spark, monkeypatch):
+    """The grid and both core indexes on ``coactive`` are done without its edges, with the rows of the SQL side."""
+    import duckdb
+
+    import __spark_entry__ as entry
+    from cohist.sources import tables
+
+    data = "/root/testdata/sf0.001"
+    if not os.path.isdir(data):
+        pytest.skip("no test tables")
+    monkeypatch.setattr(tables, "coactive", lambda *_: pytest.fail("pairs were listed"))
+    c = duckdb.connect()
+    c.execute(f"CREATE VIEW events AS SELECT * FROM '{data}/events.parquet'")
+    for name in ("hcore_grid_coactive", "hcore_share_core_time_coactive", "hcore_share_core_window_coactive"):
+        got = entry.queries()[name](spark, data).toPandas()
+        want = c.execute(entry.oracle_sql()[name]).df()[list(got.columns)]
+        assert sorted(map(tuple, got.to_numpy().tolist())) == sorted(map(tuple, want.to_numpy().tolist())) and len(got)
