@@ -4,6 +4,7 @@ import numpy as np
 import pandas as pd
 import pytest
 
+from cohist.operators import forest
 from cohist.operators.kernels import MaxForest, PrioritySearchTree, component_labels, k_edge_sets, max_forest, steps_at, sweep, sweep_by_paths
 
 
@@ -231,3 +232,13 @@ def test_core_queries_on_cliques_list_no_pairs(spark, monkeypatch):
         got = entry.queries()[name](spark, data).toPandas()
         want = c.execute(entry.oracle_sql()[name]).df()[list(got.columns)]
         assert sorted(map(tuple, got.to_numpy().tolist())) == sorted(map(tuple, want.to_numpy().tolist())) and len(got)
+
+
+def test_a_star_is_swept_vertex_by_vertex(spark, monkeypatch):
+    """Links to one hub, with equal ends, equal starts and links that never enter: the same rows as by the sweep, and no task holds a k."""
+    rng = np.random.default_rng(5)
+    rows = {(int(k), -9, int(v), int(a), int(a + d)) for k, v, a, d in zip(rng.integers(2, 4, 900), rng.integers(0, 20, 900), rng.integers(1, 25, 900), rng.integers(0, 12, 900))}
+    lk = spark.createDataFrame(sorted(rows), "k int, u long, v long, t1 int, t2 int")
+    want = sorted(map(tuple, forest.expire(lk, 1).collect()))
+    monkeypatch.setattr(forest, "sweep", None)
+    assert sorted(map(tuple, forest.expire(lk, star=True).collect())) == want and len(want) < len(rows)
