@@ -4,7 +4,7 @@ import numpy as np
 import pandas as pd
 import pytest
 
-from cohist.operators import forest
+from cohist.operators import forest, links
 from cohist.operators.kernels import MaxForest, PrioritySearchTree, component_labels, k_edge_sets, max_forest, steps_at, sweep, sweep_by_paths
 
 
@@ -242,3 +242,26 @@ def test_a_star_is_swept_vertex_by_vertex(spark, monkeypatch):
     want = sorted(map(tuple, forest.expire(lk, 1).collect()))
     monkeypatch.setattr(forest, "sweep", None)
     assert sorted(map(tuple, forest.expire(lk, star=True).collect())) == want and len(want) < len(rows)
+
+
+def test_connected_core_links_keep_the_forest(spark):
+    """Against all links of all edges: the forest is the same, from fewer links, whatever the blocks of starts."""
+    rng = np.random.default_rng(8)
+    rows = {(int(min(x, y)), int(max(x, y)), int(t)) for x, y, t in zip(rng.integers(0, 25, 700), rng.integers(0, 25, 700), rng.integers(1, 41, 700)) if x != y}
+    e = spark.createDataFrame([("g", *r) for r in sorted(rows)], "graph string, u long, v long, t int")
+    times = links.core_times(e, [2, 3, 5], 40, 3).cache()
+    at = {(r.k, r.v, ts): r.ct for r in times.collect() for ts in range(r.ts_from, r.ts_to + 1)}
+    every = {}
+    for k in (2, 3, 5):
+        for u, v, t in sorted(rows):
+            for ts in range(1, t + 1):
+                first = min(x for a, b, x in rows if (a, b) == (u, v) and x >= ts)
+                if (k, u, ts) in at and (k, v, ts) in at:
+                    key = (k, u, v, max(first, at[k, u, ts], at[k, v, ts]))
+                    every[key] = max(every.get(key, 0), ts)
+    lk = spark.createDataFrame([(k, u, v, t1, t2) for (k, u, v, t2), t1 in every.items()], "k int, u long, v long, t1 int, t2 int")
+    want = sorted(map(tuple, forest.expire(lk, 1).collect()))
+    for blocks in (1, 7):
+        thin = links.core_links_connected(e, times, blocks, thin=True)
+        assert {tuple(r) for r in links.core_links_connected(e, times, blocks).collect()} == {tuple(r) for r in lk.collect()}
+        assert sorted(map(tuple, forest.expire(thin, 1).collect())) == want and thin.count() < len(every) / 2
