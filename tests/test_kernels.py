@@ -4,7 +4,7 @@ import numpy as np
 import pandas as pd
 import pytest
 
-from cohist.operators import forest, links
+from cohist.operators import baselines, forest, links
 from cohist.operators.kernels import MaxForest, PrioritySearchTree, component_labels, k_edge_sets, max_forest, steps_at, sweep, sweep_by_paths
 
 
@@ -265,3 +265,17 @@ def test_connected_core_links_keep_the_forest(spark):
         thin = links.core_links_connected(e, times, blocks, thin=True)
         assert {tuple(r) for r in links.core_links_connected(e, times, blocks).collect()} == {tuple(r) for r in lk.collect()}
         assert sorted(map(tuple, forest.expire(thin, 1).collect())) == want and thin.count() < len(every) / 2
+
+
+def test_core_windows_meet_each_window_once(spark, monkeypatch):
+    """Many k asked of the same window: it is joined with the core windows once, and the answers are those of the core times."""
+    rng = np.random.default_rng(4)
+    e = spark.createDataFrame(sorted({(int(min(x, y)), int(max(x, y)), int(t)) for x, y, t in zip(rng.integers(0, 25, 600), rng.integers(0, 25, 600), rng.integers(1, 31, 600)) if x != y}), "u long, v long, t int")
+    ks = [2, 3, 4, 6]
+    times = links.core_times(e, ks, 30, 3).cache()
+    w = spark.createDataFrame([(100 * i + k, ts, te, k) for i, (ts, te) in enumerate(((1, 30), (4, 20), (9, 29), (12, 14))) for k in ks], "qid long, ts int, te int, k int")
+    met, contained = [], baselines._contained
+    monkeypatch.setattr(baselines, "_contained", lambda rows, q: met.append(q.count()) or contained(rows, q))
+    got = baselines.CoreWindowIndex.build(times, ks).members(w)
+    want = baselines.CoreTimeIndex(times).members(w)
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect())) and want.count() and met[0] <= 4
