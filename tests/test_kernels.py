@@ -6,6 +6,7 @@ import pytest
 
 from cohist.operators import baselines, forest, links
 from cohist.operators.kernels import MaxForest, PrioritySearchTree, component_labels, k_edge_sets, max_forest, steps_at, sweep, sweep_by_paths
+from cohist.plans.queries import QUERIES
 
 
 @pytest.mark.parametrize("seed", range(30))
@@ -279,3 +280,22 @@ def test_core_windows_meet_each_window_once(spark, monkeypatch):
     got = baselines.CoreWindowIndex.build(times, ks).members(w)
     want = baselines.CoreTimeIndex(times).members(w)
     assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect())) and want.count() and met[0] <= 4
+
+
+@pytest.mark.parametrize("k", [1, 3, 4])
+def test_large_cliques_need_no_links(spark, k):
+    """Small and large cliques mixed: the times are those of all pairs; with large ones alone no link goes to a task."""
+    rng = np.random.default_rng(k)
+    m = {(int(t), int(c), int(v)) for t in range(1, 26) for c in range(3) for v in rng.integers(0, 30, rng.choice([1, 2, 3, 4, 7]))}
+    pairs = sorted({(u, v, t) for t, c, u in m for t2, c2, v in m if t == t2 and c == c2 and u < v})
+    want = links.core_times(spark.createDataFrame(pairs, "u long, v long, t int"), [k], 24, 3)
+    got = links.core_times_by_large_cliques(spark.createDataFrame(sorted(m), "t int, clique int, v long"), k, 24)
+    assert got.columns == want.columns and sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect())) and got.count()
+
+
+def test_churn_gives_a_task_no_large_clique(spark, tmp_path, monkeypatch):
+    rows = pd.DataFrame([(i, pd.Timestamp("2024-01-01") + pd.Timedelta(hours=h), u, "view") for i, (h, u) in enumerate((h, u) for h in (3, 90, 200) for u in range(40))], columns=["event_id", "ts", "user_id", "event_type"])
+    rows.astype({"ts": "datetime64[us]"}).to_parquet(tmp_path / "events.parquet")
+    seen, plain = [], links.core_times
+    monkeypatch.setattr(links, "core_times", lambda e, *a: seen.append(e.count()) or plain(e, *a))
+    assert QUERIES["core_churn"](spark, str(tmp_path)).count() and seen == [0]
