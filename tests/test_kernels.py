@@ -3,8 +3,10 @@ import os
 import numpy as np
 import pandas as pd
 import pytest
+from pyspark.sql import functions as F
 
 from cohist.operators import baselines, forest, links
+from cohist.operators.index import RangeTreeIndex
 from cohist.operators.kernels import MaxForest, PrioritySearchTree, component_labels, k_edge_sets, max_forest, steps_at, sweep, sweep_by_paths
 from cohist.plans.queries import QUERIES
 
@@ -299,3 +301,13 @@ def test_churn_gives_a_task_no_large_clique(spark, tmp_path, monkeypatch):
     seen, plain = [], links.core_times
     monkeypatch.setattr(links, "core_times", lambda e, *a: seen.append(e.count()) or plain(e, *a))
     assert QUERIES["core_churn"](spark, str(tmp_path)).count() and seen == [0]
+
+
+def test_range_tree_copies_are_written_in_place(spark):
+    """Each file has the copies of one pair of levels, and every point its copy in each."""
+    rows = spark.createDataFrame([(0, i, i + 1, i % 30 + 1, i % 30 + 1 + i % 7, 40) for i in range(500)], "k int, u long, v long, t1 int, t2 int, tau int")
+    index = RangeTreeIndex.build(rows, 40)
+    per = index.rows.groupBy("xl", "yl").count().collect()
+    assert len(per) == 16 and {r["count"] for r in per} == {500}
+    assert index.rows.groupBy(F.input_file_name()).agg(F.count_distinct("xl", "yl").alias("n")).filter("n > 1").count() == 0
+    assert index.rows.filter("xb <> floor(t1 / power(4, xl)) or yb <> floor(t2 / power(4, yl))").count() == 0
